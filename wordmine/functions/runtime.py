@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 import tempfile
+import uuid
 import zipfile
 from pathlib import Path
 
@@ -51,3 +52,10 @@ def cut(frame: DataFrame) -> DataFrame:
     """Runs ``frame`` once and keeps its rows in the shared folder; later reads survive lost executors."""
     shared_dir(frame.sparkSession)
     return frame.checkpoint(eager=True)
+
+
+def written(frame: DataFrame, name: str) -> DataFrame:
+    """Writes ``frame`` as Parquet in the shared folder and reads it back."""
+    path = f"{shared_dir(frame.sparkSession)}/{name}-{uuid.uuid4().hex}"
+    frame.write.parquet(path)
+    return frame.sparkSession.read.parquet(path)
