@@ -6,17 +6,63 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from wordmine.llm import repetition, simhash
+from wordmine.llm import kd_shards, lm_score, longest_match, pieces, repetition, rules, simhash, surrogates, templates, token_files
+
+#: The key of surrogates in the registered query; a deployment passes its own secret.
+DEMO_KEY = "demonstration key"
 
 
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
 
 
+def tokenizer_file(name: str) -> str:
+    from wordmine import _tokenizer_assets
+
+    return _tokenizer_assets.path(name)
+
+
+def op1_cross_entropy_difference(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Target: documents labelled as good and not toxic."""
+    target = table(spark, sf_dir, "labels").where("quality = 1 and toxic = 0").select("doc_id")
+    return lm_score.cross_entropy_difference(table(spark, sf_dir, "documents"), target)
+
+
+def op2_rule_ensemble(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return rules.classify(table(spark, sf_dir, "documents"), table(spark, sf_dir, "labels"))
+
+
+def op3_longest_match_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return longest_match.token_counts(table(spark, sf_dir, "documents"), longest_match.vocabulary(tokenizer_file("piece_bpe_32k.model")))
+
+
+def op4_shared_prefix_viterbi(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return pieces.encode_documents(table(spark, sf_dir, "documents"), pieces.load(tokenizer_file("piece_bpe_32k.model")), keep=["doc_id"])
+
+
+def op5_template_decontamination(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return templates.report(table(spark, sf_dir, "documents"), table(spark, sf_dir, "benchmark"))
+
+
+def op6_token_files(spark: SparkSession, sf_dir: str) -> DataFrame:
+    folder = token_files.new_folder(spark)
+    manifest = token_files.write_files(table(spark, sf_dir, "documents"), folder, tokenizer_file("word_bpe_49k.json"), end_id=2)
+    return token_files.read_digests(spark, folder, manifest)
+
+
+def op7_kd_tree_shards(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return kd_shards.assign(table(spark, sf_dir, "documents"), shards=16)
+
+
 def op8_simhash_near_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return simhash.near_duplicates(table(spark, sf_dir, "documents"), size=3, max_distance=2)
 
 
+def op9_surrogates(spark: SparkSession, sf_dir: str) -> DataFrame:
+    found = surrogates.replace_private(table(spark, sf_dir, "documents"), DEMO_KEY)
+    return found.select("doc_id", "text", "n_entities", "surrogates")
+
+
 def op10_repetition_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
     found = repetition.repetition(table(spark, sf_dir, "documents"), keep=["doc_id"])
     first = ["doc_id", "n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words", "base_failed", "kept"]
@@ -24,11 +70,47 @@ def op10_repetition_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    return {f.__name__: f for f in (op8_simhash_near_dedup, op10_repetition_rules)}
+    ops = (
+        op1_cross_entropy_difference, op2_rule_ensemble, op3_longest_match_counts, op4_shared_prefix_viterbi, op5_template_decontamination,
+        op6_token_files, op7_kd_tree_shards, op8_simhash_near_dedup, op9_surrogates, op10_repetition_rules,
+    )
+    return {f.__name__: f for f in ops}
 
 
 def oracle_sql() -> dict[str, str]:
-    return {"op10_repetition_rules": repetition_sql()}
+    return {"op1_cross_entropy_difference": lm_sql(), "op10_repetition_rules": repetition_sql()}
+
+
+def lm_sql() -> str:
+    """Both models by joins and window sums."""
+    v = lm_score.VOCABULARY
+    lower = "translate(coalesce(text, ''), 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz')"
+
+    def model(name: str, weight: str) -> str:
+        return f"""
+c_{name} AS (SELECT a, b, {weight} AS m FROM pairs),
+u_{name} AS (SELECT b, (m + 1.0) / (sum(m) OVER () + count(*) OVER ()) AS p
+             FROM (SELECT v.id AS b, coalesce(sum(c.m), 0) AS m FROM v LEFT JOIN c_{name} c ON c.b = v.id GROUP BY v.id)),
+t_{name} AS (SELECT a, sum(m) AS total, count(*) FILTER (WHERE m > 0) AS types FROM c_{name} GROUP BY a),
+l_{name} AS (SELECT c.a, c.b, -ln(CASE WHEN t.total = 0 THEN u.p ELSE (c.m + t.types * u.p) / (t.total + t.types) END) AS loss
+             FROM c_{name} c JOIN t_{name} t ON c.a = t.a JOIN u_{name} u ON c.b = u.b)"""
+
+    return rf"""
+WITH d AS (SELECT row_number() OVER () AS r, doc_id, {lower} AS s FROM documents),
+w AS (SELECT r, doc_id, regexp_extract_all(s, '[^ 	-
+]+') AS ws FROM d),
+p AS (SELECT r, doc_id, unnest(ws) AS word, unnest(range(1, len(ws) + 1)) AS i FROM w),
+f AS (SELECT word, count(*) AS n FROM p GROUP BY word),
+k AS (SELECT word FROM (SELECT word, count(*) OVER (ORDER BY n DESC RANGE UNBOUNDED PRECEDING) AS upto FROM f) WHERE upto <= {v - 1}),
+v AS (SELECT word AS id FROM k UNION ALL SELECT ' '),
+i AS (SELECT p.r, p.doc_id, p.i, coalesce(k.word, ' ') AS b FROM p LEFT JOIN k ON p.word = k.word),
+x AS (SELECT r, doc_id, i, b, coalesce(lag(b) OVER (PARTITION BY r ORDER BY i), '  ') AS a FROM i),
+good AS (SELECT DISTINCT doc_id FROM labels WHERE quality = 1 AND toxic = 0),
+pairs AS (SELECT a, b, count(*) AS n, count(good.doc_id) AS g FROM x LEFT JOIN good ON x.doc_id = good.doc_id GROUP BY a, b),
+{model("b", "n")},
+{model("t", "g")},
+s AS (SELECT x.r, count(*) AS n_words, avg(lt.loss) AS t, avg(lb.loss) AS b FROM x JOIN l_t lt ON x.a = lt.a AND x.b = lt.b JOIN l_b lb ON x.a = lb.a AND x.b = lb.b GROUP BY x.r)
+SELECT doc_id, coalesce(n_words, 0)::BIGINT AS n_words, round(t, 6) AS target_loss, round(b, 6) AS background_loss, round(t - b, 6) AS difference FROM d LEFT JOIN s ON d.r = s.r"""
 
 
 def repetition_sql() -> str:

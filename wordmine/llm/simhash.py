@@ -145,19 +145,23 @@ def near_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "te
     return prints.join(named, "fp").select("doc_id", hex_fingerprint(F.col("fp")).alias("fingerprint"), "component_id")
 
 
-def keep_one(docs: DataFrame, size: int = 3, max_distance: int = 2) -> DataFrame:
+def keep_one(docs: DataFrame, size: int = 3, max_distance: int = 2, broadcast_rows: int = 500_000) -> DataFrame:
     """One row of each near-duplicate group of ``docs(doc_id, text, ...)``, with all its columns.
 
     It is the row with the smallest doc_id (null ids last), among equal ids the one with the smallest row key; of rows
-    equal in id and text one is kept. Winners are found on ids and hashes alone; texts cross one shuffle, for the join
-    with the winners.
+    equal in id and text one is kept. Losers are found on ids and hashes alone. Their keys are broadcast if they are
+    at most ``broadcast_rows`` and no row is repeated; else texts cross one shuffle, for the join and the repeats.
     """
     prints = cut(fingerprints(docs, size=size, keyed=True))
-    placed = _components(prints, max_distance)
+    placed = _components(prints, max_distance).select("fp", "root")
     best = F.min(F.struct(F.col("doc_id").isNull().alias("absent"), "doc_id", "k1", "k2")).alias("best")
-    heads = prints.groupBy("fp").agg(best).join(placed.select("fp", "root"), "fp")
-    winners = heads.groupBy("root").agg(F.min("best").alias("best")).select("best.k1", "best.k2")
+    rooted = cut(prints.join(placed, "fp").select("doc_id", "k1", "k2", "root"))
+    winners = rooted.groupBy("root").agg(best).select(F.col("root").alias("r"), F.col("best.k1").alias("w1"), F.col("best.k2").alias("w2"))
+    lost = rooted.join(winners, (F.col("root") == F.col("r")) & ((F.col("k1") != F.col("w1")) | (F.col("k2") != F.col("w2"))))
+    losers = cut(lost.select(F.col("k1").alias("l1"), F.col("k2").alias("l2")).distinct())
+    repeated = not rooted.groupBy("k1", "k2").count().where("count > 1").isEmpty()
+    few = losers.count() <= broadcast_rows and not repeated
     k1, k2 = row_key()
     marked = docs.withColumns({"__k1": k1, "__k2": k2})
-    won = marked.join(winners, (F.col("__k1") == winners.k1) & (F.col("__k2") == winners.k2), "left_semi")
-    return won.dropDuplicates(["__k1", "__k2"]).drop("__k1", "__k2")
+    left = marked.join(F.broadcast(losers) if few else losers, (F.col("__k1") == F.col("l1")) & (F.col("__k2") == F.col("l2")), "left_anti")
+    return (left.dropDuplicates(["__k1", "__k2"]) if repeated else left).drop("__k1", "__k2")
