@@ -171,7 +171,7 @@ def redraws(docs: DataFrame, key: str, text_col: str = "text", rounds: int = 20)
     values = found.select(F.explode(_canonical(parts_of(F.col("found")))).alias("p")).select("p.cls", "p.value").distinct()
     state = cut(values.withColumn("attempt", F.lit(0)))
     for _ in range(rounds):
-        drawn = state.withColumn("made", F.lower(surrogate(F.col("cls"), F.col("value"), F.col("attempt"), key)))
+        drawn = cut(state.withColumn("made", F.lower(surrogate(F.col("cls"), F.col("value"), F.col("attempt"), key))))
         # values keep their surrogate in the order of fewer attempts, then of value; so each round settles one at least
         rank = F.struct("attempt", "value")
         first = drawn.groupBy("cls", "made").agg(F.min(rank).alias("first"), F.count("*").alias("n"))
