@@ -28,7 +28,7 @@ from wordmine.functions.runtime import shared_dir, ship
 from wordmine.llm.buffers import Hasher, row_of, slices, words
 from wordmine.llm.pieces import gather
 
-SLICE_BYTES = 4 << 20
+SLICE_BYTES = 1 << 20
 MAGIC = b"IDZSTD1"
 FOOTER = "<QQQ8s"
 NO_ID = -(1 << 63)
