@@ -10,8 +10,6 @@ from pyspark.sql.window import Window
 
 from wordmine.sources.corpus import table
 
-STAMP = "epoch_us({})"
-
 
 def _us(c: str):
     return F.unix_micros(F.col(c).cast("timestamp"))
@@ -131,7 +129,7 @@ HOUR, QUARTER, FIVE = 3_600_000_000, 900_000_000, 300_000_000
 ALL: dict[str, tuple[Callable, str]] = {
     "ev_tumbling": (ev_tumbling, f"SELECT epoch_us(ts) // {HOUR} * {HOUR} AS start_us, event_type, count(*) AS n, round(sum(value), 4) AS total FROM events GROUP BY ALL"),
     "ev_sliding": (ev_sliding, f"SELECT (epoch_us(ts) // {QUARTER} - d) * {QUARTER} AS start_us, event_type, count(*) AS n FROM events, (SELECT unnest([0, 1, 2, 3]) AS d) GROUP BY ALL"),
-    "ev_session": (ev_session, f"SELECT user_id, min(at) AS start_us, count(*) AS n FROM (SELECT user_id, at, sum(new) OVER (PARTITION BY user_id ORDER BY at, event_id) AS s FROM (SELECT event_id, user_id, epoch_us(ts) AS at, CASE WHEN epoch_us(ts) - lag(epoch_us(ts)) OVER (PARTITION BY user_id ORDER BY ts, event_id) < {6 * FIVE} THEN 0 ELSE 1 END AS new FROM events)) GROUP BY user_id, s"),
+    "ev_session": (ev_session, f"SELECT user_id, min(us) AS start_us, count(*) AS n FROM (SELECT user_id, us, sum(new) OVER (PARTITION BY user_id ORDER BY us, event_id) AS s FROM (SELECT event_id, user_id, epoch_us(ts) AS us, CASE WHEN epoch_us(ts) - lag(epoch_us(ts)) OVER (PARTITION BY user_id ORDER BY ts, event_id) < {6 * FIVE} THEN 0 ELSE 1 END AS new FROM events)) GROUP BY user_id, s"),
     "ev_asof": (ev_asof, "SELECT e.event_id, e.user_id, max(epoch_us(c.ts)) AS last_click FROM events e LEFT JOIN events c ON c.user_id = e.user_id AND c.event_type = 'click' AND c.ts <= e.ts WHERE e.event_type = 'error' GROUP BY ALL"),
     "ev_interval": (ev_interval, f"SELECT e.event_id AS error_id, c.event_id AS click_id, e.user_id FROM events e JOIN events c ON e.user_id = c.user_id AND epoch_us(e.ts) - epoch_us(c.ts) BETWEEN 0 AND {FIVE} WHERE e.event_type = 'error' AND c.event_type = 'click'"),
     "ev_json": (ev_json, "SELECT event_type, sum(json_extract_string(props, '$.k')::BIGINT)::BIGINT AS k_sum, count(*) AS n FROM events GROUP BY event_type"),
