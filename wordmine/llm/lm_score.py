@@ -14,9 +14,9 @@ from wordmine.functions.runtime import ship
 from wordmine.llm.buffers import Hasher, byte_class, slices, words
 
 #: Words of the shared vocabulary, the one for all other words (id 0) among them. The pair table has its square as bound.
-VOCABULARY = 2048
+VOCABULARY = 1024
 #: Distinct keys that a task gathers before it hands them on.
-GATHER = 2_000_000
+GATHER = 500_000
 _UPPER = byte_class(bytes(range(65, 91)))
 
 
