@@ -50,13 +50,17 @@ def matches_frame(th: str = FRAME_SHARE, strict: bool = False):
     return left > right if strict else left >= right
 
 
-def pair_counts(runs: DataFrame, strings: DataFrame, sides: str = "both") -> DataFrame:
+def _strings(strings: DataFrame, broadcast: bool) -> DataFrame:
+    return F.broadcast(strings.select("lang", "v")) if broadcast else strings.select("lang", "v")
+
+
+def pair_counts(runs: DataFrame, strings: DataFrame, sides: str = "both", broadcast: bool = True) -> DataFrame:
     """``(lang, v, wl, wr, t, f)``: how often each pair of words surrounds each string, and the string's count of aligned places.
 
-    ``f`` is the sum over a string's pairs, by a window on the key that the counts are already dealt by.
+    ``f`` is the sum over a string's pairs. ``broadcast``: the strings are known to be few.
     """
     keys = {"both": ["wl", "wr"], "left": ["wl"], "right": ["wr"]}[sides]
-    hit = runs.join(F.broadcast(strings.select("lang", "v")), ["lang", "v"])
+    hit = runs.join(_strings(strings, broadcast), ["lang", "v"])
     counts = hit.groupBy("lang", "v", *keys).agg(F.count("*").alias("t"))
     total = counts.groupBy("lang", "v").agg(F.sum("t").alias("f"))
     return counts.join(total, ["lang", "v"])
@@ -75,12 +79,12 @@ def induce_frames(pairs: DataFrame, m: int = FRAMES, th: str = FRAME_SHARE, stri
     return ranked.select("lang", "frame_id", F.col("wl").alias("w_l"), F.col("wr").alias("w_r"), "n_matched")
 
 
-def frame_counts(runs: DataFrame, strings: DataFrame, frames: DataFrame, m: int = FRAMES) -> DataFrame:
-    """``(lang, v, f, t)``: one aggregation, ``t`` a vector of ``m`` counts; frames and strings are broadcast.
+def frame_counts(runs: DataFrame, strings: DataFrame, frames: DataFrame, m: int = FRAMES, broadcast: bool = True) -> DataFrame:
+    """``(lang, v, f, t)``: one aggregation, ``t`` a vector of ``m`` counts; frames are broadcast, strings if they are few.
 
     ``f`` counts all aligned places, in a frame or not.
     """
-    hit = runs.join(F.broadcast(strings.select("lang", "v")), ["lang", "v"])
+    hit = runs.join(_strings(strings, broadcast), ["lang", "v"])
     ids = frames.select("lang", F.col("w_l").alias("wl"), F.col("w_r").alias("wr"), "frame_id")
     placed = hit.join(F.broadcast(ids), ["lang", "wl", "wr"], "left")
     sums = [F.sum(F.when(F.col("frame_id") == k, 1).otherwise(0)).alias(f"t{k}") for k in range(1, m + 1)]
@@ -88,9 +92,9 @@ def frame_counts(runs: DataFrame, strings: DataFrame, frames: DataFrame, m: int
     return wide.select("lang", "v", "f", F.array(*[f"t{k}" for k in range(1, m + 1)]).alias("t"))
 
 
-def frame_rows(runs: DataFrame, strings: DataFrame, frames: DataFrame) -> DataFrame:
+def frame_rows(runs: DataFrame, strings: DataFrame, frames: DataFrame, broadcast: bool = True) -> DataFrame:
     """``(lang, v, frame_id, t, f)`` in long form, for many frames."""
-    hit = runs.join(F.broadcast(strings.select("lang", "v")), ["lang", "v"])
+    hit = runs.join(_strings(strings, broadcast), ["lang", "v"])
     ids = frames.select("lang", F.col("w_l").alias("wl"), F.col("w_r").alias("wr"), "frame_id")
     counts = hit.join(F.broadcast(ids), ["lang", "wl", "wr"], "left").groupBy("lang", "v", "frame_id").agg(F.count("*").alias("t"))
     total = counts.groupBy("lang", "v").agg(F.sum("t").alias("f"))

@@ -13,6 +13,7 @@ from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
 from wordmine.functions.runtime import ship
+from wordmine.plans.choose import small
 
 TAGS = "BMES"
 #: Feature templates: offsets of the letters that are looked at together with the tag; the last template is the tag before.
@@ -191,12 +192,10 @@ def boundary_confidence(pieces: DataFrame, weights: DataFrame, tag_path: bool =
     return pieces.mapInArrow(run, T.StructType([*pieces.schema.fields, *extra]))
 
 
-def training_pieces(pieces: DataFrame, held: DataFrame, tests: DataFrame) -> DataFrame:
-    """Pieces that have no held-out word (the tagger must not know them) and are no test sentence. Needs ``gold``."""
-    words = pieces.select("lang", "doc_id", "sent_no", F.explode(F.split("gold", " ")).alias("word"))
-    spoiled = words.join(F.broadcast(held.select("lang", "word")), ["lang", "word"], "left_semi").select("doc_id", "sent_no")
-    gone = spoiled.union(tests.select("doc_id", "sent_no")).distinct()
-    return pieces.join(gone, ["doc_id", "sent_no"], "left_anti")
+def spoiled_clauses(clauses: DataFrame, held: DataFrame, tests: DataFrame) -> DataFrame:
+    """``(doc_id, sent_no)`` of clauses that are no training material: they have a held-out word (which the tagger must not know) or are a test sentence."""
+    words = clauses.select("lang", "doc_id", "sent_no", F.explode(F.split("gold", " ")).alias("word"))
+    return words.join(small(held.select("lang", "word")), ["lang", "word"], "left_semi").select("doc_id", "sent_no").union(tests.select("doc_id", "sent_no")).distinct()
 
 
 def perceptron(texts: list[str], tags: list[str], epochs: int = 5, seed: int = 1) -> dict[tuple[int, str, str], float]:

@@ -14,6 +14,13 @@ BROADCAST_ROWS = 1_000_000
 VECTOR_FRAMES = 64
 
 
+def small(frame: DataFrame, rows: int = BROADCAST_ROWS) -> DataFrame:
+    """``frame`` marked for broadcast if a count says that it has at most ``rows`` rows, else as it is (then a join shuffles)."""
+    from pyspark.sql import functions as F
+
+    return F.broadcast(frame) if frame.limit(rows + 1).count() <= rows else frame
+
+
 @dataclass(frozen=True)
 class Choice:
     broadcast_candidates: bool

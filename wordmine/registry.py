@@ -91,7 +91,7 @@ class Setup:
 
     @cached_property
     def vectors(self) -> DataFrame:
-        return evidence.frame_counts(self.runs, self.candidates, self.frames)
+        return evidence.frame_counts(self.runs, self.candidates, self.frames, broadcast=self.plan.broadcast_candidates)
 
     @cached_property
     def m0(self) -> DataFrame:
@@ -111,13 +111,7 @@ class Setup:
 
     @cached_property
     def training(self) -> DataFrame:
-        gold = corpus.pieces(self.clauses).join(self.spoiled, ["doc_id", "sent_no"], "left_anti")
-        return gold
-
-    @cached_property
-    def spoiled(self) -> DataFrame:
-        words = self.clauses.select("lang", "doc_id", "sent_no", F.explode(F.split("gold", " ")).alias("word"))
-        return words.join(F.broadcast(self.held.select("lang", "word")), ["lang", "word"], "left_semi").select("doc_id", "sent_no").union(self.tests.select("doc_id", "sent_no")).distinct()
+        return self.pieces.join(tagger.spoiled_clauses(self.clauses, self.held, self.tests), ["doc_id", "sent_no"], "left_anti")
 
     @cached_property
     def weights(self) -> DataFrame:
@@ -275,7 +269,7 @@ query("frame_profile", twin("""
 SELECT f.lang, frames, with_longer_word, edges, top_member FROM
   (SELECT lang, count(DISTINCT frame_id) AS frames, count(DISTINCT frame_id) FILTER (WHERE length(w) > 1) AS with_longer_word, count(*) FILTER (WHERE w = '#') AS edges FROM (SELECT lang, frame_id, unnest([w_l, w_r]) AS w FROM frames) GROUP BY lang) f
   JOIN (SELECT lang, w AS top_member FROM (SELECT lang, w, row_number() OVER (PARTITION BY lang ORDER BY count(*) DESC, w DESC) AS r FROM (SELECT lang, unnest([w_l, w_r]) AS w FROM frames) GROUP BY lang, w) WHERE r = 1) t ON f.lang = t.lang"""))(lambda s: evaluate.frame_profile(s.frames))
-query("frame_counts", twin("SELECT lang, v, frame_id, t, f FROM framed"))(lambda s: evidence.frame_rows(s.runs, s.candidates, s.frames).select("lang", "v", "frame_id", "t", "f"))
+query("frame_counts", twin("SELECT lang, v, frame_id, t, f FROM framed"))(lambda s: evidence.frame_rows(s.runs, s.candidates, s.frames, s.plan.broadcast_candidates).select("lang", "v", "frame_id", "t", "f"))
 query("frame_vector", twin(f"SELECT a.lang, a.v, a.f, string_agg(coalesce(x.t, 0)::VARCHAR, ',' ORDER BY i) AS t FROM aligned a CROSS JOIN (SELECT unnest(range(1, {evidence.FRAMES + 1})) AS i) LEFT JOIN framed x ON x.lang = a.lang AND x.v = a.v AND x.frame_id = i GROUP BY a.lang, a.v, a.f"))(
     lambda s: s.vectors.select("lang", "v", "f", F.concat_ws(",", F.col("t").cast("array<string>")).alias("t"))
 )
@@ -299,7 +293,7 @@ query("frame_ablate_nopair", twin("SELECT c.lang, c.v, coalesce(n, 0)::BIGINT AS
     lambda s: s.candidates.select("lang", "v").join(s.runs.join(F.broadcast(s.candidates.select("lang", "v")), ["lang", "v"]).groupBy("lang", "v").agg(F.least(F.count_distinct("wl"), F.count_distinct("wr")).alias("n")), ["lang", "v"], "left").select("lang", "v", F.coalesce("n", F.lit(0)).alias("variety"))
 )
 query("frame_ablate_all_pairs", twin("SELECT c.lang, c.v, coalesce(n, 0)::BIGINT AS variety FROM candidates c LEFT JOIN (SELECT lang, v, count(*) AS n FROM hits GROUP BY lang, v) h ON c.lang = h.lang AND c.v = h.v"))(
-    lambda s: s.candidates.select("lang", "v").join(evidence.pair_counts(s.runs, s.candidates).groupBy("lang", "v").agg(F.count("*").alias("n")), ["lang", "v"], "left").select("lang", "v", F.coalesce("n", F.lit(0)).alias("variety"))
+    lambda s: s.candidates.select("lang", "v").join(evidence.pair_counts(s.runs, s.candidates, broadcast=s.plan.broadcast_candidates).groupBy("lang", "v").agg(F.count("*").alias("n")), ["lang", "v"], "left").select("lang", "v", F.coalesce("n", F.lit(0)).alias("variety"))
 )
 query("frame_ablate_noedge", _variety_sql(f"w_l <> '#' AND w_r <> '#' AND t * {evidence._share(evidence.FRAME_SHARE).denominator} >= f * {evidence._share(evidence.FRAME_SHARE).numerator}", F_COLUMN).replace("SELECT h.lang, h.v, frame_id, t, f FROM", "SELECT h.lang, h.v, frame_id, w_l, w_r, t, f FROM"))(
     lambda s: evidence.frame_variety(evidence.frame_counts(s.runs, s.candidates, s.frames.where("w_l <> '#' and w_r <> '#'")), s.candidates)
@@ -311,7 +305,7 @@ query("frame_ablate_right", twin(_left.replace("wl", "wr").replace("w_l", "w_r")
 
 
 def _one_side(s: Setup, run: str, member: str) -> DataFrame:
-    pairs = evidence.pair_counts(s.runs, s.candidates, "left" if run == "wl" else "right")
+    pairs = evidence.pair_counts(s.runs, s.candidates, "left" if run == "wl" else "right", s.plan.broadcast_candidates)
     members = s.frames.select("lang", F.col(member).alias(run)).distinct()
     found = pairs.join(F.broadcast(members), ["lang", run]).where(evidence.matches_frame()).groupBy("lang", "v").agg(F.count("*").alias("n"))
     return s.candidates.select("lang", "v").join(found, ["lang", "v"], "left").select("lang", "v", F.coalesce("n", F.lit(0)).alias("variety"))
@@ -321,7 +315,7 @@ query("frames_from_dictionary", twin(f"""
 SELECT lang, frame_id, wl AS w_l, wr AS w_r, n_matched FROM (SELECT *, row_number() OVER (PARTITION BY lang ORDER BY n_matched DESC, shares DESC, ts DESC, wl, wr) AS frame_id FROM (
   SELECT lang, wl, wr, count(*) AS n_matched, sum((t * 1000000) // f) AS shares, sum(t) AS ts FROM (SELECT *, sum(t) OVER (PARTITION BY lang, v) AS f FROM (SELECT r.lang, r.v, wl, wr, count(*) AS t FROM runs r JOIN known k ON r.lang = k.lang AND r.v = k.word GROUP BY ALL))
   WHERE t * {evidence._share(STRICT_SHARE).denominator} >= f * {evidence._share(STRICT_SHARE).numerator} GROUP BY lang, wl, wr)) WHERE frame_id <= {evidence.FRAMES}"""))(
-    lambda s: evidence.induce_frames(evidence.pair_counts(occurrences.word_runs(occurrences.gold_words(s.clauses), lengths=None), s.known.withColumnRenamed("word", "v")), th=STRICT_SHARE)
+    lambda s: evidence.induce_frames(evidence.pair_counts(occurrences.word_runs(occurrences.gold_words(s.clauses), lengths=None), s.known.withColumnRenamed("word", "v"), broadcast=False), th=STRICT_SHARE)
 )
 query("frame_coverage", twin(f"SELECT p.lang, frame_id, least(length(v), 5) AS length, count(*) AS matched FROM seed_pairs p JOIN frames x ON p.lang = x.lang AND wl = w_l AND wr = w_r WHERE t * {evidence._share(evidence.FRAME_SHARE).denominator} >= f * {evidence._share(evidence.FRAME_SHARE).numerator} GROUP BY ALL"))(
     lambda s: evaluate.frame_coverage(s.seed_pairs, s.frames, evidence.matches_frame())
