@@ -73,11 +73,9 @@ def _reformat(value: Column, digest: Column, hexadecimal: bool = False, keep: in
     letters = "abcdef" if hexadecimal else "abcdefghijklmnopqrstuvwxyz"
 
     def swap(c: Column, i: Column) -> Column:
-        n = _nibble(digest, i)
-        pick = lambda of: F.substr(F.lit(of), F.pmod(n, F.lit(len(of))) + 1, F.lit(1))
+        pick = lambda of: F.substr(F.lit(of), F.pmod(_nibble(digest, i), F.lit(len(of))) + 1, F.lit(1))
         hexed = "0123456789abcdef"
-        low = pick(hexed if hexadecimal else letters)
-        digit = pick(hexed) if hexadecimal else pick("0123456789")
+        low, digit = pick(hexed if hexadecimal else letters), pick(hexed if hexadecimal else "0123456789")
         out = F.when(c.between("0", "9"), digit).when(c.between("a", "z"), low).when(c.between("A", "Z"), F.upper(low)).otherwise(c)
         return F.when(i < keep, c).otherwise(out)
 
@@ -103,9 +101,13 @@ def _luhn(digits: Column) -> Column:
 def _card(value: Column, digest: Column) -> Column:
     """The first digit (the network) and the spacing stay; a valid number gets a valid one."""
     plain = F.regexp_replace(value, r"\D", "")
-    body = F.regexp_replace(_reformat(value, digest, keep=1), r"\d$", "")
-    check = F.pmod(F.lit(10) - F.pmod(_luhn(F.concat(F.regexp_replace(body, r"\D", ""), F.lit("0"))), F.lit(10)), F.lit(10))
-    return F.when(F.pmod(_luhn(plain), F.lit(10)) == 0, F.concat(body, check.cast("string"))).otherwise(_reformat(value, digest, keep=1))
+
+    def checked(whole: Column) -> Column:
+        body = F.regexp_replace(whole, r"\d$", "")
+        check = F.pmod(F.lit(10) - F.pmod(_luhn(F.concat(F.regexp_replace(body, r"\D", ""), F.lit("0"))), F.lit(10)), F.lit(10))
+        return F.when(F.pmod(_luhn(plain), F.lit(10)) == 0, F.concat(body, check.cast("string"))).otherwise(whole)
+
+    return _let(_reformat(value, digest, keep=1), checked)
 
 
 def _phone(value: Column, digest: Column) -> Column:
@@ -129,14 +131,22 @@ def _name(value: Column, cls: Column, digest: Column, attempt: Column) -> Column
     return F.when(shout, F.upper(name)).otherwise(F.initcap(name))
 
 
+def _let(value: Column, body) -> Column:
+    """``body`` of ``value``, which stands in the plan and is worked out once."""
+    return F.get(F.transform(F.array(value), body), 0)
+
+
 def surrogate(cls: Column, value: Column, attempt: Column, key: str) -> Column:
     """The replacement of a value of a class: a pure function of key, class, value and attempt."""
-    digest = _digest(key, cls, F.lower(value), attempt)
-    makers = {
-        "email": _email(value, digest), "secret": _reformat(value, digest, hexadecimal=True), "iban": _reformat(value, digest, keep=2), "ip": _ip(value, digest),
-        "ssn": _reformat(value, digest), "phone": _phone(value, digest), "card": _card(value, digest),
-    }
-    return reduce(lambda rest, k: F.when(cls == k, makers[k]).otherwise(rest), makers, _name(value, cls, digest, attempt))
+
+    def made(digest: Column) -> Column:
+        makers = {
+            "email": _email(value, digest), "secret": _reformat(value, digest, hexadecimal=True), "iban": _reformat(value, digest, keep=2), "ip": _ip(value, digest),
+            "ssn": _reformat(value, digest), "phone": _phone(value, digest), "card": _card(value, digest),
+        }
+        return reduce(lambda rest, k: F.when(cls == k, makers[k]).otherwise(rest), makers, _name(value, cls, digest, attempt))
+
+    return _let(_digest(key, cls, F.lower(value), attempt), made)
 
 
 def person_parts(found: Column) -> Column:
@@ -152,8 +162,7 @@ def person_parts(found: Column) -> Column:
 
 def parts_of(found: Column) -> Column:
     """What is replaced in a matched string: its parts with their classes."""
-    kind = kind_of(found)
-    return F.when(kind == "person", person_parts(found)).otherwise(F.array(F.struct(kind.alias("cls"), found.alias("value"))))
+    return _let(kind_of(found), lambda kind: F.when(kind == "person", person_parts(found)).otherwise(F.array(F.struct(kind.alias("cls"), found.alias("value")))))
 
 
 def _canonical(parts: Column) -> Column:
