@@ -2,13 +2,14 @@
 
 from __future__ import annotations
 
+import ctypes
 from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
 import pyarrow.compute as pc
 
-SLICE_BYTES = 2 << 20
+SLICE_BYTES = 1 << 20
 _MULTIPLIER = np.uint64(0x9E3779B97F4A7C15 | 1)
 _INVERSE = np.uint64(pow(int(_MULTIPLIER), -1, 1 << 64))
 
@@ -64,6 +65,13 @@ def utf8(column: pa.Array) -> tuple[np.ndarray, np.ndarray]:
     return buf, at - at[0]
 
 
+def trim() -> None:
+    """Gives freed memory back to the system where the C library can, so that a worker doesn't stay at its peak."""
+    give = getattr(ctypes.CDLL(None), "malloc_trim", None)
+    if give is not None:
+        give(0)
+
+
 def slices(column: pa.Array, limit: int = SLICE_BYTES) -> Iterator[tuple[int, int, np.ndarray, np.ndarray]]:
     """Row ranges of about ``limit`` bytes (one text at least): first row, end row, bytes, offsets."""
     buf, at = utf8(column)
@@ -72,6 +80,7 @@ def slices(column: pa.Array, limit: int = SLICE_BYTES) -> Iterator[tuple[int, in
         end = max(row + 1, int(np.searchsorted(at, at[row] + limit, side="right")) - 1)
         yield row, end, buf[at[row] : at[end]], at[row : end + 1] - at[row]
         row = end
+    trim()
 
 
 def spans(inside: np.ndarray, offsets: np.ndarray, cut_before: np.ndarray | None = None) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
