@@ -46,13 +46,13 @@ _PARTS = re.compile("'s|'t|'re|'ve|'m|'ll|'d|[a-zß-öø-ÿ]+|[0-9]|[^0-9a-zß-
 class WordEncoder:
     """Ids of single words by the tokenizers library, which never lets a token cross white space.
 
-    Where the tokenizer splits words as ``_PARTS`` does, only distinct parts reach the library.
+    Where the tokenizer splits words as ``_PARTS`` does, only distinct parts reach the library, and there its merges.
     """
 
     def __init__(self, tokenizer_file: str):
         os.environ["TOKENIZERS_PARALLELISM"] = "false"
         os.environ.setdefault("RAYON_NUM_THREADS", "1")
-        from tokenizers import Tokenizer
+        from tokenizers import Tokenizer, pre_tokenizers
 
         self.tokenizer = Tokenizer.from_file(tokenizer_file)
         self.dtype = np.dtype("<u2") if self.tokenizer.get_vocab_size() <= 1 << 16 else np.dtype("<u4")
@@ -60,10 +60,23 @@ class WordEncoder:
         self.parts: dict[str, bytes] = {}
         pattern = re.search(r"'s\|'t\|'re\|'ve\|'m\|'ll\|'d\|\[\\p\{L\}\]\+\|\[\\p\{N\}\]\|\[\^\\s\\p\{L\}\\p\{N\}\]\+", _pattern(self.tokenizer))
         self.by_part = pattern is not None
+        self.model = self.tokenizer.model
+        self.spell = pre_tokenizers.ByteLevel(add_prefix_space=False, use_regex=False).pre_tokenize_str
+        self.letters: dict[str, str] = {}
 
     def library(self, texts: list[str]) -> list[bytes]:
         return [np.array(e.ids, self.dtype).tobytes() for e in self.tokenizer.encode_batch_fast(texts, add_special_tokens=False)]
 
+    def merged(self, part: str) -> bytes:
+        """Ids of one part by the library's merges alone: it is normal and whole, so nothing comes before them but its byte letters."""
+        if not part.isascii():
+            letters = self.letters
+            for c in part:
+                if c not in letters:
+                    letters[c] = self.spell(c)[0][0]
+            part = "".join([letters[c] for c in part])
+        return np.array([t.id for t in self.model.tokenize(part)], self.dtype).tobytes()
+
     def encode(self, texts: list[bytes]) -> list[bytes]:
         """Ids of distinct words, as bytes of ``dtype``."""
         known = self.words
@@ -81,7 +94,7 @@ class WordEncoder:
         if len(parts) + len(missing) > REMEMBERED:
             parts.clear()
             missing = list({p for ps in split.values() for p in ps})
-        parts.update(zip(missing, self.library(missing), strict=True))
+        parts.update((p, self.merged(p)) for p in missing)
         new = dict(zip(whole, self.library(list(whole.values())), strict=True))
         new |= {t: b"".join([parts[p] for p in ps]) for t, ps in split.items()}
         out = [new[t] if t in new else known[t] for t in texts]
