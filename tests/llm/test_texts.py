@@ -333,3 +333,14 @@ def test_classifier_on_held_out_rows(spark, docs, empty):
     assert rules.classify(empty, labels).count() == 0
     again = rules.classify(docs.select("doc_id", "text"), labels).where("score is null or predicted is null or held_out is null")
     assert again.count() == 0
+
+
+def test_language_models_know_every_word(spark):
+    """Two texts that differ in one rare word get different losses, however many words are more frequent."""
+    common = [f"w{i} w{i}" for i in range(1500)]
+    texts = [" ".join(common), "seldom rare w1", "seldom other w1", "seldom rare w1"]
+    rows = [(i, t, "en", "s", None, "x", "y", "z", "k") for i, t in enumerate(texts)]
+    frame = spark.createDataFrame(rows, SCHEMA)
+    found = {r.doc_id: r for r in lm_score.cross_entropy_difference(frame, frame.where("doc_id = 1").select("doc_id")).collect()}
+    assert found[1].difference < found[2].difference and found[1].difference == found[3].difference
+    assert found[0].n_words == 3000 and found[1].n_words == 3

@@ -9,12 +9,19 @@ import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
-
-from wordmine.functions.runtime import ship
-from wordmine.llm.buffers import Hasher, byte_class, slices, words
-
-#: Words of the shared vocabulary, the one for all other words (id 0) among them. The pair table has its square as bound.
-VOCABULARY = 1024
+from pyspark.sql.window import Window
+
+from wordmine.functions.runtime import cut, ship
+from wordmine.llm.buffers import Hasher, byte_class, mix, row_of, slices, trim, words
+
+#: Words of the shared vocabulary at most, the one for all other words (id 0) among them: ids have 31 bits, else all words count.
+VOCABULARY = (1 << 31) - 2
+#: Words of text in a bucket of pairs, about; share of a bucket above which a context's pairs are spread over all buckets.
+BUCKET_WORDS, HEAVY = 4_000_000, 8
+#: Bytes of unpacked pairs that a task works on at a time.
+PART_BYTES = 6 << 20
+#: Bytes of text whose pairs are split into buckets at a time; target ids that may be broadcast.
+SPLIT_BYTES, BROADCAST_ROWS = 2 << 20, 500_000
 #: Distinct keys that a task gathers before it hands them on.
 GATHER = 500_000
 _UPPER = byte_class(bytes(range(65, 91)))
@@ -52,34 +59,70 @@ class _Gather:
             self.keys, self.sums = [distinct], [total]
 
 
-def word_counts(docs: DataFrame, text_col: str = "text") -> DataFrame:
-    """``(h, n)``: how often each word stands in all documents."""
-    ship(docs.sparkSession)
+def flagged(docs: DataFrame, target: DataFrame, id_col: str = "doc_id", text_col: str = "text", broadcast_rows: int = BROADCAST_ROWS) -> DataFrame:
+    """``(key, text, wanted)``: a hash of id and text, and whether the id is in ``target``; few target ids are broadcast."""
+    chosen = target.select(F.col(id_col).cast("long").alias("t_id")).where("t_id is not null").distinct()
+    few = chosen.limit(broadcast_rows + 1).count() <= broadcast_rows
+    plain = docs.select(F.xxhash64(id_col, text_col).alias("key"), F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).cast("string").alias("text"))
+    return plain.join(F.broadcast(chosen) if few else chosen, F.col("doc_id") == F.col("t_id"), "left").select("key", "text", F.col("t_id").isNotNull().alias("wanted"))
+
+
+def word_counts(texts: DataFrame) -> DataFrame:
+    """``(h, n, n_target)``: how often each word stands in all documents, in those that are ``wanted``."""
+    ship(texts.sparkSession)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        gather = _Gather(1)
-        out = lambda rows: (pa.RecordBatch.from_arrays([pa.array(h.view(np.int64)), pa.array(n)], names=["h", "n"]) for h, n in rows)
+        gather = _Gather(2)
+        out = lambda rows: (pa.RecordBatch.from_arrays([pa.array(h.view(np.int64)), pa.array(n), pa.array(t)], names=["h", "n", "n_target"]) for h, n, t in rows)
         for batch in batches:
-            for _, _, buf, at in slices(batch.column(0)):
-                found, _ = _words(buf, at)
-                yield from out(gather.add(found, np.ones(len(found))))
+            flags = batch.column(1).to_numpy(zero_copy_only=False)
+            for row, end, buf, at in slices(batch.column(0)):
+                found, bounds = _words(buf, at)
+                yield from out(gather.add(found, np.ones(len(found)), np.repeat(flags[row:end], np.diff(bounds))))
         yield from out(gather.flush())
 
-    return docs.select(F.col(text_col).cast("string")).mapInArrow(run, "h long, n long").groupBy("h").agg(F.sum("n").alias("n"))
+    return texts.select("text", "wanted").mapInArrow(run, "h long, n long, n_target long").groupBy("h").agg(F.sum("n").alias("n"), F.sum("n_target").alias("n_target"))
 
 
-def vocabulary(docs: DataFrame, size: int = VOCABULARY, text_col: str = "text") -> np.ndarray:
-    """Hashes of the most frequent words, sorted; fewer than ``size`` where words at the border are equally frequent."""
-    top = word_counts(docs, text_col).orderBy(F.desc("n")).limit(size).collect()
-    least = min((r.n for r in top), default=0) if len(top) == size else 0
-    return np.sort(np.array([r.h for r in top if r.n > least], np.int64).view(np.uint64))
+@dataclass
+class Vocabulary:
+    """Sorted hashes of the known words and their ids (1 is the most frequent); by id, the counts of both models.
 
+    Id 0 is any other word, the last id + 1 what stands before a text's first word.
+    """
 
-def word_ids(hashes: np.ndarray, known: np.ndarray) -> np.ndarray:
-    if not len(known):
-        return np.zeros(len(hashes), np.int64)
-    at = np.minimum(np.searchsorted(known, hashes), len(known) - 1)
-    return np.where(known[at] == hashes, at + 1, 0)
+    known: np.ndarray
+    ids: np.ndarray
+    n: np.ndarray
+    n_target: np.ndarray
+
+    @property
+    def begin(self) -> int:
+        return len(self.n)
+
+    def lookup(self, hashes: np.ndarray) -> np.ndarray:
+        if not len(self.known):
+            return np.zeros(len(hashes), np.int64)
+        at = np.minimum(np.searchsorted(self.known, hashes), len(self.known) - 1)
+        return np.where(self.known[at] == hashes, self.ids[at], 0).astype(np.int64)
+
+
+def vocabulary(counts: DataFrame, size: int = VOCABULARY) -> Vocabulary:
+    """All words, or the ``size - 1`` most frequent; fewer where words at the border are equally frequent."""
+    totals = counts.agg(F.count("*").alias("words"), F.sum("n").alias("n"), F.sum("n_target").alias("n_target")).first()
+    whole = totals["words"] < size
+    top = (counts if whole else counts.orderBy(F.desc("n")).limit(size)).toArrow()
+    h, n, t = (top[c].to_numpy() for c in ("h", "n", "n_target"))
+    del top
+    if not whole:
+        keep = n > n.min()
+        h, n, t = h[keep], n[keep], t[keep]
+    order = np.argsort(-n, kind="stable")
+    n, t = n[order], t[order]
+    hashes = h.view(np.uint64)[order]
+    by_hash = np.argsort(hashes)
+    rest = [[(totals[c] or 0) - int(x.sum())] for c, x in (("n", n), ("n_target", t))]
+    return Vocabulary(hashes[by_hash], (by_hash + 1).astype(np.int32), np.concatenate([rest[0], n]), np.concatenate([rest[1], t]))
 
 
 def _contexts(ids: np.ndarray, bounds: np.ndarray, begin: int) -> np.ndarray:
@@ -89,114 +132,146 @@ def _contexts(ids: np.ndarray, bounds: np.ndarray, begin: int) -> np.ndarray:
     return before
 
 
-def pair_counts(docs: DataFrame, target: DataFrame, known: np.ndarray, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """``(pair, n, n_target)`` for each pair of neighbouring word ids: in all documents, in those whose id is in ``target``.
-
-    Ids, two bytes a word, cross the shuffle to meet the target's; texts don't. A pair is ``before * V + word`` with V
-    ids; what stands before a text's first word has id V.
+def _pack(keys: np.ndarray, flags: np.ndarray, pairs: np.ndarray, rows: np.ndarray) -> bytes:
+    """Pairs (sorted) and the text of each, with the texts' keys and flags, as one compressed string."""
+    parts = [np.array([len(keys), len(pairs)], np.int64), keys, flags.astype(np.uint8), (pairs >> 32).astype(np.uint32), pairs.astype(np.uint32), rows.astype(np.uint32)]
+    raw = b"".join(p.tobytes() for p in parts)
+    return len(raw).to_bytes(8, "little") + pa.compress(raw, "zstd", asbytes=True)
+
+
+def _parts(packed: list[bytes]) -> Iterator[tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]]:
+    """Keys and flags of all texts, and pairs with the place of their text, some contexts at a time so that memory is bounded."""
+    parts = max(1, -(-sum(int.from_bytes(p[:8], "little") for p in packed) // PART_BYTES))
+    for part in range(parts):
+        found: list[list[np.ndarray]] = [[np.zeros(0, np.int64)], [np.zeros(0, bool)], [np.zeros(0, np.int64)], [np.zeros(0, np.int32)]]
+        first = 0
+        for p in packed:
+            raw = pa.decompress(p[8:], int.from_bytes(p[:8], "little"), "zstd", asbytes=True)
+            k, n = np.frombuffer(raw, np.int64, 2).tolist()
+            at = 16 + 9 * k
+            a, b, rows = (np.frombuffer(raw, np.uint32, n, at + 4 * n * i) for i in range(3))
+            own = a * np.uint32(0x9E3779B1) >> np.uint32(8)
+            own = np.flatnonzero(own % np.uint32(parts) == part)
+            found[0].append(np.frombuffer(raw, np.int64, k, 16).copy())
+            found[1].append(np.frombuffer(raw, np.uint8, k, 16 + 8 * k).astype(bool))
+            found[2].append(a[own].astype(np.int64) << 32 | b[own])
+            found[3].append((rows[own] + np.uint32(first)).astype(np.int32))
+            first += k
+        yield tuple(np.concatenate(f) for f in found)
+        del found
+        trim()
+
+
+def pair_buckets(texts: DataFrame, shared, heavy: np.ndarray, buckets: int) -> DataFrame:
+    """``(bucket, packed)``: all pairs of neighbouring words, those of a context in one partition (heavy ones in all).
+
+    A pair is ``before * 2^32 + word``; equal pairs always share a partition.
     """
-    v = len(known) + 1
 
-    def ids(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        voc = shared.value
         for batch in batches:
-            for row, end, buf, offsets in slices(batch.column(1)):
-                found, bounds = _words(buf, offsets)
-                raw = word_ids(found, known).astype("<u2").tobytes()
-                coded = [raw[2 * i : 2 * j] for i, j in zip(bounds[:-1].tolist(), bounds[1:].tolist(), strict=True)]
-                yield pa.RecordBatch.from_arrays([batch.column(0).slice(row, end - row), pa.array(coded, pa.binary())], names=["doc_id", "ids"])
+            keys, flags = batch.column(0).to_numpy(), batch.column(2).to_numpy(zero_copy_only=False)
+            for row, end, buf, at in slices(batch.column(1), SPLIT_BYTES):
+                hashes, bounds = _words(buf, at)
+                ids = voc.lookup(hashes)
+                before = _contexts(ids, bounds, voc.begin)
+                pairs = before << 32 | ids
+                where = (mix(np.where(np.isin(before, heavy), pairs, before).astype(np.uint64)) % np.uint64(buckets)).astype(np.int32)
+                order = np.argsort(pairs, kind="stable")
+                order = order[np.argsort(where[order].astype(np.uint16) if buckets < 65536 else where[order], kind="stable")]
+                pairs, where, rows = pairs[order], where[order], row_of(bounds)[order]
+                some, starts = np.unique(where, return_index=True)
+                packed = []
+                for s, e in zip(starts.tolist(), [*starts[1:].tolist(), len(where)], strict=True):
+                    own, local = np.unique(rows[s:e], return_inverse=True)
+                    packed.append(_pack(keys[row:end][own], flags[row:end][own], pairs[s:e], local))
+                yield pa.RecordBatch.from_arrays([pa.array(some), pa.array(packed, pa.binary())], names=["bucket", "packed"])
 
-    def count(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        gather = _Gather(2)
-        out = lambda rows: (pa.RecordBatch.from_arrays([pa.array(k), pa.array(n), pa.array(t)], names=["pair", "n", "n_target"]) for k, n, t in rows)
-        for batch in batches:
-            for start in range(0, batch.num_rows, 1000):
-                part = batch.slice(start, 1000)
-                coded = [x.as_py() for x in part.column(0)]
-                flat = np.frombuffer(b"".join(coded), "<u2").astype(np.int64)
-                bounds = np.concatenate([[0], np.cumsum([len(c) // 2 for c in coded])])
-                wanted = np.repeat(part.column(1).to_numpy(zero_copy_only=False).astype(np.int64), np.diff(bounds))
-                yield from out(gather.add(_contexts(flat, bounds, v) * v + flat, np.ones(len(flat)), wanted))
-        yield from out(gather.flush())
+    return texts.mapInArrow(run, "bucket int, packed binary").repartition(buckets, "bucket")
 
-    coded = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).cast("string").alias("text")).mapInArrow(ids, "doc_id long, ids binary")
-    chosen = target.select(F.col(id_col).cast("long").alias("t_id")).where("t_id is not null").distinct()
-    flagged = coded.join(chosen, coded.doc_id == chosen.t_id, "left").select("ids", F.col("t_id").isNotNull().cast("long").alias("wanted"))
-    return flagged.mapInArrow(count, "pair long, n long, n_target long").groupBy("pair").agg(F.sum("n").alias("n"), F.sum("n_target").alias("n_target"))
 
+def _counts(pairs: np.ndarray, wanted: np.ndarray) -> tuple[np.ndarray, np.ndarray, list[np.ndarray]]:
+    distinct, which = np.unique(pairs, return_inverse=True)
+    return distinct, which, [np.bincount(which, minlength=len(distinct)).astype(np.int64), np.bincount(which, weights=wanted, minlength=len(distinct)).astype(np.int64)]
 
-def losses(counts: np.ndarray) -> np.ndarray:
-    """Loss (nats) of each word after each context by Witten-Bell interpolation with add-one unigrams."""
-    v = counts.shape[1]
-    unigram = counts.sum(axis=0) + 1.0
-    unigram /= unigram.sum()
-    types = (counts > 0).sum(axis=1)
-    total = counts.sum(axis=1)
-    out = np.empty(counts.shape)
-    for row in range(len(counts)):
-        out[row] = unigram if not total[row] else (counts[row] + types[row] * unigram) / (total[row] + types[row])
-    assert out.shape[1] == v
-    return -np.log(out, out=out)
 
+def _after(distinct: np.ndarray, counts: list[np.ndarray]) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """Contexts of sorted pairs, the context of each pair, and per context words and kinds of word that follow (rows n, types by model)."""
+    before, which = np.unique(distinct >> 32, return_inverse=True)
+    sums = [np.bincount(which, weights=w, minlength=len(before)) for c in counts for w in (c, c > 0)]
+    return before, which, np.stack(sums).astype(np.int64)
 
-@dataclass
-class Matched:
-    """Both models: vocabulary hashes, loss tables with a row a context (the last one begins a text)."""
 
-    known: np.ndarray
-    target: np.ndarray
-    background: np.ndarray
+def heavy_contexts(bucketed: DataFrame, heavy: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """Of the contexts that are spread over the buckets, what follows in all of them; as many rows as heavy contexts."""
 
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for _, flags, pairs, rows in _parts([x for batch in batches for x in batch.column(0).to_pylist()]):
+            keep = np.isin(pairs >> 32, heavy)
+            distinct, _, counts = _counts(pairs[keep], flags[rows[keep]])
+            before, _, sums = _after(distinct, counts)
+            yield pa.RecordBatch.from_arrays([pa.array(before), *map(pa.array, sums)], names=["a", "n", "types", "n_target", "types_target"])
 
-def train(docs: DataFrame, target: DataFrame, size: int = VOCABULARY, id_col: str = "doc_id", text_col: str = "text") -> Matched:
-    """Counts all documents for the background and those named by ``target(doc_id)`` for the target.
+    names = ["n", "types", "n_target", "types_target"]
+    found = bucketed.select("packed").mapInArrow(run, "a long, n long, types long, n_target long, types_target long")
+    total = found.groupBy("a").agg(*[F.sum(c).alias(c) for c in names]).orderBy("a").toArrow()
+    return total["a"].to_numpy(), np.stack([total[c].to_numpy() for c in names])
 
-    What reaches the driver has the square of the vocabulary as bound, whatever the corpus.
-    """
-    known = vocabulary(docs, size, text_col)
-    v = len(known) + 1
-    tables = [np.zeros((v + 1) * v, np.float64) for _ in range(2)]
-    found = pair_counts(docs, target, known, id_col, text_col).toArrow()
-    at = found["pair"].to_numpy()
-    tables[0][at], tables[1][at] = found["n_target"].to_numpy(), found["n"].to_numpy()
-    del found
-    return Matched(known, *(losses(t.reshape(v + 1, v)) for t in tables))
 
+def loss(count: np.ndarray, total: np.ndarray, types: np.ndarray, unigram: np.ndarray) -> np.ndarray:
+    """Loss (nats) by Witten-Bell interpolation; a context that the model has not seen leaves the unigram."""
+    return -np.log(np.where(total == 0, unigram, (count + types * unigram) / np.maximum(total + types, 1)))
 
-def score(docs: DataFrame, models: Matched, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """``(doc_id, n_words, target_loss, background_loss, difference)``: nats a word; a lower difference is nearer the target.
 
-    One row per row of ``docs``, one pass. A text without words has no loss (null).
-    """
-    spark = docs.sparkSession
-    ship(spark)
-    shared = spark.sparkContext.broadcast((models.known, models.target.ravel(), models.background.ravel()))
+def text_losses(bucketed: DataFrame, shared, spread: tuple[np.ndarray, np.ndarray]) -> DataFrame:
+    """``(key, n, t, b)``: words and summed losses of the target's and the background's model by key of the text."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        known, *tables = shared.value
-        v = len(known) + 1
-        for batch in batches:
-            for row, end, buf, offsets in slices(batch.column(1)):
-                hashes, bounds = _words(buf, offsets)
-                ids = word_ids(hashes, known)
-                pairs = _contexts(ids, bounds, v) * v + ids
-                n = np.diff(bounds)
-                full = n > 0
-                sums = [np.zeros(len(n)) for _ in tables]
-                if len(ids):
-                    for s, t in zip(sums, tables, strict=True):
-                        s[full] = np.add.reduceat(t[pairs], bounds[:-1][full])
-                means = [pa.array(s / np.maximum(n, 1), mask=~full) for s in sums]
-                yield pa.RecordBatch.from_arrays([batch.column(0).slice(row, end - row), pa.array(n.astype(np.int64)), *means], names=["doc_id", "n_words", "t", "b"])
-
-    plain = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).cast("string").alias("text"))
-    found = plain.mapInArrow(run, "doc_id long, n_words long, t double, b double")
-    return found.select("doc_id", "n_words", F.round("t", 6).alias("target_loss"), F.round("b", 6).alias("background_loss"), F.round(F.col("t") - F.col("b"), 6).alias("difference"))
+        voc = shared.value
+        n_all, sizes = None, [int(voc.n_target.sum()) + len(voc.n), int(voc.n.sum()) + len(voc.n)]
+        for keys, flags, pairs, rows in _parts([x for batch in batches for x in batch.column(0).to_pylist()]):
+            if n_all is None:
+                n_all, out = np.zeros(len(keys), np.int64), [np.zeros(len(keys)) for _ in sizes]
+            distinct, which, counts = _counts(pairs, flags[rows])
+            before, of, sums = _after(distinct, counts)
+            if len(spread[0]):
+                at = np.minimum(np.searchsorted(spread[0], before), len(spread[0]) - 1)
+                sums = np.where(spread[0][at] == before, spread[1][:, at], sums)
+            word = distinct & 0xFFFFFFFF
+            for so_far, count, (total, types), n, size in zip(out, counts[::-1], (sums[2:], sums[:2]), (voc.n_target, voc.n), sizes, strict=True):
+                so_far += np.bincount(rows, weights=loss(count, total[of], types[of], (n[word] + 1.0) / size)[which], minlength=len(keys))
+            n_all += np.bincount(rows, minlength=len(keys))
+        yield pa.RecordBatch.from_arrays([pa.array(keys), pa.array(n_all), *map(pa.array, out)], names=["key", "n", "t", "b"])
+
+    return bucketed.select("packed").mapInArrow(run, "key long, n long, t double, b double").groupBy("key").agg(*[F.sum(c).alias(c) for c in "ntb"])
 
 
 def cross_entropy_difference(docs: DataFrame, target: DataFrame, size: int = VOCABULARY, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """Trains both models and scores all documents. Repeated ids are all counted and scored; null ids are background only.
+    """``(doc_id, n_words, target_loss, background_loss, difference)``: nats a word; a lower difference is nearer the target.
 
-    Words are runs of bytes outside 0x20 and 0x09-0x0D with A-Z in lower case. Without a target document the target
-    model is uniform.
+    Counts all documents for the background and those named by ``target(doc_id)`` for the target, over all words of the
+    corpus, and scores all documents. Pairs of words stay distributed: each partition counts its pairs and adds up their
+    losses by text. The driver and the workers hold the vocabulary, under 30 bytes a word.
+
+    Words are runs of bytes outside 0x20 and 0x09-0x0D with A-Z in lower case. One row per row of ``docs``; a text
+    without words has no loss (null). Repeated ids are all counted and scored; null ids are background only. Without a
+    target document the target model is uniform.
     """
-    return score(docs, train(docs, target, size, id_col, text_col), id_col, text_col)
+    spark = docs.sparkSession
+    ship(spark)
+    texts = flagged(docs, target, id_col, text_col)
+    voc = vocabulary(cut(word_counts(texts)), size)
+    shared = spark.sparkContext.broadcast(voc)
+    total = int(voc.n.sum())
+    buckets = max(int(spark.conf.get("spark.sql.shuffle.partitions")), -(-total // BUCKET_WORDS))
+    heavy = np.append(np.flatnonzero(voc.n > total / (HEAVY * buckets)), voc.begin)
+    bucketed = cut(pair_buckets(texts, shared, heavy, buckets))
+    sums = text_losses(bucketed, shared, heavy_contexts(bucketed, heavy))
+    rows = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.xxhash64(id_col, text_col).alias("key"))
+    rows = rows.withColumn("copies", F.count("*").over(Window.partitionBy("key")))
+    found = rows.join(sums, "key", "left")
+    return found.select(
+        "doc_id", F.coalesce((F.col("n") / F.col("copies")).cast("long"), F.lit(0)).alias("n_words"), F.round(F.col("t") / F.col("n"), 6).alias("target_loss"),
+        F.round(F.col("b") / F.col("n"), 6).alias("background_loss"), F.round((F.col("t") - F.col("b")) / F.col("n"), 6).alias("difference"),
+    )
