@@ -147,6 +147,23 @@ def test_surrogates_keep_type_format_and_coreference(spark):
     assert [c for c in docs.columns if c != "surrogates"] == surrogates.replace_private(docs, "k").columns[: len(docs.columns) - 1]
 
 
+#: Values, each alone in its text, of every alternative of every pattern with as few hints as it allows.
+ALONE = {
+    "email": ["a@b.c"], "secret": ["abcdef" * 6, "ABCDEF" * 6], "iban": ["DE89 ABCD EFGH IJKL", "DE89ABCDEFGHIJKLMN"], "ip": ["1.2.3.4"], "ssn": ["123-45-6789"],
+    "phone": ["+45 12 34 56 78", "+45-12-34-56-78", "+4512345678", "(12) 345-6789", "123-456-7890"], "card": ["4111 1111 1111 1111", "3411-111111-11111"], "person": ["Mr. Xu", "Mary Xu", "Доктор Ли", "Анна Ли"],
+}
+
+
+def test_no_entity_escapes_the_hint(spark):
+    assert set(ALONE) == set(surrogates.PATTERNS)
+    values = [(k, v) for k, some in ALONE.items() for v in some]
+    docs = frame(spark, [f"so {v} it" for _, v in values])
+    both = docs.select("doc_id", *[F.col("text").rlike(surrogates.PATTERNS[k]).alias(k) for k in surrogates.PATTERNS], F.col("text").rlike(surrogates.HINT).alias("hint"))
+    assert all(r[values[r.doc_id][0]] and r.hint for r in both.collect())
+    found = {r.doc_id: r.text for r in surrogates.replace_private(docs, "k").collect()}
+    assert not [v for i, (_, v) in enumerate(values) if v in found[i]]
+
+
 @pytest.mark.parametrize("literal_rows", [1000, 0])
 def test_colliding_surrogates_are_drawn_again(spark, monkeypatch, literal_rows):
     real = surrogates._ip

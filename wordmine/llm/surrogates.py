@@ -39,7 +39,7 @@ PATTERNS = {
 }
 ANY = "|".join(f"(?:{p})" for p in PATTERNS.values())
 #: A text without any of these has no entity.
-HINT = rf"@|\d{{3}}|\d\.\d|[0-9a-fA-F]{{32}}|(?<![\p{{L}}])(?:{_TITLE}|{_GIVEN})(?![\p{{L}}])"
+HINT = rf"@|\d{{3}}|\d\.\d|\+\d|[A-Z]{{2}}\d{{2}}|[0-9a-fA-F]{{32}}|(?<![\p{{L}}])(?:{_TITLE}|{_GIVEN})(?![\p{{L}}])"
 
 
 def _whole(pattern: str) -> str:
