@@ -50,6 +50,14 @@ def test_slots_that_disagree_are_no_match(spark):
     assert [r.doc_id for r in found] == [0]
 
 
+def test_templates_find_copies_of_items_that_are_mostly_slots(spark):
+    short = ["What is 37 times 24?", "Compute 12 + 35 - 7 * 4"]
+    items = spark.createDataFrame([(1, short[0]), (2, short[1]), (3, QUESTION)], "item_id long, text string")
+    texts = [f"{FILLER} {short[0]}", f"{FILLER} {short[1].upper()} {FILLER}", QUESTION.upper(), f"{FILLER} {QUESTION.title()}", FILLER, "What is 38 times 24?"]
+    found = {(r.doc_id, r.item_id) for r in templates.report(frame(spark, texts), items).collect()}
+    assert found == {(0, 1), (1, 2), (2, 3), (3, 3)}
+
+
 def plain_matches(docs, items):
     """Items of which a document has 13 words in a row, letters alone compared; slots aside, what templates find at least."""
     tokens = lambda t: re.findall(r"[^\W\d_]+", (t or "").lower())
