@@ -58,6 +58,21 @@ def test_templates_find_copies_of_items_that_are_mostly_slots(spark):
     assert found == {(0, 1), (1, 2), (2, 3), (3, 3)}
 
 
+def test_one_changed_value_does_not_hide_a_long_passage(spark):
+    words = [f"word{chr(97 + i % 26)}{chr(97 + i // 26)}" for i in range(60)]
+    item = " ".join([*words[:10], "5", *words[10:50], "5", *words[50:]])
+    one = " ".join([*words[:10], "5", *words[10:50], "8", *words[50:]])
+    items = spark.createDataFrame([(1, item)], "item_id long, text string")
+    found = {r.doc_id: r for r in templates.report(frame(spark, [item, one, FILLER]), items).collect()}
+    assert set(found) == {0, 1} and found[0].exact and found[0].coverage == 1.0 and found[1].n_matched >= 6
+
+
+def test_runs_of_windows_are_consistent():
+    swap = [[("5", "7")], [("5", "7"), ("6", "9")], [("6", "7")], [("6", "7")], [], [("1", "1")]]
+    assert list(templates.consistent_runs(swap)) == [(0, 2), (2, 6)]
+    assert list(templates.own_runs(swap)) == [(4, 6)]
+
+
 def plain_matches(docs, items):
     """Items of which a document has 13 words in a row, letters alone compared; slots aside, what templates find at least."""
     tokens = lambda t: re.findall(r"[^\W\d_]+", (t or "").lower())

@@ -182,8 +182,8 @@ def own_runs(pairs: list[list[tuple[str, str]]]) -> Iterator[tuple[int, int]]:
 def judge(met: list[tuple[int, list[tuple[str, str]] | None]], n_windows: int, n_templates: int) -> tuple[int, bool]:
     """Windows of the longest run on a diagonal that is a match (0: none), and whether its slots are the item's own.
 
-    ``met`` has the place of each window and its slots in item and document, None for tokens as they stand. A match is
-    all of the diagonal.
+    ``met`` has the place of each window and its slots in item and document, None for tokens as they stand. A run of
+    other values than the item's is all of the diagonal, or most of it, or twice as long as a match has to be.
     """
     found: dict[int, list | None] = {}
     for pos, pairs in met:
@@ -195,7 +195,7 @@ def judge(met: list[tuple[int, list[tuple[str, str]] | None]], n_windows: int, n
     for runs, own in ((consistent_runs, False), (own_runs, True)):
         for a, b in runs(pairs):
             enough = b - a >= min(MATCH_WINDOWS, n_windows) or (n_templates > 0 and template[b] - template[a] >= min(MATCH_WINDOWS, n_templates))
-            if enough and b - a == len(places):
+            if enough and (own or 2 * (b - a) > len(places) or b - a >= 2 * MATCH_WINDOWS):
                 best = max(best, (b - a, all(x == y for p in pairs[a:b] for x, y in p)))
     return best
 
