@@ -1,4 +1,4 @@
-"""SimHash near-duplicates: 64-bit fingerprints of 3-word shingles, linked by multi-index hashing."""
+"""SimHash near-duplicates: 64-bit fingerprints of 3-word shingles, linked by a join of Hamming balls on whole fingerprints."""
 
 from __future__ import annotations
 
@@ -89,7 +89,7 @@ def row_key(id_col: str = "doc_id", text_col: str = "text") -> list[Column]:
 
 
 def ball_masks(radius: int, segments: int = 2, bits: int = 64) -> list[int]:
-    """XOR masks of the Hamming balls: every set of at most ``radius`` flips, listed segment by segment."""
+    """XOR masks of the Hamming balls: every set of at most ``radius`` flips of all bits; segments only order the list."""
     width = bits // segments
     within = [range(s * width, (s + 1) * width) for s in range(segments)]
     masks = {0: None}
@@ -105,9 +105,9 @@ def ball_masks(radius: int, segments: int = 2, bits: int = 64) -> list[int]:
 def near_links(prints: DataFrame, max_distance: int = 2) -> DataFrame:
     """Links ``(a, b)`` that join all distinct fingerprints within ``max_distance`` (even) bits, directly or in steps.
 
-    Multi-index hashing with balls on both sides: each fingerprint is entered in the table under the small Hamming ball
-    of each of its segments, the other segment kept whole, and looks up the same entries. Two fingerprints meet in an
-    entry if and only if they differ in at most ``2 * radius`` bits, so a segment that thousands of near copies share
+    A ball join on whole fingerprints, without segment tables: each fingerprint is entered under every member of its
+    Hamming ball, and looks up the same entries. Two fingerprints meet in an entry if and only if they differ in at
+    most ``2 * radius`` bits, so a segment that thousands of near copies share
     makes no false candidates, and an entry holds at most one ball of fingerprints (65 for 2 bits): groups are bounded
     whatever the data. In an entry all link to its smallest fingerprint, which keeps connectivity without all pairs;
     the complete distance of each link is verified.
