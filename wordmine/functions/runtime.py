@@ -55,7 +55,18 @@ def cut(frame: DataFrame) -> DataFrame:
 
 
 def written(frame: DataFrame, name: str) -> DataFrame:
-    """Writes ``frame`` as Parquet in the shared folder and reads it back."""
+    """Writes ``frame`` as Parquet in the shared folder and reads it back: plans that go on from it know its true size."""
     path = f"{shared_dir(frame.sparkSession)}/{name}-{uuid.uuid4().hex}"
     frame.write.parquet(path)
-    return frame.sparkSession.read.parquet(path)
+    back = frame.sparkSession.read.schema(frame.schema).parquet(path)
+    back._written = path
+    return back
+
+
+def discard(frame: DataFrame) -> None:
+    """Deletes what ``written`` wrote for ``frame``, once nothing reads it any more."""
+    path = getattr(frame, "_written", None)
+    if path is not None:
+        sc = frame.sparkSession.sparkContext
+        place = sc._jvm.org.apache.hadoop.fs.Path(path)
+        place.getFileSystem(sc._jsc.hadoopConfiguration()).delete(place, True)
