@@ -2,6 +2,7 @@
 
 import itertools
 import random
+from collections import Counter
 
 import numpy as np
 import pytest
@@ -69,7 +70,8 @@ def test_max_marginals_equal_enumeration():
                 assert both[0, i, t] == max(s for s, p in paths if p[i] == t)
         found = path[0, :n].tolist()
         assert dict((p, s) for s, p in paths)[tuple(found)] == max(s for s, _ in paths)
-        assert tagger._best_tags(emissions.astype(float), tagger.Model({}, [], steps.astype(float), begin.astype(float))).tolist() is not None
+        best = tagger._best_tags(emissions.astype(float), tagger.Model({}, [], steps.astype(float), begin.astype(float))).tolist()
+        assert dict((p, s) for s, p in paths)[tuple(best)] == max(s for s, _ in paths)
 
 
 def test_decoding_does_not_depend_on_the_batch():
@@ -86,6 +88,44 @@ def test_decoding_does_not_depend_on_the_batch():
         assert alone[0].tolist() == together[i].tolist() and own[0] == tags[i]
 
 
+@pytest.mark.parametrize("dense", [1 << 22, 0])
+def test_sweeps_equal_max_marginals(monkeypatch, dense):
+    """Sorted sweeps against the plain ones, with features looked up in dense tables and among sorted keys."""
+    monkeypatch.setattr(tagger, "DENSE_ROWS", dense)
+    r = random.Random(6)
+    letters = "abé漢字_" if dense else "".join(map(chr, range(0x4E00, 0x4E00 + 300))) + "_"
+    keys = {(t, "".join(r.choices(letters, k=len(o)))) for t, o in enumerate(tagger.TEMPLATES) for _ in range(60)}
+    rows = [("x", t, k, g, r.randint(-50, 50)) for t, k in sorted(keys) for g in tagger.TAGS]
+    rows += [("x", tagger.BIGRAM, a, b, r.randint(-50, 50)) for a in "-BMES" for b in tagger.TAGS]
+    import pandas as pd
+
+    m = tagger.Model.from_rows(pd.DataFrame(rows, columns=["lang", "template", "key", "tag", "w"]))
+    weight = {(t, k, g): w for _, t, k, g, w in rows}
+    texts = ["".join(r.choices(letters[:-1] + "q", k=r.randint(0, 30))) for _ in range(80)]
+    conf, tags = tagger.decode(texts, m, cells=300)
+    for text, c, t in zip(texts, conf, tags):
+        if not text:
+            assert not len(c) and t == ""
+            continue
+        padded = f"__{text}__"
+        scores = np.array([[[sum(weight.get((k, "".join(padded[i + 2 + o] for o in offsets), g), 0) for k, offsets in enumerate(tagger.TEMPLATES)) for g in tagger.TAGS] for i in range(len(text))]])
+        both, path = tagger.max_marginals(scores, np.array([len(text)]), m)
+        assert c.tolist() == (both[0, :, 2:].max(axis=1) - both[0, :, :2].max(axis=1)).tolist()
+        assert t == "".join(tagger.TAGS[x] for x in path[0])
+
+
+def test_counts_in_the_decoder_equal_counts_of_rows(spark, setup):
+    pieces, some = setup.pieces, setup.candidates
+    more = some.select("lang", "v").union(spark.createDataFrame([("en", "a"), ("en", "zzq"), ("xx", "ab")], "lang string, v string"))
+    got = tagger.counted(pieces, setup.weights, more, (0, 100))
+    found = occurrences.count_all(occurrences.occurrences(setup.decoded.select("lang", "chars", "conf"), more, lengths=(1, 2, 3, 4)), (0, 100))
+    want = found.select(*got.columns)
+    assert got.exceptAll(want).count() == 0 and want.exceptAll(got).count() == 0 and got.count() > 1000
+    words = occurrences.words_from_confidence(setup.decoded).select("lang", F.array_join("ws", " ").alias("words"))
+    cut = tagger.segmented(pieces, setup.weights)
+    assert cut.exceptAll(words).count() == 0 and words.exceptAll(cut).count() == 0
+
+
 TWO = [("x", "abcab", "ab c ab"), ("x", "cab", "c ab")]
 
 
@@ -173,8 +213,9 @@ def test_invariants_of_counters_and_scores(setup):
 
 
 def test_the_tagger_never_sees_held_out_words(setup):
-    words = setup.training.select("lang", F.explode(F.split("gold", " ")).alias("word")) if "gold" in setup.training.columns else None
     keys = setup.training.select("doc_id", "sent_no").distinct()
+    clean = tagger.training_clauses(setup.clauses, setup.held, setup.tests, held_rows=0)
+    assert clean.count() == tagger.training_clauses(setup.clauses, setup.held, setup.tests).count() and clean.count() > 0
     words = setup.clauses.join(keys, ["doc_id", "sent_no"], "left_semi").select("lang", F.explode(F.split("gold", " ")).alias("word"))
     assert words.join(setup.held, ["lang", "word"], "left_semi").count() == 0
     assert keys.join(setup.tests, ["doc_id", "sent_no"], "left_semi").count() == 0
@@ -196,9 +237,12 @@ def registry_of(setup, lang):
 
 
 def test_open_vocabulary_loses_no_frequent_string(spark, setup):
-    windows = setup.clauses.where("lang = 'es'").select("lang", F.explode(F.concat(*[lexicon._runs(F.split("chars", ""), k) for k in (2, 3)])).alias("v"))
-    got = {(r.v, r.sf) for r in open_vocabulary(windows, 30, sketch_rows=512).collect()}
-    assert got == {(r.v, r.n) for r in windows.groupBy("lang", "v").agg(F.count("*").alias("n")).where("n >= 30").collect()}
+    clauses = setup.clauses.where("lang = 'es'").select("lang", "chars")
+    long = spark.createDataFrame([("x", "abcab" * 500), ("x", "a"), ("x", "ab")], "lang string, chars string")
+    want = Counter((r.lang, r.chars[i : i + k]) for r in clauses.union(long).collect() for k in (2, 3) for i in range(len(r.chars) - k + 1))
+    windows = lexicon.strings(clauses.union(long), (2, 3), limit=64)
+    for cells in (None, 512, 1 << 20):
+        assert {(r.lang, r.v): r.sf for r in open_vocabulary(windows, 30, cells).collect()} == {v: n for v, n in want.items() if n >= 30}
 
 
 def test_the_planner_looks_at_sizes(spark, setup):
@@ -225,20 +269,43 @@ def files(spark, setup, tmp_path):
     return tmp_path
 
 
-def test_streams_equal_the_batch(spark, setup, files):
-    candidates, codes = setup.candidates, setup.plan.codes
-    stream = jobs.counter_stream(jobs.document_stream(spark, f"{files}/in"), candidates, codes)
-    q = stream.writeStream.format("memory").queryName("running").outputMode("complete").start()
+def run_to_memory(stream, name):
+    q = stream.writeStream.format("memory").queryName(name).outputMode("complete").start()
     q.processAllAvailable()
     q.stop()
-    want = setup.counters.select("lang", "v", "sf", "wf", "l_chars", "r_edge")
-    got = spark.table("running").select(*want.columns)
+    return stream.sparkSession.table(name)
+
+
+def test_streams_equal_the_batch(spark, setup, files):
+    candidates, weights = setup.candidates, setup.weights
+    want = setup.t_counters.select("lang", "v", "sf", "wf", "f", "gwf_0", "gwf_200")
+    got = run_to_memory(jobs.counter_stream(jobs.document_stream(spark, f"{files}/in"), weights, candidates), "running").select(*want.columns)
     assert got.exceptAll(want).count() == 0 and want.exceptAll(got).count() == 0
-    jobs.score_stream(jobs.document_stream(spark, f"{files}/in"), candidates, f"{files}/counters", f"{files}/cp").awaitTermination()
+    around = run_to_memory(jobs.neighbor_stream(jobs.document_stream(spark, f"{files}/in"), candidates, setup.plan.codes), "around").select(*setup.d0.columns)
+    assert around.exceptAll(setup.d0).count() == 0 and setup.d0.exceptAll(around).count() == 0
+    jobs.score_stream(jobs.document_stream(spark, f"{files}/in"), weights, candidates, f"{files}/counters", f"{files}/cp").awaitTermination()
     ratio = jobs.streamed_ratio(spark, f"{files}/counters")
     assert ratio.exceptAll(setup.m0).count() == 0 and ratio.count() == setup.m0.count()
 
 
+def test_late_rows_are_left_out(spark, tmp_path):
+    """Files in the order of arrival: a row later than the watermark doesn't count, one within it does."""
+    import datetime as dt
+
+    at = lambda h: dt.datetime(2024, 1, 1, h)
+    strings = spark.createDataFrame([("en", "ab")], "lang string, v string")
+    for n, hour in enumerate((1, 9, 8, 2, 9)):  # 8 is within two hours of 9, 2 is not
+        spark.createDataFrame([(at(hour), "en", "ab cd ab")], "ts timestamp, lang string, text string").coalesce(1).write.parquet(f"{tmp_path}/in/{n}")
+    for name, make in (("tumbling", lambda s: jobs.word_windows(s, strings)), ("sliding", lambda s: jobs.word_windows(s, strings, "1 hour", "30 minutes"))):
+        rows = []
+        stream = spark.readStream.schema("ts timestamp, lang string, text string").option("maxFilesPerTrigger", 1).parquet(f"{tmp_path}/in/*")
+        q = make(stream).writeStream.foreachBatch(lambda b, i, rows=rows: rows.extend(b.collect())).outputMode("update").option("checkpointLocation", f"{tmp_path}/{name}").start()
+        q.processAllAvailable()
+        q.stop()
+        last = {r.window.start.hour * 2 + r.window.start.minute // 30: r.n for r in rows}
+        assert last == ({2: 2, 18: 4, 16: 2} if name == "tumbling" else {1: 2, 2: 2, 15: 2, 16: 2, 17: 4, 18: 4})
+
+
 def test_segment_stream_equals_the_batch(spark, setup, files):
     stream = jobs.segment_stream(jobs.document_stream(spark, f"{files}/in", 10), setup.weights).select("doc_id", "sent_no", "piece", "conf")
     q = stream.writeStream.format("memory").queryName("segments").start()
@@ -271,6 +338,16 @@ def test_asof_sees_equal_times(spark):
     assert {r.id: r.last_x for r in surface.asof(left, right, "u", "at", "x").collect()} == {1: "b", 2: None, 3: None}
 
 
+def test_models_are_saved_and_loaded(spark, tmp_path):
+    weights = spark.createDataFrame([("x", 1, "a", "B", 3), ("x", tagger.BIGRAM, "-", "S", -2)], tagger.WEIGHTS)
+    tagger.save_model(weights, f"{tmp_path}/m")
+    back, scale = tagger.load_model(spark, f"{tmp_path}/m")
+    assert sorted(back.collect()) == sorted(weights.collect()) and scale == tagger.SCALE
+    weights.where("w > 0").write.mode("overwrite").parquet(f"{tmp_path}/m/weights")
+    with pytest.raises(ValueError):
+        tagger.load_model(spark, f"{tmp_path}/m")
+
+
 def test_null_and_empty_documents(spark):
     docs = spark.createDataFrame([(1, None, "en", "a", None), (2, "", "en", "a", 0), (3, "... 12 !!", "en", "a", 9), (4, "ab cd ab", None, "a", 8)], corpus.DOCUMENTS)
     assert [r.chars for r in corpus.clauses(docs).collect()] == ["abcdab"]

@@ -9,9 +9,13 @@ from pathlib import Path
 
 from pyspark import SparkContext
 from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
 
 PACKAGE = Path(__file__).resolve().parent.parent
 
+#: A set of keys is broadcast up to so many rows (about 100 bytes each once hashed).
+BROADCAST_ROWS = 1_000_000
+
 _shipped: set[str] = set()
 
 
@@ -70,3 +74,8 @@ def discard(frame: DataFrame) -> None:
         sc = frame.sparkSession.sparkContext
         place = sc._jvm.org.apache.hadoop.fs.Path(path)
         place.getFileSystem(sc._jsc.hadoopConfiguration()).delete(place, True)
+
+
+def small(frame: DataFrame, rows: int = BROADCAST_ROWS) -> DataFrame:
+    """``frame`` marked for broadcast if a count says that it has at most ``rows`` rows, else as it is (then a join shuffles)."""
+    return F.broadcast(frame) if frame.limit(rows + 1).count() <= rows else frame

@@ -8,6 +8,8 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
+from wordmine.functions.runtime import small
+
 #: Fixed values of the experiments: weights of a blend, frames, tolerated cost, smallest frequency by corpus size.
 MORPH_WEIGHT, DIST_WEIGHT, FRAMES, COST = 50.0, 0.8, 50, 2
 MIN_FREQUENCY = {"SMALL": 0, "MIDDLE": 15, "LARGE": 1500}
@@ -50,14 +52,16 @@ def matches_frame(th: str = FRAME_SHARE, strict: bool = False):
     return left > right if strict else left >= right
 
 
-def _strings(strings: DataFrame, broadcast: bool) -> DataFrame:
-    return F.broadcast(strings.select("lang", "v")) if broadcast else strings.select("lang", "v")
+def _strings(strings: DataFrame, broadcast: bool | None) -> DataFrame:
+    """Strings to join with; broadcast if they are known to be few, or, where that isn't known, counted first."""
+    wanted = strings.select("lang", "v")
+    return small(wanted) if broadcast is None else F.broadcast(wanted) if broadcast else wanted
 
 
-def pair_counts(runs: DataFrame, strings: DataFrame, sides: str = "both", broadcast: bool = True) -> DataFrame:
+def pair_counts(runs: DataFrame, strings: DataFrame, sides: str = "both", broadcast: bool | None = None) -> DataFrame:
     """``(lang, v, wl, wr, t, f)``: how often each pair of words surrounds each string, and the string's count of aligned places.
 
-    ``f`` is the sum over a string's pairs. ``broadcast``: the strings are known to be few.
+    ``f`` is the sum over a string's pairs. ``broadcast``: whether the strings are known to be few; they are counted if not said.
     """
     keys = {"both": ["wl", "wr"], "left": ["wl"], "right": ["wr"]}[sides]
     hit = runs.join(_strings(strings, broadcast), ["lang", "v"])
@@ -79,7 +83,7 @@ def induce_frames(pairs: DataFrame, m: int = FRAMES, th: str = FRAME_SHARE, stri
     return ranked.select("lang", "frame_id", F.col("wl").alias("w_l"), F.col("wr").alias("w_r"), "n_matched")
 
 
-def frame_counts(runs: DataFrame, strings: DataFrame, frames: DataFrame, m: int = FRAMES, broadcast: bool = True) -> DataFrame:
+def frame_counts(runs: DataFrame, strings: DataFrame, frames: DataFrame, m: int = FRAMES, broadcast: bool | None = None) -> DataFrame:
     """``(lang, v, f, t)``: one aggregation, ``t`` a vector of ``m`` counts; frames are broadcast, strings if they are few.
 
     ``f`` counts all aligned places, in a frame or not.
@@ -92,7 +96,7 @@ def frame_counts(runs: DataFrame, strings: DataFrame, frames: DataFrame, m: int
     return wide.select("lang", "v", "f", F.array(*[f"t{k}" for k in range(1, m + 1)]).alias("t"))
 
 
-def frame_rows(runs: DataFrame, strings: DataFrame, frames: DataFrame, broadcast: bool = True) -> DataFrame:
+def frame_rows(runs: DataFrame, strings: DataFrame, frames: DataFrame, broadcast: bool | None = None) -> DataFrame:
     """``(lang, v, frame_id, t, f)`` in long form, for many frames."""
     hit = runs.join(_strings(strings, broadcast), ["lang", "v"])
     ids = frames.select("lang", F.col("w_l").alias("wl"), F.col("w_r").alias("wr"), "frame_id")

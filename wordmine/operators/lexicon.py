@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
@@ -28,18 +28,26 @@ def known_words(words: DataFrame, held: DataFrame) -> DataFrame:
     return words.join(held.select("lang", "word"), ["lang", "word"], "left_anti").select("lang", "word")
 
 
-def substrings(sentences: DataFrame, lengths: tuple[int, ...] = LENGTHS) -> DataFrame:
-    """All distinct substrings of the lengths asked for."""
-    letters = F.split("chars", "")
-    runs = [_runs(letters, k) for k in lengths]
-    return sentences.select("lang", F.explode(F.concat(*runs)).alias("v")).distinct().withColumn("k", F.length("v").cast("long"))
+def strings(clauses: DataFrame, lengths: tuple[int, ...] = LENGTHS, limit: int = 512) -> DataFrame:
+    """``(lang, v)``: every run of letters of the lengths asked for, a row for each place where it stands.
+
+    Clauses are cut every ``limit`` letters, each part with the letters that its last runs reach into, and letters are
+    split below a generator: so a long clause is split once, not once a place.
+    """
+    reach = limit + max(lengths) - 1
+    parts = clauses.select("lang", "chars", F.explode(F.expr(f"sequence(0, greatest(length(chars) - 1, 0) div {limit})")).alias("part"))
+    letters = parts.select("lang", F.split(F.substr("chars", F.col("part") * limit + 1, F.lit(reach)), "").alias("letters"))
 
+    def runs(k: int) -> Column:
+        last = F.least(F.lit(limit), F.size("letters") - k + 1)
+        return F.when(last > 0, F.transform(F.sequence(F.lit(1), last), lambda i: F.array_join(F.slice("letters", i, k), ""))).otherwise(F.array().cast("array<string>"))
 
-def _runs(letters, k: int):
-    def at(i):
-        return F.array_join(F.slice(letters, i, k), "")
+    return letters.where("letters[0] <> ''").select("lang", F.explode(F.concat(*[runs(k) for k in lengths])).alias("v"))
 
-    return F.when(F.size(letters) >= k, F.transform(F.sequence(F.lit(1), F.size(letters) - k + 1), at)).otherwise(F.array().cast("array<string>"))
+
+def substrings(sentences: DataFrame, lengths: tuple[int, ...] = LENGTHS) -> DataFrame:
+    """All distinct substrings of the lengths asked for."""
+    return strings(sentences, lengths).distinct().withColumn("k", F.length("v").cast("long"))
 
 
 def candidates(sentences: DataFrame, known: DataFrame, lengths: tuple[int, ...] = LENGTHS) -> DataFrame:

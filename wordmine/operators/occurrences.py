@@ -5,6 +5,7 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
+from wordmine.functions.runtime import small
 from wordmine.operators.lexicon import LENGTHS
 from wordmine.sources.corpus import gold_mask
 
@@ -37,30 +38,30 @@ def _window(letters: Column, conf: Column, k: int, forced: bool) -> Column:
     return F.when(n >= k, F.transform(F.sequence(F.lit(1), n - k + 1), at)).otherwise(F.array())
 
 
-def occurrences(confident: DataFrame, candidates: DataFrame, lengths: tuple[int, ...] = LENGTHS, forced: bool = True, broadcast: bool = True) -> DataFrame:
+def occurrences(confident: DataFrame, candidates: DataFrame, lengths: tuple[int, ...] = LENGTHS, forced: bool = True, broadcast: bool | None = None) -> DataFrame:
     """One row for each place where a candidate stands: ``(lang, v, out, inn, lch, rch)``, an input of one aggregate.
 
     Every start counts, overlapping ones too. ``forced``: the right edge is a boundary, else the tagger's confidence there
-    counts. Candidates are broadcast unless the planner says that they are too many.
+    counts. Candidates are broadcast unless the planner, or else a count, says that they are too many.
     """
     letters = F.split("chars", "")
     split = confident.select("lang", "conf", letters.alias("letters"))
     rows = split.select("lang", F.inline(F.concat(*[_window(F.col("letters"), F.col("conf"), k, forced) for k in lengths])))
     wanted = candidates.select("lang", "v")
-    return rows.join(F.broadcast(wanted) if broadcast else wanted, ["lang", "v"])
+    return rows.join(small(wanted) if broadcast is None else F.broadcast(wanted) if broadcast else wanted, ["lang", "v"])
 
 
 def cost() -> Column:
     return F.greatest(-F.col("out"), F.col("inn"))
 
 
-def count_all(found: DataFrame, thresholds: tuple[int, ...] = (0, 2), require_order: bool = True, code_range: tuple[int, int] | None = None, approx: float | None = None) -> DataFrame:
+def count_all(found: DataFrame, thresholds: tuple[int, ...] = (0, 2), require_order: bool = True, code_range: tuple[int, int] | None = None, approx: float | None = None, neighbors: bool = True) -> DataFrame:
     """All counters of each candidate in one aggregation, so one shuffle of at most a row a candidate and task.
 
     ``sf`` occurrences; ``wf`` those cut as a word; ``gwf_<th>`` those with cost up to th (and, unless told otherwise,
     more confidence outside than inside); ``f`` those between word boundaries; neighbour counts for both sides:
     distinct letters and edges. Neighbours go into bitmaps of fixed size when ``code_range`` (smallest and largest code
-    point) allows it, into a sketch if ``approx`` gives its error, else into exact distinct counts.
+    point) allows it, into a sketch if ``approx`` gives its error, else into exact distinct counts; not at all without ``neighbors``.
     """
     one = lambda c: F.sum(F.when(c, 1).otherwise(0)).alias
     order = (F.col("out") > F.col("inn")) if require_order else F.lit(True)
@@ -69,6 +70,8 @@ def count_all(found: DataFrame, thresholds: tuple[int, ...] = (0, 2), require_or
         one(F.col("out") > 0)("f"), one(F.col("lch").isNull())("l_edge"), one(F.col("rch").isNull())("r_edge"),
     ]
     words = (code_range[1] - code_range[0]) // 64 + 1 if code_range else None
+    if not neighbors:
+        return found.groupBy("lang", "v").agg(*counters)
     if approx is not None:
         sides = [F.approx_count_distinct(s, approx).alias(f"{s[0]}_chars") for s in ("lch", "rch")]
         return found.groupBy("lang", "v").agg(*counters, *sides)

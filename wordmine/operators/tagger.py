@@ -2,18 +2,20 @@
 
 from __future__ import annotations
 
+import json
 from collections.abc import Iterator
 from dataclasses import dataclass
+from functools import reduce
 
 import numpy as np
 import pandas as pd
 import pyarrow as pa
-from pyspark.sql import DataFrame
+import pyarrow.compute as pc
+from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from wordmine.functions.runtime import ship
-from wordmine.plans.choose import small
+from wordmine.functions.runtime import ship, small
 
 TAGS = "BMES"
 #: Feature templates: offsets of the letters that are looked at together with the tag; the last template is the tag before.
@@ -22,6 +24,8 @@ BIGRAM = len(TEMPLATES)
 PAD = "_"
 #: Fixed-point units of a weight of one.
 SCALE = 100
+#: Rows up to which a lookup by letters is a dense table.
+DENSE_ROWS = 1 << 22
 #: The perceptron sees at most so many letters a language.
 TRAIN_LETTERS = 400_000
 WEIGHTS = T.StructType([T.StructField("lang", T.StringType()), T.StructField("template", T.IntegerType()), T.StructField("key", T.StringType()), T.StructField("tag", T.StringType()), T.StructField("w", T.LongType())])
@@ -63,49 +67,74 @@ def count_weights(counts: DataFrame, scale: int = SCALE, damp: float = 0.4) -> D
     return joined.select("lang", "template", "key", "tag", weight.cast("long").alias("w"))
 
 
+class Lookup:
+    """Four weights a feature key: a dense table where the alphabet allows it, else sorted keys; a key unseen has ``missing``."""
+
+    def __init__(self, keys: np.ndarray, rows: np.ndarray, size: int, missing: int = 0):
+        if size <= DENSE_ROWS:
+            self.keys, self.rows = None, np.full((size, 4), missing, np.int32)
+            self.rows[keys] = rows
+        else:
+            order = np.argsort(keys)
+            self.keys, self.rows = keys[order], np.concatenate([rows[order], np.full((1, 4), missing)]).astype(np.int32)
+
+    def __call__(self, at: np.ndarray) -> np.ndarray:
+        if self.keys is None:
+            return self.rows.take(at, axis=0)
+        place = np.searchsorted(self.keys, at)
+        hit = self.keys[np.minimum(place, len(self.keys) - 1)] == at if len(self.keys) else np.zeros(at.shape, bool)
+        return self.rows.take(np.where(hit, place, len(self.keys)), axis=0)
+
+
 @dataclass
 class Model:
-    """Weights of one language as dense tables of whole numbers: a row a feature key, a column a tag."""
+    """Weights of one language in whole numbers: lookups by feature key, a column a tag."""
 
     codes: dict[str, int]
-    tables: list[np.ndarray]
+    tables: list[Lookup]
     transitions: np.ndarray
     begin: np.ndarray
 
+    def __post_init__(self) -> None:
+        self.points = np.array(sorted(map(ord, self.codes)), np.int64)
+        self.point_codes = np.array([self.codes[chr(p)] for p in self.points], np.int64)
+
     @classmethod
     def from_rows(cls, rows: pd.DataFrame, missing: int = 0, missing_transition: int = -5 * SCALE) -> "Model":
         letters = sorted({c for k in rows.loc[rows.template < BIGRAM, "key"] for c in k} | {PAD})
         codes = {c: i + 1 for i, c in enumerate(letters)}
         a = len(codes) + 1
-        tables = [np.full((a ** len(t), 4), missing, np.int64) for t in TEMPLATES]
         transitions, begin = np.full((4, 4), missing_transition, np.int64), np.full(4, missing_transition, np.int64)
+        found: list[dict[int, list[int]]] = [{} for _ in TEMPLATES]
         for t, key, tag, w in rows[["template", "key", "tag", "w"]].itertuples(index=False):
             column = TAGS.index(tag)
             if t < BIGRAM:
                 at = 0
                 for c in key:
                     at = at * a + codes[c]
-                tables[t][at, column] = w
+                found[t].setdefault(at, [missing] * 4)[column] = w
             elif key == "-":
                 begin[column] = w
             else:
                 transitions[TAGS.index(key), column] = w
+        tables = [Lookup(np.array(list(f), np.int64), np.array(list(f.values()), np.int64).reshape(-1, 4), a ** len(t), missing) for f, t in zip(found, TEMPLATES, strict=True)]
         return cls(codes, tables, transitions, begin)
 
-    def emissions(self, text: str) -> np.ndarray:
-        """Scores of all tags at all letters of ``text``, in which clauses are parted by two pad letters and more."""
-        a = len(self.codes) + 1
-        points = np.frombuffer(text.encode("utf-32-le"), np.uint32)
-        distinct, which = np.unique(points, return_inverse=True)
-        code = np.array([self.codes.get(chr(p), 0) for p in distinct], np.int64)[which]
-        out = np.zeros((len(code), 4), np.int64)
-        inner = np.arange(2, len(code) - 2)
+    def code(self, points: np.ndarray) -> np.ndarray:
+        """Codes of letters; 0 for one that the model doesn't know."""
+        at = np.minimum(np.searchsorted(self.points, points), len(self.points) - 1)
+        return np.where(self.points[at] == points, self.point_codes[at], 0)
+
+    def emissions(self, grid: np.ndarray) -> np.ndarray:
+        """Scores ``(letters, tags, rows)`` of the letters of ``grid(rows, letters + 4)``, two codes on each side being pads."""
+        a, width = len(self.codes) + 1, grid.shape[1] - 4
+        out = np.zeros((grid.shape[0], width, 4), np.int32)
         for offsets, table in zip(TEMPLATES, self.tables, strict=True):
-            at = np.zeros(len(inner), np.int64)
-            for o in offsets:
-                at = at * a + code[inner + o]
-            out[2:-2] += table[at]
-        return out
+            at = grid[:, 2 + offsets[0] : 2 + offsets[0] + width]
+            for o in offsets[1:]:
+                at = at * a + grid[:, 2 + o : 2 + o + width]
+            out += table(at)
+        return np.ascontiguousarray(out.transpose(1, 2, 0))
 
 
 def max_marginals(emissions: np.ndarray, lengths: np.ndarray, model: Model) -> tuple[np.ndarray, np.ndarray]:
@@ -130,72 +159,266 @@ def max_marginals(emissions: np.ndarray, lengths: np.ndarray, model: Model) -> t
     return forward + backward, path
 
 
-def decode(texts: list[str], model: Model, cells: int = 400_000) -> tuple[list[np.ndarray], list[str]]:
-    """Confidence of a boundary after each letter, and the best tags, for each clause.
+def runs_of(starts: np.ndarray, sizes: np.ndarray) -> np.ndarray:
+    """Indexes of all elements of the runs ``starts[i] : starts[i] + sizes[i]``, one run after the other."""
+    return np.repeat(starts - np.cumsum(sizes) + sizes, sizes) + np.arange(int(sizes.sum()))
+
 
-    Clauses of like length are swept together, letter by letter for all of them.
+def _sweep(scores: np.ndarray, lengths: np.ndarray, model: Model, path: bool) -> tuple[np.ndarray, np.ndarray | None]:
+    """Confidence ``(letters, rows)`` by one sweep each way over ``scores(letters, tags, rows)``, and the best tags if asked for.
+
+    Rows are sorted by length, so those that still have letters at a place are the last ones and no padding is worked on.
+    """
+    width, _, rows = scores.shape
+    steps = model.transitions.astype(np.int32)
+    live = np.searchsorted(lengths, np.arange(width + 1), side="right")  # the first row with a letter at a place
+    forward = np.empty((width, 4, rows), np.int32)
+    forward[0] = model.begin.astype(np.int32)[:, None] + scores[0]
+    for i in range(1, width):
+        lo = live[i]
+        before = forward[i - 1][:, lo:]
+        for g in range(4):
+            top = before[0] + steps[0, g]
+            for x in range(1, 4):
+                np.maximum(top, before[x] + steps[x, g], out=top)
+            np.add(top, scores[i][g, lo:], out=forward[i][g, lo:])
+    after = np.zeros((4, rows), np.int32)
+    conf = np.zeros((width, rows), np.int32)
+    tags = np.zeros((width, rows), np.int8) if path else None
+    for i in range(width - 1, -1, -1):
+        lo, more = live[i], live[i + 1]
+        if i + 1 < width:
+            ahead = scores[i + 1][:, more:] + after[:, more:]
+            new = np.empty_like(ahead)
+            for x in range(4):
+                top = ahead[0] + steps[x, 0]
+                for g in range(1, 4):
+                    np.maximum(top, ahead[g] + steps[x, g], out=top)
+                new[x] = top
+            after[:, more:] = new
+        both = forward[i][:, lo:] + after[:, lo:]
+        conf[i, lo:] = np.maximum(both[2], both[3]) - np.maximum(both[0], both[1])
+        if path:
+            tags[i, lo:more] = forward[i][:, lo:more].argmax(axis=0)
+            if i + 1 < width:
+                tags[i, more:] = (forward[i][:, more:] + steps[:, tags[i + 1, more:]]).argmax(axis=0)
+    return conf, tags
+
+
+def decode_letters(points: np.ndarray, lengths: np.ndarray, model: Model, path: bool = False, cells: int = 1 << 19) -> tuple[np.ndarray, np.ndarray | None]:
+    """Confidence after each letter of clauses that lie one after the other in ``points``, and the best tags if asked for.
+
+    Clauses are swept together in the order of their lengths, letter by letter for all of a group.
     """
-    order = sorted(range(len(texts)), key=lambda i: len(texts[i]))
-    conf: list = [np.zeros(0, np.int64)] * len(texts)
-    tags = [""] * len(texts)
-    at = next((k for k, i in enumerate(order) if texts[i]), len(order))
-    names = np.array(list(TAGS))
+    code, starts = model.code(points), np.cumsum(lengths) - lengths
+    order = np.argsort(lengths, kind="stable")
+    sizes = lengths[order]
+    conf, tags = np.zeros(len(points), np.int64), np.zeros(len(points), np.int8) if path else None
+    at = int(np.searchsorted(sizes, 0, side="right"))
     while at < len(order):
-        end = at + 1
-        # the longest clause of a group sets its width; stop when the padding or the group grows large
-        while end < len(order) and (end - at + 1) * len(texts[order[end]]) <= cells and len(texts[order[end]]) <= 1.3 * len(texts[order[at]]) + 2:
-            end += 1
-        group = order[at:end]
-        lengths = np.array([len(texts[i]) for i in group])
-        width = int(lengths.max())
-        row = width + 2
-        joined = PAD * 2 + "".join(texts[i] + PAD * (row - len(texts[i])) for i in group)
-        grid = model.emissions(joined)[2:].reshape(len(group), row, 4)[:, :width]
-        both, path = max_marginals(grid, lengths, model)
-        found = np.maximum(both[:, :, 2], both[:, :, 3]) - np.maximum(both[:, :, 0], both[:, :, 1])
-        for k, i in enumerate(group):
-            conf[i] = found[k, : lengths[k]]
-            tags[i] = "".join(names[path[k, : lengths[k]]])
+        end = at + max(1, int(np.searchsorted(sizes[at:] * np.arange(1, len(sizes) - at + 1), cells, side="right")))
+        own, size = order[at:end], sizes[at:end]
+        width = int(size[-1])
+        inside = np.arange(width) < size[:, None]
+        letters = runs_of(starts[own], size)
+        grid = np.full((len(own), width + 4), model.codes.get(PAD, 0), np.int64)
+        grid[:, 2:-2][inside] = code[letters]
+        found, best = _sweep(model.emissions(grid), size, model, path)
+        conf[letters] = found.T[inside]
+        if path:
+            tags[letters] = best.T[inside]
         at = end
     return conf, tags
 
 
+def points_of(column: pa.Array) -> tuple[np.ndarray, np.ndarray]:
+    """Code points of all texts of a string column, one after the other, and how many each has; a null has none."""
+    if column.null_count:
+        column = pc.fill_null(column, "")
+    lengths = pc.utf8_length(column).to_numpy(zero_copy_only=False).astype(np.int64)
+    if not len(column):
+        return np.zeros(0, np.int64), lengths
+    wide = pa.types.is_large_string(column.type)
+    at = np.frombuffer(column.buffers()[1], np.int64 if wide else np.int32)[column.offset : column.offset + len(column) + 1]
+    data = column.buffers()[2]
+    text = b"" if data is None else data.slice(int(at[0]), int(at[-1] - at[0])).to_pybytes()
+    return np.frombuffer(text.decode().encode("utf-32-le"), np.uint32).astype(np.int64), lengths
+
+
+def decode(texts: list[str], model: Model, cells: int = 1 << 19) -> tuple[list[np.ndarray], list[str]]:
+    """Confidence of a boundary after each letter, and the best tags, for each clause."""
+    points, lengths = points_of(pa.array(texts, pa.string()))
+    conf, tags = decode_letters(points, lengths, model, True, cells)
+    cuts = np.cumsum(lengths)[:-1]
+    return np.split(conf, cuts), ["".join(x) for x in np.split(np.array(list(TAGS))[tags], cuts)]
+
+
+def _decoded(batch: pa.RecordBatch, at_lang: int, at_chars: int, models: dict[str, Model], path: bool = False) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray | None, np.ndarray]:
+    """Letters, sizes, confidence, tags and language (a number, -1: null) of all clauses of a batch."""
+    points, lengths = points_of(batch.column(at_chars))
+    coded = batch.column(at_lang).dictionary_encode()
+    names, which = coded.dictionary.to_pylist(), coded.indices.fill_null(-1).to_numpy(zero_copy_only=False)
+    starts = np.cumsum(lengths) - lengths
+    conf, tags = np.zeros(len(points), np.int64), np.full(len(points), TAGS.index("S"), np.int8) if path else None
+    for k, lang in enumerate(names):
+        if lang in models:
+            rows = np.flatnonzero(which == k)
+            letters = runs_of(starts[rows], lengths[rows])
+            conf[letters], best = decode_letters(points[letters], lengths[rows], models[lang], path)
+            if path:
+                tags[letters] = best
+    return points, lengths, conf, tags, np.array(names + [None], object)[which]
+
+
+def _share(weights: DataFrame):
+    """Models of all languages, broadcast: bounded by the features of a training sample or the alphabets' squares."""
+    spark = weights.sparkSession
+    ship(spark)
+    return spark.sparkContext.broadcast({lang: Model.from_rows(part) for lang, part in weights.toPandas().groupby("lang")})
+
+
 def boundary_confidence(pieces: DataFrame, weights: DataFrame, tag_path: bool = False) -> DataFrame:
     """``pieces`` with ``conf`` (one whole number a letter) and, if asked for, ``path`` (its best tags).
 
-    One Arrow stage on top of the scan, nothing shuffled. The weights, bounded by the alphabets' squares, are broadcast.
-    A language without weights has confidence 0 everywhere.
+    One Arrow stage on top of the scan, nothing shuffled. A language without weights has confidence 0 everywhere.
     """
-    spark = pieces.sparkSession
-    ship(spark)
-    rows = weights.toPandas()
-    shared = spark.sparkContext.broadcast({lang: Model.from_rows(part) for lang, part in rows.groupby("lang")})
-    kept = pieces.columns
-    at_lang, at_chars = kept.index("lang"), kept.index("chars")
+    shared, kept = _share(weights), pieces.columns
+    at = kept.index("lang"), kept.index("chars")
     extra = [T.StructField("conf", T.ArrayType(T.LongType()))] + ([T.StructField("path", T.StringType())] if tag_path else [])
     names = [*kept, *(f.name for f in extra)]
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        models = shared.value
         for batch in batches:
-            langs, texts = batch.column(at_lang).to_pylist(), [t or "" for t in batch.column(at_chars).to_pylist()]
-            conf: list = [np.zeros(len(t), np.int64) for t in texts]
-            tags = ["S" * len(t) for t in texts]
-            for lang in set(langs) & set(models):
-                own = [i for i, x in enumerate(langs) if x == lang]
-                for i, c, p in zip(own, *decode([texts[i] for i in own], models[lang]), strict=True):
-                    conf[i], tags[i] = c, p
-            offsets = np.concatenate([[0], np.cumsum([len(c) for c in conf])]).astype(np.int32)
-            lists = pa.ListArray.from_arrays(pa.array(offsets), pa.array(np.concatenate(conf) if conf else np.zeros(0, np.int64)))
-            yield pa.RecordBatch.from_arrays([*batch.columns, lists, *([pa.array(tags, pa.string())] if tag_path else [])], names=names)
+            _, lengths, conf, tags, _ = _decoded(batch, *at, shared.value, tag_path)
+            offsets = pa.array(np.concatenate([[0], np.cumsum(lengths)]).astype(np.int32))
+            more = [pa.StringArray.from_buffers(len(lengths), offsets.buffers()[1], pa.py_buffer(np.frombuffer(TAGS.encode(), np.uint8)[tags].tobytes()))] if tag_path else []
+            yield pa.RecordBatch.from_arrays([*batch.columns, pa.ListArray.from_arrays(offsets, pa.array(conf)), *more], names=names)
 
     return pieces.mapInArrow(run, T.StructType([*pieces.schema.fields, *extra]))
 
 
-def spoiled_clauses(clauses: DataFrame, held: DataFrame, tests: DataFrame) -> DataFrame:
-    """``(doc_id, sent_no)`` of clauses that are no training material: they have a held-out word (which the tagger must not know) or are a test sentence."""
-    words = clauses.select("lang", "doc_id", "sent_no", F.explode(F.split("gold", " ")).alias("word"))
-    return words.join(small(held.select("lang", "word")), ["lang", "word"], "left_semi").select("doc_id", "sent_no").union(tests.select("doc_id", "sent_no")).distinct()
+def segmented(pieces: DataFrame, weights: DataFrame) -> DataFrame:
+    """``(lang, words)``: the letters with a blank wherever the confidence is positive; little more than the letters leaves the stage."""
+    shared, plain = _share(weights), pieces.select("lang", "chars")
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            points, lengths, conf, _, _ = _decoded(batch, 0, 1, shared.value)
+            ends = np.cumsum(lengths)
+            blank = conf > 0
+            blank[ends[lengths > 0] - 1] = False
+            upto = np.cumsum(blank)
+            out = np.full(len(points) + (int(upto[-1]) if len(upto) else 0), 32, np.uint32)
+            out[np.arange(len(points)) + upto - blank] = points
+            size = np.concatenate([[0], np.cumsum(1 + (out >= 0x80) + (out >= 0x800) + (out >= 0x10000))])
+            blanks = np.concatenate([[0], upto])[ends] if len(ends) else ends
+            offsets = pa.array(np.concatenate([[0], size[ends + blanks]]).astype(np.int32))
+            text = out.tobytes().decode("utf-32-le").encode()
+            yield pa.RecordBatch.from_arrays([batch.column(0), pa.StringArray.from_buffers(len(lengths), offsets.buffers()[1], pa.py_buffer(text))], names=["lang", "words"])
+
+    return plain.mapInArrow(run, "lang string, words string")
+
+
+class _Strings:
+    """Candidate strings of one language by the codes of their letters: finds the place in the list of each run of letters."""
+
+    def __init__(self, strings: list[str]):
+        letters = sorted({c for v in strings for c in v})
+        self.strings, self.points, self.a = strings, np.array([ord(c) for c in letters], np.int64), len(letters) + 1
+        code = {c: i + 1 for i, c in enumerate(letters)}
+        self.tables: dict[int, tuple[np.ndarray | None, np.ndarray]] = {}
+        by_size: dict[int, list[tuple[int, int]]] = {}
+        for i, v in enumerate(strings):
+            key = 0
+            for c in v:
+                key = key * self.a + code[c]
+            by_size.setdefault(len(v), []).append((key, i))
+        for k, found in by_size.items():
+            keys, rows = (np.array(x, np.int64) for x in zip(*sorted(found), strict=True))
+            if self.a**k <= DENSE_ROWS:
+                table = np.full(self.a**k, -1, np.int32)
+                table[keys] = rows
+                self.tables[k] = None, table
+            else:
+                self.tables[k] = keys, rows
+
+    def code(self, points: np.ndarray) -> np.ndarray:
+        at = np.minimum(np.searchsorted(self.points, points), len(self.points) - 1)
+        return np.where(self.points[at] == points, at + 1, 0)
+
+    def find(self, code: np.ndarray, starts: np.ndarray, k: int) -> np.ndarray:
+        """Places in the list of the runs of ``k`` letters that begin at ``starts``; -1 for other strings."""
+        at, known = code[starts], code[starts] > 0
+        for d in range(1, k):
+            own = code[starts + d]
+            at = at * self.a + own
+            known &= own > 0
+        keys, rows = self.tables[k]
+        if keys is None:
+            return np.where(known, rows[at], -1)
+        place = np.minimum(np.searchsorted(keys, at), len(keys) - 1)
+        return np.where(known & (keys[place] == at), rows[place], -1)
+
+
+def counted(pieces: DataFrame, weights: DataFrame, strings: DataFrame, thresholds: tuple[int, ...]) -> DataFrame:
+    """``(lang, v, sf, wf, f, gwf_<th> ...)`` of the ``strings(lang, v)`` that occur, counted where clauses are decoded.
+
+    What ``occurrences.count_all`` counts, but hits are looked up in the Arrow stage, so what leaves it is a row a string
+    and task. The strings are broadcast: for numbers of them that have been checked.
+    """
+    ship(pieces.sparkSession)
+    shared, plain = _share(weights), pieces.select("lang", "chars")
+    listed = pieces.sparkSession.sparkContext.broadcast({lang: _Strings(sorted(part["v"])) for lang, part in strings.select("lang", "v").distinct().toPandas().groupby("lang")})
+    columns = ["sf", "wf", "f", *(f"gwf_{th}" for th in thresholds)]
+    edge = 1 << 40
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        sums = {lang: np.zeros((len(columns), len(s.strings)), np.int64) for lang, s in listed.value.items()}
+        for batch in batches:
+            points, lengths, conf, _, langs = _decoded(batch, 0, 1, shared.value)
+            starts = np.cumsum(lengths) - lengths
+            for lang, wanted in listed.value.items():
+                rows = np.flatnonzero(langs == lang)
+                letters = runs_of(starts[rows], lengths[rows])
+                size = lengths[rows]
+                code, own = wanted.code(points[letters]), conf[letters]
+                left = np.repeat(np.cumsum(size), size) - np.arange(len(own))  # letters from here to the clause's end
+                before = np.concatenate([[0], own[:-1]])
+                before[(np.cumsum(size) - size)[size > 0]] = edge
+                for k in wanted.tables:
+                    at = np.flatnonzero(left >= k)
+                    hit = wanted.find(code, at, k)
+                    at, hit = at[hit >= 0], hit[hit >= 0]
+                    after = np.where(left[at] == k, edge, own[at + k - 1])
+                    out = np.minimum(before[at], after)
+                    inn = np.max([own[at + d] for d in range(k - 1)], axis=0) if k > 1 else np.full(len(at), -edge)
+                    cost, ordered = np.maximum(-out, inn), out > inn
+                    for total, good in zip(sums[lang], (None, (out > 0) & (inn < 0), out > 0, *(ordered & (cost <= th) for th in thresholds)), strict=True):
+                        total += np.bincount(hit if good is None else hit[good], minlength=len(wanted.strings))
+        for lang, total in sums.items():
+            seen = np.flatnonzero(total[0])
+            names = [listed.value[lang].strings[i] for i in seen.tolist()]
+            yield pa.RecordBatch.from_arrays([pa.array([lang] * len(names), pa.string()), pa.array(names, pa.string()), *(pa.array(t[seen]) for t in total)], names=["lang", "v", *columns])
+
+    partial = plain.mapInArrow(run, ", ".join(["lang string, v string", *(f"{c} long" for c in columns)]))
+    return partial.groupBy("lang", "v").agg(*[F.sum(c).alias(c) for c in columns])
+
+
+def training_clauses(clauses: DataFrame, held: DataFrame, tests: DataFrame, held_rows: int = 100_000) -> DataFrame:
+    """``clauses`` that the tagger may learn from: without a held-out word (which it must not know) and no test sentence.
+
+    Each clause is tested where it is against the held-out words of its language, as long as they are few; else words
+    and held-out words meet in a shuffle of their keys. Test sentences are few by construction, which is checked.
+    """
+    if held.limit(held_rows + 1).count() <= held_rows:
+        listed = held.groupBy("lang").agg(F.collect_set("word").alias("held"))
+        tested = clauses.join(F.broadcast(listed), "lang", "left")
+        clean = tested.where(~F.coalesce(F.arrays_overlap(F.split("gold", " "), "held"), F.lit(False))).drop("held")
+    else:
+        words = clauses.select("lang", "doc_id", "sent_no", F.explode(F.array_distinct(F.split("gold", " "))).alias("word"))
+        spoiled = words.join(held.select("lang", "word"), ["lang", "word"], "left_semi").select("doc_id", "sent_no").distinct()
+        clean = clauses.join(spoiled, ["doc_id", "sent_no"], "left_anti")
+    return clean.join(small(tests.select("doc_id", "sent_no")), ["doc_id", "sent_no"], "left_anti").select(*clauses.columns)
 
 
 def perceptron(texts: list[str], tags: list[str], epochs: int = 5, seed: int = 1) -> dict[tuple[int, str, str], float]:
@@ -203,20 +426,22 @@ def perceptron(texts: list[str], tags: list[str], epochs: int = 5, seed: int = 1
     letters = sorted({c for t in texts for c in t} | {PAD})
     codes = {c: i + 1 for i, c in enumerate(letters)}
     a = len(codes) + 1
-    tables = [np.zeros((a ** len(t), 4)) for t in TEMPLATES]
-    model = Model(codes, tables, np.zeros((4, 4)), np.zeros(4))
+    sizes = np.array([len(t) for t in texts], np.int64)
+    flat = np.array([codes[c] for t in texts for c in f"{PAD * 2}{t}{PAD * 2}"], np.int64)
+    inner = runs_of(np.cumsum(sizes + 4) - sizes - 2, sizes)
+    # a row a feature that the sample has, so large alphabets cost no more
+    seen, places = [], []
+    for offsets in TEMPLATES:
+        at = np.zeros(len(inner), np.int64)
+        for o in offsets:
+            at = at * a + flat[inner + o]
+        distinct, place = np.unique(at, return_inverse=True)
+        seen.append(distinct)
+        places.append(np.split(place, np.cumsum(sizes)[:-1]))
+    keys = list(zip(*places, strict=True))
+    tables = [np.zeros((len(d), 4)) for d in seen]
+    model = Model(codes, [], np.zeros((4, 4)), np.zeros(4))
     totals = [np.zeros_like(t) for t in [*tables, model.transitions, model.begin]]
-    coded = [np.array([codes[PAD]] * 2 + [codes[c] for c in t] + [codes[PAD]] * 2, np.int64) for t in texts]
-    keys = []
-    for c in coded:
-        inner = np.arange(2, len(c) - 2)
-        rows = []
-        for offsets in TEMPLATES:
-            at = np.zeros(len(inner), np.int64)
-            for o in offsets:
-                at = at * a + c[inner + o]
-            rows.append(at)
-        keys.append(rows)
     golds = [np.array([TAGS.index(x) for x in t]) for t in tags]
     rng, clock = np.random.default_rng(seed), 1
     for _ in range(epochs):
@@ -242,7 +467,7 @@ def perceptron(texts: list[str], tags: list[str], epochs: int = 5, seed: int = 1
         mean = table - total / clock
         for at in zip(*np.nonzero(mean), strict=True):
             if t < BIGRAM:
-                key, row = "", int(at[0])
+                key, row = "", int(seen[t][at[0]])
                 for _ in TEMPLATES[t]:
                     key, row = decoded.get(row % a, "") + key, row // a
                 out[t, key, TAGS[at[1]]] = float(mean[at])
@@ -282,11 +507,12 @@ def train_tagger(pieces: DataFrame, epochs: int = 5, scale: int = SCALE, letters
     ship(spark)
     from pyspark.sql.window import Window
 
-    order = Window.partitionBy("lang").orderBy("h", "chars")
-    sample = pieces.where("chars <> ''").select("lang", "chars", "tags", F.md5(F.concat("chars", "tags")).alias("h"))
-    # a clause has a letter at least, so the rank bounds what a language can bring to one task
-    bounded = sample.withColumn("rank", F.row_number().over(order)).where(F.col("rank") <= letters)
-    upto = bounded.withColumn("upto", F.sum(F.length("chars")).over(order.rowsBetween(Window.unboundedPreceding, 0))).where(F.col("upto") <= letters).select("lang", "chars", "tags", "rank")
+    sample = pieces.where("chars <> ''").select("lang", "chars", "tags", F.xxhash64("chars", "tags").alias("h"))
+    total = {r.lang: r.n for r in sample.groupBy("lang").agg(F.sum(F.length("chars")).alias("n")).collect()}
+    # only hashes below a bound that leaves twice the letters go to the task that counts them
+    few = reduce(lambda rest, x: F.when(F.col("lang") == x[0], F.col("h") <= int(min(1.0, 2 * letters / x[1]) * ((1 << 64) - 1)) - (1 << 63)).otherwise(rest), total.items(), F.lit(True))
+    order = Window.partitionBy("lang").orderBy("h", "chars", "tags")
+    upto = sample.where(few).withColumns({"rank": F.row_number().over(order), "upto": F.sum(F.length("chars")).over(order.rowsBetween(Window.unboundedPreceding, 0))}).where(F.col("upto") <= letters).select("lang", "chars", "tags", "rank")
     if mode == "driver":
         rows = upto.toPandas().sort_values(["lang", "rank"])
         found = [r for lang, part in rows.groupby("lang") for r in quantize(perceptron(part["chars"].tolist(), part["tags"].tolist(), epochs, seed), lang, scale)]
@@ -319,7 +545,24 @@ def confidence_spans(decoded: DataFrame, keys: tuple[str, ...]) -> DataFrame:
     return decoded.where("chars <> ''").select("lang", F.concat_ws(":", *keys).alias("id"), F.inline(spans))
 
 
-def save_model(weights: DataFrame, path: str) -> None:
-    """Saves a model as Parquet."""
-    weights.coalesce(1).write.mode("overwrite").parquet(path)
+def save_model(weights: DataFrame, path: str, scale: int = SCALE) -> None:
+    """Saves a model as Parquet, with a header of what it needs to be read: scale, templates, and a hash of its rows."""
+    header = {"scale": scale, "templates": [list(t) for t in TEMPLATES], "tags": TAGS, "rows": _model_hash(weights)}
+    weights.write.mode("overwrite").parquet(f"{path}/weights")
+    weights.sparkSession.createDataFrame([(json.dumps(header),)], "value string").coalesce(1).write.mode("overwrite").text(f"{path}/header")
+
+
+def _model_hash(weights: DataFrame) -> str:
+    found = weights.agg(F.count("*").alias("n"), F.sum(F.xxhash64("lang", "template", "key", "tag", "w").cast("decimal(38,0)")).alias("h")).first()
+    return f"{found.n}:{found.h}"
+
 
+def load_model(spark: SparkSession, path: str) -> tuple[DataFrame, int]:
+    """Weights and scale of a saved model; raises if it was made for other templates or tags, or is damaged."""
+    header = json.loads(spark.read.text(f"{path}/header").first().value)
+    if header["templates"] != [list(t) for t in TEMPLATES] or header["tags"] != TAGS:
+        raise ValueError(f"{path} holds a model of other features")
+    weights = spark.read.schema(WEIGHTS).parquet(f"{path}/weights")
+    if _model_hash(weights) != header["rows"]:
+        raise ValueError(f"the model in {path} is damaged")
+    return weights, header["scale"]

@@ -6,21 +6,13 @@ from dataclasses import dataclass
 
 from pyspark.sql import DataFrame
 
+from wordmine.functions.runtime import BROADCAST_ROWS, cut, small
 from wordmine.operators.occurrences import BITMAP_WORDS, code_range
 
-#: A set of strings is broadcast up to so many rows (about 100 bytes each once hashed).
-BROADCAST_ROWS = 1_000_000
 #: Frame counts are a vector of sums up to so many frames; beyond it generated code grows too long.
 VECTOR_FRAMES = 64
 
 
-def small(frame: DataFrame, rows: int = BROADCAST_ROWS) -> DataFrame:
-    """``frame`` marked for broadcast if a count says that it has at most ``rows`` rows, else as it is (then a join shuffles)."""
-    from pyspark.sql import functions as F
-
-    return F.broadcast(frame) if frame.limit(rows + 1).count() <= rows else frame
-
-
 @dataclass(frozen=True)
 class Choice:
     broadcast_candidates: bool
@@ -37,17 +29,21 @@ def choose(clauses: DataFrame, candidates: DataFrame, m: int = 50) -> Choice:
     return Choice(rows <= BROADCAST_ROWS, "bitmap" if fits else "distinct", "vector" if m <= VECTOR_FRAMES else "rows", codes if fits else None)
 
 
-def open_vocabulary(windows: DataFrame, least: int, sketch_rows: int = 1 << 20, hashes: int = 3) -> DataFrame:
+def open_vocabulary(windows: DataFrame, least: int, sketch_cells: int | None = None, hashes: int = 3) -> DataFrame:
     """``(lang, v, sf)`` of all strings that occur ``least`` times or more, with no list of candidates.
 
-    A count sketch of fixed size first tells which strings may be frequent enough (it only ever counts too high, so none
-    is lost); only those are then counted exactly and shuffled.
+    Strings are short, so partial counts before the shuffle leave few rows a task where the alphabet is small. Where it
+    is large, ``sketch_cells`` (some times the number of windows over ``least``) puts a count-min sketch before, in one
+    pass for all hashes: it only ever counts too high, so no frequent string is lost, and only strings all of whose cells
+    reach ``least`` are counted exactly.
     """
     from pyspark.sql import functions as F
 
-    cells = [F.pmod(F.xxhash64("lang", "v", F.lit(k)), F.lit(sketch_rows)).alias(f"c{k}") for k in range(hashes)]
-    marked = windows.select("lang", "v", *cells)
-    for k in range(hashes):
-        heavy = marked.groupBy(f"c{k}").agg(F.count("*").alias("n")).where(F.col("n") >= least).select(f"c{k}")
-        marked = marked.join(F.broadcast(heavy), f"c{k}", "left_semi")
-    return marked.groupBy("lang", "v").agg(F.count("*").alias("sf")).where(F.col("sf") >= least)
+    found = windows.select("lang", "v")
+    if sketch_cells:
+        cell = lambda k: F.struct(F.lit(k).alias("k"), F.pmod(F.xxhash64("lang", "v", F.lit(k)), F.lit(sketch_cells)).alias("cell"))
+        cells = found.select(F.inline(F.array(*map(cell, range(hashes))))).groupBy("k", "cell").agg(F.count("*").alias("n")).where(F.col("n") >= least).select("k", "cell")
+        heavy = small(cut(cells))
+        for k in range(hashes):
+            found = found.withColumn("at", cell(k)["cell"]).join(heavy.where(F.col("k") == k), F.col("at") == F.col("cell"), "left_semi").drop("at")
+    return found.groupBy("lang", "v").agg(F.count("*").alias("sf")).where(F.col("sf") >= least)

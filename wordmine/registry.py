@@ -9,11 +9,11 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from wordmine import surface
-from wordmine.functions.runtime import cut
+from wordmine.functions.runtime import cut, small
 from wordmine.operators import evaluate, evidence, lexicon, occurrences, tagger
 from wordmine.plans.choose import Choice, choose, open_vocabulary
 from wordmine.sources import corpus
-from wordmine.twins import pr, twin
+from wordmine.twins import gold, pr, twin
 
 FLAGSHIP = "word_ratio_gold"
 TIERS = ("SMALL", "MIDDLE", "LARGE")
@@ -77,24 +77,53 @@ class Setup:
         words = self.tests.select("lang", F.explode(F.split("gold", " ")).alias("word")).distinct()
         return words.join(self.known, ["lang", "word"], "left_semi").select("lang", F.col("word").alias("v"))
 
+    @cached_property
+    def gold_words(self) -> DataFrame:
+        return occurrences.gold_words(self.clauses)
+
+    @cached_property
+    def tagger_words(self) -> DataFrame:
+        return tagger.segmented(self.pieces, self.weights).select("lang", F.split("words", " ").alias("ws"))
+
     @cached_property
     def seed_pairs(self) -> DataFrame:
-        return evidence.pair_counts(occurrences.word_runs(occurrences.gold_words(self.clauses), lengths=None), self.seeds)
+        return evidence.pair_counts(occurrences.word_runs(self.tagger_words, lengths=None), self.seeds)
 
     @cached_property
     def frames(self) -> DataFrame:
         return cut(evidence.induce_frames(self.seed_pairs))
 
+    @cached_property
+    def gold_frames(self) -> DataFrame:
+        return cut(evidence.induce_frames(evidence.pair_counts(occurrences.word_runs(self.gold_words, lengths=None), self.seeds)))
+
     @cached_property
     def runs(self) -> DataFrame:
-        return occurrences.word_runs(occurrences.gold_words(self.clauses))
+        """Words and runs of words of the tagger, with the words beside them."""
+        return occurrences.word_runs(self.tagger_words)
+
+    @cached_property
+    def gold_runs(self) -> DataFrame:
+        return occurrences.word_runs(self.gold_words)
 
     @cached_property
     def vectors(self) -> DataFrame:
         return evidence.frame_counts(self.runs, self.candidates, self.frames, broadcast=self.plan.broadcast_candidates)
 
+    @cached_property
+    def gold_vectors(self) -> DataFrame:
+        return evidence.frame_counts(self.gold_runs, self.candidates, self.gold_frames, broadcast=self.plan.broadcast_candidates)
+
     @cached_property
     def m0(self) -> DataFrame:
+        return evidence.word_ratio(self.t_counters)
+
+    @cached_property
+    def m1(self) -> DataFrame:
+        return evidence.tolerant_word_ratio(self.t_counters, TOLERATED)
+
+    @cached_property
+    def gold_m0(self) -> DataFrame:
         return evidence.word_ratio(self.counters)
 
     @cached_property
@@ -105,13 +134,17 @@ class Setup:
     def d1(self) -> DataFrame:
         return evidence.frame_variety(self.vectors, self.candidates)
 
+    @cached_property
+    def gold_d1(self) -> DataFrame:
+        return evidence.frame_variety(self.gold_vectors, self.candidates)
+
     @cached_property
     def pieces(self) -> DataFrame:
         return corpus.pieces(self.clauses)
 
     @cached_property
     def training(self) -> DataFrame:
-        return self.pieces.join(tagger.spoiled_clauses(self.clauses, self.held, self.tests), ["doc_id", "sent_no"], "left_anti")
+        return corpus.pieces(tagger.training_clauses(self.clauses, self.held, self.tests))
 
     @cached_property
     def weights(self) -> DataFrame:
@@ -123,8 +156,10 @@ class Setup:
 
     @cached_property
     def t_counters(self) -> DataFrame:
-        found = occurrences.occurrences(self.decoded.select("lang", "chars", "conf"), self.candidates, broadcast=self.plan.broadcast_candidates)
-        return occurrences.count_all(found, COSTS, code_range=self.plan.codes)
+        """Counters by the tagger: hits are looked up in the decoder, or joined where candidates are too many to broadcast."""
+        if self.plan.broadcast_candidates:
+            return tagger.counted(self.pieces, self.weights, self.candidates, COSTS)
+        return occurrences.count_all(occurrences.occurrences(self.decoded.select("lang", "chars", "conf"), self.candidates, broadcast=False), COSTS, code_range=self.plan.codes)
 
     @cached_property
     def clean_training(self) -> DataFrame:
@@ -166,7 +201,7 @@ query("char_volume", twin("SELECT lang, count(*) AS n_clauses, sum(n)::BIGINT AS
 )
 _TIER = "('0x' || substr(md5(doc_id::VARCHAR), 1, 8))::BIGINT"
 query("tier_sample", f"SELECT t AS tier, count(*) FILTER (WHERE {_TIER} % m = 0) AS docs, count(*) FILTER (WHERE {_TIER} % m = 0 AND {_TIER} % p <> 0) AS outside_next FROM documents, (VALUES ('SMALL', 100, 10), ('MIDDLE', 10, 1), ('LARGE', 1, 1)) v(t, m, p) GROUP BY t")(
-    lambda s: _union([corpus.tier(s.docs, t).select("doc_id", F.lit(t).alias("tier"), F.lit(False).alias("out")) for t in TIERS]).groupBy("tier").agg(F.count("*").alias("docs"), F.sum(F.col("out").cast("long")).alias("outside_next"))
+    lambda s: _tiers(s)
 )
 query("exact_dedup", "SELECT min(doc_id) AS doc_id FROM documents GROUP BY text")(lambda s: corpus.exact_dedup(s.docs).select("doc_id"))
 query("test_sentences", twin("SELECT doc_id, sent_no, lang, source, chars FROM tests"))(lambda s: s.tests.select("doc_id", "sent_no", "lang", "source", "chars"))
@@ -180,10 +215,20 @@ query("gold_tags", twin("SELECT doc_id, sent_no, tags FROM tag_clauses"))(lambda
 query("benchmark_substrings", r"""
 SELECT substr(c, i, k) AS v, count(*) AS n FROM (SELECT c, k, unnest(range(1, length(c) - k + 2)) AS i FROM
   (SELECT replace(trim(regexp_replace(unnest(string_split_regex(lower(text), '[.!?\n|;:,]+')), '[^\p{L}]+', ' ', 'g')), ' ', '') AS c FROM benchmark), (SELECT unnest([2, 3, 4]) AS k) WHERE length(c) >= k) GROUP BY v""")(
-    lambda s: corpus.clauses(s.table("benchmark").select(F.col("item_id").alias("doc_id"), "text", F.lit("x").alias("lang"), F.lit("x").alias("source"))).select(F.explode(F.concat(*[lexicon._runs(F.split("chars", ""), k) for k in lexicon.LENGTHS])).alias("v")).groupBy("v").agg(F.count("*").alias("n"))
+    lambda s: lexicon.strings(corpus.clauses(s.table("benchmark").select(F.col("item_id").alias("doc_id"), "text", F.lit("x").alias("lang"), F.lit("x").alias("source")))).groupBy("v").agg(F.count("*").alias("n"))
 )
 
 
+def _tiers(s: Setup) -> DataFrame:
+    """Documents of each tier, and those of them that the next larger tier lacks (none, if tiers are nested)."""
+    ids = {t: corpus.tier(s.docs, t).select("doc_id") for t in TIERS}
+    rows = []
+    for t, larger in zip(TIERS, (*TIERS[1:], TIERS[-1]), strict=True):
+        other = ids[larger].select("doc_id", F.lit(1).alias("there")).distinct()
+        rows.append(ids[t].join(other, "doc_id", "left").agg(F.count("*").alias("docs"), F.sum(F.col("there").isNull().cast("long")).alias("outside_next")).select(F.lit(t).alias("tier"), "docs", F.coalesce("outside_next", F.lit(0)).alias("outside_next")))
+    return _union(rows)
+
+
 def _union(frames: list[DataFrame]) -> DataFrame:
     out = frames[0]
     for f in frames[1:]:
@@ -194,7 +239,7 @@ def _union(frames: list[DataFrame]) -> DataFrame:
 # morphological evidence
 
 query("string_freq", twin("SELECT lang, v, sf FROM counters"))(lambda s: s.counters.select("lang", "v", "sf"))
-query("word_ratio_gold", twin("SELECT lang, v, sf, wf, ratio FROM m0"))(lambda s: s.m0)
+query("word_ratio_gold", twin("SELECT lang, v, sf, wf, ratio FROM gold_m0"))(lambda s: s.gold_m0)
 query("counters_gold", twin("SELECT lang, v, sf, wf, f, l_chars, r_chars, l_edge, r_edge FROM counters"))(lambda s: s.counters.select("lang", "v", "sf", "wf", "f", "l_chars", "r_chars", "l_edge", "r_edge"))
 query("feature_counts", twin("SELECT lang, template, key, tag, n FROM feature_counts"))(lambda s: tagger.feature_counts(s.training))
 query("tagger_weights_count", twin("SELECT lang, template, key, tag, w FROM weights"))(lambda s: s.weights)
@@ -237,11 +282,11 @@ query("word_ratio", twin("SELECT lang, v, sf, wf, wf / sf AS ratio FROM t_counte
 query("tolerant_ratio", twin(f"SELECT lang, v, sf, gwf_{TOLERATED} AS gwf, gwf_{TOLERATED} / sf AS ratio FROM t_counters"))(lambda s: evidence.tolerant_word_ratio(s.t_counters, TOLERATED))
 query("tolerant_ratio_sweep", twin(" UNION ALL ".join(f"SELECT lang, v, sf, {th}::BIGINT AS th, gwf_{th} AS gwf, gwf_{th} / sf AS ratio FROM t_counters" for th in COSTS)))(lambda s: evidence.tolerant_sweep(s.t_counters, COSTS))
 query("tolerant_ratio_unordered", twin(f"SELECT lang, v, count(*) AS sf, count(*) FILTER (WHERE greatest(-out, inn) <= {TOLERATED}) AS gwf, count(*) FILTER (WHERE greatest(-out, inn) <= {TOLERATED}) / count(*) AS ratio FROM t_occ GROUP BY lang, v"))(
-    lambda s: evidence.tolerant_word_ratio(occurrences.count_all(occurrences.occurrences(s.decoded.select("lang", "chars", "conf"), s.candidates), (TOLERATED,), require_order=False, approx=0.1), TOLERATED)
+    lambda s: evidence.tolerant_word_ratio(occurrences.count_all(occurrences.occurrences(s.decoded.select("lang", "chars", "conf"), s.candidates), (TOLERATED,), require_order=False, neighbors=False), TOLERATED)
 )
-query("word_ratio_min_sf", twin("SELECT lang, v, sf, wf, ratio FROM m0 WHERE sf >= 15"))(lambda s: evidence.word_ratio(s.counters, evidence.MIN_FREQUENCY["MIDDLE"]))
+query("word_ratio_min_sf", twin("SELECT lang, v, sf, wf, ratio FROM m0 WHERE sf >= 15"))(lambda s: evidence.word_ratio(s.t_counters, evidence.MIN_FREQUENCY["MIDDLE"]))
 query("open_vocabulary", twin("SELECT lang, v, count(*) AS sf FROM (SELECT lang, substr(chars, i, k) AS v FROM (SELECT lang, chars, k, unnest(range(1, n - k + 2)) AS i FROM clauses, (SELECT unnest([2, 3, 4]) AS k) WHERE n >= k)) GROUP BY lang, v HAVING count(*) >= 50"))(
-    lambda s: open_vocabulary(s.clauses.select("lang", F.explode(F.concat(*[lexicon._runs(F.split("chars", ""), k) for k in lexicon.LENGTHS])).alias("v")), 50)
+    lambda s: open_vocabulary(lexicon.strings(s.clauses), 50)
 )
 
 # distributional evidence
@@ -264,7 +309,8 @@ query("neighbor_variety_filtered", twin(FILTERED))(lambda s: lexicon.adhesive_fi
 query("adhesive_losses", twin(f"SELECT lang, count(*) AS lost FROM truth WHERE (lang, v) IN (SELECT (lang, v) FROM d0) AND (lang, v) NOT IN (SELECT (lang, v) FROM ({FILTERED})) GROUP BY lang"))(
     lambda s: s.truth.join(s.d0, ["lang", "v"], "left_semi").join(lexicon.adhesive_filter(s.d0, lexicon.adhesive(s.words), s.known), ["lang", "v"], "left_anti").groupBy("lang").agg(F.count("*").alias("lost"))
 )
-query("frames_gold", twin("SELECT lang, frame_id, w_l, w_r, n_matched FROM frames"))(lambda s: s.frames)
+query("frames_gold", twin(gold("SELECT lang, frame_id, w_l, w_r, n_matched FROM frames")))(lambda s: s.gold_frames)
+query("frames", twin("SELECT lang, frame_id, w_l, w_r, n_matched FROM frames"))(lambda s: s.frames)
 query("frame_profile", twin("""
 SELECT f.lang, frames, with_longer_word, edges, top_member FROM
   (SELECT lang, count(DISTINCT frame_id) AS frames, count(DISTINCT frame_id) FILTER (WHERE length(w) > 1) AS with_longer_word, count(*) FILTER (WHERE w = '#') AS edges FROM (SELECT lang, frame_id, unnest([w_l, w_r]) AS w FROM frames) GROUP BY lang) f
@@ -274,6 +320,7 @@ query("frame_vector", twin(f"SELECT a.lang, a.v, a.f, string_agg(coalesce(x.t, 0
     lambda s: s.vectors.select("lang", "v", "f", F.concat_ws(",", F.col("t").cast("array<string>")).alias("t"))
 )
 query("frame_variety", twin("SELECT lang, v, f, variety FROM d1"))(lambda s: s.d1)
+query("frame_variety_gold", twin("SELECT lang, v, f, variety FROM gold_d1"))(lambda s: s.gold_d1)
 
 
 def _variety_sql(condition: str, extra: str = "") -> str:
@@ -290,7 +337,7 @@ for _m in (10, 25):
         lambda s, m=_m: evidence.frame_variety(evidence.frame_counts(s.runs, s.candidates, s.frames.where(F.col("frame_id") <= m), m), s.candidates)
     )
 query("frame_ablate_nopair", twin("SELECT c.lang, c.v, coalesce(n, 0)::BIGINT AS variety FROM candidates c LEFT JOIN (SELECT lang, v, least(count(DISTINCT wl), count(DISTINCT wr)) AS n FROM hits GROUP BY lang, v) h ON c.lang = h.lang AND c.v = h.v"))(
-    lambda s: s.candidates.select("lang", "v").join(s.runs.join(F.broadcast(s.candidates.select("lang", "v")), ["lang", "v"]).groupBy("lang", "v").agg(F.least(F.count_distinct("wl"), F.count_distinct("wr")).alias("n")), ["lang", "v"], "left").select("lang", "v", F.coalesce("n", F.lit(0)).alias("variety"))
+    lambda s: s.candidates.select("lang", "v").join(s.runs.join(small(s.candidates.select("lang", "v")), ["lang", "v"]).groupBy("lang", "v").agg(F.least(F.count_distinct("wl"), F.count_distinct("wr")).alias("n")), ["lang", "v"], "left").select("lang", "v", F.coalesce("n", F.lit(0)).alias("variety"))
 )
 query("frame_ablate_all_pairs", twin("SELECT c.lang, c.v, coalesce(n, 0)::BIGINT AS variety FROM candidates c LEFT JOIN (SELECT lang, v, count(*) AS n FROM hits GROUP BY lang, v) h ON c.lang = h.lang AND c.v = h.v"))(
     lambda s: s.candidates.select("lang", "v").join(evidence.pair_counts(s.runs, s.candidates, broadcast=s.plan.broadcast_candidates).groupBy("lang", "v").agg(F.count("*").alias("n")), ["lang", "v"], "left").select("lang", "v", F.coalesce("n", F.lit(0)).alias("variety"))
@@ -315,7 +362,7 @@ query("frames_from_dictionary", twin(f"""
 SELECT lang, frame_id, wl AS w_l, wr AS w_r, n_matched FROM (SELECT *, row_number() OVER (PARTITION BY lang ORDER BY n_matched DESC, shares DESC, ts DESC, wl, wr) AS frame_id FROM (
   SELECT lang, wl, wr, count(*) AS n_matched, sum((t * 1000000) // f) AS shares, sum(t) AS ts FROM (SELECT *, sum(t) OVER (PARTITION BY lang, v) AS f FROM (SELECT r.lang, r.v, wl, wr, count(*) AS t FROM runs r JOIN known k ON r.lang = k.lang AND r.v = k.word GROUP BY ALL))
   WHERE t * {evidence._share(STRICT_SHARE).denominator} >= f * {evidence._share(STRICT_SHARE).numerator} GROUP BY lang, wl, wr)) WHERE frame_id <= {evidence.FRAMES}"""))(
-    lambda s: evidence.induce_frames(evidence.pair_counts(occurrences.word_runs(occurrences.gold_words(s.clauses), lengths=None), s.known.withColumnRenamed("word", "v"), broadcast=False), th=STRICT_SHARE)
+    lambda s: evidence.induce_frames(evidence.pair_counts(occurrences.word_runs(s.tagger_words, lengths=None), s.known.withColumnRenamed("word", "v"), broadcast=False), th=STRICT_SHARE)
 )
 query("frame_coverage", twin(f"SELECT p.lang, frame_id, least(length(v), 5) AS length, count(*) AS matched FROM seed_pairs p JOIN frames x ON p.lang = x.lang AND wl = w_l AND wr = w_r WHERE t * {evidence._share(evidence.FRAME_SHARE).denominator} >= f * {evidence._share(evidence.FRAME_SHARE).numerator} GROUP BY ALL"))(
     lambda s: evaluate.frame_coverage(s.seed_pairs, s.frames, evidence.matches_frame())
@@ -324,10 +371,11 @@ query("frame_coverage", twin(f"SELECT p.lang, frame_id, least(length(v), 5) AS l
 # blends
 
 query("blend_m0", twin("SELECT lang, v, morph, dist, score FROM c0"))(lambda s: evidence.blend(s.m0, s.d1))
+query("blend_m0_gold", twin("SELECT lang, v, morph, dist, score FROM gold_c0"))(lambda s: evidence.blend(s.gold_m0, s.gold_d1))
 C1 = f"""
 SELECT coalesce(m.lang, d.lang) AS lang, coalesce(m.v, d.v) AS v, coalesce(gwf_{TOLERATED} / sf, 0) AS morph, coalesce(variety, 0) AS dist, 50.0::DOUBLE * coalesce(gwf_{TOLERATED} / sf, 0) + 0.8::DOUBLE * coalesce(variety, 0) AS score
 FROM t_counters m FULL JOIN d1 d ON m.lang = d.lang AND m.v = d.v"""
-query("blend_m1", twin(f"SELECT * FROM ({C1})"))(lambda s: evidence.blend(evidence.tolerant_word_ratio(s.t_counters, TOLERATED), s.d1))
+query("blend_m1", twin(f"SELECT * FROM ({C1})"))(lambda s: evidence.blend(s.m1, s.d1))
 GRID = [(50.0, 0.0), (50.0, 0.4), (50.0, 0.8), (25.0, 0.8), (0.0, 0.8)]
 query("blend_sweep", twin(" UNION ALL ".join(f"SELECT lang, v, {a}::DOUBLE AS w_morph, {b}::DOUBLE AS w_dist, {a}::DOUBLE * morph + {b}::DOUBLE * dist AS score FROM c0" for a, b in GRID)))(lambda s: evidence.blend_sweep(s.m0, s.d1, GRID))
 
@@ -338,12 +386,18 @@ _scores = {
     "d0": (lambda s: _score(s.d0, "variety"), "SELECT lang, v, variety AS score FROM d0"),
     "d1": (lambda s: _score(s.d1, "variety"), "SELECT lang, v, variety AS score FROM d1"),
     "c0": (lambda s: _score(evidence.blend(s.m0, s.d1), "score"), "SELECT lang, v, score FROM c0"),
-    "m0_tagger": (lambda s: _score(evidence.word_ratio(s.t_counters), "ratio"), "SELECT lang, v, wf / sf AS score FROM t_counters"),
-    "m1": (lambda s: _score(evidence.tolerant_word_ratio(s.t_counters, TOLERATED), "ratio"), f"SELECT lang, v, gwf_{TOLERATED} / sf AS score FROM t_counters"),
-    "c1": (lambda s: _score(evidence.blend(evidence.tolerant_word_ratio(s.t_counters, TOLERATED), s.d1), "score"), f"SELECT lang, v, score FROM ({C1})"),
+    "m1": (lambda s: _score(s.m1, "ratio"), f"SELECT lang, v, gwf_{TOLERATED} / sf AS score FROM t_counters"),
+    "c1": (lambda s: _score(evidence.blend(s.m1, s.d1), "score"), f"SELECT lang, v, score FROM ({C1})"),
 }
 for _name, (_build, _sql) in _scores.items():
     query(f"pr_{_name}", pr(_sql, _name))(lambda s, b=_build, n=_name: evaluate.pr_curve(b(s), s.truth, method=n))
+_gold_scores = {
+    "m0_gold": (lambda s: _score(s.gold_m0, "ratio"), "SELECT lang, v, ratio AS score FROM gold_m0"),
+    "d1_gold": (lambda s: _score(s.gold_d1, "variety"), "SELECT lang, v, variety AS score FROM gold_d1"),
+    "c0_gold": (lambda s: _score(evidence.blend(s.gold_m0, s.gold_d1), "score"), "SELECT lang, v, score FROM gold_c0"),
+}
+for _name, (_build, _sql) in _gold_scores.items():
+    query(f"pr_{_name}", pr(_sql, _name))(lambda s, b=_build, n=_name: evaluate.pr_curve(b(s), s.truth, method=n))
 query("pr_d0_filtered", pr(f"SELECT lang, v, variety AS score FROM ({FILTERED})", "d0_filtered"))(lambda s: evaluate.pr_curve(_score(lexicon.adhesive_filter(s.d0, lexicon.adhesive(s.words), s.known), "variety"), s.truth, method="d0_filtered"))
 query("pr_truth_typed", pr("SELECT lang, v, variety AS score FROM d1", "d1_typed", TYPED))(lambda s: evaluate.pr_curve(_score(s.d1, "variety"), s.truth.join(lexicon.typed_words(s.table("conversations")), "v", "left_semi").select("lang", "v"), method="d1_typed"))
 
@@ -392,10 +446,10 @@ def _size_effect(s: Setup) -> DataFrame:
 query("size_effect")(_size_effect)
 query("band_reliability", twin("""
 SELECT 'd1' AS method, CASE WHEN sf < 10 THEN 0 WHEN sf < 100 THEN 1 WHEN sf < 1000 THEN 2 ELSE 3 END::BIGINT AS band, count(*) AS strings, count(u.v) AS true_words, count(*) FILTER (WHERE variety >= 5) AS retrieved, count(u.v) FILTER (WHERE variety >= 5) AS hit
-FROM d1 d JOIN counters c ON d.lang = c.lang AND d.v = c.v LEFT JOIN truth u ON d.lang = u.lang AND d.v = u.v GROUP BY ALL
+FROM d1 d JOIN t_counters c ON d.lang = c.lang AND d.v = c.v LEFT JOIN truth u ON d.lang = u.lang AND d.v = u.v GROUP BY ALL
 UNION ALL SELECT 'm0', CASE WHEN c.sf < 10 THEN 0 WHEN c.sf < 100 THEN 1 WHEN c.sf < 1000 THEN 2 ELSE 3 END, count(*), count(u.v), count(*) FILTER (WHERE ratio >= 0.5), count(u.v) FILTER (WHERE ratio >= 0.5)
-FROM m0 d JOIN counters c ON d.lang = c.lang AND d.v = c.v LEFT JOIN truth u ON d.lang = u.lang AND d.v = u.v GROUP BY ALL"""))(
-    lambda s: evaluate.pr_by_band(_score(s.d1, "variety"), s.counters, s.truth, 5, "d1").union(evaluate.pr_by_band(_score(s.m0, "ratio"), s.counters, s.truth, 0.5, "m0"))
+FROM m0 d JOIN t_counters c ON d.lang = c.lang AND d.v = c.v LEFT JOIN truth u ON d.lang = u.lang AND d.v = u.v GROUP BY ALL"""))(
+    lambda s: evaluate.pr_by_band(_score(s.d1, "variety"), s.t_counters, s.truth, 5, "d1").union(evaluate.pr_by_band(_score(s.m0, "ratio"), s.t_counters, s.truth, 0.5, "m0"))
 )
 ERRORS = "SELECT lang, rank, v, score FROM (SELECT lang, v, round(variety, 6)::DOUBLE AS score, row_number() OVER (PARTITION BY lang ORDER BY variety DESC, v) AS rank FROM d1 WHERE (lang, v) NOT IN (SELECT (lang, v) FROM truth)) WHERE rank <= 10"
 query("error_table", twin(f"SELECT e.lang, rank, e.v, score, round(ratio, 6) AS other FROM ({ERRORS}) e LEFT JOIN m0 m ON e.lang = m.lang AND e.v = m.v"))(lambda s: evaluate.error_examples(_score(s.d1, "variety"), _score(s.m0, "ratio"), s.truth))

@@ -6,6 +6,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql.streaming import StreamingQuery
 
+from wordmine.functions.runtime import small
 from wordmine.operators import evidence, occurrences, tagger
 from wordmine.sources.corpus import DOCUMENTS, clauses, pieces
 
@@ -21,17 +22,26 @@ def segment_stream(docs: DataFrame, weights: DataFrame) -> DataFrame:
     return decoded.withColumn("ws", words)
 
 
-def counter_stream(docs: DataFrame, candidates: DataFrame, codes: tuple[int, int]) -> DataFrame:
-    """Running counters of each candidate; state is a row a candidate. For output mode ``update`` or ``complete``."""
-    found = occurrences.occurrences(occurrences.gold_confidence(clauses(docs)), candidates)
-    return occurrences.count_all(found, code_range=codes)
+def counter_stream(docs: DataFrame, weights: DataFrame, candidates: DataFrame, thresholds: tuple[int, ...] = (0, 200)) -> DataFrame:
+    """Running counters of each candidate by the tagger's cuts; state is a row a candidate. For output mode ``update`` or ``complete``.
+
+    Clauses are decoded and hits counted in one stage as they arrive. Candidates and weights are frozen while it runs.
+    """
+    return tagger.counted(pieces(clauses(docs)), weights, candidates, thresholds)
+
+
+def neighbor_stream(docs: DataFrame, candidates: DataFrame, codes: tuple[int, int] | None) -> DataFrame:
+    """Running frequency and neighbour counts; state is two bitmaps a candidate (see ``occurrences.count_all``)."""
+    uncut = clauses(docs).select("lang", "chars", F.array_repeat(F.lit(0).cast("long"), F.length("chars")).alias("conf"))
+    found = occurrences.count_all(occurrences.occurrences(uncut, candidates), (), code_range=codes)
+    return evidence.neighbor_variety(found)
 
 
 def word_windows(docs: DataFrame, strings: DataFrame, width: str = "1 hour", slide: str | None = None, delay: str = "2 hours") -> DataFrame:
     """Occurrences of strings by event time ``ts``; rows later than the watermark are dropped."""
     timed = docs.withWatermark("ts", delay)
     words = timed.select("ts", "lang", F.explode(F.split(F.lower("text"), r"[^\p{L}]+")).alias("v"))
-    hit = words.join(F.broadcast(strings.select("lang", "v")), ["lang", "v"])
+    hit = words.join(small(strings.select("lang", "v")), ["lang", "v"])
     return hit.groupBy(F.window("ts", width, slide), "lang", "v").agg(F.count("*").alias("n"))
 
 
@@ -39,15 +49,14 @@ def session_counts(events: DataFrame, gap: str = "30 minutes", delay: str = "2 h
     return events.withWatermark("ts", delay).groupBy(F.session_window("ts", gap), "user_id").agg(F.count("*").alias("n"))
 
 
-def score_stream(docs: DataFrame, candidates: DataFrame, folder: str, checkpoint: str) -> StreamingQuery:
-    """Each batch adds its counters to a table under ``folder`` (a file set a batch, written once however often it is retried).
+def score_stream(docs: DataFrame, weights: DataFrame, candidates: DataFrame, folder: str, checkpoint: str, thresholds: tuple[int, ...] = (0, 200)) -> StreamingQuery:
+    """Each batch adds its counters by the tagger to a table under ``folder`` (a file set a batch, written once however often it is retried).
 
     Ratios don't add up but counters do: ``merged_counters`` sums them and scores are derived from the sums.
     """
 
     def add(batch: DataFrame, number: int) -> None:
-        found = occurrences.occurrences(occurrences.gold_confidence(clauses(batch)), candidates)
-        occurrences.count_all(found).drop("l_chars", "r_chars").write.mode("overwrite").parquet(f"{folder}/batch={number}")
+        tagger.counted(pieces(clauses(batch)), weights, candidates, thresholds).write.mode("overwrite").parquet(f"{folder}/batch={number}")
 
     return docs.writeStream.foreachBatch(add).option("checkpointLocation", checkpoint).trigger(availableNow=True).start()
 

@@ -40,9 +40,10 @@ JOIN candidates c ON w.lang = c.lang AND w.v = c.v""",
 SELECT lang, v, count(*) AS sf, count(*) FILTER (WHERE aligned AND NOT inner_cut) AS wf, count(*) FILTER (WHERE aligned) AS f,
        count(DISTINCT lch) AS l_chars, count(DISTINCT rch) AS r_chars, count(*) FILTER (WHERE lch IS NULL) AS l_edge, count(*) FILTER (WHERE rch IS NULL) AS r_edge
 FROM occ GROUP BY lang, v""",
-    "m0": "SELECT lang, v, sf, wf, wf / sf AS ratio FROM counters",
+    "gold_m0": "SELECT lang, v, sf, wf, wf / sf AS ratio FROM counters",
+    "m0": "SELECT lang, v, sf, wf, wf / sf AS ratio FROM t_counters",
     "d0": "SELECT lang, v, l_chars + l_edge AS l_variety, r_chars + r_edge AS r_variety, least(l_chars + l_edge, r_chars + r_edge) AS variety FROM counters",
-    "ws": "SELECT lang, string_split(gold, ' ') AS ws FROM clauses",
+    "ws": "SELECT lang, string_split(trim(array_to_string(list_transform(range(1, n + 1), lambda i: CASE WHEN conf[i] > 0 THEN substr(chars, i, 1) || ' ' ELSE substr(chars, i, 1) END), '')), ' ') AS ws FROM lists",
     "runs": """
 SELECT lang, array_to_string(ws[i:i + r - 1], '') AS v, CASE WHEN i > 1 THEN ws[i - 1] ELSE '#' END AS wl, CASE WHEN i + r <= len(ws) THEN ws[i + r] ELSE '#' END AS wr
 FROM (SELECT lang, ws, r, unnest(range(1, len(ws) - r + 2)) AS i FROM ws, (SELECT unnest([1, 2, 3, 4]) AS r) WHERE len(ws) >= r)""",
@@ -112,9 +113,20 @@ JOIN candidates c ON w.lang = c.lang AND w.v = c.v""",
     + ", ".join(f"count(*) FILTER (WHERE out > inn AND greatest(-out, inn) <= {th}) AS gwf_{th}" for th in (0, 50, 100, 200, 400))
     + " FROM t_occ GROUP BY lang, v",
 }
+#: The frame methods and their blend once more with the blanks as words.
+GOLD = ("runs", "seed_pairs", "frames", "hits", "aligned", "framed", "d1", "c0")
+TABLES["gold_ws"] = "SELECT lang, string_split(gold, ' ') AS ws FROM clauses"
+
+
+def gold(text: str) -> str:
+    """The same select over the blanks instead of the tagger's words."""
+    return re.sub(r"\b(FROM|JOIN) (" + "|".join((*GOLD, "ws", "m0")) + r")\b", r"\1 gold_\2", text)
+
+
+TABLES |= {f"gold_{n}": gold(TABLES[n]) for n in GOLD}
 RECURSIVE = {"forward", "backward"}
 #: Read more than once and not small to compute.
-KEPT = {"clauses", "masked", "words", "tests", "candidates", "counters", "runs", "frames", "hits", "pieces", "feature_counts", "wide", "emissions", "steps", "conf", "lists", "holdout", "known", "seed_pairs", "numbered", "framed", "d1", "m0"}
+KEPT = {"clauses", "masked", "words", "tests", "candidates", "counters", "runs", "frames", "hits", "pieces", "feature_counts", "wide", "emissions", "steps", "conf", "lists", "holdout", "known", "seed_pairs", "numbered", "framed", "d1", "m0", "ws", "t_counters", "gold_runs", "gold_frames", "gold_hits", "gold_seed_pairs", "gold_framed", "gold_d1", "gold_m0"}
 
 
 def twin(select: str) -> str:
