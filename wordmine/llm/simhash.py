@@ -1,8 +1,9 @@
-"""SimHash near-duplicates: 64-bit fingerprints of 3-word shingles, linked by a join of Hamming balls on whole fingerprints."""
+"""SimHash near-duplicates: fingerprints of word shingles, linked by multi-index hashing over their segments."""
 
 from __future__ import annotations
 
 from collections.abc import Iterator
+from functools import reduce
 from itertools import combinations
 
 import numpy as np
@@ -14,9 +15,11 @@ from pyspark.sql.window import Window
 
 from wordmine.functions.runtime import cut, ship
 from wordmine.llm.buffers import SLICE_BYTES, slices
-from wordmine.llm.graph import components
+from wordmine.llm.graph import components, join_counted
 
 SEED = 42
+#: Crowded segment values that may be broadcast.
+CROWDED_ROWS = 500_000
 _LANES = np.uint64(0x0101010101010101)
 
 
@@ -60,13 +63,9 @@ def majority(hashes: np.ndarray, sizes: np.ndarray) -> np.ndarray:
     return out
 
 
-def fingerprints(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", size: int = 3, keyed: bool = False) -> DataFrame:
-    """``(doc_id, fp)``, one row per row of ``docs``; a null or wordless text has fingerprint 0. No shuffle.
-
-    ``keyed`` adds the row key ``(k1, k2)`` of id and text.
-    """
+def fingerprints(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", size: int = 3) -> DataFrame:
+    """``(doc_id, fp)``, one row per row of ``docs``; a null or wordless text has fingerprint 0. No shuffle."""
     ship(docs.sparkSession)
-    keys = ["k1", "k2"] if keyed else []
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
@@ -77,91 +76,93 @@ def fingerprints(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text"
                     hashes.append(np.array(shingle_hashes(buf[s:e].tobytes(), size), np.uint64))
                 out.append(majority(np.concatenate(hashes), np.array([len(h) for h in hashes])))
             fp = np.concatenate(out) if out else np.zeros(0, np.uint64)
-            yield pa.RecordBatch.from_arrays([batch.column(0), *batch.columns[2:], pa.array(fp.view(np.int64))], names=["doc_id", *keys, "fp"])
+            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(fp.view(np.int64))], names=["doc_id", "fp"])
+
+    return docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).cast("string").alias("text")).mapInArrow(run, "doc_id long, fp long")
 
-    wanted = [F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).alias("text"), *(row_key(id_col, text_col) if keyed else [])]
-    return docs.select(*wanted).mapInArrow(run, ", ".join(f"{c} long" for c in ["doc_id", *keys, "fp"]))
 
+def segment_radii(max_distance: int, bits: int = 64) -> list[tuple[int, int, int]]:
+    """Segments ``(shift, width, radius)`` such that two fingerprints within ``max_distance`` are within a radius in one of them.
 
-def row_key(id_col: str = "doc_id", text_col: str = "text") -> list[Column]:
-    """Two 64-bit hashes that stand for a row's id and text, nulls included."""
-    return [F.xxhash64(id_col, text_col).alias("k1"), F.xxhash64(text_col, id_col, F.lit(1)).alias("k2")]
+    Radii are 1 or 0 and add up, with one more for each segment, to one more than the distance.
+    """
+    count = -(-(max_distance + 1) // 2)
+    out, shift = [], bits
+    for k in range(count):
+        width = bits // count + (k < bits % count)
+        shift -= width
+        out.append((shift, width, 1 if 2 * k + 2 <= max_distance + 1 else 0))
+    return out
 
 
-def ball_masks(radius: int, segments: int = 2, bits: int = 64) -> list[int]:
-    """XOR masks of the Hamming balls: every set of at most ``radius`` flips of all bits; segments only order the list."""
-    width = bits // segments
-    within = [range(s * width, (s + 1) * width) for s in range(segments)]
-    masks = {0: None}
-    for r in range(1, radius + 1):
-        for segment in within:
-            for flips in combinations(segment, r):
-                masks[sum(1 << f for f in flips)] = None
-        for flips in combinations(range(bits), r):
-            masks[sum(1 << f for f in flips)] = None
-    return [m - (1 << 64) if m >= 1 << 63 else m for m in masks]
+def ball(value: Column, width: int, radius: int, upward: bool = False) -> Column:
+    """The values of a segment within ``radius`` (0 or 1) of ``value``; ``upward``: only those that set a bit."""
+    if not radius:
+        return F.array(value)
+    bits = F.transform(F.sequence(F.lit(0), F.lit(width - 1)), lambda i: F.call_function("shiftleft", F.lit(1).cast("long"), i))
+    return F.concat(F.array(value), F.transform(F.filter(bits, lambda b: value.bitwiseAND(b) == 0) if upward else bits, lambda b: value.bitwiseXOR(b)))
 
 
-def near_links(prints: DataFrame, max_distance: int = 2) -> DataFrame:
-    """Links ``(a, b)`` that join all distinct fingerprints within ``max_distance`` (even) bits, directly or in steps.
+def _whole_ball_links(prints: DataFrame, max_distance: int) -> DataFrame:
+    """Links among ``prints(fp)`` by balls of half the distance around whole fingerprints: the way out of crowded segments.
 
-    A ball join on whole fingerprints, without segment tables: each fingerprint is entered under every member of its
-    Hamming ball, and looks up the same entries. Two fingerprints meet in an entry if and only if they differ in at
-    most ``2 * radius`` bits, so a segment that thousands of near copies share
-    makes no false candidates, and an entry holds at most one ball of fingerprints (65 for 2 bits): groups are bounded
-    whatever the data. In an entry all link to its smallest fingerprint, which keeps connectivity without all pairs;
-    the complete distance of each link is verified.
+    Two fingerprints share an entry if and only if they are within the distance, and an entry holds at most one ball of
+    them. In an entry all link to its smallest, which keeps what is connected without all pairs.
     """
-    if max_distance % 2 or not 0 <= max_distance <= 4:
-        raise ValueError("max_distance must be 0, 2 or 4")
-    masks = F.array(*[F.lit(m).cast("long") for m in ball_masks(max_distance // 2)])
+    masks = [sum(1 << f for f in flips) for r in range(max_distance // 2 + 1) for flips in combinations(range(64), r)]
+    masks = F.array(*[F.lit(m - (1 << 64) if m >= 1 << 63 else m).cast("long") for m in masks])
     entries = prints.select("fp", F.explode(F.transform(masks, lambda m: F.col("fp").bitwiseXOR(m))).alias("entry"))
     met = entries.withColumn("head", F.min("fp").over(Window.partitionBy("entry")))
-    return met.where((F.col("fp") != F.col("head")) & (F.bit_count(F.col("fp").bitwiseXOR(F.col("head"))) <= max_distance)).select(F.col("fp").alias("a"), F.col("head").alias("b")).distinct()
+    return met.where(F.col("fp") != F.col("head")).select(F.col("fp").alias("a"), F.col("head").alias("b")).distinct()
 
 
-def hex_fingerprint(fp: Column) -> Column:
-    return F.lpad(F.lower(F.hex(fp)), 16, "0")
+def near_links(prints: DataFrame, max_distance: int = 2, crowd: int = 64) -> DataFrame:
+    """Links ``(a, b)`` that join all of the distinct ``prints(fp)`` within ``max_distance`` (0, 2 or 4) bits, directly or in steps.
 
+    Multi-index hashing: each fingerprint stands in one table a segment under the segment's value, and looks up the
+    values of a small Hamming ball around its own; the complete distance of each match is verified. A ball's members
+    that clear a bit need no lookup, since the other fingerprint then sets it. A value that more than ``crowd``
+    fingerprints share (a large group of near copies) would match all its pairs: such values leave the tables, and the
+    fingerprints at them and one bit around are linked by whole keys instead.
+    """
+    if max_distance % 2 or not 0 <= max_distance <= 4:
+        raise ValueError("max_distance must be 0, 2 or 4")
+    segments = segment_radii(max_distance)
+    value = lambda shift, width: F.shiftrightunsigned("fp", shift).bitwiseAND(F.lit((1 << width) - 1)) if width < 64 else F.col("fp")
+    table = prints.select("fp", F.inline(F.array(*[F.struct(F.lit(k).alias("segment"), value(s, w).alias("value")) for k, (s, w, _) in enumerate(segments)])))
+    crowded = cut(table.groupBy("segment", "value").agg(F.count("*").alias("n")).where(F.col("n") > crowd).select("segment", "value"))
+    links = None
+    if not crowded.isEmpty():
+        few = crowded.limit(CROWDED_ROWS + 1).count() <= CROWDED_ROWS
+        marked = F.broadcast(crowded) if few else crowded
+        around = reduce(lambda rest, k: F.when(F.col("segment") == k, ball(F.col("value"), segments[k][1], segments[k][2])).otherwise(rest), range(len(segments)), F.array(F.col("value")))
+        near = crowded.select("segment", F.explode(around).alias("value")).distinct()
+        links = _whole_ball_links(table.join(near, ["segment", "value"], "left_semi").select("fp").distinct(), max_distance)
+        table = table.join(marked, ["segment", "value"], "left_anti")
+    asked = reduce(lambda rest, k: F.when(F.col("segment") == k, ball(F.col("value"), segments[k][1], segments[k][2], upward=True)).otherwise(rest), range(len(segments)), F.array(F.col("value")))
+    lookups = table.select("segment", F.col("fp").alias("a"), F.col("value").alias("own"), F.explode(asked).alias("value"))
+    met = lookups.join(table.withColumnRenamed("fp", "b"), ["segment", "value"])
+    close = (F.bit_count(F.col("a").bitwiseXOR(F.col("b"))) <= max_distance) & ((F.col("own") != F.col("value")) | (F.col("a") < F.col("b")))
+    found = met.where(close).select("a", "b")
+    return found if links is None else found.union(links)
 
-def _components(prints: DataFrame, max_distance: int) -> DataFrame:
-    """``(fp, root, low)`` of each distinct fingerprint: its component's smallest fingerprint, its own smallest doc_id."""
-    distinct = prints.groupBy("fp").agg(F.min("doc_id").alias("low"))
-    roots = components(near_links(distinct.select("fp"), max_distance))
-    return distinct.join(roots, distinct.fp == roots.node, "left").select("fp", "low", F.coalesce("root", "fp").alias("root"))
+
+def hex_fingerprint(fp: Column) -> Column:
+    return F.lpad(F.lower(F.hex(fp)), 16, "0")
 
 
 def near_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", size: int = 3, max_distance: int = 2) -> DataFrame:
     """``(doc_id, fingerprint, component_id)``, one row per row of ``docs``.
 
     ``component_id`` is the smallest id among all documents reached over links. Equal texts share a fingerprint and
-    meet before linking. Repeated ids keep their rows; null ids are never a component's id unless it has no other
-    (then null). An empty table gives an empty result; other columns are not looked at.
+    meet before linking; neither a fingerprint nor a component with a large share of the rows comes together in one
+    task. Repeated ids keep their rows; null ids are never a component's id unless it has no other (then null). An empty
+    table gives an empty result; other columns are not looked at.
     """
     prints = cut(fingerprints(docs, id_col, text_col, size))
-    placed = _components(prints, max_distance)
-    lows = placed.groupBy("root").agg(F.min("low").alias("component_id"))
-    named = placed.join(lows, "root").select("fp", "component_id")
-    return prints.join(named, "fp").select("doc_id", hex_fingerprint(F.col("fp")).alias("fingerprint"), "component_id")
-
-
-def keep_one(docs: DataFrame, size: int = 3, max_distance: int = 2, broadcast_rows: int = 500_000) -> DataFrame:
-    """One row of each near-duplicate group of ``docs(doc_id, text, ...)``, with all its columns.
-
-    It is the row with the smallest doc_id (null ids last), among equal ids the one with the smallest row key; of rows
-    equal in id and text one is kept. Losers are found on ids and hashes alone. Their keys are broadcast if they are
-    at most ``broadcast_rows`` and no row is repeated; else texts cross one shuffle, for the join and the repeats.
-    """
-    prints = cut(fingerprints(docs, size=size, keyed=True))
-    placed = _components(prints, max_distance).select("fp", "root")
-    best = F.min(F.struct(F.col("doc_id").isNull().alias("absent"), "doc_id", "k1", "k2")).alias("best")
-    rooted = cut(prints.join(placed, "fp").select("doc_id", "k1", "k2", "root"))
-    winners = rooted.groupBy("root").agg(best).select(F.col("root").alias("r"), F.col("best.k1").alias("w1"), F.col("best.k2").alias("w2"))
-    lost = rooted.join(winners, (F.col("root") == F.col("r")) & ((F.col("k1") != F.col("w1")) | (F.col("k2") != F.col("w2"))))
-    losers = cut(lost.select(F.col("k1").alias("l1"), F.col("k2").alias("l2")).distinct())
-    repeated = not rooted.groupBy("k1", "k2").count().where("count > 1").isEmpty()
-    few = losers.count() <= broadcast_rows and not repeated
-    k1, k2 = row_key()
-    marked = docs.withColumns({"__k1": k1, "__k2": k2})
-    left = marked.join(F.broadcast(losers) if few else losers, (F.col("__k1") == F.col("l1")) & (F.col("__k2") == F.col("l2")), "left_anti")
-    return (left.dropDuplicates(["__k1", "__k2"]) if repeated else left).drop("__k1", "__k2")
+    distinct = cut(prints.groupBy("fp").agg(F.min("doc_id").alias("low"), F.count("*").alias("copies")))
+    roots = components(near_links(distinct.select("fp"), max_distance))
+    placed = distinct.join(roots, distinct.fp == roots.node, "left").select("fp", "low", "copies", F.coalesce("root", "fp").alias("root"))
+    lows = placed.groupBy("root").agg(F.min("low").alias("component_id"), F.count("*").alias("prints"))
+    named = cut(join_counted(placed, lows, "root", "prints").select("fp", "component_id", "copies"))
+    return join_counted(prints, named, "fp", "copies").select("doc_id", hex_fingerprint(F.col("fp")).alias("fingerprint"), "component_id")

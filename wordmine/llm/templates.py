@@ -13,7 +13,7 @@ from pyspark.sql import functions as F
 
 from wordmine.functions.runtime import cut, ship
 from wordmine.llm.buffers import Hasher, byte_class, mix, row_of, slices, spans, windows
-from wordmine.llm.simhash import row_key
+from wordmine.llm.graph import drop_rows, row_key
 
 #: Tokens in a window; words in it that are no slots, at least; windows on one diagonal that make a match (13 tokens).
 WINDOW, LITERALS, MATCH_WINDOWS = 8, 4, 6
@@ -271,10 +271,4 @@ def without_leaks(docs: DataFrame, items: DataFrame) -> DataFrame:
 
     Keys of the rows to go are broadcast if they are few, else joined by shuffle.
     """
-    gone = cut(matches(docs, items).select("k1", "k2").distinct())
-    few = gone.count() <= BROADCAST_ROWS
-    k1, k2 = row_key()
-    marked = docs.withColumns({"__k1": k1, "__k2": k2})
-    keys = gone.toDF("g1", "g2")
-    left = marked.join(F.broadcast(keys) if few else keys, (F.col("__k1") == F.col("g1")) & (F.col("__k2") == F.col("g2")), "left_anti")
-    return left.drop("__k1", "__k2")
+    return drop_rows(docs, cut(matches(docs, items).select("k1", "k2").distinct()), BROADCAST_ROWS)
