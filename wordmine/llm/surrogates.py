@@ -10,11 +10,12 @@ from functools import reduce
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from wordmine.functions.runtime import cut
-from wordmine.llm.simhash import row_key
+from wordmine.functions.runtime import written
 
-#: Re-drawn values that are put into the plan as literals; beyond it they are joined by shuffle.
+#: Names of another gender or attempt than the usual ones that are put into the plan as literals; beyond it they are joined.
 LITERAL_ROWS = 1000
+#: Rounds of a permutation, each from a digest of one half; syllables that each attempt at a name adds.
+ROUNDS, MORE_SYLLABLES = 3, 2
 
 MALE_TITLES, FEMALE_TITLES, OTHER_TITLES = "Mr Herr Monsieur Señor Don Sir Господин".split(), "Mrs Ms Miss Frau Madame Mademoiselle Señora Señorita Doña Lady Госпожа".split(), "Dr Prof Доктор".split()
 MALE_NAMES = "James John Robert Michael William David Richard Thomas Charles Daniel Hans Klaus Jürgen Stefan Pierre Jean Louis Antoine Carlos José Juan Luis Иван Пётр Сергей Дмитрий".split()
@@ -55,8 +56,8 @@ def entities(text: Column) -> Column:
     return F.when(text.rlike(HINT), F.regexp_extract_all(text, F.lit(ANY), F.lit(0))).otherwise(F.array().cast("array<string>"))
 
 
-def _digest(key: str, cls: Column, value: Column, attempt: Column) -> Column:
-    return F.sha2(F.concat_ws("\u001f", F.lit(key), cls, value, attempt.cast("string")), 512)
+def _digest(key: str, *parts: Column) -> Column:
+    return F.sha2(F.concat_ws("\u001f", F.lit(key), *parts), 512)
 
 
 def _nibble(digest: Column, i: Column) -> Column:
@@ -68,28 +69,87 @@ def _choose(options: list[str], number: Column) -> Column:
     return F.element_at(F.array(*map(F.lit, options)), (F.pmod(number, F.lit(len(options))) + 1).cast("int"))
 
 
-def _reformat(value: Column, digest: Column, hexadecimal: bool = False, keep: int = 0) -> Column:
-    """Each digit and letter replaced by another of its kind (digit, hex digit, lower or upper case); all else stays."""
-    letters = "abcdef" if hexadecimal else "abcdefghijklmnopqrstuvwxyz"
+def _let(value: Column, body) -> Column:
+    """``body`` of ``value``, which stands in the plan and is worked out once."""
+    return F.get(F.transform(F.array(value), body), 0)
+
+
+def permuted(numbers: Column, radix: Column, key: str, shape: Column) -> Column:
+    """A keyed permutation without fixed points of the lists of whole numbers with these radixes (1: stays as it is).
+
+    Lists of one shape are mapped one-to-one, so surrogates of one format never collide, however many there are. Rounds
+    of a network in which a digest of one half shifts the numbers of the other are done, one number is shifted by one,
+    and the rounds are undone: what the shift does then depends on all of the list, and nothing maps to itself unless
+    all radixes are 1.
+    """
+    half = F.floor(F.size(radix) / 2).cast("int")
+    at = lambda i: F.get(radix, i)
+
+    def shifted(state: Column, number: int, sign: int) -> Column:
+        left = number % 2 == 0
+        source = F.slice(state, half + 1, F.size(state)) if left else F.slice(state, F.lit(1), half)
+
+        def by(digest: Column) -> Column:
+            moved = lambda x, i: F.pmod(x + sign * (_nibble(digest, 2 * i) * 256 + _nibble(digest, 2 * i + 1) + F.shiftright(i, 5)), at(i)).cast("int")
+            return F.transform(state, lambda x, i: F.when((i < half) if left else (i >= half), moved(x, i)).otherwise(x))
+
+        return _let(_digest(key, shape, F.lit(str(number)), F.array_join(source.cast("array<string>"), ",")), by)
+
+    def step(state: Column, then) -> Column:
+        return _let(state, then)
+
+    def forward(state: Column, number: int) -> Column:
+        return back(bumped(state), ROUNDS - 1) if number == ROUNDS else step(shifted(state, number, 1), lambda new: forward(new, number + 1))
 
-    def swap(c: Column, i: Column) -> Column:
-        pick = lambda of: F.substr(F.lit(of), F.pmod(_nibble(digest, i), F.lit(len(of))) + 1, F.lit(1))
-        hexed = "0123456789abcdef"
-        low, digit = pick(hexed if hexadecimal else letters), pick(hexed if hexadecimal else "0123456789")
-        out = F.when(c.between("0", "9"), digit).when(c.between("a", "z"), low).when(c.between("A", "Z"), F.upper(low)).otherwise(c)
-        return F.when(i < keep, c).otherwise(out)
+    def bumped(state: Column) -> Column:
+        last = F.array_max(F.transform(radix, lambda r, i: F.when(r > 1, i).otherwise(-1)))
+        return F.transform(state, lambda x, i: F.when(i == last, F.pmod(x + 1, at(i))).otherwise(x).cast("int"))
 
-    return F.array_join(F.transform(F.split(value, ""), swap), "")
+    def back(state: Column, number: int) -> Column:
+        return step(shifted(state, number, -1), lambda new: back(new, number - 1)) if number else shifted(state, 0, -1)
 
+    return step(numbers, lambda state: forward(state, 0))
 
-def _email(value: Column, digest: Column) -> Column:
+
+_LETTERS, _DIGITS, _HEX = "abcdefghijklmnopqrstuvwxyz", "0123456789", "0123456789abcdef"
+
+
+def _reformat(value: Column, key: str, cls: str, hexadecimal: bool = False, keep: int = 0) -> Column:
+    """Each digit and letter after the first ``keep`` characters replaced by another of its kind; all else stays.
+
+    Kinds are digit and letter, of either case, or hex digit. Values of one pattern of kinds are permuted.
+    """
+    lower = F.lower(value)
+    shape = F.translate(lower, _LETTERS + _DIGITS, "x" * 16 if hexadecimal else "x" * 26 + "9" * 10)
+    fixed = F.substring(lower, 1, keep) if keep else F.lit("")
+
+    def swap(letters: Column) -> Column:
+        free = lambda i: i >= keep
+        if hexadecimal:
+            radix = F.transform(letters, lambda c, i: F.when(free(i) & (F.instr(F.lit(_HEX), c) > 0), 16).otherwise(1))
+            numbers = F.transform(letters, lambda c: F.greatest(F.instr(F.lit(_HEX), c) - 1, F.lit(0)))
+            spelled = lambda x: F.substr(F.lit(_HEX), x + 1, F.lit(1))
+            new = lambda x, c, r: F.when(r > 1, spelled(x)).otherwise(c)
+        else:
+            radix = F.transform(letters, lambda c, i: F.when(~free(i), 1).when(c.between("0", "9"), 10).when(c.between("a", "z"), 26).otherwise(1))
+            numbers = F.transform(letters, lambda c, i: F.when(c.between("0", "9"), F.ascii(c) - 48).when(c.between("a", "z"), F.ascii(c) - 97).otherwise(0))
+            new = lambda x, c, r: F.when(r == 10, F.substr(F.lit(_DIGITS), x + 1, F.lit(1))).when(r == 26, F.substr(F.lit(_LETTERS), x + 1, F.lit(1))).otherwise(c)
+        made = _let(radix, lambda r: _let(permuted(numbers, r, key, F.concat_ws("\u001e", F.lit(cls), shape, fixed)), lambda x: F.zip_with(F.arrays_zip(x.alias("x"), r.alias("r")), F.split(value, ""), lambda xr, c: F.struct(new(xr["x"], F.lower(c), xr["r"]).alias("n"), c.alias("c"), xr["r"].alias("r")))))
+        shout = (value == F.upper(value)) if hexadecimal else F.lit(False)
+        return F.array_join(F.transform(made, lambda m: F.when(m["r"] == 1, m["c"]).when(shout | m["c"].between("A", "Z"), F.upper(m["n"])).otherwise(m["n"])), "")
+
+    return _let(F.split(lower, ""), swap)
+
+
+def _email(value: Column, key: str) -> Column:
     """The local part and every label of the domain but the last get new letters and digits."""
     tail = F.regexp_extract(value, r"\.[^.]*$", 0)
-    return F.concat(_reformat(F.substr(value, F.lit(1), F.length(value) - F.length(tail)), digest), tail)
+    return _let(tail, lambda t: F.concat(_reformat(F.substr(value, F.lit(1), F.length(value) - F.length(t)), key, "email"), t))
 
 
-def _ip(value: Column, digest: Column) -> Column:
-    return F.concat_ws(".", *[(F.pmod(_nibble(digest, F.lit(k)) + 256 * _nibble(digest, F.lit(k + 4)), F.lit(254)) + 1).cast("string") for k in range(4)])
+def _ip(value: Column, key: str) -> Column:
+    numbers = F.transform(F.split(value, r"\."), lambda x: x.cast("int"))
+    return F.array_join(permuted(numbers, F.array(*[F.lit(256)] * 4), key, F.lit("ip")).cast("array<string>"), ".")
 
 
 def _luhn(digits: Column) -> Column:
@@ -98,111 +158,126 @@ def _luhn(digits: Column) -> Column:
     return F.aggregate(numbers, F.lit(0), lambda a, x: a + F.coalesce(x, F.lit(0)))
 
 
-def _card(value: Column, digest: Column) -> Column:
-    """The first digit (the network) and the spacing stay; a valid number gets a valid one."""
-    plain = F.regexp_replace(value, r"\D", "")
+def _check_digit(body: Column) -> Column:
+    """The last digit that makes a valid number of ``body`` (digits and spacing)."""
+    return F.pmod(F.lit(10) - F.pmod(_luhn(F.concat(F.regexp_replace(body, r"\D", ""), F.lit("0"))), F.lit(10)), F.lit(10))
 
-    def checked(whole: Column) -> Column:
-        body = F.regexp_replace(whole, r"\d$", "")
-        check = F.pmod(F.lit(10) - F.pmod(_luhn(F.concat(F.regexp_replace(body, r"\D", ""), F.lit("0"))), F.lit(10)), F.lit(10))
-        return F.when(F.pmod(_luhn(plain), F.lit(10)) == 0, F.concat(body, check.cast("string"))).otherwise(whole)
 
-    return _let(_reformat(value, digest, keep=1), checked)
+def _card(value: Column, key: str) -> Column:
+    """The first digit (the network) and the spacing stay; the last is as far from the right check digit as before."""
+    body, last = F.substr(value, F.lit(1), F.length(value) - 1), F.substring(value, -1, 1).cast("int")
+    return _let(_reformat(body, key, "card", keep=1), lambda new: F.concat(new, F.pmod(last - _check_digit(body) + _check_digit(new), F.lit(10)).cast("string")))
 
 
-def _phone(value: Column, digest: Column) -> Column:
+def _phone(value: Column, key: str) -> Column:
     prefix = F.regexp_extract(value, r"^\+\d{1,3}(?=[ .(-])", 0)
-    return F.concat(prefix, _reformat(F.substr(value, F.length(prefix) + 1), digest))
+    return _let(prefix, lambda p: F.concat(p, _reformat(F.substr(value, F.length(p) + 1), key, "phone")))
 
 
 def _named(sounds: dict[str, list[str]], ending: str, digest: Column, attempt: Column) -> Column:
-    syllable = lambda k: F.concat(_choose(sounds["onset"], _nibble(digest, F.lit(2 * k))), _choose(sounds["vowel"], _nibble(digest, F.lit(2 * k + 1))))
-    more = F.when(attempt > 0, F.concat(syllable(3), syllable(4))).otherwise(F.lit(""))
-    stem = F.concat(syllable(0), syllable(1), F.when(F.lit(ending == "family"), syllable(2)).otherwise(F.lit("")), more)
-    return F.concat(F.regexp_replace(stem, "[aeiouаеиоу]$", ""), _choose(sounds[ending], _nibble(digest, F.lit(12))))
+    """A made-up name; each attempt is longer, so that names soon run out of others to collide with."""
+    count = (3 if ending == "family" else 2) + MORE_SYLLABLES * attempt
+    syllable = lambda k: F.concat(_choose(sounds["onset"], _nibble(digest, 2 * k) + k), _choose(sounds["vowel"], _nibble(digest, 2 * k + 1)))
+    stem = F.array_join(F.transform(F.sequence(F.lit(0), count - 1), syllable), "")
+    return F.concat(F.regexp_replace(stem, "[aeiouаеиоу]$", ""), _choose(sounds[ending], _nibble(digest, F.lit(60))))
 
 
-def _name(value: Column, cls: Column, digest: Column, attempt: Column) -> Column:
-    """A made-up name in the script of ``value``, with an ending for the gender or family; capitals as in ``value``."""
+def _name(value: Column, gender: Column, digest: Column, attempt: Column) -> Column:
+    """A made-up name in the script of ``value``, with an ending for the gender (``m``, ``f``) or a family (null); capitals as in ``value``."""
     cyrillic = value.rlike(r"\p{IsCyrillic}")
-    made = lambda s: F.when(cls == "given_male", _named(s, "male", digest, attempt)).when(cls == "given_female", _named(s, "female", digest, attempt)).otherwise(_named(s, "family", digest, attempt))
+    made = lambda s: F.when(gender == "m", _named(s, "male", digest, attempt)).when(gender == "f", _named(s, "female", digest, attempt)).otherwise(_named(s, "family", digest, attempt))
     name = F.when(cyrillic, made(CYRILLIC)).otherwise(made(LATIN))
     shout = (value == F.upper(value)) & (F.length(value) > 1)
     return F.when(shout, F.upper(name)).otherwise(F.initcap(name))
 
 
-def _let(value: Column, body) -> Column:
-    """``body`` of ``value``, which stands in the plan and is worked out once."""
-    return F.get(F.transform(F.array(value), body), 0)
+def usual_gender(value: Column) -> Column:
+    """Of a given name by itself: as listed, else by its ending."""
+    lower = F.lower(value)
+    listed = F.when(lower.isin([n.lower() for n in FEMALE_NAMES]), "f").when(lower.isin([n.lower() for n in MALE_NAMES]), "m")
+    return F.coalesce(listed, F.when(lower.rlike("[aeая]$"), "f").otherwise("m"))
 
 
-def surrogate(cls: Column, value: Column, attempt: Column, key: str) -> Column:
-    """The replacement of a value of a class: a pure function of key, class, value and attempt."""
+def surrogate(cls: Column, value: Column, gender: Column, attempt: Column, key: str) -> Column:
+    """The replacement of a value of a class: a pure function of key, class, value, and of a name's gender and attempt."""
+    makers = {
+        "email": _email(value, key), "secret": _reformat(value, key, "secret", hexadecimal=True), "iban": _reformat(value, key, "iban", keep=2), "ip": _ip(value, key),
+        "ssn": _reformat(value, key, "ssn"), "phone": _phone(value, key), "card": _card(value, key),
+    }
+    named = _let(_digest(key, cls, F.lower(value), attempt.cast("string")), lambda digest: _name(value, F.when(cls == "given", gender), digest, attempt))
+    return reduce(lambda rest, k: F.when(cls == k, makers[k]).otherwise(rest), makers, named)
 
-    def made(digest: Column) -> Column:
-        makers = {
-            "email": _email(value, digest), "secret": _reformat(value, digest, hexadecimal=True), "iban": _reformat(value, digest, keep=2), "ip": _ip(value, digest),
-            "ssn": _reformat(value, digest), "phone": _phone(value, digest), "card": _card(value, digest),
-        }
-        return reduce(lambda rest, k: F.when(cls == k, makers[k]).otherwise(rest), makers, _name(value, cls, digest, attempt))
 
-    return _let(_digest(key, cls, F.lower(value), attempt), made)
+_GAP = "[ \u00a0]"
 
 
 def person_parts(found: Column) -> Column:
-    """Parts of a personal name in order: title, given name by gender, family name."""
-    title = F.regexp_extract(found, rf"^(?:{_TITLE})(?=[.\s ])\.?", 0)
-    rest = F.split(F.trim(F.translate(F.substr(found, F.length(title) + 1), " ", " ")), " ")
+    """Parts of a personal name in order: title, given name, family name; a given name has the gender that its title says."""
+    title = F.regexp_extract(found, rf"^(?:{_TITLE})(?=[.\s\u00a0])\.?", 0)
+    rest = F.split(F.regexp_replace(F.substr(found, F.length(title) + 1), f"^{_GAP}", ""), _GAP)
     bare = F.regexp_replace(title, r"\.$", "")
-    given = F.when(F.size(rest) > 1, rest[0])
-    male = bare.isin(MALE_TITLES) | (~bare.isin(FEMALE_TITLES) & ~F.coalesce(given.isin(FEMALE_NAMES), F.lit(False)))
-    part = lambda c, v: F.struct(F.lit(c).alias("cls") if isinstance(c, str) else c.alias("cls"), v.alias("value"))
-    return F.filter(F.array(part("title", title), part(F.when(male, "given_male").otherwise("given_female"), given), part("family", F.element_at(rest, -1))), lambda p: F.length(p["value"]) > 0)
+    told = F.when(bare.isin(MALE_TITLES), "m").when(bare.isin(FEMALE_TITLES), "f")
+    part = lambda c, v, g=None: F.struct(F.lit(c).alias("cls"), v.alias("value"), (F.lit(None).cast("string") if g is None else g).alias("told"))
+    return F.filter(F.array(part("title", title), part("given", F.when(F.size(rest) > 1, rest[0]), told), part("family", F.element_at(rest, -1))), lambda p: F.length(p["value"]) > 0)
 
 
 def parts_of(found: Column) -> Column:
     """What is replaced in a matched string: its parts with their classes."""
-    return _let(kind_of(found), lambda kind: F.when(kind == "person", person_parts(found)).otherwise(F.array(F.struct(kind.alias("cls"), found.alias("value")))))
+    return _let(kind_of(found), lambda kind: F.when(kind == "person", person_parts(found)).otherwise(F.array(F.struct(kind.alias("cls"), found.alias("value"), F.lit(None).cast("string").alias("told")))))
 
 
-def _canonical(parts: Column) -> Column:
-    """Letter case doesn't make another entity."""
-    return F.transform(F.filter(parts, lambda p: p["cls"] != "title"), lambda p: F.struct(p["cls"].alias("cls"), F.lower(p["value"]).alias("value")))
+def _names(found: Column) -> Column:
+    """Given and family names of a matched string; letter case doesn't make another."""
+    return F.transform(F.filter(parts_of(found), lambda p: p["cls"].isin("given", "family")), lambda p: F.struct(p["cls"].alias("cls"), F.lower(p["value"]).alias("value"), p["told"].alias("told")))
 
 
-def redraws(docs: DataFrame, key: str, text_col: str = "text", rounds: int = 20) -> DataFrame:
-    """``(cls, value, attempt)`` of the values whose first surrogate won't do, over all documents.
+def unusual_names(docs: DataFrame, key: str, text_col: str = "text", rounds: int = 20) -> DataFrame:
+    """``(cls, value, gender, attempt)`` of the names that aren't replaced by the first name of their usual gender.
 
-    A surrogate won't do if a smaller value of its class has the same, or if it is itself a value found in the
-    documents: then two entities would be one. Such values are drawn again until all surrogates of a class differ.
+    Titles tell the gender of a given name for all documents, so it has one surrogate whatever title stands before it
+    ("m" where titles disagree and the name by itself says nothing else). A surrogate won't do if another name of its
+    class has the same, or if it is itself a name found in the documents: then two persons would be one. Such names are
+    drawn again, each time longer; only what still collides goes into the next round. All other classes are permuted
+    within their format and can't collide.
     """
     found = docs.select(F.explode(entities(F.col(text_col))).alias("found")).distinct()
-    values = found.select(F.explode(_canonical(parts_of(F.col("found")))).alias("p")).select("p.cls", "p.value").distinct()
-    state = cut(values.withColumn("attempt", F.lit(0)))
-    for _ in range(rounds):
-        drawn = cut(state.withColumn("made", F.lower(surrogate(F.col("cls"), F.col("value"), F.col("attempt"), key))))
-        # values keep their surrogate in the order of fewer attempts, then of value; so each round settles one at least
-        rank = F.struct("attempt", "value")
-        first = drawn.groupBy("cls", "made").agg(F.min(rank).alias("first"), F.count("*").alias("n"))
-        taken = first.join(state.select(F.col("cls").alias("c"), F.col("value").alias("v")), (F.col("cls") == F.col("c")) & (F.col("made") == F.col("v")), "left")
-        bad = taken.where((F.col("n") > 1) | F.col("v").isNotNull()).select("cls", "made", "first", F.col("v").isNotNull().alias("real"))
-        loses = drawn.join(bad, ["cls", "made"]).where(F.col("real") | (F.struct("attempt", "value") != F.col("first"))).select(F.col("cls").alias("c"), F.col("value").alias("v"))
-        loses = cut(loses)
-        if loses.isEmpty():
-            break
-        state = cut(state.join(loses, (F.col("cls") == F.col("c")) & (F.col("value") == F.col("v")), "left").select("cls", "value", (F.col("attempt") + F.col("c").isNotNull().cast("int")).alias("attempt")))
-    else:
-        raise RuntimeError(f"surrogates still collide after {rounds} rounds")
-    return state.where("attempt > 0")
+    told = lambda g: F.max((F.col("p.told") == g).cast("int"))
+    values = found.select(F.explode(_names(F.col("found"))).alias("p")).groupBy("p.cls", "p.value").agg(told("m").alias("male"), told("f").alias("female"))
+    usual = usual_gender(F.col("value"))
+    gender = F.when((F.col("male") == 1) & (F.coalesce("female", F.lit(0)) == 0), "m").when((F.col("female") == 1) & (F.coalesce("male", F.lit(0)) == 0), "f").otherwise(usual)
+    names = written(values.select("cls", "value", F.when(F.col("cls") == "given", gender).alias("gender"), ((F.col("cls") == "given") & (gender != usual)).alias("other")), "names")
+    real = names.select(F.col("cls").alias("c"), F.col("value").alias("v"))
+    pending = names
+    settled: list[DataFrame] = []
+    for attempt in range(rounds):
+        drawn = pending.withColumn("made", F.lower(surrogate(F.col("cls"), F.col("value"), F.col("gender"), F.lit(attempt), key)))
+        taken = [real, *[s.select(F.col("cls").alias("c"), F.col("made").alias("v")) for s in settled]]
+        free = drawn.groupBy("cls", "made").agg(F.min("value").alias("first"))
+        for t in taken:
+            free = free.join(t, (F.col("cls") == F.col("c")) & (F.col("made") == F.col("v")), "left_anti")
+        judged = written(drawn.join(free, ["cls", "made"], "left").withColumn("good", F.coalesce(F.col("first") == F.col("value"), F.lit(False))).drop("first"), "drawn")
+        settled.append(judged.where("good").select("cls", "value", "gender", "other", "made", F.lit(attempt).alias("attempt")))
+        pending = judged.where("not good").select("cls", "value", "gender", "other")
+        if pending.isEmpty():
+            return reduce(DataFrame.union, settled).where("attempt > 0 or other").select("cls", "value", "gender", "attempt")
+    raise RuntimeError(f"surrogates of names still collide after {rounds} rounds")
+
+
+def _replace(found: Column, unusual: Column | None, key: str) -> Column:
+    """The replacement of a matched string. ``unusual``: map of class and name to gender and attempt."""
 
-
-def _replace(found: Column, attempts: Column | None, key: str) -> Column:
-    """The replacement of a matched string. ``attempts``: map of class and value to the attempt that is taken."""
     def one(p: Column) -> Column:
-        attempt = F.lit(0) if attempts is None else F.coalesce(F.element_at(attempts, F.concat_ws("\u001f", p["cls"], F.lower(p["value"]))), F.lit(0))
-        return F.when(p["cls"] == "title", p["value"]).otherwise(surrogate(p["cls"], p["value"], attempt, key))
+        if unusual is None:
+            return surrogate(p["cls"], p["value"], usual_gender(p["value"]), F.lit(0), key)
+        own = F.element_at(unusual, F.concat_ws("\u001f", p["cls"], F.lower(p["value"])))
+        return _let(own, lambda u: surrogate(p["cls"], p["value"], F.coalesce(u["gender"], usual_gender(p["value"])), F.coalesce(u["attempt"], F.lit(0)), key))
+
+    def whole(parts: Column) -> Column:
+        new = F.transform(parts, lambda p: F.when(p["cls"] == "title", p["value"]).otherwise(one(p)))
+        gaps = F.when(F.size(parts) > 1, F.regexp_extract_all(found, F.lit(_GAP), F.lit(0))).otherwise(F.array().cast("array<string>"))
+        return F.array_join(F.zip_with(new, gaps, lambda a, b: F.concat(a, F.coalesce(b, F.lit("")))), "")
 
-    return F.array_join(F.transform(parts_of(found), one), " ")
+    return _let(parts_of(found), whole)
 
 
 def replace_private(docs: DataFrame, key: str, text_col: str = "text", literal_rows: int = LITERAL_ROWS) -> DataFrame:
@@ -210,25 +285,26 @@ def replace_private(docs: DataFrame, key: str, text_col: str = "text", literal_r
 
     The same value (of the same class, in any case) has the same surrogate in all documents, so that mentions still
     corefer: a family name with a title, and with a given name. Different values have different ones. All else in a
-    text stays byte for byte; null stays null. Texts are read twice, once for the distinct values; they are shuffled
-    only if more than ``literal_rows`` values had to be drawn again, else these few are literals in the plan.
+    text stays byte for byte; null stays null. Rows may repeat, and no column but the text is looked at. Texts are read
+    twice, once for the distinct names; they are shuffled only if more than ``literal_rows`` names are replaced in an
+    unusual way (see ``unusual_names``), else these few are literals in the plan.
     """
-    again = redraws(docs, key, text_col)
+    again = unusual_names(docs, key, text_col)
     few = again.limit(literal_rows + 1).collect()
     text = F.col(text_col)
     marked = docs.withColumn("__found", F.when(text.isNotNull(), entities(text)))
+    entry = "struct<gender string, attempt int>"
     if not few:
-        attempts = None
+        unusual = None
     elif len(few) <= literal_rows:
-        attempts = F.create_map(*[F.lit(x) for r in few for x in (f"{r.cls}\u001f{r.value}", r.attempt)])
+        unusual = F.create_map(*[x for r in few for x in (F.lit(f"{r.cls}\u001f{r.value}"), F.struct(F.lit(r.gender).cast("string").alias("gender"), F.lit(r.attempt).alias("attempt")))])
     else:
-        k1, k2 = row_key(docs.columns[0], text_col)
-        marked = marked.withColumns({"__k1": k1, "__k2": k2})
-        used = marked.select("__k1", "__k2", F.explode(F.flatten(F.transform("__found", lambda f: _canonical(parts_of(f))))).alias("p")).select("__k1", "__k2", "p.cls", "p.value").distinct()
-        maps = used.join(again, ["cls", "value"]).groupBy("__k1", "__k2").agg(F.map_from_entries(F.collect_list(F.struct(F.concat_ws("\u001f", "cls", "value"), "attempt"))).alias("__attempts"))
-        marked = marked.join(maps, ["__k1", "__k2"], "left").drop("__k1", "__k2")
-        attempts = F.coalesce(F.col("__attempts"), F.expr("map()").cast("map<string,int>"))
-    made = marked.withColumn("__made", F.transform("__found", lambda f: _replace(f, attempts, key)))
+        marked = marked.withColumns({"__k1": F.xxhash64(text), "__k2": F.xxhash64(text, F.lit(1))})
+        used = marked.where(F.size("__found") > 0).select("__k1", "__k2", F.explode(F.flatten(F.transform("__found", _names))).alias("p")).select("__k1", "__k2", "p.cls", "p.value").distinct()
+        maps = used.join(again, ["cls", "value"]).groupBy(F.col("__k1").alias("__m1"), F.col("__k2").alias("__m2")).agg(F.map_from_entries(F.collect_list(F.struct(F.concat_ws("\u001f", "cls", "value"), F.struct("gender", "attempt")))).alias("__unusual"))
+        marked = marked.join(maps, (F.col("__k1") == F.col("__m1")) & (F.col("__k2") == F.col("__m2")), "left")
+        unusual = F.coalesce(F.col("__unusual"), F.expr(f"cast(map() as map<string,{entry}>)".replace("gender string", "gender:string").replace("attempt int", "attempt:int")))
+    made = marked.withColumn("__made", F.transform("__found", lambda f: _replace(f, unusual, key)))
     between = F.split(text, ANY, -1)
     joined = F.array_join(F.zip_with(between, F.concat(F.col("__made"), F.array(F.lit(""))), lambda a, b: F.concat(a, b)), "")
     done = made.withColumn("__new", F.when(F.size("__found") > 0, joined).otherwise(text))
