@@ -1,12 +1,14 @@
 """Operators on whole documents: decontamination, shards, surrogates, the pipeline."""
 
+import itertools
 import re
 
 import pytest
 from pyspark.sql import functions as F
 
 import corpus_pipeline
-from wordmine.llm import kd_shards, registry, repetition, simhash, surrogates, templates
+from test_texts import plain_groups
+from wordmine.llm import kd_shards, registry, repetition, surrogates, templates
 
 SCHEMA = "doc_id long, text string, lang string, source string, n_chars long, shard string, size string, slot string, surrogates string"
 SF = "/root/testdata/sf0.001"
@@ -158,7 +160,7 @@ def test_surrogates_keep_type_format_and_coreference(spark):
     luhn = lambda s: sum(int(c) if k % 2 == 0 else sum(divmod(2 * int(c), 10)) for k, c in enumerate(reversed(s))) % 10
     assert len(cards) == 2 and all(c.startswith("4") and luhn(c.replace(" ", "")) == 0 for c in cards)
     ips = re.findall(r"\d+\.\d+\.\d+\.\d+", text[1])
-    assert len(set(ips)) == 2 and all(1 <= int(x) <= 254 for ip in ips for x in ip.split(".")) and ips[0] in text[8]
+    assert len(set(ips)) == 2 and all(0 <= int(x) <= 255 for ip in ips for x in ip.split(".")) and ips[0] in text[8]
     assert re.fullmatch(r'token = "[0-9a-f]{40}" iban DE\d\d \d{4} \d{4} \d{4} \d{4} \d\d\.', text[2])
     m = re.fullmatch(r"Mr\. (\w+) (\w+) met (\w+) (\w+)\. Later Mr\. (\w+) and Mrs\. (\w+) left\. MR is no title\. (\w+) (\w+) и (\w+) (\w+)\.", text[3])
     assert m and m[2] == m[5] and m[4] == m[6] and m[2] != m[4] and all(re.fullmatch(r"[А-Я][а-я]+", m[k]) for k in (7, 8, 9, 10))
@@ -187,16 +189,81 @@ def test_no_entity_escapes_the_hint(spark):
     assert not [v for i, (_, v) in enumerate(values) if v in found[i]]
 
 
+@pytest.mark.parametrize("radix", [[10, 10, 10], [26, 1, 10, 1], [16, 1, 16], [1, 7, 1], [256, 3]])
+def test_permutations_are_one_to_one_without_fixed_points(spark, radix):
+    rows = [list(x) for x in itertools.product(*map(range, radix))]
+    frame = spark.createDataFrame([(x, radix) for x in rows], "x array<int>, r array<int>")
+    both = frame.select("x", surrogates.permuted(F.col("x"), F.col("r"), "k", F.lit("s")).alias("y")).collect()
+    made = {tuple(r.y) for r in both}
+    assert made == set(map(tuple, rows)) and not any(r.x == r.y for r in both)
+    other = frame.select(surrogates.permuted(F.col("x"), F.col("r"), "other", F.lit("s")).alias("y")).collect()
+    assert len(rows) < 100 or [r.y for r in other] != [r.y for r in both]
+
+
+def test_all_values_of_a_format_have_their_own_surrogates(spark):
+    values = [f"{a:03d}-{b:02d}-1234" for a in range(0, 1000, 9) for b in range(0, 100, 7)] + [f"663-555-{i:04d}" for i in range(0, 10000, 13)] + [f"10.{i}.0.{j}" for i in range(40) for j in range(40)]
+    found = {r.doc_id: r.text for r in surrogates.replace_private(frame(spark, [f"see {v} there" for v in values]), "k").collect()}
+    shape = lambda v: re.sub(r"\d", "9", v) if "-" in v else "ip"
+    assert len(set(found.values())) == len(values)
+    assert all(found[i] != f"see {v} there" and shape(found[i][4:-6]) == shape(v) for i, v in enumerate(values))
+
+
 @pytest.mark.parametrize("literal_rows", [1000, 0])
-def test_colliding_surrogates_are_drawn_again(spark, monkeypatch, literal_rows):
-    real = surrogates._ip
-    monkeypatch.setattr(surrogates, "_ip", lambda v, d: F.concat(F.lit("9.9.9."), (F.pmod(surrogates._nibble(d, F.lit(0)), F.lit(40)) + 1).cast("string")))
-    texts = [f"host 9.9.9.{i} and 8.8.8.{i}" for i in range(1, 13)]
-    found = surrogates.replace_private(frame(spark, texts), "k", literal_rows=literal_rows).collect()
-    made = [ip for r in found for ip in re.findall(r"\d+\.\d+\.\d+\.\d+", r.text)]
-    assert len(made) == 24 and len(set(made)) == 24
-    assert not set(made) & {f"9.9.9.{i}" for i in range(1, 13)}
-    assert real is not surrogates._ip
+def test_colliding_names_are_drawn_again(spark, monkeypatch, literal_rows):
+    few = {"onset": ["b"], "vowel": ["a", "e"], "male": ["en"], "female": ["ia"], "family": ["er"]}
+    monkeypatch.setattr(surrogates, "LATIN", few)
+    names = ["".join(chr(97 + (i // 26**k) % 26) for k in range(4)).title() for i in range(0, 40_000, 1_300)] + ["Babaer", "Bebeer"]
+    texts = [f"then Mr. {n} came" for n in names] + [f"and later Herr {names[3]}", "A Dr. Quix Babaer and Frau Quix Babaer, Herr Quix Oldman? Frau Uma Babaer"]
+    found = surrogates.replace_private(frame(spark, texts), "k", literal_rows=literal_rows).orderBy("doc_id").collect()
+    made = [r.text[9:-5] for r in found[: len(names)]]
+    assert len(set(made)) == len(names) and not set(made) & set(names)
+    assert found[len(names)].text == f"and later Herr {made[3]}"
+    m = re.fullmatch(r"A Dr\. (\w+) (\w+) and Frau (\w+) (\w+), Herr (\w+) (\w+)\? Frau (\w+) (\w+)", found[-1].text)
+    assert m and m[1] == m[3] == m[5] and m[2] == m[4] == m[8] == made[-2] and m[6] != m[2] and m[7].endswith("ia")
+
+
+def test_titles_of_other_documents_tell_the_gender(spark):
+    found = {r.doc_id: r.text for r in surrogates.replace_private(frame(spark, ["Dr. Kim Alder", "Frau Kim Alder", "Prof. Robin Alder"]), "k").collect()}
+    one, two, three = (found[i].split()[1] for i in range(3))
+    assert one == two and re.search("(a|ia|ina|elle|ette|ine)$", one) and re.search("(en|or|us|in|as|ard)$", three)
+
+
+def test_all_else_stays_byte_for_byte(spark):
+    docs = frame(spark, ["Mr.\u00a0John Smith,\u00a0then", "so Frau\u00a0Anna\u00a0Berg \u00a0 x", "DEAD" * 10]).withColumnRenamed("doc_id", "key").select("lang", "text", "key")
+    found = {r.key: r.text for r in surrogates.replace_private(docs, "k").collect()}
+    assert re.fullmatch("Mr\\.\u00a0\\w+ \\w+,\u00a0then", found[0]) and re.fullmatch("so Frau\u00a0\\w+\u00a0\\w+ \u00a0 x", found[1])
+    assert re.fullmatch("[0-9A-F]{40}", found[2]) and found[2] != "DEAD" * 10
+
+
+def test_surrogates_of_a_whole_table_keep_all_promises(spark):
+    """Against a plain reading of each text: the same entities, in place, one surrogate a value and one value a surrogate."""
+    import regex
+
+    docs = registry.table(spark, SF, "documents")
+    old = {r.doc_id: r.text for r in docs.select("doc_id", "text").collect()}
+    plain = regex.compile(surrogates.ANY.replace(r"\p{IsCyrillic}", r"\p{Cyrillic}"))
+    kinds = {k: regex.compile(p) for k, p in surrogates.PATTERNS.items()}
+    to, back, seen = {}, {}, 0
+    for r in registry.op9_surrogates(spark, SF).collect():
+        text = old[r.doc_id] or ""
+        spots = list(plain.finditer(text))
+        assert r.n_entities == len(spots) == len(r.surrogates or [])
+        new, at = "", 0
+        for m, made in zip(spots, r.surrogates or []):
+            new += text[at : m.start()] + made
+            at = m.end()
+            kind = next(k for k, p in kinds.items() if p.fullmatch(m[0]))
+            seen += 1
+            assert kind == "person" or re.sub(r"[A-Za-z0-9]+" if kind in ("ip", "email", "secret") else r"[A-Za-z0-9]", "x", made) == re.sub(r"[A-Za-z0-9]+" if kind in ("ip", "email", "secret") else r"[A-Za-z0-9]", "x", m[0])
+            if kind != "person":
+                value = ".".join(str(int(x)) for x in m[0].split(".")) if kind == "ip" else m[0].lower()
+                assert to.setdefault((kind, value), made.lower()) == made.lower() != value
+                assert back.setdefault((kind, made.lower()), value) == value
+            else:
+                for a, b in zip(reversed(m[0].split()), reversed(made.split())):
+                    assert (a == b) == bool(regex.fullmatch(rf"(?:{surrogates._TITLE})\.?", a))
+        assert new + text[at:] == (r.text or "")
+    assert seen > 10
 
 
 def test_pipeline_stages_follow_the_operators(spark):
@@ -210,7 +277,9 @@ def test_pipeline_stages_follow_the_operators(spark):
         if name == "quality_rules":
             assert ids == {r.doc_id for r in repetition.repetition(before).where("kept").select("doc_id").collect()}
         elif name == "near_dedup":
-            assert ids == {r.component_id for r in simhash.near_duplicates(before).collect()}
+            rows = sorted(before.select("doc_id", "text").collect())
+            groups = plain_groups([r.text for r in rows])
+            assert ids == {rows[groups.index(g)].doc_id for g in set(groups)}
         elif name == "decontaminate":
             assert ids == old - {r.doc_id for r in templates.report(before, registry.table(spark, SF, "benchmark")).collect()}
         elif name == "private_data":

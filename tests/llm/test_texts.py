@@ -12,7 +12,7 @@ import pytest
 import xxhash
 from pyspark.sql import functions as F
 
-from wordmine.llm import buffers, lm_score, longest_match, pieces, registry, repetition, rules, simhash, token_files
+from wordmine.llm import buffers, lm_score, longest_match, near_copies, pieces, registry, repetition, rules, simhash, token_files
 
 SCHEMA = "doc_id long, text string, lang string, source string, n_chars long, n_words string, size string, fp string, kept string"
 ODD = [None, "", " \n\t ", "one", "one two", "a b c", "x" * 5000, "rep it rep it rep it rep it rep it rep it", "l1 a\nl1 a\nl1 a\n\n\nl2", "Ünï çödé wörds ▁ mark ▁▁", "tab\tand\x0bvt\x0cff\rcr", "a  b   c    d", "👍🏽 emoji 漢字 text", "\x00 nul", "<|endoftext|> inside<|startoftext|>", "it's we'll 'tis 12,345.67 #$%&"]
@@ -90,8 +90,8 @@ def plain_fingerprint(text):
     return sum(1 << b for b in range(64) if 2 * sum(h >> b & 1 for h in hashes) > len(hashes))
 
 
-def plain_components(prints):
-    """Smallest id over links of at most two bits, by trying all pairs."""
+def plain_components(prints, distance=2):
+    """A root for each fingerprint, over links of at most so many bits, by trying all pairs."""
     distinct = sorted(set(prints))
     parent = {p: p for p in distinct}
 
@@ -101,7 +101,7 @@ def plain_components(prints):
         return p
 
     for a, b in itertools.combinations(distinct, 2):
-        if (a ^ b).bit_count() <= 2:
+        if (a ^ b).bit_count() <= distance:
             parent[find(a)] = find(b)
     return {p: find(p) for p in distinct}
 
@@ -120,8 +120,7 @@ def test_simhash_matches_all_pairs(docs, empty):
     assert simhash.near_duplicates(empty).count() == 0
 
 
-def test_links_join_exactly_what_two_bits_allow(spark):
-    r = random.Random(3)
+def random_prints(r):
     prints = {0, (1 << 64) - 1}
     for _ in range(30):
         p = r.getrandbits(64)
@@ -130,30 +129,95 @@ def test_links_join_exactly_what_two_bits_allow(spark):
             for bit in r.sample(range(64), r.randint(1, 3)):
                 p ^= 1 << bit
             prints.add(p)
+    return prints
+
+
+def test_radii_of_segments_add_up():
+    assert simhash.segment_radii(2) == [(32, 32, 1), (0, 32, 0)]
+    for d in (0, 2, 4):
+        assert sum(r + 1 for _, _, r in simhash.segment_radii(d)) == d + 1 and sum(w for _, w, _ in simhash.segment_radii(d)) == 64
+
+
+@pytest.mark.parametrize("distance, crowd", [(2, 64), (2, 3), (2, 1), (4, 64), (4, 2), (0, 64)])
+def test_links_join_exactly_what_a_distance_allows(spark, distance, crowd):
+    r = random.Random(3)
+    prints = random_prints(r)
+    center = r.getrandbits(64)  # a crowd that shares segments, within two bits of a center and not of each other
+    prints |= {center ^ (1 << r.randrange(64)) ^ (1 << r.randrange(64)) for _ in range(60)} | {center ^ (r.getrandbits(32) & r.getrandbits(32)) for _ in range(40)}
     signed = [p - (1 << 64) if p >> 63 else p for p in prints]
     frame = spark.createDataFrame([(p,) for p in signed], "fp long")
-    found = {x.node: x.root for x in simhash.components(simhash.near_links(frame)).collect()}
+    links = simhash.near_links(frame, distance, crowd).collect()
+    assert all(((x.a ^ x.b) % (1 << 64)).bit_count() <= distance for x in links)
+    found = {x.node: x.root for x in simhash.components(spark.createDataFrame(links, "a long, b long")).collect()}
     groups = {}
     for p in signed:
         groups.setdefault(found.get(p, p), set()).add(p % (1 << 64))
     want = {}
-    for p, root in plain_components(list(prints)).items():
+    for p, root in plain_components(list(prints), distance).items():
         want.setdefault(root, set()).add(p)
     assert sorted(map(sorted, groups.values())) == sorted(map(sorted, want.values()))
 
 
+def shingle_set(text, size=5):
+    ws = [re.sub("[A-Z]", lambda m: m[0].lower(), w) for w in words(text)]
+    return frozenset(tuple(ws[i : i + size]) for i in range(max(1, len(ws) - size + 1))) if ws else frozenset()
+
+
+def plain_groups(texts, similarity=0.8):
+    """Groups of texts (by number) linked at the similarity, by trying all pairs that share a shingle."""
+    sets = [shingle_set(t) for t in texts]
+    parent = list(range(len(texts)))
+
+    def find(i):
+        while parent[i] != i:
+            i = parent[i]
+        return i
+
+    where = {}
+    for i, s in enumerate(sets):
+        for g in s or [None]:
+            where.setdefault(g, []).append(i)
+    for pair in {p for own in where.values() for p in itertools.combinations(own, 2)}:
+        a, b = sets[pair[0]], sets[pair[1]]
+        if not (a or b) or len(a & b) >= similarity * len(a | b):
+            parent[find(pair[0])] = find(pair[1])
+    return [find(i) for i in range(len(texts))]
+
+
 @pytest.mark.parametrize("limit", [500_000, 0])
-def test_one_row_of_each_group_is_kept(docs, empty, limit):
-    kept = simhash.keep_one(docs, broadcast_rows=limit).collect()
-    assert simhash.keep_one(empty).count() == 0
+def test_one_row_of_each_group_of_near_copies_is_kept(spark, docs, empty, limit):
+    named = docs.withColumnsRenamed({"n_words": "k1", "size": "key_1", "fp": "gone_2", "kept": "node"}).withColumn("l1", F.lit(1)).withColumn("g1", F.lit(2))
+    kept = near_copies.keep_one(named, broadcast_rows=limit).collect()
+    assert near_copies.keep_one(empty).count() == 0
     rows = docs.select("doc_id", "text").collect()
-    roots = plain_components([plain_fingerprint(r.text) for r in rows])
     best = {}
-    for r in rows:
-        root = roots[plain_fingerprint(r.text)]
-        best[root] = min(best.get(root, (1 << 60)), 1 << 59 if r.doc_id is None else r.doc_id)
+    for r, root in zip(rows, plain_groups([r.text for r in rows])):
+        best[root] = min(best.get(root, 1 << 60), 1 << 59 if r.doc_id is None else r.doc_id)
     assert sorted(1 << 59 if r.doc_id is None else r.doc_id for r in kept) == sorted(best.values())
-    assert kept[0].asDict().keys() == dict.fromkeys(docs.columns).keys()
+    assert kept[0].asDict().keys() == dict.fromkeys(named.columns).keys()
+
+
+def test_near_copies_are_found_and_others_are_not(spark):
+    """Against all pairs: links found at the similarity and above, and none below."""
+    r = random.Random(8)
+    texts = [" ".join(f"w{r.randrange(3000)}" for _ in range(r.randrange(60, 500))) for _ in range(60)]
+    for t in texts[:60]:
+        for rate in (0.002, 0.005, 0.01, 0.015, 0.02, 0.03, 0.05):
+            texts.append(" ".join(w if r.random() > rate else f"x{r.randrange(3000)}" for w in t.split()))
+    texts += [f"{texts[0]} tail {i % 3} {i}" for i in range(150)]  # a large group
+    frame = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string").repartition(4)
+    found = near_copies.sketches(frame)
+    nodes = found.groupBy("node").agg(F.min("doc_id").alias("id"), *[F.min(c).alias(c) for c in ("n", "k1", "k2", *near_copies._FP)]).cache()
+    ids = {x.node: x.id for x in nodes.select("node", "id").collect()}
+    links = {tuple(sorted((ids[x.a], ids[x.b]))) for x in near_copies.near_copy_links(frame, nodes).collect()}
+    sets = [shingle_set(t) for t in texts]
+    alike = lambda a, b: len(sets[a] & sets[b]) / len(sets[a] | sets[b])
+    assert links and all(alike(a, b) >= 0.8 for a, b in links)
+    kept = {x.doc_id for x in near_copies.keep_one(frame).collect()}
+    groups = plain_groups(texts)
+    want = len(texts) - len(set(groups))
+    assert all(len({groups[a], groups[b]}) == 1 for a, b in links)
+    assert 0.9 * want <= len(texts) - len(kept) <= want
 
 
 def test_automaton_is_greedy_longest_match(docs, empty):
@@ -270,45 +334,64 @@ def test_token_files_round_trip(spark, docs, empty, tmp_path):
     assert token_files.read_digests(spark, folder, token_files.write_files(empty, folder, registry.tokenizer_file("word_bpe_49k.json"))).count() == 0
 
 
-def test_word_encoder_equals_whole_text_encoding():
+def test_word_encoder_equals_whole_text_encoding(spark, monkeypatch):
     encoder = token_files.WordEncoder(registry.tokenizer_file("word_bpe_49k.json"))
     assert encoder.by_part
-    texts = odd_texts(8, 60) + ["'s'S''s !'s a's don't '' ’s Ǆ İstanbul ΣΑΣ école ́x ½² ﬁn", "A.B,C;D e-mail@x.y 3rd 1st"]
-    for t in texts:
-        ids, _ = encoder.documents(*buffers.utf8(pa.array([t], pa.string())))
-        assert ids.tolist() == encoder.tokenizer.encode(t or "", add_special_tokens=False).ids, t
+    odd = odd_texts(8, 60) + ["'s'S''s !'s a's don't '' ’s Ǆ İstanbul ΣΑΣ école ́x ½² ﬁn", "A.B,C;D e-mail@x.y 3rd 1st", "\x00 a\x00b \x85x\xa0y <| <|startoftext|>x × ÷ Þþß"]
+    texts = odd + [r.text for r in registry.table(spark, "/root/testdata/sf0.01", "documents").select("text").collect()]
+    whole = [e.ids for e in encoder.tokenizer.encode_batch([t or "" for t in texts], add_special_tokens=False)]
+
+    def check(some, step):
+        for k in range(0, len(some), step):
+            ids, at = encoder.documents(*buffers.utf8(pa.array(some[k : k + step], pa.string())))
+            assert [ids[i:j].tolist() for i, j in zip(at[:-1], at[1:])] == whole[k : k + step]
+
+    check(texts, 50)
+    monkeypatch.setattr(token_files, "REMEMBERED_WORDS", 40)
+    monkeypatch.setattr(token_files, "REMEMBERED_PARTS", 30)
+    check(odd, 3)  # memories that start anew all the time
+
+
+def test_token_files_part_an_id_that_fills_files(spark, tmp_path):
+    texts = [f"text number {i} of many" for i in range(200)]
+    rows = [(7 if i % 2 else None, t) for i, t in enumerate(texts)] + [(i, "x") for i in range(20)]
+    frame = spark.createDataFrame(rows, "doc_id long, text string").repartition(4)
+    folder = f"file://{tmp_path}/hot"
+    manifest = token_files.write_files(frame, folder, registry.tokenizer_file("word_bpe_49k.json"), end_id=2, files=8)
+    assert len(manifest) >= 6 and max(m["n_docs"] for m in manifest) < 80
+    found = token_files.read_digests(spark, folder, manifest).orderBy("start").collect()
+    order = [-1 if r.doc_id is None else r.doc_id for r in found]
+    assert len(order) == 220 and order == sorted(order)
+    assert [r.start for r in found] == [sum(x.n_tokens for x in found[:k]) for k in range(220)]
 
 
-def test_language_models_match_plain_counts(spark, docs, empty):
+@pytest.mark.parametrize("part_bytes, block, broadcast_rows", [(12 << 20, 2 << 20, 1000), (2000, 300, 0)])
+def test_language_models_match_plain_counts(spark, docs, empty, part_bytes, block, broadcast_rows):
     target = docs.where("doc_id % 3 = 0").select("doc_id")
-    found = lm_score.cross_entropy_difference(docs, target, size=8).collect()
+    found = lm_score.cross_entropy_difference(docs, target, part_bytes=part_bytes, block_bytes=block, broadcast_rows=broadcast_rows).collect()
     rows = docs.select("doc_id", "text").collect()
-    texts = [[w.lower() if w.isascii() else re.sub("[A-Z]", lambda m: m[0].lower(), w) for w in words(r.text)] for r in rows]
-    times = Counter(w for t in texts for w in t)
-    top = times.most_common()
-    known = {w for w, n in top if sum(m >= n for _, m in top) <= 7}
-    ids = [[w if w in known else "" for w in t] for t in texts]
-    losses = {}
-    for name, pick in (("b", lambda r: True), ("t", lambda r: r.doc_id is not None and r.doc_id % 3 == 0)):
-        pairs, uni = Counter(), Counter()
-        for r, t in zip(rows, ids):
-            if pick(r):
-                pairs.update(zip(["^", *t], t))
-                uni.update(t)
-        total, v = sum(uni.values()), len(known) + 1
-
-        def loss(a, b, pairs=pairs, uni=uni, total=total, v=v):
-            p = (uni[b] + 1) / (total + v)
-            after = {y: n for (x, y), n in pairs.items() if x == a}
-            c, t = sum(after.values()), len(after)
-            return -np.log((after.get(b, 0) + t * p) / (c + t) if c else p)
-
-        losses[name] = [np.mean([loss(a, b) for a, b in zip(["^", *t], t)]) if t else None for t in ids]
-    want = Counter((r.doc_id, len(t), None if b is None else round(float(x) - float(b), 4)) for r, t, x, b in zip(rows, ids, losses["t"], losses["b"]))
-    got = Counter((r.doc_id, r.n_words, None if r.difference is None else round(r.difference, 4)) for r in found)
-    assert sum((want - got).values()) <= 2  # a last digit may round the other way
-    assert lm_score.cross_entropy_difference(empty, target).count() == 0
-    assert lm_score.cross_entropy_difference(docs, empty.select("doc_id")).count() == docs.count()
+    texts = [[re.sub("[A-Z]", lambda m: m[0].lower(), w) for w in words(r.text)] for r in rows]
+    wanted = [r.doc_id is not None and r.doc_id % 3 == 0 for r in rows]
+    uni, pairs = [Counter(), Counter()], [Counter(), Counter()]
+    for t, w in zip(texts, wanted):
+        for k in range(1 + w):
+            uni[k].update(t)
+            pairs[k].update(zip(t, t[1:]))
+    n, g, prior = sum(uni[0].values()), sum(uni[1].values()), lm_score.PRIOR
+    share = [lambda b: uni[0][b] / n, lambda b: (uni[1][b] + prior * uni[0][b] / n) / (g + prior)]
+    want = Counter()
+    for r, t in zip(rows, texts):
+        loss = [0.0, 0.0]
+        for k in (0, 1):
+            for i, b in enumerate(t):
+                p = share[k](b)
+                loss[k] += -round(10_000 * np.log(p)) if i == 0 else round(10_000 * np.log(uni[k][t[i - 1]] + prior)) - round(10_000 * np.log(pairs[k][t[i - 1], b] + prior * p))
+        want[r.doc_id, len(t), *((None, None) if not t else (int(loss[k]) * 100 // len(t) / 1_000_000 for k in (1, 0)))] += 1
+    assert Counter((r.doc_id, r.n_words, r.target_loss, r.background_loss) for r in found) == want
+    if broadcast_rows:
+        assert lm_score.cross_entropy_difference(empty, target).count() == 0
+        alone = lm_score.cross_entropy_difference(docs, empty.select("doc_id")).collect()
+        assert len(alone) == len(rows) and all((r.difference is None) == (r.n_words == 0) for r in alone)
 
 
 def test_rules_compile_to_what_they_predict(spark):

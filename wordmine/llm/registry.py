@@ -82,35 +82,25 @@ def oracle_sql() -> dict[str, str]:
 
 
 def lm_sql() -> str:
-    """Both models by joins and window sums."""
-    v = lm_score.VOCABULARY
+    """Both models by joins and plain counts."""
+    k, u = f"{lm_score.PRIOR}::DOUBLE", lm_score.UNITS
     lower = "translate(coalesce(text, ''), 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz')"
-
-    def model(name: str, weight: str) -> str:
-        return f"""
-c_{name} AS (SELECT a, b, {weight} AS m FROM pairs),
-u_{name} AS (SELECT b, (m + 1.0) / (sum(m) OVER () + count(*) OVER ()) AS p
-             FROM (SELECT v.id AS b, coalesce(sum(c.m), 0) AS m FROM v LEFT JOIN c_{name} c ON c.b = v.id GROUP BY v.id)),
-t_{name} AS (SELECT a, sum(m) AS total, count(*) FILTER (WHERE m > 0) AS types FROM c_{name} GROUP BY a),
-l_{name} AS (SELECT c.a, c.b, -ln(CASE WHEN t.total = 0 THEN u.p ELSE (c.m + t.types * u.p) / (t.total + t.types) END) AS loss
-             FROM c_{name} c JOIN t_{name} t ON c.a = t.a JOIN u_{name} u ON c.b = u.b)"""
-
+    loss = lambda c, total, p: f"(CASE WHEN x.a IS NULL THEN 0 ELSE round({u} * ln({total} + {k})) END - round({u} * ln(CASE WHEN x.a IS NULL THEN {p} ELSE {c} + {k} * {p} END)))"
+    per = lambda c: f"floor(({c}) * {1_000_000 // u} / n_words) / 1000000"
     return rf"""
 WITH d AS (SELECT row_number() OVER () AS r, doc_id, {lower} AS s FROM documents),
 w AS (SELECT r, doc_id, regexp_extract_all(s, '[^ 	-
 ]+') AS ws FROM d),
-p AS (SELECT r, doc_id, unnest(ws) AS word, unnest(range(1, len(ws) + 1)) AS i FROM w),
-f AS (SELECT word, count(*) AS n FROM p GROUP BY word),
-k AS (SELECT word FROM (SELECT word, count(*) OVER (ORDER BY n DESC RANGE UNBOUNDED PRECEDING) AS upto FROM f) WHERE upto <= {v - 1}),
-v AS (SELECT word AS id FROM k UNION ALL SELECT ' '),
-i AS (SELECT p.r, p.doc_id, p.i, coalesce(k.word, ' ') AS b FROM p LEFT JOIN k ON p.word = k.word),
-x AS (SELECT r, doc_id, i, b, coalesce(lag(b) OVER (PARTITION BY r ORDER BY i), '  ') AS a FROM i),
+p AS (SELECT r, doc_id, unnest(ws) AS b, unnest(range(1, len(ws) + 1)) AS i FROM w),
+x AS (SELECT r, doc_id, b, lag(b) OVER (PARTITION BY r ORDER BY i) AS a FROM p),
 good AS (SELECT DISTINCT doc_id FROM labels WHERE quality = 1 AND toxic = 0),
-pairs AS (SELECT a, b, count(*) AS n, count(good.doc_id) AS g FROM x LEFT JOIN good ON x.doc_id = good.doc_id GROUP BY a, b),
-{model("b", "n")},
-{model("t", "g")},
-s AS (SELECT x.r, count(*) AS n_words, avg(lt.loss) AS t, avg(lb.loss) AS b FROM x JOIN l_t lt ON x.a = lt.a AND x.b = lt.b JOIN l_b lb ON x.a = lb.a AND x.b = lb.b GROUP BY x.r)
-SELECT doc_id, coalesce(n_words, 0)::BIGINT AS n_words, round(t, 6) AS target_loss, round(b, 6) AS background_loss, round(t - b, 6) AS difference FROM d LEFT JOIN s ON d.r = s.r"""
+c AS (SELECT b, count(*) AS n, count(good.doc_id) AS g FROM p LEFT JOIN good ON p.doc_id = good.doc_id GROUP BY b),
+t AS (SELECT sum(n)::DOUBLE AS n, sum(g)::DOUBLE AS g FROM c),
+v AS (SELECT c.b, c.n, c.g, c.n / t.n AS p, (c.g + {k} * (c.n / t.n)) / (t.g + {k}) AS q FROM c, t),
+pairs AS (SELECT a, b, count(*) AS n, count(good.doc_id) AS g FROM x LEFT JOIN good ON x.doc_id = good.doc_id WHERE a IS NOT NULL GROUP BY a, b),
+s AS (SELECT x.r, count(*) AS n_words, sum({loss("pairs.g", "va.g", "vb.q")}) AS t, sum({loss("pairs.n", "va.n", "vb.p")}) AS b
+      FROM x JOIN v vb ON vb.b = x.b LEFT JOIN v va ON va.b = x.a LEFT JOIN pairs ON pairs.a = x.a AND pairs.b = x.b GROUP BY x.r)
+SELECT doc_id, coalesce(n_words, 0)::BIGINT AS n_words, {per('t')} AS target_loss, {per('b')} AS background_loss, {per('t - b')} AS difference FROM d LEFT JOIN s ON d.r = s.r"""
 
 
 def repetition_sql() -> str:
