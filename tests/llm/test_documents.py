@@ -92,6 +92,65 @@ def test_templates_find_all_passages_of_the_tables(spark):
     assert found >= plain_matches(docs.select("doc_id", "text").collect(), items.select("item_id", "text").collect())
 
 
+def plain_template(text):
+    """Tokens as they stand in a template, in lower case, and whether each is a slot, by a plain reading of the text."""
+    upper, units = set("ABCDEFGHIJKLMNOPQRSTUVWXYZ") | {chr(c) for c in range(0xC0, 0xDF) if c != 0xD7}, set(templates.UNITS)
+    low = lambda t: "".join(chr(ord(c) + 32) if c in upper else c for c in t)
+    out, end, first = [], 0, True
+    for m in re.finditer(r"[0-9](?:[0-9]|[.,](?=[0-9]))*|[A-Za-z\x80-\U0010ffff]+", text or ""):
+        gap = text[end : m.start()]
+        begins = first or bool(re.search("[.!?:;]", gap))
+        kind = "word"
+        if m[0][0].isdigit() and m[0][0].isascii():
+            kind = "number"
+        elif out and out[-1][2] == "number" and len(gap) <= 1 and low(m[0]) in units:
+            kind = "unit"
+        elif m[0][0] in upper and not begins:
+            kind = "name"
+        out.append((low(m[0]) if kind == "word" else f"<{kind}>", low(m[0]), kind))
+        end, first = m.end(), False
+    return out
+
+
+def plain_leaks(docs, items):
+    """All documents with all items, window by window along each diagonal."""
+    found = set()
+    for item, text in items:
+        t = plain_template(text)
+        size = min(templates.WINDOW, len(t))
+        if not size:
+            continue
+        views = lambda toks, i: (tuple(x[0] for x in toks[i : i + size]), tuple(x[1] for x in toks[i : i + size]), [x[1] for x in toks[i : i + size] if x[2] != "word"], sum(x[2] == "word" for x in toks[i : i + size]))
+        own = [views(t, i) for i in range(len(t) - size + 1)]
+        n_templates = sum(v[3] >= min(templates.LITERALS, size) for v in own)
+        by_template, by_plain = {}, {}
+        for i, v in enumerate(own):
+            if v[3] >= min(templates.LITERALS, size):
+                by_template.setdefault(v[0], []).append(i)
+            by_plain.setdefault(v[1], []).append(i)
+        for doc, toks in docs:
+            diagonals = {}
+            for j in range(len(toks) - size + 1):
+                v = views(toks, j)
+                for i in by_template.get(v[0], []) if v[3] >= min(templates.LITERALS, size) else []:
+                    diagonals.setdefault(j - i, []).append((i, list(zip(own[i][2], v[2]))))
+                for i in by_plain.get(v[1], []):
+                    diagonals.setdefault(j - i, []).append((i, None))
+            if any(templates.judge(met, len(own), n_templates)[0] for met in diagonals.values()):
+                found.add((doc, item))
+    return found
+
+
+def test_leaks_are_those_of_a_plain_search(spark):
+    """Both ways: every leak of a search over all pairs is found, and no other."""
+    items = [(r.item_id, r.text) for r in registry.table(spark, SF, "benchmark").collect()] + [(1000, QUESTION), (1001, "What is 37 times 24?")]
+    docs = registry.table(spark, SF, "documents").select("doc_id", "text").collect()
+    rows = [(r.doc_id, r.text) for r in docs] + [(10**6 + k, t) for k, t in enumerate([OTHER, MIXED, QUESTION.upper(), "What is 37 times 24? So", "What is 38 times 24?", f"Der Mann und die Frau. {OTHER} Ende"])]
+    frame_ = spark.createDataFrame(rows, "doc_id long, text string").repartition(4)
+    found = {(r.doc_id, r.item_id) for r in templates.report(frame_, spark.createDataFrame(items, "item_id long, text string")).collect()}
+    assert found == plain_leaks([(d, plain_template(t)) for d, t in rows], items)
+
+
 def test_shards_are_even_and_gapless(spark):
     docs = registry.table(spark, "/root/testdata/sf0.01", "documents")
     rows = registry.op7_kd_tree_shards(spark, "/root/testdata/sf0.01").collect()

@@ -394,6 +394,48 @@ def test_language_models_match_plain_counts(spark, docs, empty, part_bytes, bloc
         assert len(alone) == len(rows) and all((r.difference is None) == (r.n_words == 0) for r in alone)
 
 
+def plain_statistics(text):
+    data = (text or "").encode()
+    ws = [w for w in re.split(rb"[\x20\x09-\x0d]+", data) if w]
+    n, size = max(len(ws), 1), max(len(data), 1)
+    lines = [x for x in data.split(b"\n") if x]
+    grams = [tuple(ws[i : i + 5]) for i in range(len(ws) - 4)]
+    times = Counter(grams)
+    classes = {"upper": range(65, 91), "digit": b"0123456789", "exclaim": b"!?", "bar": b"|", "symbol": b"#*$%&|<>", "stop": b".,;:", "wide": range(128, 256), "feed": b"\n"}
+    return {
+        "n_words": len(ws), "n_bytes": len(data), "word_bytes": sum(map(len, ws)) / n, "long_words": sum(len(w) > 12 for w in ws) / n, "short_words": sum(len(w) < 4 for w in ws) / n,
+        "distinct_words": len(set(ws)) / n, "frequent_word": max(Counter(ws).values(), default=0) / n,
+        "repeated_5grams": len({i + j for i, g in enumerate(grams) if times[g] > 1 for j in range(5)}) / n,
+        "repeated_lines": sum(x in lines[:i] for i, x in enumerate(lines)) / max(len(lines), 1), "lines_per_word": len(lines) / n,
+        "bare_words": sum(not re.search(rb"[A-Za-z\x80-\xff]", w) for w in ws) / n,
+        **{f"{c}_share": sum(b in set(of) for b in data) / size for c, of in classes.items()},
+    }
+
+
+def test_statistics_match_plain_counts(docs):
+    texts = [r.text for r in docs.select("text").collect()]
+    found = rules.measure(*buffers.utf8(pa.array(texts, pa.string())))
+    assert list(found) == rules.STATISTICS
+    for i, t in enumerate(texts):
+        want = plain_statistics(t)
+        assert {s: pytest.approx(found[s][i]) for s in rules.STATISTICS} == want, t
+
+
+def test_the_fit_takes_the_rows_whose_hashes_are_smallest(spark):
+    labels = spark.createDataFrame([(i, i % 2) for i in range(400)], "doc_id long, quality int")
+    stats = labels.select("doc_id", *[(F.col("doc_id") % 2).cast("double").alias(s) for s in rules.STATISTICS])
+    seen = []
+    fit = rules.fit
+    try:
+        rules.fit = lambda x, y: seen.append(len(y)) or fit(x, y)
+        for rows in (10, 60, 1000):
+            rules.learn(stats, labels, rows)
+        rules.learn(stats, labels.where("doc_id = 1").union(spark.createDataFrame([(10_000 + i, 1) for i in range(500)], "doc_id long, quality int")), 10)
+    finally:
+        rules.fit = fit
+    assert seen[:2] == [10, 60] and 200 < seen[2] < 400 and seen[3] <= 1
+
+
 def test_rules_compile_to_what_they_predict(spark):
     r = np.random.default_rng(0)
     x = {s: r.random(3000) for s in ("a", "b", "c")}

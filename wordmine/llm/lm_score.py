@@ -24,7 +24,7 @@ BLOCK_BYTES, BLOCK_BUCKETS, LARGEST_BLOCK = 2 << 20, 64, 16 << 20
 #: Texts of a block; the bit of a text's number that marks its last word.
 BLOCK_TEXTS, LAST = 1 << 15, 1 << 15
 #: Bytes of unpacked words that a task works on at a time; target ids that may be broadcast; distinct keys that a task gathers.
-PART_BYTES, BROADCAST_ROWS, GATHER = 12 << 20, 500_000, 500_000
+PART_BYTES, BROADCAST_ROWS, GATHER = 6 << 20, 500_000, 500_000
 _UPPER = byte_class(bytes(range(65, 91)))
 
 

@@ -217,7 +217,13 @@ def remainder(id_col: str = "doc_id") -> Column:
 def learn(stats: DataFrame, labels: DataFrame, rows: int = SAMPLE_ROWS) -> RuleModel:
     """Fits on at most ``rows`` labelled documents whose remainder isn't 2; of several labels of an id the largest holds."""
     known = labels.where("quality is not null and doc_id is not null").groupBy("doc_id").agg(F.max("quality").alias("quality"))
-    usable = stats.where(remainder() != 2).join(known, "doc_id").orderBy(F.xxhash64("doc_id"), *STATISTICS).limit(rows)
+    order = F.xxhash64("doc_id")
+    usable = stats.where(remainder() != 2).join(known, "doc_id")
+    share = min(1.0, 3 * rows / max(1, known.count()))
+    if share < 1:  # only hashes below a bound that leaves some times the sample are sorted, however many tasks there are
+        below = cut(usable.where(order <= int(share * (1 << 64)) - (1 << 63)))
+        usable = below if below.limit(rows).count() == rows else usable
+    usable = usable.orderBy(order, *STATISTICS).limit(rows)
     sample = usable.select("quality", *STATISTICS).toPandas()
     return fit({s: sample[s].to_numpy() for s in STATISTICS}, sample["quality"].to_numpy().astype(float))
 
