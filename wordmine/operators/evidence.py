@@ -13,6 +13,8 @@ from wordmine.functions.runtime import small
 #: Fixed values of the experiments: weights of a blend, frames, tolerated cost, smallest frequency by corpus size.
 MORPH_WEIGHT, DIST_WEIGHT, FRAMES, COST = 50.0, 0.8, 50, 2
 MIN_FREQUENCY = {"SMALL": 0, "MIDDLE": 15, "LARGE": 1500}
+#: The same for tiers that are ten times, not a hundred times, as large as the next smaller one.
+TIER_FREQUENCY = {"SMALL": 0, "MIDDLE": 2, "LARGE": 15}
 #: Share of a string's occurrences that a frame has to surround; not published, small enough for 50 frames to match.
 FRAME_SHARE = "0.005"
 

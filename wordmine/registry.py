@@ -13,7 +13,7 @@ from wordmine.functions.runtime import cut, small
 from wordmine.operators import evaluate, evidence, lexicon, occurrences, tagger
 from wordmine.plans.choose import Choice, choose, open_vocabulary
 from wordmine.sources import corpus
-from wordmine.twins import gold, pr, twin
+from wordmine.twins import HASH, gold, pr, twin
 
 FLAGSHIP = "word_ratio_gold"
 TIERS = ("SMALL", "MIDDLE", "LARGE")
@@ -199,7 +199,7 @@ query("clauses", twin("SELECT doc_id, sent_no, lang, source, md5(gold) AS gold_m
 query("char_volume", twin("SELECT lang, count(*) AS n_clauses, sum(n)::BIGINT AS letters, max(n) AS longest FROM clauses GROUP BY lang"))(
     lambda s: s.clauses.groupBy("lang").agg(F.count("*").alias("n_clauses"), F.sum("n").alias("letters"), F.max("n").alias("longest"))
 )
-_TIER = "('0x' || substr(md5(doc_id::VARCHAR), 1, 8))::BIGINT"
+_TIER = HASH
 query("tier_sample", f"SELECT t AS tier, count(*) FILTER (WHERE {_TIER} % m = 0) AS docs, count(*) FILTER (WHERE {_TIER} % m = 0 AND {_TIER} % p <> 0) AS outside_next FROM documents, (VALUES ('SMALL', 100, 10), ('MIDDLE', 10, 1), ('LARGE', 1, 1)) v(t, m, p) GROUP BY t")(
     lambda s: _tiers(s)
 )
@@ -431,19 +431,26 @@ def _hist(s: Setup) -> DataFrame:
 
 
 def _size_effect(s: Setup) -> DataFrame:
-    """Best F1, average precision and greatest recall of each method on each tier; candidates and truth are the whole corpus'."""
+    """Best F1, average precision and greatest recall of each method on each tier; candidates, truth and tagger are the whole corpus'.
+
+    Ratios leave out strings under the tier's smallest frequency, also in blends.
+    """
     truth, candidates, out = cut(s.truth), s.candidates, []
     for t in TIERS:
         part = s.tier(t)
-        part.candidates, part.truth, part.held, part.tests, part.weights = candidates, truth, s.held, s.tests, s.weights
+        part.candidates, part.truth, part.held, part.tests, part.weights, part.seeds = candidates, truth, s.held, s.tests, s.weights, s.seeds
         part.known, part.plan = s.known, s.plan
         part.counters, part.t_counters, part.d1 = cut(part.counters), cut(part.t_counters), cut(part.d1)
-        for name, (build, _) in _scores.items():
-            out.append(evaluate.pr_summary(evaluate.pr_curve(build(part), truth, method=name)).withColumn("tier", F.lit(t)))
+        part.m0 = evidence.word_ratio(part.t_counters, evidence.TIER_FREQUENCY[t])
+        part.m1 = evidence.tolerant_word_ratio(part.t_counters, TOLERATED, evidence.TIER_FREQUENCY[t])
+        curves = _union([evaluate.pr_curve(build(part), truth, method=name) for name, (build, _) in _scores.items()])
+        out.append(evaluate.pr_summary(curves).withColumn("tier", F.lit(t)))
     return _union(out)
 
 
-query("size_effect")(_size_effect)
+query("size_effect", twin("""
+SELECT method, tier, lang, count(*) AS points, round(max(CASE WHEN hit > 0 THEN 2 * precision * recall / (precision + recall) ELSE 0 END), 4) AS best_f1, round(sum(area), 4) AS average_precision, round(max(recall), 4) AS recall_max
+FROM (SELECT *, (recall - coalesce(lag(recall) OVER (PARTITION BY method, tier, lang ORDER BY threshold DESC), 0)) * precision AS area FROM points_z) GROUP BY method, tier, lang"""))(_size_effect)
 query("band_reliability", twin("""
 SELECT 'd1' AS method, CASE WHEN sf < 10 THEN 0 WHEN sf < 100 THEN 1 WHEN sf < 1000 THEN 2 ELSE 3 END::BIGINT AS band, count(*) AS strings, count(u.v) AS true_words, count(*) FILTER (WHERE variety >= 5) AS retrieved, count(u.v) FILTER (WHERE variety >= 5) AS hit
 FROM d1 d JOIN t_counters c ON d.lang = c.lang AND d.v = c.v LEFT JOIN truth u ON d.lang = u.lang AND d.v = u.v GROUP BY ALL

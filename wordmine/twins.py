@@ -113,6 +113,48 @@ JOIN candidates c ON w.lang = c.lang AND w.v = c.v""",
     + ", ".join(f"count(*) FILTER (WHERE out > inn AND greatest(-out, inn) <= {th}) AS gwf_{th}" for th in (0, 50, 100, 200, 400))
     + " FROM t_occ GROUP BY lang, v",
 }
+HASH = "('0x' || substr(md5(doc_id::VARCHAR), 1, 8))::BIGINT"
+_CUT = "CASE tier " + " ".join(f"WHEN '{t}' THEN {max(1, n)}" for t, n in evidence.TIER_FREQUENCY.items()) + " END"
+
+
+def _by_tier(text: str, *names: str) -> str:
+    """A select over tables without tiers as one over their namesakes with them."""
+    for n in names:
+        text = re.sub(rf"\b(FROM|JOIN) {n}\b", rf"\1 {n}_z", text)
+    return text
+
+
+TABLES |= {
+    "tiers": f"SELECT doc_id, tier FROM documents JOIN (VALUES ('SMALL', 100), ('MIDDLE', 10), ('LARGE', 1)) m(tier, m) ON {HASH} % m = 0",
+    "d0_z": """
+SELECT tier, lang, v, least(count(DISTINCT lch) + count(*) FILTER (WHERE lch IS NULL), count(DISTINCT rch) + count(*) FILTER (WHERE rch IS NULL)) AS variety
+FROM (SELECT tier, w.lang, w.v, lch, rch FROM (SELECT tier, lang, substr(chars, i, k) AS v, CASE WHEN i > 1 THEN substr(chars, i - 1, 1) END AS lch, CASE WHEN i + k - 1 < n THEN substr(chars, i + k, 1) END AS rch
+      FROM (SELECT tier, lang, chars, n, k, unnest(range(1, n - k + 2)) AS i FROM clauses JOIN tiers USING (doc_id), (SELECT unnest([2, 3, 4]) AS k) WHERE n >= k)) w
+      JOIN candidates c ON w.lang = c.lang AND w.v = c.v) GROUP BY tier, lang, v""",
+    "t_occ_z": TABLES["t_occ"].replace("SELECT w.lang", "SELECT tier, w.lang").replace("SELECT lang,", "SELECT tier, lang,").replace("FROM lists,", "FROM lists JOIN tiers USING (doc_id),"),
+    "t_counters_z": TABLES["t_counters"].replace("SELECT lang", "SELECT tier, lang").replace("FROM t_occ GROUP BY", "FROM t_occ_z GROUP BY tier,"),
+    "ws_z": TABLES["ws"].replace("SELECT lang", "SELECT tier, lang").replace("FROM lists", "FROM lists JOIN tiers USING (doc_id)"),
+    "runs_z": _by_tier(TABLES["runs"].replace("SELECT lang", "SELECT tier, lang"), "ws"),
+    "seed_pairs_z": "SELECT *, sum(t) OVER (PARTITION BY tier, lang, v) AS f FROM (SELECT tier, r.lang, r.v, wl, wr, count(*) AS t FROM runs_z r JOIN seeds s ON r.lang = s.lang AND r.v = s.v GROUP BY ALL)",
+    "frames_z": _by_tier(TABLES["frames"], "seed_pairs").replace("SELECT lang", "SELECT tier, lang").replace("PARTITION BY lang", "PARTITION BY tier, lang").replace("GROUP BY lang", "GROUP BY tier, lang"),
+    "hits_z": "SELECT tier, r.lang, r.v, wl, wr, count(*) AS t FROM runs_z r JOIN candidates c ON r.lang = c.lang AND r.v = c.v GROUP BY ALL",
+    "aligned_z": "SELECT tier, lang, v, sum(t)::BIGINT AS f FROM hits_z GROUP BY tier, lang, v",
+    "d1_z": f"""
+SELECT z.tier, c.lang, c.v, coalesce(m.variety, 0)::BIGINT AS variety FROM candidates c CROSS JOIN (SELECT unnest(['SMALL', 'MIDDLE', 'LARGE']) AS tier) z
+LEFT JOIN (SELECT h.tier, h.lang, h.v, count(*) AS variety FROM hits_z h JOIN frames_z x ON h.tier = x.tier AND h.lang = x.lang AND wl = w_l AND wr = w_r JOIN aligned_z a ON h.tier = a.tier AND h.lang = a.lang AND h.v = a.v
+           WHERE t * {Q.denominator} >= f * {Q.numerator} GROUP BY h.tier, h.lang, h.v) m ON z.tier = m.tier AND c.lang = m.lang AND c.v = m.v""",
+    "ratios_z": f"SELECT tier, lang, v, wf / sf AS m0, gwf_{evidence.COST * tagger.SCALE} / sf AS m1 FROM t_counters_z WHERE sf >= {_CUT}",
+    "scores_z": f"""
+SELECT 'm0' AS method, tier, lang, v, m0 AS score FROM ratios_z UNION ALL SELECT 'm1', tier, lang, v, m1 FROM ratios_z UNION ALL SELECT 'd0', tier, lang, v, variety FROM d0_z UNION ALL SELECT 'd1', tier, lang, v, variety FROM d1_z
+UNION ALL SELECT x.method, d.tier, d.lang, d.v, {evidence.MORPH_WEIGHT}::DOUBLE * coalesce(CASE x.method WHEN 'c0' THEN m0 ELSE m1 END, 0) + {evidence.DIST_WEIGHT}::DOUBLE * variety
+FROM d1_z d CROSS JOIN (SELECT unnest(['c0', 'c1']) AS method) x LEFT JOIN ratios_z r ON d.tier = r.tier AND d.lang = r.lang AND d.v = r.v""",
+    "points_z": """
+SELECT method, tier, lang, threshold, hit, round(hit / retrieved, 6) AS precision, round(hit / total, 6) AS recall
+FROM (SELECT method, tier, lang, threshold, sum(n) OVER w AS retrieved, sum(h) OVER w AS hit
+      FROM (SELECT method, tier, s.lang, round(score, 6) AS threshold, count(*) AS n, count(u.v) AS h FROM scores_z s LEFT JOIN truth u ON s.lang = u.lang AND s.v = u.v GROUP BY ALL)
+      WINDOW w AS (PARTITION BY method, tier, lang ORDER BY threshold DESC ROWS UNBOUNDED PRECEDING)) JOIN (SELECT lang, count(*) AS total FROM truth GROUP BY lang) USING (lang)""",
+}
+
 #: The frame methods and their blend once more with the blanks as words.
 GOLD = ("runs", "seed_pairs", "frames", "hits", "aligned", "framed", "d1", "c0")
 TABLES["gold_ws"] = "SELECT lang, string_split(gold, ' ') AS ws FROM clauses"
@@ -126,7 +168,7 @@ def gold(text: str) -> str:
 TABLES |= {f"gold_{n}": gold(TABLES[n]) for n in GOLD}
 RECURSIVE = {"forward", "backward"}
 #: Read more than once and not small to compute.
-KEPT = {"clauses", "masked", "words", "tests", "candidates", "counters", "runs", "frames", "hits", "pieces", "feature_counts", "wide", "emissions", "steps", "conf", "lists", "holdout", "known", "seed_pairs", "numbered", "framed", "d1", "m0", "ws", "t_counters", "gold_runs", "gold_frames", "gold_hits", "gold_seed_pairs", "gold_framed", "gold_d1", "gold_m0"}
+KEPT = {"clauses", "masked", "words", "tests", "candidates", "counters", "runs", "frames", "hits", "pieces", "feature_counts", "wide", "emissions", "steps", "conf", "lists", "holdout", "known", "seed_pairs", "numbered", "framed", "d1", "m0", "ws", "t_counters", "tiers", "t_counters_z", "ws_z", "runs_z", "seed_pairs_z", "frames_z", "hits_z", "d1_z", "ratios_z", "gold_runs", "gold_frames", "gold_hits", "gold_seed_pairs", "gold_framed", "gold_d1", "gold_m0"}
 
 
 def twin(select: str) -> str:
