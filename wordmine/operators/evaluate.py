@@ -80,10 +80,19 @@ def error_overlap(first: DataFrame, second: DataFrame, truth: DataFrame, size: i
 
 
 def error_typology(examples: DataFrame, known: DataFrame) -> DataFrame:
-    """``(lang, kind, n)``: non-words that are compounds of two known words, and the rest (fragments)."""
-    splits = examples.select("lang", "v", F.explode(F.sequence(F.lit(1), F.length("v") - 1)).alias("at")).select("lang", "v", F.expr("substr(v, 1, at)").alias("a"), F.expr("substr(v, at + 1)").alias("b"))
-    a, b = known.select("lang", F.col("word").alias("a")), known.select("lang", F.col("word").alias("b"))
-    compounds = splits.join(a, ["lang", "a"], "left_semi").join(b, ["lang", "b"], "left_semi").select("lang", "v").distinct().withColumn("is", F.lit(True))
+    """``(lang, kind, n)``: non-words that are compounds of two or three known words, and the rest (fragments)."""
+    words = known.select("lang", "word")
+
+    def starts_known(splits: DataFrame) -> DataFrame:
+        """Every way to cut a known word off ``rest``, which what is left becomes."""
+        ways = splits.select("lang", "v", "rest", F.explode(F.sequence(F.lit(1), F.length("rest"))).alias("at"))
+        cut = ways.select("lang", "v", F.expr("substr(rest, 1, at)").alias("word"), F.expr("substr(rest, at + 1)").alias("rest"))
+        return cut.join(words, ["lang", "word"], "left_semi").select("lang", "v", "rest")
+
+    one = starts_known(examples.select("lang", "v", F.col("v").alias("rest"))).where("rest <> ''")
+    two = starts_known(one)
+    three = starts_known(two.where("rest <> ''"))
+    compounds = two.union(three).where("rest = ''").select("lang", "v").distinct().withColumn("is", F.lit(True))
     kind = F.when(F.col("is"), "compound").otherwise("fragment")
     return examples.select("lang", "v").distinct().join(compounds, ["lang", "v"], "left").groupBy("lang", kind.alias("kind")).agg(F.count("*").alias("n"))
 

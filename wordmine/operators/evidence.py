@@ -115,6 +115,12 @@ def frame_variety(counts: DataFrame, strings: DataFrame, th: str = FRAME_SHARE,
     return strings.select("lang", "v").join(found, ["lang", "v"], "left").select("lang", "v", F.coalesce("f", F.lit(0)).alias("f"), F.coalesce("variety", F.lit(0)).alias("variety"))
 
 
+def frame_variety_rows(found: DataFrame, strings: DataFrame, th: str = FRAME_SHARE, strict: bool = False) -> DataFrame:
+    """The same from counts in long form (``frame_rows``), for more frames than a vector holds."""
+    matched = found.where(matches_frame(th, strict)).groupBy("lang", "v").agg(F.count("*").alias("variety"))
+    return strings.select("lang", "v").join(matched, ["lang", "v"], "left").select("lang", "v", F.coalesce("variety", F.lit(0)).alias("variety"))
+
+
 def raw_variety(counts: DataFrame, strings: DataFrame, least: int = 1) -> DataFrame:
     """Ablation: frames that surround a string at least so often, not divided by its frequency."""
     found = counts.select("lang", "v", F.size(F.filter("t", lambda t: t >= least)).cast("long").alias("variety"))

@@ -15,7 +15,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from wordmine.functions.runtime import ship, small
+from wordmine.functions.runtime import cut, ship, small
 
 TAGS = "BMES"
 #: Feature templates: offsets of the letters that are looked at together with the tag; the last template is the tag before.
@@ -31,8 +31,11 @@ TRAIN_LETTERS = 400_000
 WEIGHTS = T.StructType([T.StructField("lang", T.StringType()), T.StructField("template", T.IntegerType()), T.StructField("key", T.StringType()), T.StructField("tag", T.StringType()), T.StructField("w", T.LongType())])
 
 
-def feature_rows(pieces: DataFrame) -> DataFrame:
-    """``(lang, template, key, tag)``: every feature of every letter of ``pieces(lang, chars, tags)``; the tag before is "-" at an edge."""
+def feature_rows(pieces: DataFrame, each_letter: bool = False) -> DataFrame:
+    """``(lang, template, key, tag)``: every feature of every letter of ``pieces(lang, chars, tags)``; the tag before is "-" at an edge.
+
+    ``each_letter``: ``(lang, keys, tag)``, a row a letter with its features of letters as "template:key".
+    """
     letters, tags = F.split(F.concat(F.lit(PAD * 2), F.col("chars"), F.lit(PAD * 2)), ""), F.split("tags", "")
 
     def at(i):
@@ -41,7 +44,12 @@ def feature_rows(pieces: DataFrame) -> DataFrame:
         before = F.when(i == 0, "-").otherwise(F.get(tags, i - 1))
         return F.array(*keys, F.struct(F.lit(BIGRAM).alias("template"), before.alias("key"), own.alias("tag")))
 
-    rows = F.inline(F.flatten(F.transform(F.sequence(F.lit(0), F.size(tags) - 1), at)))
+    places = F.sequence(F.lit(0), F.size(tags) - 1)
+    if each_letter:
+        named = lambda x: F.concat(x["template"].cast("string"), F.lit(":"), x["key"])
+        letter = F.transform(places, lambda i: F.struct(F.transform(F.slice(at(i), 1, BIGRAM), named).alias("keys"), F.get(tags, i).alias("tag")))
+        return pieces.where("chars <> ''").select("lang", F.inline(letter))
+    rows = F.inline(F.flatten(F.transform(places, at)))
     return pieces.where("chars <> ''").select("lang", rows)
 
 
@@ -421,6 +429,48 @@ def training_clauses(clauses: DataFrame, held: DataFrame, tests: DataFrame, held
     return clean.join(small(tests.select("doc_id", "sent_no")), ["doc_id", "sent_no"], "left_anti").select(*clauses.columns)
 
 
+#: Score of a step between tags that contradict each other, or of a text's begin inside a word.
+ILLEGAL = -1_000_000
+LEGAL = {"-": "BS", "B": "ME", "M": "ME", "E": "BS", "S": "BS"}
+
+
+def legal_only(weights: DataFrame) -> DataFrame:
+    """``weights`` with all contradictory steps between tags shut."""
+    step = F.col("template") == BIGRAM
+    legal = reduce(lambda a, b: a | b, ((F.col("key") == k) & F.col("tag").isin(*to) for k, to in LEGAL.items()))
+    return weights.withColumn("w", F.when(step & ~legal, F.lit(ILLEGAL).cast("long")).otherwise(F.col("w")))
+
+
+def single_letters(weights: DataFrame) -> DataFrame:
+    """Only the features of single letters, and the steps between tags."""
+    return weights.where(F.col("template").isin(*[t for t, o in enumerate(TEMPLATES) if len(o) == 1], BIGRAM))
+
+
+def train_local(pieces: DataFrame, scale: int = SCALE, letters: int = TRAIN_LETTERS, max_iter: int = 30, reg: float = 0.001) -> DataFrame:
+    """Weights by multinomial logistic regression: the tag of each letter by the letters around it alone (maximum entropy without steps).
+
+    Fitted by distributed gradients over the features of a bounded sample of at most ``letters`` a language.
+    """
+    from pyspark.ml.classification import LogisticRegression
+    from pyspark.ml.feature import CountVectorizer
+
+    spark = pieces.sparkSession
+    sample = cut(_bounded(pieces, letters))
+    found = []
+    for lang in sorted(r.lang for r in sample.select("lang").distinct().collect() if r.lang is not None):
+        rows = feature_rows(sample.where(F.col("lang") == lang).select("lang", "chars", "tags", "rank"), each_letter=True)
+        counts = CountVectorizer(inputCol="keys", outputCol="features", binary=True).fit(rows)
+        marked = counts.transform(rows).select("features", (F.instr(F.lit(TAGS), F.col("tag")) - 1).cast("double").alias("label"))
+        fit = LogisticRegression(family="multinomial", maxIter=max_iter, regParam=reg).fit(marked)
+        matrix = fit.coefficientMatrix.toArray()
+        for k, name in enumerate(counts.vocabulary):
+            template, key = name.split(":", 1)
+            found += [(lang, int(template), key, TAGS[g], int(round(matrix[g, k] * scale))) for g in range(matrix.shape[0])]
+        bias = fit.interceptVector.toArray()
+        found += [(lang, BIGRAM, a, TAGS[g], int(round(bias[g] * scale))) for a in "-" + TAGS for g in range(len(bias))]
+    return spark.createDataFrame(found, WEIGHTS)
+
+
 def perceptron(texts: list[str], tags: list[str], epochs: int = 5, seed: int = 1) -> dict[tuple[int, str, str], float]:
     """Averaged perceptron over clauses in a seeded order; an average is kept by the time of each weight's last change."""
     letters = sorted({c for t in texts for c in t} | {PAD})
@@ -497,6 +547,18 @@ def quantize(weights: dict[tuple[int, str, str], float], lang: str, scale: int =
     return [(lang, t, key, tag, w) for (t, key, tag), x in sorted(weights.items()) if (w := round(x * scale))]
 
 
+def _bounded(pieces: DataFrame, letters: int) -> DataFrame:
+    """``(lang, chars, tags, rank)``: pieces of each language in the order of a hash, up to so many letters."""
+    from pyspark.sql.window import Window
+
+    sample = pieces.where("chars <> ''").select("lang", "chars", "tags", F.xxhash64("chars", "tags").alias("h"))
+    total = {r.lang: r.n for r in sample.groupBy("lang").agg(F.sum(F.length("chars")).alias("n")).collect()}
+    # only hashes below a bound that leaves twice the letters go to the task that counts them
+    few = reduce(lambda rest, x: F.when(F.col("lang") == x[0], F.col("h") <= min((1 << 63) - 1, int(2 * letters / x[1] * (1 << 64)) - (1 << 63))).otherwise(rest), total.items(), F.lit(True))
+    order = Window.partitionBy("lang").orderBy("h", "chars", "tags")
+    return sample.where(few).withColumns({"rank": F.row_number().over(order), "upto": F.sum(F.length("chars")).over(order.rowsBetween(Window.unboundedPreceding, 0))}).where(F.col("upto") <= letters).select("lang", "chars", "tags", "rank")
+
+
 def train_tagger(pieces: DataFrame, epochs: int = 5, scale: int = SCALE, letters: int = TRAIN_LETTERS, mode: str = "driver", seed: int = 1) -> DataFrame:
     """Weights by averaged perceptron from a bounded sample of ``pieces(lang, chars, tags)``: at most ``letters`` a language.
 
@@ -505,14 +567,7 @@ def train_tagger(pieces: DataFrame, epochs: int = 5, scale: int = SCALE, letters
     """
     spark = pieces.sparkSession
     ship(spark)
-    from pyspark.sql.window import Window
-
-    sample = pieces.where("chars <> ''").select("lang", "chars", "tags", F.xxhash64("chars", "tags").alias("h"))
-    total = {r.lang: r.n for r in sample.groupBy("lang").agg(F.sum(F.length("chars")).alias("n")).collect()}
-    # only hashes below a bound that leaves twice the letters go to the task that counts them
-    few = reduce(lambda rest, x: F.when(F.col("lang") == x[0], F.col("h") <= int(min(1.0, 2 * letters / x[1]) * ((1 << 64) - 1)) - (1 << 63)).otherwise(rest), total.items(), F.lit(True))
-    order = Window.partitionBy("lang").orderBy("h", "chars", "tags")
-    upto = sample.where(few).withColumns({"rank": F.row_number().over(order), "upto": F.sum(F.length("chars")).over(order.rowsBetween(Window.unboundedPreceding, 0))}).where(F.col("upto") <= letters).select("lang", "chars", "tags", "rank")
+    upto = _bounded(pieces, letters)
     if mode == "driver":
         rows = upto.toPandas().sort_values(["lang", "rank"])
         found = [r for lang, part in rows.groupby("lang") for r in quantize(perceptron(part["chars"].tolist(), part["tags"].tolist(), epochs, seed), lang, scale)]

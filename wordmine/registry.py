@@ -97,6 +97,13 @@ class Setup:
     def gold_frames(self) -> DataFrame:
         return cut(evidence.induce_frames(evidence.pair_counts(occurrences.word_runs(self.gold_words, lengths=None), self.seeds)))
 
+    @cached_property
+    def sample_frames(self) -> DataFrame:
+        """Frames induced on one document in ten."""
+        part = self.tier("MIDDLE")
+        part.weights, part.seeds = self.weights, self.seeds
+        return part.frames
+
     @cached_property
     def runs(self) -> DataFrame:
         """Words and runs of words of the tagger, with the words beside them."""
@@ -167,6 +174,15 @@ class Setup:
         clean = self.table("labels").where("quality = 1 and toxic = 0").select("doc_id")
         return self.training.join(clean, "doc_id", "left_semi")
 
+    @cached_property
+    def perceptron(self) -> DataFrame:
+        """Averaged perceptron of a smaller bound than the operator's own: 60,000 letters a language, three epochs."""
+        return cut(tagger.train_tagger(self.clean_training, epochs=3, letters=60_000))
+
+    @cached_property
+    def p_counters(self) -> DataFrame:
+        return tagger.counted(self.pieces, self.perceptron, self.candidates, COSTS)
+
     def tier(self, name: str) -> Setup:
         return Setup(self.spark, self.sf, corpus.tier(self.table("documents"), name))
 
@@ -243,7 +259,7 @@ query("word_ratio_gold", twin("SELECT lang, v, sf, wf, ratio FROM gold_m0"))(lam
 query("counters_gold", twin("SELECT lang, v, sf, wf, f, l_chars, r_chars, l_edge, r_edge FROM counters"))(lambda s: s.counters.select("lang", "v", "sf", "wf", "f", "l_chars", "r_chars", "l_edge", "r_edge"))
 query("feature_counts", twin("SELECT lang, template, key, tag, n FROM feature_counts"))(lambda s: tagger.feature_counts(s.training))
 query("tagger_weights_count", twin("SELECT lang, template, key, tag, w FROM weights"))(lambda s: s.weights)
-query("tagger_weights")(lambda s: tagger.train_tagger(s.clean_training, epochs=3, letters=60_000))
+query("tagger_weights")(lambda s: s.perceptron)
 query("tagger_weights_mixing")(lambda s: tagger.train_tagger(s.clean_training, epochs=2, letters=60_000, mode="mixing"))
 query("conf_full", twin("SELECT doc_id, sent_no, piece, array_to_string(conf, ',') AS conf FROM lists"))(lambda s: s.decoded.select("doc_id", "sent_no", F.col("piece").cast("long").alias("piece"), F.concat_ws(",", F.col("conf").cast("array<string>")).alias("conf")))
 query("conf_local", twin("SELECT doc_id, sent_no, piece, string_agg((greatest(eE, eS) - greatest(eB, eM))::VARCHAR, ',' ORDER BY i) AS conf FROM emissions e JOIN numbered p ON e.id = p.id GROUP BY doc_id, sent_no, piece"))(
@@ -251,6 +267,22 @@ query("conf_local", twin("SELECT doc_id, sent_no, piece, string_agg((greatest(eE
 )
 
 
+_CONF = "SELECT doc_id, sent_no, piece, array_to_string(conf, ',') AS conf FROM lists"
+_BAD = " OR ".join(f"(key = '{k}' AND tag NOT IN ({', '.join(repr(t) for t in to)}))" for k, to in tagger.LEGAL.items())
+
+
+def _conf(decoded: DataFrame) -> DataFrame:
+    return decoded.select("doc_id", "sent_no", F.col("piece").cast("long").alias("piece"), F.concat_ws(",", F.col("conf").cast("array<string>")).alias("conf"))
+
+
+query("conf_legal", twin(_CONF).replace("FROM weights GROUP BY ALL", f"FROM (SELECT * REPLACE (CASE WHEN template = {tagger.BIGRAM} AND ({_BAD}) THEN {tagger.ILLEGAL} ELSE w END AS w) FROM weights) GROUP BY ALL"))(
+    lambda s: _conf(tagger.boundary_confidence(s.pieces, tagger.legal_only(s.weights)))
+)
+query("conf_single_letters", twin(_CONF).replace("FROM weights GROUP BY ALL", f"FROM (SELECT * FROM weights WHERE template IN ({', '.join(str(t) for t, o in enumerate(tagger.TEMPLATES) if len(o) == 1)}, {tagger.BIGRAM})) GROUP BY ALL"))(
+    lambda s: _conf(tagger.boundary_confidence(s.pieces, tagger.single_letters(s.weights)))
+)
+
+
 def _flat(s: Setup) -> DataFrame:
     """Tag bigrams of no weight: the confidence of a place then depends on its letters alone."""
     each = F.explode(F.array(*[F.struct(F.lit(a).alias("key"), F.lit(b).alias("tag")) for a in f"-{tagger.TAGS}" for b in tagger.TAGS]))
@@ -276,7 +308,10 @@ def _prf(s: Setup, weights: DataFrame) -> DataFrame:
     return evaluate.segment_prf(tagger.confidence_spans(gold, keys), tagger.confidence_spans(decoded, keys))
 
 
-query("segment_prf_perceptron")(lambda s: _prf(s, cut(tagger.train_tagger(s.clean_training, epochs=3, letters=60_000))))
+query("segment_prf_perceptron")(lambda s: _prf(s, s.perceptron))
+query("segment_prf_local")(lambda s: _prf(s, cut(tagger.train_local(s.clean_training, letters=60_000))))
+query("word_ratio_perceptron")(lambda s: evidence.word_ratio(s.p_counters))
+query("tolerant_ratio_perceptron")(lambda s: evidence.tolerant_word_ratio(s.p_counters, TOLERATED))
 query("definition_agreement")(lambda s: tagger.agreement(tagger.boundary_confidence(s.pieces, s.weights, tag_path=True)))
 query("word_ratio", twin("SELECT lang, v, sf, wf, wf / sf AS ratio FROM t_counters"))(lambda s: evidence.word_ratio(s.t_counters))
 query("tolerant_ratio", twin(f"SELECT lang, v, sf, gwf_{TOLERATED} AS gwf, gwf_{TOLERATED} / sf AS ratio FROM t_counters"))(lambda s: evidence.tolerant_word_ratio(s.t_counters, TOLERATED))
@@ -336,6 +371,18 @@ for _m in (10, 25):
     query(f"frame_variety_m{_m}", _variety_sql(f"frame_id <= {_m} AND t * {evidence._share(evidence.FRAME_SHARE).denominator} >= f * {evidence._share(evidence.FRAME_SHARE).numerator}", F_COLUMN))(
         lambda s, m=_m: evidence.frame_variety(evidence.frame_counts(s.runs, s.candidates, s.frames.where(F.col("frame_id") <= m), m), s.candidates)
     )
+query("frame_variety_m100", _variety_sql("true").replace("FROM framed WHERE true", f"FROM (SELECT h.lang, h.v FROM hits h JOIN ranked_pairs x ON h.lang = x.lang AND h.wl = x.wl AND h.wr = x.wr AND x.frame_id <= 100 JOIN aligned y ON h.lang = y.lang AND h.v = y.v WHERE h.t * {evidence._share(evidence.FRAME_SHARE).denominator} >= y.f * {evidence._share(evidence.FRAME_SHARE).numerator})"))(
+    lambda s: evidence.frame_variety_rows(evidence.frame_rows(s.runs, s.candidates, cut(evidence.induce_frames(s.seed_pairs, 100)), s.plan.broadcast_candidates), s.candidates)
+)
+query("frame_variety_from_sample", twin(f"""
+SELECT c.lang, c.v, coalesce(a.f, 0)::BIGINT AS f, coalesce(m.variety, 0)::BIGINT AS variety FROM candidates c LEFT JOIN aligned a ON c.lang = a.lang AND c.v = a.v
+LEFT JOIN (SELECT h.lang, h.v, count(*) AS variety FROM hits h JOIN frames_z x ON x.tier = 'MIDDLE' AND h.lang = x.lang AND wl = w_l AND wr = w_r JOIN aligned y ON h.lang = y.lang AND h.v = y.v
+  WHERE t * {evidence._share(evidence.FRAME_SHARE).denominator} >= f * {evidence._share(evidence.FRAME_SHARE).numerator} GROUP BY h.lang, h.v) m ON c.lang = m.lang AND c.v = m.v"""))(
+    lambda s: evidence.frame_variety(evidence.frame_counts(s.runs, s.candidates, s.sample_frames, broadcast=s.plan.broadcast_candidates), s.candidates)
+)
+query("frames_sample_overlap", twin("SELECT a.lang, count(*) AS frames, count(b.frame_id) AS shared FROM frames a LEFT JOIN (SELECT * FROM frames_z WHERE tier = 'MIDDLE') b ON a.lang = b.lang AND a.w_l = b.w_l AND a.w_r = b.w_r GROUP BY a.lang"))(
+    lambda s: s.frames.select("lang", "w_l", "w_r").join(s.sample_frames.select("lang", "w_l", "w_r", F.lit(1).alias("both")), ["lang", "w_l", "w_r"], "left").groupBy("lang").agg(F.count("*").alias("frames"), F.count("both").alias("shared"))
+)
 query("frame_ablate_nopair", twin("SELECT c.lang, c.v, coalesce(n, 0)::BIGINT AS variety FROM candidates c LEFT JOIN (SELECT lang, v, least(count(DISTINCT wl), count(DISTINCT wr)) AS n FROM hits GROUP BY lang, v) h ON c.lang = h.lang AND c.v = h.v"))(
     lambda s: s.candidates.select("lang", "v").join(s.runs.join(small(s.candidates.select("lang", "v")), ["lang", "v"]).groupBy("lang", "v").agg(F.least(F.count_distinct("wl"), F.count_distinct("wr")).alias("n")), ["lang", "v"], "left").select("lang", "v", F.coalesce("n", F.lit(0)).alias("variety"))
 )
@@ -461,8 +508,9 @@ FROM m0 d JOIN t_counters c ON d.lang = c.lang AND d.v = c.v LEFT JOIN truth u O
 ERRORS = "SELECT lang, rank, v, score FROM (SELECT lang, v, round(variety, 6)::DOUBLE AS score, row_number() OVER (PARTITION BY lang ORDER BY variety DESC, v) AS rank FROM d1 WHERE (lang, v) NOT IN (SELECT (lang, v) FROM truth)) WHERE rank <= 10"
 query("error_table", twin(f"SELECT e.lang, rank, e.v, score, round(ratio, 6) AS other FROM ({ERRORS}) e LEFT JOIN m0 m ON e.lang = m.lang AND e.v = m.v"))(lambda s: evaluate.error_examples(_score(s.d1, "variety"), _score(s.m0, "ratio"), s.truth))
 query("error_typology", twin(f"""
-SELECT lang, CASE WHEN EXISTS (SELECT 1 FROM known a JOIN known b ON a.lang = b.lang WHERE a.lang = e.lang AND a.word || b.word = e.v) THEN 'compound' ELSE 'fragment' END AS kind, count(*) AS n
-FROM ({ERRORS.replace('<= 10', '<= 100')}) e GROUP BY ALL""".replace("FROM known a JOIN known b", "FROM (SELECT * FROM known WHERE length(word) < 4) a JOIN (SELECT * FROM known WHERE length(word) < 4) b")))(
+SELECT e.lang, CASE WHEN c.v IS NULL THEN 'fragment' ELSE 'compound' END AS kind, count(*) AS n FROM ({ERRORS.replace('<= 10', '<= 100')}) e LEFT JOIN (
+  SELECT DISTINCT lang, v FROM (SELECT a.lang, a.word || b.word AS v FROM short a JOIN short b ON a.lang = b.lang UNION ALL SELECT a.lang, a.word || b.word || c.word FROM short a JOIN short b ON a.lang = b.lang AND length(a.word || b.word) < 4 JOIN short c ON a.lang = c.lang AND length(a.word || b.word || c.word) <= 4)) c
+  ON e.lang = c.lang AND e.v = c.v GROUP BY ALL"""))(
     lambda s: evaluate.error_typology(evaluate.error_examples(_score(s.d1, "variety"), _score(s.m0, "ratio"), s.truth, 100), s.known)
 )
 _top = lambda scores: f"SELECT lang, v FROM (SELECT lang, v, row_number() OVER (PARTITION BY lang ORDER BY round(score, 6) DESC, v) AS r FROM ({scores})) WHERE r <= 200 AND (lang, v) NOT IN (SELECT (lang, v) FROM truth)"

@@ -23,6 +23,7 @@ SELECT lang, chars, n, gold, regexp_replace(regexp_replace(gold || ' ', '\p{L} '
 SELECT lang, word, n FROM (SELECT *, row_number() OVER (PARTITION BY lang ORDER BY n DESC, word) AS rank FROM words)
 WHERE rank > {lexicon.FREQUENT} AND length(word) BETWEEN 2 AND 4 AND substr(md5(word), 1, 1) IN ('0', '1', '2', '3')""",
     "known": "SELECT lang, word FROM words WHERE (lang, word) NOT IN (SELECT (lang, word) FROM holdout)",
+    "short": "SELECT lang, word FROM known WHERE length(word) < 4",
     "tests": """
 SELECT doc_id, sent_no, lang, source, chars, gold, n
 FROM (SELECT *, row_number() OVER (PARTITION BY source ORDER BY md5(doc_id || ':' || sent_no), doc_id, sent_no) AS rank FROM clauses WHERE n BETWEEN 4 AND 200)
@@ -49,11 +50,10 @@ SELECT lang, array_to_string(ws[i:i + r - 1], '') AS v, CASE WHEN i > 1 THEN ws[
 FROM (SELECT lang, ws, r, unnest(range(1, len(ws) - r + 2)) AS i FROM ws, (SELECT unnest([1, 2, 3, 4]) AS r) WHERE len(ws) >= r)""",
     "seeds": "SELECT DISTINCT lang, word AS v FROM (SELECT lang, unnest(string_split(gold, ' ')) AS word FROM tests) WHERE (lang, word) IN (SELECT (lang, word) FROM known)",
     "seed_pairs": "SELECT *, sum(t) OVER (PARTITION BY lang, v) AS f FROM (SELECT r.lang, r.v, wl, wr, count(*) AS t FROM runs r JOIN seeds s ON r.lang = s.lang AND r.v = s.v GROUP BY ALL)",
-    "frames": f"""
-SELECT lang, frame_id, wl AS w_l, wr AS w_r, n_matched
-FROM (SELECT *, row_number() OVER (PARTITION BY lang ORDER BY n_matched DESC, shares DESC, ts DESC, wl, wr) AS frame_id
-      FROM (SELECT lang, wl, wr, count(*) AS n_matched, sum((t * 1000000) // f) AS shares, sum(t) AS ts FROM seed_pairs WHERE t * {Q.denominator} >= f * {Q.numerator} GROUP BY lang, wl, wr))
-WHERE frame_id <= {evidence.FRAMES}""",
+    "ranked_pairs": f"""
+SELECT *, row_number() OVER (PARTITION BY lang ORDER BY n_matched DESC, shares DESC, ts DESC, wl, wr) AS frame_id
+FROM (SELECT lang, wl, wr, count(*) AS n_matched, sum((t * 1000000) // f) AS shares, sum(t) AS ts FROM seed_pairs WHERE t * {Q.denominator} >= f * {Q.numerator} GROUP BY lang, wl, wr)""",
+    "frames": f"SELECT lang, frame_id, wl AS w_l, wr AS w_r, n_matched FROM ranked_pairs WHERE frame_id <= {evidence.FRAMES}",
     "hits": "SELECT r.lang, r.v, wl, wr, count(*) AS t FROM runs r JOIN candidates c ON r.lang = c.lang AND r.v = c.v GROUP BY ALL",
     "aligned": "SELECT lang, v, sum(t)::BIGINT AS f FROM hits GROUP BY lang, v",
     "framed": "SELECT h.lang, h.v, frame_id, t, f FROM hits h JOIN frames x ON h.lang = x.lang AND wl = w_l AND wr = w_r JOIN aligned a ON h.lang = a.lang AND h.v = a.v",
@@ -136,7 +136,8 @@ FROM (SELECT tier, w.lang, w.v, lch, rch FROM (SELECT tier, lang, substr(chars,
     "ws_z": TABLES["ws"].replace("SELECT lang", "SELECT tier, lang").replace("FROM lists", "FROM lists JOIN tiers USING (doc_id)"),
     "runs_z": _by_tier(TABLES["runs"].replace("SELECT lang", "SELECT tier, lang"), "ws"),
     "seed_pairs_z": "SELECT *, sum(t) OVER (PARTITION BY tier, lang, v) AS f FROM (SELECT tier, r.lang, r.v, wl, wr, count(*) AS t FROM runs_z r JOIN seeds s ON r.lang = s.lang AND r.v = s.v GROUP BY ALL)",
-    "frames_z": _by_tier(TABLES["frames"], "seed_pairs").replace("SELECT lang", "SELECT tier, lang").replace("PARTITION BY lang", "PARTITION BY tier, lang").replace("GROUP BY lang", "GROUP BY tier, lang"),
+    "ranked_pairs_z": _by_tier(TABLES["ranked_pairs"], "seed_pairs").replace("SELECT lang", "SELECT tier, lang").replace("PARTITION BY lang", "PARTITION BY tier, lang").replace("GROUP BY lang", "GROUP BY tier, lang"),
+    "frames_z": _by_tier(TABLES["frames"], "ranked_pairs").replace("SELECT lang", "SELECT tier, lang"),
     "hits_z": "SELECT tier, r.lang, r.v, wl, wr, count(*) AS t FROM runs_z r JOIN candidates c ON r.lang = c.lang AND r.v = c.v GROUP BY ALL",
     "aligned_z": "SELECT tier, lang, v, sum(t)::BIGINT AS f FROM hits_z GROUP BY tier, lang, v",
     "d1_z": f"""
@@ -156,7 +157,7 @@ FROM (SELECT method, tier, lang, threshold, sum(n) OVER w AS retrieved, sum(h) O
 }
 
 #: The frame methods and their blend once more with the blanks as words.
-GOLD = ("runs", "seed_pairs", "frames", "hits", "aligned", "framed", "d1", "c0")
+GOLD = ("runs", "seed_pairs", "ranked_pairs", "frames", "hits", "aligned", "framed", "d1", "c0")
 TABLES["gold_ws"] = "SELECT lang, string_split(gold, ' ') AS ws FROM clauses"
 
 
