@@ -1,6 +1,7 @@
 """Operators on whole documents: decontamination, shards, surrogates, the pipeline."""
 
 import itertools
+import random
 import re
 
 import pytest
@@ -170,6 +171,31 @@ def test_shards_are_even_and_gapless(spark):
     assert sum(len(g) > 1 for g in groups.values()) <= 15
 
 
+@pytest.mark.parametrize("shards", [16, 7, 90])
+def test_every_cut_is_a_weighted_median(spark, shards, monkeypatch):
+    """Each cell of the tree against its sorted rows: the widest dimension, all lower rows on one side, and bytes as near as a row or a small group allows."""
+    monkeypatch.setattr(kd_shards, "WRITE_LEVELS", 2)
+    r = random.Random(shards)
+    rows = [(r.choice((1, 5, 40, 400)) + r.randrange(9), r.getrandbits(61), r.choice((3, 3, 3, 900, 70_000)), r.randrange(5000)) for _ in range(4000)]
+    meta = spark.createDataFrame(rows, "size long, tie long, a long, b long")
+    levels = kd_shards.build(meta, ["a", "b"], shards)
+    span = [max(x[2 + i] for x in rows) - min(x[2 + i] for x in rows) for i in (0, 1)]
+    cells = {0: rows}
+    for level in levels:
+        for c in level:
+            own = cells.pop(c.first)
+            spans = [(max(x[2 + i] for x in own) - min(x[2 + i] for x in own)) / span[i] for i in (0, 1)]
+            assert c.dim == spans.index(max(spans))
+            high = [x for x in own if (x[2 + c.dim], x[1]) >= (c.value, c.tie)]
+            low = [x for x in own if (x[2 + c.dim], x[1]) < (c.value, c.tie)]
+            total = sum(x[0] for x in own)
+            assert abs(sum(x[0] for x in low) - total * c.left / c.shards) <= max(409, kd_shards.GROUP * total)
+            cells[c.first], cells[c.first + c.left] = low, high
+    assert sorted(cells) == list(range(shards))
+    found = kd_shards.place(meta, levels, ["a", "b"]).groupBy("node").agg(F.sum("size").alias("n")).collect()
+    assert {x.node: x.n for x in found} == {k: sum(x[0] for x in v) for k, v in cells.items()}
+
+
 def test_shards_of_odd_tables(spark):
     assert kd_shards.assign(frame(spark, []), shards=16).count() == 0
     texts = ["same"] * 500 + [None, ""] + [f"t{i}" * (i % 7) for i in range(100)]
@@ -185,7 +211,7 @@ def test_shards_of_odd_tables(spark):
 
 
 def test_written_shards_hold_all_columns(spark, tmp_path):
-    docs = frame(spark, [f"text number {i} " * (i % 5 + 1) for i in range(60)]).drop("shard")
+    docs = frame(spark, [f"text number {i} " * (i % 5 + 1) for i in range(60)]).withColumn("tie", F.lit(1)).withColumn("node", F.lit(2))
     kd_shards.write_shards(docs, f"{tmp_path}/out", shards=4)
     back = spark.read.parquet(f"{tmp_path}/out")
     assert back.count() == 60 and {r.shard for r in back.select("shard").distinct().collect()} == {0, 1, 2, 3}

@@ -1,6 +1,6 @@
 """Sharding by a k-d tree: cells are split at weighted medians along their widest metadata dimension.
 
-DataFrame operations only. What comes to the driver is one histogram of fixed width a cell and pass.
+DataFrame operations only. What comes to the driver is one row a cell and pass.
 """
 
 from __future__ import annotations
@@ -12,13 +12,15 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
-from wordmine.functions.runtime import cut
+from wordmine.functions.runtime import cut, discard, written
 
 #: Bins of a histogram pass, and the share of a cell's bytes below which a bin is fine enough to be cut at its border.
 BINS, FINE = 4096, 0.0005
 #: Share of a cell's bytes up to which a group of equal texts is not cut, and the bits of the tie key that tell its rows apart.
 GROUP, GROUP_BITS = 0.02, 30
 TIE_BITS = 62
+#: Levels after which rows are written with the cells that they have come to.
+WRITE_LEVELS = 5
 
 
 def size_of(text: str = "text") -> Column:
@@ -47,15 +49,20 @@ def code(column: str) -> Column:
 
 @dataclass
 class Cell:
-    """A cell of the tree: ``shards`` of the result are below it; ``path`` are the sides taken, ``dim`` and the rest its own cut."""
+    """A cell of the tree: ``shards`` of the result from ``first`` on are below it, ``left`` of them on its lower side.
+
+    A row goes to the higher side if its value of dimension ``dim`` is over ``value``, or equal and its tie key ``tie`` or over.
+    """
 
     shards: int
     first: int
-    dim: int | None = None
+    dim: int = 0
     value: int = 0
     tie: int = 0
-    low: "Cell | None" = None
-    high: "Cell | None" = None
+
+    @property
+    def left(self) -> int:
+        return self.shards // 2
 
 
 @dataclass
@@ -74,93 +81,92 @@ class _Search:
     def width(self) -> int:
         return max(1, -(-(self.hi - self.lo + 1) // BINS))
 
-    def take(self, weights: dict[int, int]) -> None:
-        width = self.width()
-        for b in sorted(weights):
-            here = weights[b]
-            if self.below + here >= self.goal or b == max(weights):
-                start = self.lo + b * width
-                coarse = GROUP if self.on_ties and width <= 1 << GROUP_BITS + 8 else FINE
-                if width > 1 and here > coarse * self.total:
-                    self.lo, self.hi = start, min(self.hi, start + width - 1)
-                elif width == 1 and not self.on_ties and here > FINE * self.total:
-                    self.cell.value, self.on_ties = start, True
-                    self.lo, self.hi = 0, (1 << TIE_BITS) - 1
-                else:
-                    border = start + width if 2 * (self.goal - self.below) > here else start
-                    if self.on_ties:
-                        self.cell.tie = border
-                    else:
-                        self.cell.value = border
-                    self.done = True
-                return
-            self.below += here
-        self.done = True
-
-
-def goes_high(cell: Cell, dims: list[Column], tie: Column) -> Column:
-    dim = dims[cell.dim]
-    return (dim > cell.value) | ((dim == cell.value) & (tie >= cell.tie))
-
-
-def shard_expr(cell: Cell, dims: list[Column], tie: Column) -> Column:
-    """The shard of a row as one expression, so that data can be dealt out in the scan that reads them."""
-    if cell.dim is None:
-        return F.lit(cell.first)
-    return F.when(goes_high(cell, dims, tie), shard_expr(cell.high, dims, tie)).otherwise(shard_expr(cell.low, dims, tie))
-
-
-def build(meta: DataFrame, names: list[str], shards: int) -> Cell:
-    """The tree over ``meta(size, tie, <names>)``: each cell's shards are halved and its bytes split in that proportion.
+    def take(self, b: int, here: int, before: int) -> None:
+        """Goes on in bin ``b``, in which the goal is reached: its bytes, and those of the bins before it."""
+        width, start = self.width(), self.lo + b * self.width()
+        self.below += before
+        coarse = GROUP if self.on_ties and width <= 1 << GROUP_BITS + 8 else FINE
+        if width > 1 and here > coarse * self.total:
+            self.lo, self.hi = start, min(self.hi, start + width - 1)
+        elif width == 1 and not self.on_ties and here > FINE * self.total:
+            self.cell.value, self.on_ties = start, True
+            self.lo, self.hi = 0, (1 << TIE_BITS) - 1
+        else:
+            border = start + width if 2 * (self.goal - self.below) > here else start
+            if self.on_ties:
+                self.cell.tie = border
+            else:
+                self.cell.value = border
+            self.done = True
+
+
+def _of(names: list[str], which: str) -> Column:
+    """The dimension that a row's cell looks at."""
+    return reduce(lambda rest, i: F.when(F.col(which) == i, F.col(f"`{names[i]}`")).otherwise(rest), range(len(names)), F.lit(None).cast("long"))
+
+
+def descend(rows: DataFrame, cells: list[Cell], names: list[str]) -> DataFrame:
+    """``rows(node, tie, <names>, ...)`` one level further down; a node is named by its first shard.
+
+    The cells of a level, at most one a shard, are joined by broadcast.
+    """
+    table = rows.sparkSession.createDataFrame([(c.first, c.dim, c.value, c.tie, c.left) for c in cells], "c_first long, c_dim int, c_value long, c_tie long, c_left long")
+    value = _of(names, "c_dim")
+    high = (value > F.col("c_value")) | ((value == F.col("c_value")) & (F.col("tie") >= F.col("c_tie")))
+    joined = rows.join(F.broadcast(table), F.col("node") == F.col("c_first"), "left")
+    return joined.withColumn("node", F.col("node") + F.when(high, F.col("c_left")).otherwise(0)).drop("c_first", "c_dim", "c_value", "c_tie", "c_left")
+
+
+def place(rows: DataFrame, levels: list[list[Cell]], names: list[str]) -> DataFrame:
+    """``rows(tie, <names>, ...)`` with their ``node``, which at the leaves is the shard."""
+    return reduce(lambda found, cells: descend(found, cells, names), levels, rows.withColumn("node", F.lit(0).cast("long")))
+
+
+def _crossings(placed: DataFrame, searches: list[_Search], names: list[str]) -> dict[int, tuple[int, int, int]]:
+    """By node, the bin in which a search reaches its goal: its number, its bytes and those before. A row a node comes to the driver."""
+    rows = [(s.cell.first, s.cell.dim, s.on_ties, s.cell.value, s.lo, s.hi, s.width(), float(s.goal - s.below)) for s in searches]
+    table = placed.sparkSession.createDataFrame(rows, "s_first long, s_dim int, s_ties boolean, s_value long, s_lo long, s_hi long, s_width long, s_goal double")
+    own = _of(names, "s_dim")
+    at = F.when(F.col("s_ties"), F.col("tie")).otherwise(own)
+    inside = placed.join(F.broadcast(table), F.col("node") == F.col("s_first")).withColumn("at", at).where(F.col("at").between(F.col("s_lo"), F.col("s_hi")) & (~F.col("s_ties") | (own == F.col("s_value"))))
+    bins = inside.groupBy("node", F.expr("(at - s_lo) div s_width").alias("bin")).agg(F.sum("size").alias("w"), F.max("s_goal").alias("goal"))
+    upto = bins.withColumn("before", F.sum("w").over(Window.partitionBy("node").orderBy("bin")) - F.col("w"))
+    found = upto.where(F.col("before") < F.col("goal")).groupBy("node").agg(F.max(F.struct("bin", "w", "before")).alias("m"))
+    return {r.node: (r.m.bin, r.m.w, r.m.before) for r in found.collect()}
+
+
+def build(meta: DataFrame, names: list[str], shards: int) -> list[list[Cell]]:
+    """The tree over ``meta(size, tie, <names>)``, level by level: each cell's shards are halved and its bytes split in that proportion.
 
     The widest dimension is the one whose values span most of their range over the whole table. A level takes a few
-    passes over the narrow table, each one histogram for all cells of the level.
+    passes over the narrow table, each one histogram for all its cells; the driver gets a row a cell.
     """
-    root = Cell(shards, 0)
-    dims, tie = [F.col(n) for n in names], F.col("tie")
     whole = meta.agg(*[F.min(n).alias(f"lo{i}") for i, n in enumerate(names)], *[F.max(n).alias(f"hi{i}") for i, n in enumerate(names)]).first()
-    level = [root]
+    placed, levels, level = meta.withColumn("node", F.lit(0).cast("long")), [], [Cell(shards, 0)]
+    kept = None
     while level := [c for c in level if c.shards > 1]:
-        node = _node_expr(root, {id(c): k for k, c in enumerate(level)}, dims, tie)
-        placed = meta.withColumn("node", node).where(F.col("node").isNotNull())
         stats = {r.node: r for r in placed.groupBy("node").agg(F.sum("size").alias("total"), *[f(n).alias(f"{k}{i}") for i, n in enumerate(names) for k, f in (("lo", F.min), ("hi", F.max))]).collect()}
-        searches: dict[int, _Search] = {}
-        for k, c in enumerate(level):
-            r = stats.get(k)
+        searches = {}
+        for c in level:
+            r = stats.get(c.first)
             if r is not None:
                 spans = [(r[f"hi{i}"] - r[f"lo{i}"]) / max(1, whole[f"hi{i}"] - whole[f"lo{i}"]) for i in range(len(names))]
                 c.dim = max(range(len(names)), key=lambda i: spans[i])
-                searches[k] = _Search(c, r.total, r.total * (c.shards // 2) / c.shards, r[f"lo{c.dim}"], r[f"hi{c.dim}"])
-            else:
-                c.dim = 0
-        while open_now := {k: s for k, s in searches.items() if not s.done}:
-            branch = None
-            for k, s in open_now.items():
-                value = tie if s.on_ties else dims[s.cell.dim]
-                inside = (F.col("node") == k) & value.between(s.lo, s.hi)
-                if s.on_ties:
-                    inside = inside & (dims[s.cell.dim] == s.cell.value)
-                column = "tie" if s.on_ties else f"`{names[s.cell.dim]}`"
-                bin_of = F.struct(F.lit(k).alias("k"), F.expr(f"({column} - ({s.lo}L)) div {s.width()}L").alias("b"))
-                branch = F.when(inside, bin_of) if branch is None else branch.when(inside, bin_of)
-            found = placed.select(branch.alias("at"), "size").where(F.col("at").isNotNull()).groupBy("at").agg(F.sum("size").alias("w")).collect()
-            for k, s in open_now.items():
-                s.take({r["at"]["b"]: r.w for r in found if r["at"]["k"] == k})
-        below = []
-        for c in level:
-            left = c.shards // 2
-            c.low, c.high = Cell(left, c.first), Cell(c.shards - left, c.first + left)
-            below += [c.low, c.high]
-        level = below
-    return root
-
-
-def _node_expr(root: Cell, numbers: dict[int, int], dims: list[Column], tie: Column) -> Column:
-    if id(root) in numbers:
-        return F.lit(numbers[id(root)])
-    if root.dim is None:
-        return F.lit(None).cast("int")
-    return F.when(goes_high(root, dims, tie), _node_expr(root.high, numbers, dims, tie)).otherwise(_node_expr(root.low, numbers, dims, tie))
+                searches[c.first] = _Search(c, r.total, r.total * c.left / c.shards, r[f"lo{c.dim}"], r[f"hi{c.dim}"])
+        while searches:
+            found = _crossings(placed, list(searches.values()), names)
+            for k, s in searches.items():
+                s.take(*found[k])
+            searches = {k: s for k, s in searches.items() if not s.done}
+        levels.append(level)
+        placed = descend(placed, level, names)
+        if len(levels) % WRITE_LEVELS == 0:
+            last, kept = kept, written(placed, "cells")
+            placed = kept
+            if last is not None:
+                discard(last)
+        level = [x for c in level for x in (Cell(c.left, c.first), Cell(c.shards - c.left, c.first + c.left))]
+    return levels
 
 
 def _dimensions(docs: DataFrame, dims: dict[str, Column] | None) -> dict[str, Column]:
@@ -175,7 +181,7 @@ def assign(docs: DataFrame, shards: int | None = None, target_bytes: int | None
 
     Law ``bytes``: shards get near-equal bytes. Either ``shards`` is given, or cells are split until each has at most
     ``target_bytes`` on average. Dimensions are language, size and non-ASCII bytes, or ``dims`` over the columns of
-    ``docs``; those here are the same for equal texts. Rows that no dimension tells apart are split between texts, equal texts staying
+    ``docs``; those here are the same for equal texts of one language. Rows that no dimension tells apart are split between texts, equal texts staying
     together unless a cut falls among them (at most one group a cut). Rows equal in every respect can't be told apart
     and share a shard. Slots number a shard's rows from 0 without gaps, in runs of about ``rows_per_run`` rows that are
     numbered apart and shifted by the sizes of the runs before. Null texts count as empty; null metadata is a value of
@@ -187,9 +193,8 @@ def assign(docs: DataFrame, shards: int | None = None, target_bytes: int | None
     rows, total = meta.agg(F.count("*"), F.coalesce(F.sum("size"), F.lit(0))).first()
     shards = shards or max(1, -(-total // target_bytes))
     names = list(wanted)
-    tree = build(meta, names, shards)
     runs = max(1, rows // shards // rows_per_run)
-    placed = meta.select("doc_id", "size", "text_crc32", shard_expr(tree, [F.col(n) for n in names], F.col("tie")).cast("int").alias("shard"), F.pmod(F.xxhash64("doc_id", "text_crc32"), F.lit(runs)).alias("run"))
+    placed = place(meta, build(meta, names, shards), names).select("doc_id", "size", "text_crc32", F.col("node").cast("int").alias("shard"), F.pmod(F.xxhash64("doc_id", "text_crc32"), F.lit(runs)).alias("run"))
     sizes = placed.groupBy("shard", "run").agg(F.count("*").alias("n"))
     before = sizes.select(F.col("shard").alias("s"), F.col("run").alias("r"), (F.sum("n").over(Window.partitionBy("shard").orderBy("run")) - F.col("n")).alias("shift"))
     numbered = placed.withColumn("k", F.row_number().over(Window.partitionBy("shard", "run").orderBy("doc_id", "text_crc32", "size")))
@@ -198,15 +203,17 @@ def assign(docs: DataFrame, shards: int | None = None, target_bytes: int | None
 
 
 def write_shards(docs: DataFrame, path: str, shards: int | None = None, target_bytes: int | None = None) -> None:
-    """Writes all columns of ``docs`` as Parquet under ``path/shard=N``: the tree is an expression, so no join and no second shuffle."""
+    """Writes all columns of ``docs`` as Parquet under ``path/shard=N``: rows find their shard by broadcast joins, so they aren't shuffled.
+
+    A column ``shard`` of ``docs`` gives way to the new one.
+    """
     wanted = {"dim_lang": code("lang")} if "lang" in docs.columns else {}
     wanted |= {"dim_size": size_of(), "dim_wide": wide_of()}
-    meta = cut(docs.select(size_of().alias("size"), tie_key("text", "doc_id").alias("tie"), *[c.alias(n) for n, c in wanted.items()]))
+    at = {n: f"kd_{n}" for n in ("size", "tie", *wanted)}
+    columns = {at["size"]: size_of(), at["tie"]: tie_key("text", "doc_id")} | {at[n]: c for n, c in wanted.items()}
+    meta = cut(docs.select(*[c.alias(n) for n, c in columns.items()]).withColumnsRenamed({at["size"]: "size", at["tie"]: "tie"}))
     total = meta.agg(F.coalesce(F.sum("size"), F.lit(0))).first()[0]
-    tree = build(meta, list(wanted), shards or max(1, -(-total // target_bytes)))
-    where = shard_expr(tree, list(wanted.values()), tie_key("text", "doc_id"))
-    docs.withColumn("shard", where).write.partitionBy("shard").parquet(path)
-
-
-def leaves(cell: Cell) -> list[Cell]:
-    return [cell] if cell.dim is None else reduce(lambda a, b: a + b, (leaves(c) for c in (cell.low, cell.high)))
+    names = [at[n] for n in wanted]
+    levels = build(meta, names, shards or max(1, -(-total // target_bytes)))
+    rows = docs.select(F.struct(*[c for c in docs.columns if c != "shard"]).alias("row"), columns[at["tie"]].alias("tie"), *[columns[n].alias(n) for n in names])
+    place(rows, levels, names).select("row.*", F.col("node").cast("int").alias("shard")).write.partitionBy("shard").parquet(path)
