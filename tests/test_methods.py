@@ -8,7 +8,7 @@ import numpy as np
 import pytest
 from pyspark.sql import functions as F
 
-from wordmine import registry, surface
+from wordmine import registry, sql, surface
 from wordmine.operators import evaluate, evidence, lexicon, occurrences, tagger
 from wordmine.plans.choose import choose, open_vocabulary
 from wordmine.sources import corpus
@@ -338,6 +338,37 @@ def test_asof_sees_equal_times(spark):
     assert {r.id: r.last_x for r in surface.asof(left, right, "u", "at", "x").collect()} == {1: "b", 2: None, 3: None}
 
 
+def test_the_methods_from_sql(spark, setup, tmp_path):
+    some = setup.pieces.where("lang = 'fr' and length(chars) < 40").limit(50)
+    rows = spark.createDataFrame([*some.select("lang", "chars").collect(), ("xx", "abc"), ("fr", None), ("fr", "")], "lang string, chars string")
+    rows.createOrReplaceTempView("clauses_in")
+    sql.register_functions(spark, setup.weights)
+    got = {(r.lang, r.chars): r.conf for r in spark.sql("SELECT lang, chars, boundary_conf(lang, chars) AS conf FROM clauses_in").collect()}
+    want = {(r.lang, r.chars): r.conf for r in tagger.boundary_confidence(rows, setup.weights).collect()}
+    assert {k: list(v) for k, v in got.items()} == {k: list(v) for k, v in want.items()}
+    spans = spark.sql("SELECT c.lang, c.chars, s.start, s.word FROM clauses_in c, LATERAL word_spans(c.lang, c.chars) s").collect()
+    words = {}
+    for r in sorted(spans, key=lambda r: (r.lang, r.chars, r.start)):
+        words.setdefault((r.lang, r.chars), []).append(r.word)
+    cut = {(r.lang, r.words.replace(" ", "")): r.words.split(" ") for r in tagger.segmented(rows, setup.weights).where("words <> ''").collect()}
+    assert words == cut
+    m, d = [spark.createDataFrame([("x", v, s) for v, s in part], "lang string, v string, score double") for part in ([("a", 0.5), ("b", 0.1)], [("a", 3.0), ("c", 9.0)])]
+    sql.register_scores(spark, m1=m, d1=d)
+    assert {(r.v, r.s) for r in spark.sql("SELECT v, 50 * coalesce(m1, 0) + 0.8 * coalesce(d1, 0) AS s FROM word_scores").collect()} == {("a", 27.4), ("b", 5.0), ("c", 7.2)}
+    sql.write_scores(m, f"{tmp_path}/scores")
+    assert spark.read.parquet(f"{tmp_path}/scores").where("lang = 'x'").count() == 2
+    for name, frame in (("scores_m", m), ("scores_d", d)):
+        sql.save_bucketed(frame, name, 4, f"{tmp_path}/{name}")
+    spark.conf.set("spark.sql.autoBroadcastJoinThreshold", -1)
+    try:
+        joined = spark.table("scores_m").join(spark.table("scores_d"), ["lang", "v"])
+        assert joined.count() == 1 and "Exchange hashpartitioning" not in joined._jdf.queryExecution().executedPlan().toString()
+    finally:
+        spark.conf.unset("spark.sql.autoBroadcastJoinThreshold")
+        spark.sql("DROP TABLE scores_m")
+        spark.sql("DROP TABLE scores_d")
+
+
 def test_models_are_saved_and_loaded(spark, tmp_path):
     weights = spark.createDataFrame([("x", 1, "a", "B", 3), ("x", tagger.BIGRAM, "-", "S", -2)], tagger.WEIGHTS)
     tagger.save_model(weights, f"{tmp_path}/m")

@@ -261,7 +261,7 @@ def decode(texts: list[str], model: Model, cells: int = 1 << 19) -> tuple[list[n
     return np.split(conf, cuts), ["".join(x) for x in np.split(np.array(list(TAGS))[tags], cuts)]
 
 
-def _decoded(batch: pa.RecordBatch, at_lang: int, at_chars: int, models: dict[str, Model], path: bool = False) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray | None, np.ndarray]:
+def decoded(batch: pa.RecordBatch, at_lang: int, at_chars: int, models: dict[str, Model], path: bool = False) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray | None, np.ndarray]:
     """Letters, sizes, confidence, tags and language (a number, -1: null) of all clauses of a batch."""
     points, lengths = points_of(batch.column(at_chars))
     coded = batch.column(at_lang).dictionary_encode()
@@ -278,7 +278,7 @@ def _decoded(batch: pa.RecordBatch, at_lang: int, at_chars: int, models: dict[st
     return points, lengths, conf, tags, np.array(names + [None], object)[which]
 
 
-def _share(weights: DataFrame):
+def share(weights: DataFrame):
     """Models of all languages, broadcast: bounded by the features of a training sample or the alphabets' squares."""
     spark = weights.sparkSession
     ship(spark)
@@ -290,14 +290,14 @@ def boundary_confidence(pieces: DataFrame, weights: DataFrame, tag_path: bool =
 
     One Arrow stage on top of the scan, nothing shuffled. A language without weights has confidence 0 everywhere.
     """
-    shared, kept = _share(weights), pieces.columns
+    shared, kept = share(weights), pieces.columns
     at = kept.index("lang"), kept.index("chars")
     extra = [T.StructField("conf", T.ArrayType(T.LongType()))] + ([T.StructField("path", T.StringType())] if tag_path else [])
     names = [*kept, *(f.name for f in extra)]
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            _, lengths, conf, tags, _ = _decoded(batch, *at, shared.value, tag_path)
+            _, lengths, conf, tags, _ = decoded(batch, *at, shared.value, tag_path)
             offsets = pa.array(np.concatenate([[0], np.cumsum(lengths)]).astype(np.int32))
             more = [pa.StringArray.from_buffers(len(lengths), offsets.buffers()[1], pa.py_buffer(np.frombuffer(TAGS.encode(), np.uint8)[tags].tobytes()))] if tag_path else []
             yield pa.RecordBatch.from_arrays([*batch.columns, pa.ListArray.from_arrays(offsets, pa.array(conf)), *more], names=names)
@@ -307,11 +307,11 @@ def boundary_confidence(pieces: DataFrame, weights: DataFrame, tag_path: bool =
 
 def segmented(pieces: DataFrame, weights: DataFrame) -> DataFrame:
     """``(lang, words)``: the letters with a blank wherever the confidence is positive; little more than the letters leaves the stage."""
-    shared, plain = _share(weights), pieces.select("lang", "chars")
+    shared, plain = share(weights), pieces.select("lang", "chars")
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            points, lengths, conf, _, _ = _decoded(batch, 0, 1, shared.value)
+            points, lengths, conf, _, _ = decoded(batch, 0, 1, shared.value)
             ends = np.cumsum(lengths)
             blank = conf > 0
             blank[ends[lengths > 0] - 1] = False
@@ -375,7 +375,7 @@ def counted(pieces: DataFrame, weights: DataFrame, strings: DataFrame, threshold
     and task. The strings are broadcast: for numbers of them that have been checked.
     """
     ship(pieces.sparkSession)
-    shared, plain = _share(weights), pieces.select("lang", "chars")
+    shared, plain = share(weights), pieces.select("lang", "chars")
     listed = pieces.sparkSession.sparkContext.broadcast({lang: _Strings(sorted(part["v"])) for lang, part in strings.select("lang", "v").distinct().toPandas().groupby("lang")})
     columns = ["sf", "wf", "f", *(f"gwf_{th}" for th in thresholds)]
     edge = 1 << 40
@@ -383,7 +383,7 @@ def counted(pieces: DataFrame, weights: DataFrame, strings: DataFrame, threshold
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         sums = {lang: np.zeros((len(columns), len(s.strings)), np.int64) for lang, s in listed.value.items()}
         for batch in batches:
-            points, lengths, conf, _, langs = _decoded(batch, 0, 1, shared.value)
+            points, lengths, conf, _, langs = decoded(batch, 0, 1, shared.value)
             starts = np.cumsum(lengths) - lengths
             for lang, wanted in listed.value.items():
                 rows = np.flatnonzero(langs == lang)
