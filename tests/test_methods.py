@@ -126,6 +126,14 @@ def test_counts_in_the_decoder_equal_counts_of_rows(spark, setup):
     assert cut.exceptAll(words).count() == 0 and words.exceptAll(cut).count() == 0
 
 
+def test_features_counted_in_batches_equal_rows(spark, setup):
+    odd = spark.createDataFrame([("x", "", ""), (None, "ab", "BE"), ("é", "a漢_", "BMS")], "lang string, chars string, tags string")
+    some = setup.training.where("lang = 'fr'").select("lang", "chars", "tags").limit(400).union(odd)
+    want = tagger.feature_rows(some).groupBy("lang", "template", "key", "tag").agg(F.count("*").alias("n"))
+    got = tagger.feature_counts(some)
+    assert got.exceptAll(want).count() == 0 and want.exceptAll(got).count() == 0 and got.count() > 500
+
+
 TWO = [("x", "abcab", "ab c ab"), ("x", "cab", "c ab")]
 
 

@@ -24,6 +24,8 @@ BIGRAM = len(TEMPLATES)
 PAD = "_"
 #: Fixed-point units of a weight of one.
 SCALE = 100
+#: Distinct features that a task gathers before it hands them on.
+GATHER = 1_000_000
 #: Rows up to which a lookup by letters is a dense table.
 DENSE_ROWS = 1 << 22
 #: The perceptron sees at most so many letters a language.
@@ -36,7 +38,8 @@ def feature_rows(pieces: DataFrame, each_letter: bool = False) -> DataFrame:
 
     ``each_letter``: ``(lang, keys, tag)``, a row a letter with its features of letters as "template:key".
     """
-    letters, tags = F.split(F.concat(F.lit(PAD * 2), F.col("chars"), F.lit(PAD * 2)), ""), F.split("tags", "")
+    split = pieces.where("chars <> ''").select("lang", F.split(F.concat(F.lit(PAD * 2), F.col("chars"), F.lit(PAD * 2)), "").alias("letters"), F.split("tags", "").alias("own_tags"))
+    letters, tags = F.col("letters"), F.col("own_tags")
 
     def at(i):
         own = F.get(tags, i)
@@ -48,13 +51,67 @@ def feature_rows(pieces: DataFrame, each_letter: bool = False) -> DataFrame:
     if each_letter:
         named = lambda x: F.concat(x["template"].cast("string"), F.lit(":"), x["key"])
         letter = F.transform(places, lambda i: F.struct(F.transform(F.slice(at(i), 1, BIGRAM), named).alias("keys"), F.get(tags, i).alias("tag")))
-        return pieces.where("chars <> ''").select("lang", F.inline(letter))
+        return split.select("lang", F.inline(letter))
     rows = F.inline(F.flatten(F.transform(places, at)))
-    return pieces.where("chars <> ''").select("lang", rows)
+    return split.select("lang", rows)
 
 
 def feature_counts(pieces: DataFrame) -> DataFrame:
-    return feature_rows(pieces).groupBy("lang", "template", "key", "tag").agg(F.count("*").alias("n"))
+    """``(lang, template, key, tag, n)``: how often each feature stands with each tag; counted in the batch, so a row a feature and task is shuffled."""
+    ship(pieces.sparkSession)
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        sums: dict[tuple[str | None, int], dict[tuple[str, str], int]] = {}
+        for batch in batches:
+            points, lengths = points_of(batch.column(1))
+            tags = np.searchsorted(np.sort([ord(g) for g in TAGS]), points_of(batch.column(2))[0])
+            coded = batch.column(0).dictionary_encode()
+            names, which = coded.dictionary.to_pylist(), coded.indices.fill_null(-1).to_numpy(zero_copy_only=False)
+            starts = np.cumsum(lengths) - lengths
+            for k in np.unique(which).tolist():
+                rows = np.flatnonzero((which == k) & (lengths > 0))
+                letters, size = runs_of(starts[rows], lengths[rows]), lengths[rows]
+                distinct, code = np.unique(np.append(points[letters], ord(PAD)), return_inverse=True)
+                padded = np.full(int((size + 4).sum()), code[-1], np.int64)
+                inner = runs_of(np.cumsum(size + 4) - size - 2, size)
+                padded[inner] = code[:-1]
+                own = tags[letters]
+                spelled = [chr(p) for p in distinct.tolist()]
+                before = np.append(0, own[:-1] + 1)
+                before[(np.cumsum(size) - size)] = 0
+                order = "".join(sorted(TAGS))
+                for t, offsets in enumerate([*TEMPLATES, None]):
+                    base = len(distinct)
+                    if offsets is None:
+                        at = before
+                    else:
+                        at = padded[inner + offsets[0]]
+                        for o in offsets[1:]:
+                            at = at * base + padded[inner + o]
+                    keys, n = np.unique(at * 4 + own, return_counts=True)
+                    total = sums.setdefault((names[k] if k >= 0 else None, t), {})
+                    for key, x in zip(keys.tolist(), n.tolist(), strict=True):
+                        key, g = divmod(key, 4)
+                        if offsets is None:
+                            name = f"-{order}"[key]
+                        else:
+                            name = spelled[key] if len(offsets) == 1 else spelled[key // base] + spelled[key % base]
+                        total[name, order[g]] = total.get((name, order[g]), 0) + x
+            if sum(map(len, sums.values())) > GATHER:
+                yield from _feature_batches(sums)
+                sums = {}
+        yield from _feature_batches(sums)
+
+    plain = pieces.where("chars <> ''").select("lang", "chars", "tags")
+    partial = plain.mapInArrow(run, "lang string, template int, key string, tag string, n long")
+    return partial.groupBy("lang", "template", "key", "tag").agg(F.sum("n").alias("n"))
+
+
+def _feature_batches(sums: dict) -> Iterator[pa.RecordBatch]:
+    for (lang, t), total in sums.items():
+        rows = len(total)
+        keys, tags = zip(*total, strict=True) if rows else ((), ())
+        yield pa.RecordBatch.from_arrays([pa.array([lang] * rows, pa.string()), pa.array([t] * rows, pa.int32()), pa.array(keys, pa.string()), pa.array(tags, pa.string()), pa.array(list(total.values()), pa.int64())], names=["lang", "template", "key", "tag", "n"])
 
 
 def count_weights(counts: DataFrame, scale: int = SCALE, damp: float = 0.4) -> DataFrame:
