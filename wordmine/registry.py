@@ -312,6 +312,16 @@ query("segment_prf_perceptron")(lambda s: _prf(s, s.perceptron))
 query("segment_prf_local")(lambda s: _prf(s, cut(tagger.train_local(s.clean_training, letters=60_000))))
 query("word_ratio_perceptron")(lambda s: evidence.word_ratio(s.p_counters))
 query("tolerant_ratio_perceptron")(lambda s: evidence.tolerant_word_ratio(s.p_counters, TOLERATED))
+query("curves_perceptron")(lambda s: _perceptron_curves(s))
+
+
+def _perceptron_curves(s: Setup) -> DataFrame:
+    """The ratios' curves in short, by the averaged perceptron."""
+    counters = cut(s.p_counters)
+    ratios = {"m0": evidence.word_ratio(counters), "m1": evidence.tolerant_word_ratio(counters, TOLERATED)}
+    return evaluate.pr_summary(_union([evaluate.pr_curve(_score(r, "ratio"), s.truth, method=name) for name, r in ratios.items()]))
+
+
 query("definition_agreement")(lambda s: tagger.agreement(tagger.boundary_confidence(s.pieces, s.weights, tag_path=True)))
 query("word_ratio", twin("SELECT lang, v, sf, wf, wf / sf AS ratio FROM t_counters"))(lambda s: evidence.word_ratio(s.t_counters))
 query("tolerant_ratio", twin(f"SELECT lang, v, sf, gwf_{TOLERATED} AS gwf, gwf_{TOLERATED} / sf AS ratio FROM t_counters"))(lambda s: evidence.tolerant_word_ratio(s.t_counters, TOLERATED))
