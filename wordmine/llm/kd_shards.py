@@ -5,6 +5,7 @@ DataFrame operations only. What comes to the driver is one row a cell and pass.
 
 from __future__ import annotations
 
+import json
 from dataclasses import dataclass, field
 from functools import reduce
 
@@ -100,6 +101,14 @@ class _Search:
             self.done = True
 
 
+def _table(rows: DataFrame, values: list[tuple], fields: str) -> DataFrame:
+    """A small table of whole numbers and the like from a literal, read by the JVM."""
+    names = [f.split()[0] for f in fields.split(", ")]
+    literal = json.dumps([dict(zip(names, v, strict=True)) for v in values])
+    schema = f"array<struct<{fields.replace(', ', ',').replace(' ', ':')}>>"
+    return rows.sparkSession.range(1).select(F.inline(F.from_json(F.lit(literal), schema)))
+
+
 def _of(names: list[str], which: str) -> Column:
     """The dimension that a row's cell looks at."""
     return reduce(lambda rest, i: F.when(F.col(which) == i, F.col(f"`{names[i]}`")).otherwise(rest), range(len(names)), F.lit(None).cast("long"))
@@ -110,7 +119,7 @@ def descend(rows: DataFrame, cells: list[Cell], names: list[str]) -> DataFrame:
 
     The cells of a level, at most one a shard, are joined by broadcast.
     """
-    table = rows.sparkSession.createDataFrame([(c.first, c.dim, c.value, c.tie, c.left) for c in cells], "c_first long, c_dim int, c_value long, c_tie long, c_left long")
+    table = _table(rows, [(c.first, c.dim, c.value, c.tie, c.left) for c in cells], "c_first bigint, c_dim int, c_value bigint, c_tie bigint, c_left bigint")
     value = _of(names, "c_dim")
     high = (value > F.col("c_value")) | ((value == F.col("c_value")) & (F.col("tie") >= F.col("c_tie")))
     joined = rows.join(F.broadcast(table), F.col("node") == F.col("c_first"), "left")
@@ -125,7 +134,7 @@ def place(rows: DataFrame, levels: list[list[Cell]], names: list[str]) -> DataFr
 def _crossings(placed: DataFrame, searches: list[_Search], names: list[str]) -> dict[int, tuple[int, int, int]]:
     """By node, the bin in which a search reaches its goal: its number, its bytes and those before. A row a node comes to the driver."""
     rows = [(s.cell.first, s.cell.dim, s.on_ties, s.cell.value, s.lo, s.hi, s.width(), float(s.goal - s.below)) for s in searches]
-    table = placed.sparkSession.createDataFrame(rows, "s_first long, s_dim int, s_ties boolean, s_value long, s_lo long, s_hi long, s_width long, s_goal double")
+    table = _table(placed, rows, "s_first bigint, s_dim int, s_ties boolean, s_value bigint, s_lo bigint, s_hi bigint, s_width bigint, s_goal double")
     own = _of(names, "s_dim")
     at = F.when(F.col("s_ties"), F.col("tie")).otherwise(own)
     inside = placed.join(F.broadcast(table), F.col("node") == F.col("s_first")).withColumn("at", at).where(F.col("at").between(F.col("s_lo"), F.col("s_hi")) & (~F.col("s_ties") | (own == F.col("s_value"))))
