@@ -392,3 +392,22 @@ def test_null_and_empty_documents(spark):
     assert [r.chars for r in corpus.clauses(docs).collect()] == ["abcdab"]
     empty = registry.Setup(spark, SF, docs.where("false"))
     assert empty.m0.count() == 0 and empty.d1.count() == 0 and empty.frames.count() == 0 and empty.decoded.count() == 0
+
+
+def test_runs_counted_in_the_scan_are_those_of_the_join(spark):
+    """Also where a clause ends beside another, strings overlap, letters are of several bytes, or a language or text is null."""
+    rows = [("x", "a b ab c"), ("x", "ab c"), ("x", "c"), ("y", "a b é ça"), ("y", "éça b a"), (None, "a b"), ("x", None), ("z", "a b"), ("x", "a b ab c"), ("x", "")]
+    texts = spark.createDataFrame(rows, "lang string, words string").repartition(3)
+    strings = spark.createDataFrame([("x", "ab"), ("x", "abab"), ("x", "abc"), ("x", "c"), ("x", "ababc"), ("y", "éça"), ("y", "ab"), ("y", "b"), (None, "ab"), ("w", "a")], "lang string, v string")
+    found = occurrences.run_counts(texts, strings)
+    runs = occurrences.word_runs(texts.where("words is not null").select("lang", F.split("words", " ").alias("ws")), lengths=None)
+    pairs = lambda x: sorted(tuple(r) for r in evidence.pair_counts(x, strings).select("lang", "v", "wl", "wr", "t", "f").collect())
+    assert pairs(found) == pairs(runs) and len(pairs(found)) > 12
+    assert occurrences.run_counts(texts, strings.where("false")).count() == 0
+
+
+def test_words_are_decoded_once_for_frames_and_their_counts(spark):
+    """What frames and vectors read is written words: no plan behind them decodes again."""
+    s = registry.Setup(spark, SF)
+    assert s.tagger_texts.inputFiles() != s.docs.inputFiles()
+    assert s.vectors.count() > 0 and "documents" not in s.runs._jdf.queryExecution().toString()

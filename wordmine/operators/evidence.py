@@ -60,16 +60,21 @@ def _strings(strings: DataFrame, broadcast: bool | None) -> DataFrame:
     return small(wanted) if broadcast is None else F.broadcast(wanted) if broadcast else wanted
 
 
+def _hits(runs: DataFrame, strings: DataFrame, broadcast: bool | None) -> DataFrame:
+    """``runs`` that are one of ``strings``, with how often (``t``); ``occurrences.run_counts`` has looked for them already."""
+    return runs if "t" in runs.columns else runs.join(_strings(strings, broadcast), ["lang", "v"]).withColumn("t", F.lit(1).cast("long"))
+
+
 def pair_counts(runs: DataFrame, strings: DataFrame, sides: str = "both", broadcast: bool | None = None) -> DataFrame:
     """``(lang, v, wl, wr, t, f)``: how often each pair of words surrounds each string, and the string's count of aligned places.
 
     ``f`` is the sum over a string's pairs. ``broadcast``: whether the strings are known to be few; they are counted if not said.
     """
     keys = {"both": ["wl", "wr"], "left": ["wl"], "right": ["wr"]}[sides]
-    hit = runs.join(_strings(strings, broadcast), ["lang", "v"])
-    counts = hit.groupBy("lang", "v", *keys).agg(F.count("*").alias("t"))
-    total = counts.groupBy("lang", "v").agg(F.sum("t").alias("f"))
-    return counts.join(total, ["lang", "v"])
+    # counted and summed where all of a string's pairs are, after one shuffle
+    hit = _hits(runs, strings, broadcast).select("lang", "v", *keys, "t").repartition("lang", "v")
+    counts = hit.groupBy("lang", "v", *keys).agg(F.sum("t").alias("t"))
+    return counts.withColumn("f", F.sum("t").over(Window.partitionBy("lang", "v")))
 
 
 def induce_frames(pairs: DataFrame, m: int = FRAMES, th: str = FRAME_SHARE, strict: bool = False) -> DataFrame:
@@ -90,21 +95,20 @@ def frame_counts(runs: DataFrame, strings: DataFrame, frames: DataFrame, m: int
 
     ``f`` counts all aligned places, in a frame or not.
     """
-    hit = runs.join(_strings(strings, broadcast), ["lang", "v"])
+    hit = _hits(runs, strings, broadcast)
     ids = frames.select("lang", F.col("w_l").alias("wl"), F.col("w_r").alias("wr"), "frame_id")
     placed = hit.join(F.broadcast(ids), ["lang", "wl", "wr"], "left")
-    sums = [F.sum(F.when(F.col("frame_id") == k, 1).otherwise(0)).alias(f"t{k}") for k in range(1, m + 1)]
-    wide = placed.groupBy("lang", "v").agg(F.count("*").alias("f"), *sums)
+    sums = [F.sum(F.when(F.col("frame_id") == k, F.col("t")).otherwise(0)).alias(f"t{k}") for k in range(1, m + 1)]
+    wide = placed.groupBy("lang", "v").agg(F.sum("t").alias("f"), *sums)
     return wide.select("lang", "v", "f", F.array(*[f"t{k}" for k in range(1, m + 1)]).alias("t"))
 
 
 def frame_rows(runs: DataFrame, strings: DataFrame, frames: DataFrame, broadcast: bool | None = None) -> DataFrame:
     """``(lang, v, frame_id, t, f)`` in long form, for many frames."""
-    hit = runs.join(_strings(strings, broadcast), ["lang", "v"])
+    hit = _hits(runs, strings, broadcast)
     ids = frames.select("lang", F.col("w_l").alias("wl"), F.col("w_r").alias("wr"), "frame_id")
-    counts = hit.join(F.broadcast(ids), ["lang", "wl", "wr"], "left").groupBy("lang", "v", "frame_id").agg(F.count("*").alias("t"))
-    total = counts.groupBy("lang", "v").agg(F.sum("t").alias("f"))
-    return counts.where("frame_id is not null").join(total, ["lang", "v"])
+    counts = hit.join(F.broadcast(ids), ["lang", "wl", "wr"], "left").groupBy("lang", "v", "frame_id").agg(F.sum("t").alias("t"))
+    return counts.withColumn("f", F.sum("t").over(Window.partitionBy("lang", "v"))).where("frame_id is not null")
 
 
 def frame_variety(counts: DataFrame, strings: DataFrame, th: str = FRAME_SHARE, strict: bool = False) -> DataFrame:

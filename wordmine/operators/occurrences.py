@@ -2,10 +2,15 @@
 
 from __future__ import annotations
 
+from collections.abc import Iterator
+
+import numpy as np
+import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from wordmine.functions.runtime import small
+from wordmine.functions.runtime import ship, small
 from wordmine.operators.lexicon import LENGTHS
 from wordmine.sources.corpus import gold_mask
 
@@ -116,6 +121,54 @@ def word_runs(words: DataFrame, lengths: tuple[int, ...] | None = LENGTHS, longe
     return words.select("lang", F.inline(F.concat(*[runs(r) for r in range(1, longest + 1)])))
 
 
+def run_counts(texts: DataFrame, strings: DataFrame, longest: int = 4) -> DataFrame:
+    """``(lang, v, wl, wr, t)``: how often each pair of words surrounds each of ``strings(lang, v)`` as a word or a run of words; # at an edge.
+
+    What ``word_runs`` joined with the strings gives, counted within each batch of ``texts(lang, words)``, where blanks
+    part the words: one triple can have several rows. The strings are broadcast: for numbers of them that have been checked.
+    """
+    ship(texts.sparkSession)
+    wanted = strings.select("lang", "v").distinct().toPandas()
+    listed = texts.sparkSession.sparkContext.broadcast({lang: part["v"].tolist() for lang, part in wanted.groupby("lang")})
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        sets = {lang: (pa.array(found, pa.string()), max(map(len, found))) for lang, found in listed.value.items()}
+        for batch in batches:
+            coded = batch.column(0).dictionary_encode()
+            which = coded.indices.fill_null(-1).to_numpy(zero_copy_only=False)
+            for k, lang in enumerate(coded.dictionary.to_pylist()):
+                if lang not in sets:
+                    continue
+                known, most = sets[lang]
+                split = pc.split_pattern(batch.column(1).filter(pa.array(which == k)).drop_null(), " ")
+                words, row = pc.list_flatten(split).dictionary_encode(), pc.list_parent_indices(split).to_numpy()
+                spelled, at = words.dictionary, words.indices.to_numpy()
+                edge, size = len(spelled), pc.utf8_length(spelled).to_numpy(zero_copy_only=False)[at]
+                # a row a place, with an edge before and after all; the letters up to each place tell a run's length
+                around, rows = np.concatenate([[edge], at, [edge]]), np.concatenate([[-1], row, [-1]])
+                upto, hits = np.concatenate([[0], np.cumsum(size, dtype=np.int64)]), []
+                for r in range(1, min(longest, len(at)) + 1):
+                    first = np.flatnonzero((row[: len(row) - r + 1] == row[r - 1 :]) & (upto[r:] - upto[:-r] <= most))
+                    if r == 1:
+                        v = pc.index_in(spelled, known).fill_null(-1).to_numpy(zero_copy_only=False)[at[first]]
+                    else:
+                        v = pc.index_in(pc.binary_join_element_wise(*[spelled.take(pa.array(at[first + d])) for d in range(r)], ""), known).fill_null(-1).to_numpy(zero_copy_only=False)
+                    first, v = first[v >= 0], v[v >= 0].astype(np.int64)
+                    left = np.where(rows[first] == row[first], around[first], edge)
+                    right = np.where(rows[first + r + 1] == row[first], around[first + r + 1], edge)
+                    hits.append(np.stack([v, left, right], axis=1))
+                found = np.concatenate(hits) if hits else np.zeros((0, 3), np.int64)
+                order = np.lexsort(found.T[::-1])
+                found = found[order]
+                new = np.flatnonzero(np.concatenate([[True], (found[1:] != found[:-1]).any(axis=1)])) if len(found) else np.zeros(0, np.int64)
+                names = pa.concat_arrays([spelled, pa.array(["#"], spelled.type)])
+                triples = found[new]
+                columns = [known.take(pa.array(triples[:, 0])), names.take(pa.array(triples[:, 1])), names.take(pa.array(triples[:, 2])), pa.array(np.diff(np.append(new, len(found))))]
+                yield pa.RecordBatch.from_arrays([pa.array([lang] * len(new), pa.string()), *columns], names=["lang", "v", "wl", "wr", "t"])
+
+    return texts.mapInArrow(run, "lang string, v string, wl string, wr string, t long")
+
+
 def gold_words(clauses: DataFrame) -> DataFrame:
     return clauses.select("lang", F.split("gold", " ").alias("ws"))
 

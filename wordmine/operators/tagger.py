@@ -469,6 +469,29 @@ def counted(pieces: DataFrame, weights: DataFrame, strings: DataFrame, threshold
     return partial.groupBy("lang", "v").agg(*[F.sum(c).alias(c) for c in columns])
 
 
+def _without_words(clauses: DataFrame, held: DataFrame) -> DataFrame:
+    """``clauses`` whose ``gold`` has none of the words ``held(lang, word)`` of its language, looked up in one Arrow stage."""
+    ship(clauses.sparkSession)
+    listed = clauses.sparkSession.sparkContext.broadcast({lang: part["word"].tolist() for lang, part in held.select("lang", "word").where("lang is not null").toPandas().groupby("lang")})
+    at_lang, at_gold = clauses.columns.index("lang"), clauses.columns.index("gold")
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        sets = {lang: pa.array(found, pa.string()) for lang, found in listed.value.items()}
+        for batch in batches:
+            spoiled = np.zeros(len(batch), bool)
+            coded = batch.column(at_lang).dictionary_encode()
+            names, which = coded.dictionary.to_pylist(), coded.indices.fill_null(-1).to_numpy(zero_copy_only=False)
+            for k, lang in enumerate(names):
+                if lang in sets:
+                    rows = np.flatnonzero(which == k)
+                    words = pc.split_pattern(batch.column(at_gold).take(pa.array(rows)), " ")
+                    hit = pc.is_in(pc.list_flatten(words), sets[lang]).to_numpy(zero_copy_only=False)
+                    spoiled[rows[pc.list_parent_indices(words).to_numpy()[hit]]] = True
+            yield batch.filter(pa.array(~spoiled))
+
+    return clauses.mapInArrow(run, clauses.schema)
+
+
 def training_clauses(clauses: DataFrame, held: DataFrame, tests: DataFrame, held_rows: int = 100_000) -> DataFrame:
     """``clauses`` that the tagger may learn from: without a held-out word (which it must not know) and no test sentence.
 
@@ -476,9 +499,7 @@ def training_clauses(clauses: DataFrame, held: DataFrame, tests: DataFrame, held
     and held-out words meet in a shuffle of their keys. Test sentences are few by construction, which is checked.
     """
     if held.limit(held_rows + 1).count() <= held_rows:
-        listed = held.groupBy("lang").agg(F.collect_set("word").alias("held"))
-        tested = clauses.join(F.broadcast(listed), "lang", "left")
-        clean = tested.where(~F.coalesce(F.arrays_overlap(F.split("gold", " "), "held"), F.lit(False))).drop("held")
+        clean = _without_words(clauses, held)
     else:
         words = clauses.select("lang", "doc_id", "sent_no", F.explode(F.array_distinct(F.split("gold", " "))).alias("word"))
         spoiled = words.join(held.select("lang", "word"), ["lang", "word"], "left_semi").select("doc_id", "sent_no").distinct()

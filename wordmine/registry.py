@@ -9,7 +9,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from wordmine import surface
-from wordmine.functions.runtime import cut, small
+from wordmine.functions.runtime import BROADCAST_ROWS, cut, written
 from wordmine.operators import evaluate, evidence, lexicon, occurrences, tagger
 from wordmine.plans.choose import Choice, choose, open_vocabulary
 from wordmine.sources import corpus
@@ -70,7 +70,7 @@ class Setup:
 
     @cached_property
     def counters(self) -> DataFrame:
-        return occurrences.count_all(self.occurrences, code_range=self.plan.codes)
+        return cut(occurrences.count_all(self.occurrences, code_range=self.plan.codes))
 
     @cached_property
     def seeds(self) -> DataFrame:
@@ -78,16 +78,23 @@ class Setup:
         return words.join(self.known, ["lang", "word"], "left_semi").select("lang", F.col("word").alias("v"))
 
     @cached_property
-    def gold_words(self) -> DataFrame:
-        return occurrences.gold_words(self.clauses)
+    def tagger_texts(self) -> DataFrame:
+        """Words of the tagger, decoded once and written: frames and their counts read little more than the letters."""
+        return written(tagger.segmented(self.pieces, self.weights), "words")
 
     @cached_property
-    def tagger_words(self) -> DataFrame:
-        return tagger.segmented(self.pieces, self.weights).select("lang", F.split("words", " ").alias("ws"))
+    def gold_texts(self) -> DataFrame:
+        return self.clauses.select("lang", F.col("gold").alias("words"))
+
+    def counted_runs(self, texts: DataFrame, strings: DataFrame, lengths: tuple[int, ...] | None = lexicon.LENGTHS) -> DataFrame:
+        """Words and runs of words that are one of ``strings``, with the words beside them; counted in the scan if the strings are few."""
+        if strings.limit(BROADCAST_ROWS + 1).count() <= BROADCAST_ROWS:
+            return occurrences.run_counts(texts, strings)
+        return occurrences.word_runs(texts.select("lang", F.split("words", " ").alias("ws")), lengths)
 
     @cached_property
     def seed_pairs(self) -> DataFrame:
-        return evidence.pair_counts(occurrences.word_runs(self.tagger_words, lengths=None), self.seeds)
+        return cut(evidence.pair_counts(self.counted_runs(self.tagger_texts, self.seeds, None), self.seeds))
 
     @cached_property
     def frames(self) -> DataFrame:
@@ -95,7 +102,7 @@ class Setup:
 
     @cached_property
     def gold_frames(self) -> DataFrame:
-        return cut(evidence.induce_frames(evidence.pair_counts(occurrences.word_runs(self.gold_words, lengths=None), self.seeds)))
+        return cut(evidence.induce_frames(evidence.pair_counts(self.counted_runs(self.gold_texts, self.seeds, None), self.seeds)))
 
     @cached_property
     def sample_frames(self) -> DataFrame:
@@ -106,20 +113,20 @@ class Setup:
 
     @cached_property
     def runs(self) -> DataFrame:
-        """Words and runs of words of the tagger, with the words beside them."""
-        return occurrences.word_runs(self.tagger_words)
+        """Candidates among the words and runs of words of the tagger, with the words beside them."""
+        return self.counted_runs(self.tagger_texts, self.candidates)
 
     @cached_property
     def gold_runs(self) -> DataFrame:
-        return occurrences.word_runs(self.gold_words)
+        return self.counted_runs(self.gold_texts, self.candidates)
 
     @cached_property
     def vectors(self) -> DataFrame:
-        return evidence.frame_counts(self.runs, self.candidates, self.frames, broadcast=self.plan.broadcast_candidates)
+        return cut(evidence.frame_counts(self.runs, self.candidates, self.frames, broadcast=self.plan.broadcast_candidates))
 
     @cached_property
     def gold_vectors(self) -> DataFrame:
-        return evidence.frame_counts(self.gold_runs, self.candidates, self.gold_frames, broadcast=self.plan.broadcast_candidates)
+        return cut(evidence.frame_counts(self.gold_runs, self.candidates, self.gold_frames, broadcast=self.plan.broadcast_candidates))
 
     @cached_property
     def m0(self) -> DataFrame:
@@ -155,7 +162,7 @@ class Setup:
 
     @cached_property
     def weights(self) -> DataFrame:
-        return cut(tagger.count_weights(tagger.feature_counts(self.training)))
+        return cut(tagger.count_weights(cut(tagger.feature_counts(self.training))))
 
     @cached_property
     def decoded(self) -> DataFrame:
@@ -165,8 +172,8 @@ class Setup:
     def t_counters(self) -> DataFrame:
         """Counters by the tagger: hits are looked up in the decoder, or joined where candidates are too many to broadcast."""
         if self.plan.broadcast_candidates:
-            return tagger.counted(self.pieces, self.weights, self.candidates, COSTS)
-        return occurrences.count_all(occurrences.occurrences(self.decoded.select("lang", "chars", "conf"), self.candidates, broadcast=False), COSTS, code_range=self.plan.codes)
+            return cut(tagger.counted(self.pieces, self.weights, self.candidates, COSTS))
+        return cut(occurrences.count_all(occurrences.occurrences(self.decoded.select("lang", "chars", "conf"), self.candidates, broadcast=False), COSTS, code_range=self.plan.codes))
 
     @cached_property
     def clean_training(self) -> DataFrame:
@@ -394,7 +401,7 @@ query("frames_sample_overlap", twin("SELECT a.lang, count(*) AS frames, count(b.
     lambda s: s.frames.select("lang", "w_l", "w_r").join(s.sample_frames.select("lang", "w_l", "w_r", F.lit(1).alias("both")), ["lang", "w_l", "w_r"], "left").groupBy("lang").agg(F.count("*").alias("frames"), F.count("both").alias("shared"))
 )
 query("frame_ablate_nopair", twin("SELECT c.lang, c.v, coalesce(n, 0)::BIGINT AS variety FROM candidates c LEFT JOIN (SELECT lang, v, least(count(DISTINCT wl), count(DISTINCT wr)) AS n FROM hits GROUP BY lang, v) h ON c.lang = h.lang AND c.v = h.v"))(
-    lambda s: s.candidates.select("lang", "v").join(s.runs.join(small(s.candidates.select("lang", "v")), ["lang", "v"]).groupBy("lang", "v").agg(F.least(F.count_distinct("wl"), F.count_distinct("wr")).alias("n")), ["lang", "v"], "left").select("lang", "v", F.coalesce("n", F.lit(0)).alias("variety"))
+    lambda s: s.candidates.select("lang", "v").join(evidence._hits(s.runs, s.candidates, None).groupBy("lang", "v").agg(F.least(F.count_distinct("wl"), F.count_distinct("wr")).alias("n")), ["lang", "v"], "left").select("lang", "v", F.coalesce("n", F.lit(0)).alias("variety"))
 )
 query("frame_ablate_all_pairs", twin("SELECT c.lang, c.v, coalesce(n, 0)::BIGINT AS variety FROM candidates c LEFT JOIN (SELECT lang, v, count(*) AS n FROM hits GROUP BY lang, v) h ON c.lang = h.lang AND c.v = h.v"))(
     lambda s: s.candidates.select("lang", "v").join(evidence.pair_counts(s.runs, s.candidates, broadcast=s.plan.broadcast_candidates).groupBy("lang", "v").agg(F.count("*").alias("n")), ["lang", "v"], "left").select("lang", "v", F.coalesce("n", F.lit(0)).alias("variety"))
@@ -419,7 +426,7 @@ query("frames_from_dictionary", twin(f"""
 SELECT lang, frame_id, wl AS w_l, wr AS w_r, n_matched FROM (SELECT *, row_number() OVER (PARTITION BY lang ORDER BY n_matched DESC, shares DESC, ts DESC, wl, wr) AS frame_id FROM (
   SELECT lang, wl, wr, count(*) AS n_matched, sum((t * 1000000) // f) AS shares, sum(t) AS ts FROM (SELECT *, sum(t) OVER (PARTITION BY lang, v) AS f FROM (SELECT r.lang, r.v, wl, wr, count(*) AS t FROM runs r JOIN known k ON r.lang = k.lang AND r.v = k.word GROUP BY ALL))
   WHERE t * {evidence._share(STRICT_SHARE).denominator} >= f * {evidence._share(STRICT_SHARE).numerator} GROUP BY lang, wl, wr)) WHERE frame_id <= {evidence.FRAMES}"""))(
-    lambda s: evidence.induce_frames(evidence.pair_counts(occurrences.word_runs(s.tagger_words, lengths=None), s.known.withColumnRenamed("word", "v"), broadcast=False), th=STRICT_SHARE)
+    lambda s: evidence.induce_frames(evidence.pair_counts(s.counted_runs(s.tagger_texts, s.known.withColumnRenamed("word", "v"), None), s.known.withColumnRenamed("word", "v")), th=STRICT_SHARE)
 )
 query("frame_coverage", twin(f"SELECT p.lang, frame_id, least(length(v), 5) AS length, count(*) AS matched FROM seed_pairs p JOIN frames x ON p.lang = x.lang AND wl = w_l AND wr = w_r WHERE t * {evidence._share(evidence.FRAME_SHARE).denominator} >= f * {evidence._share(evidence.FRAME_SHARE).numerator} GROUP BY ALL"))(
     lambda s: evaluate.frame_coverage(s.seed_pairs, s.frames, evidence.matches_frame())
@@ -497,7 +504,7 @@ def _size_effect(s: Setup) -> DataFrame:
         part = s.tier(t)
         part.candidates, part.truth, part.held, part.tests, part.weights, part.seeds = candidates, truth, s.held, s.tests, s.weights, s.seeds
         part.known, part.plan = s.known, s.plan
-        part.counters, part.t_counters, part.d1 = cut(part.counters), cut(part.t_counters), cut(part.d1)
+        part.d1 = cut(part.d1)
         part.m0 = evidence.word_ratio(part.t_counters, evidence.TIER_FREQUENCY[t])
         part.m1 = evidence.tolerant_word_ratio(part.t_counters, TOLERATED, evidence.TIER_FREQUENCY[t])
         curves = _union([evaluate.pr_curve(build(part), truth, method=name) for name, (build, _) in _scores.items()])
@@ -521,7 +528,7 @@ query("error_typology", twin(f"""
 SELECT e.lang, CASE WHEN c.v IS NULL THEN 'fragment' ELSE 'compound' END AS kind, count(*) AS n FROM ({ERRORS.replace('<= 10', '<= 100')}) e LEFT JOIN (
   SELECT DISTINCT lang, v FROM (SELECT a.lang, a.word || b.word AS v FROM short a JOIN short b ON a.lang = b.lang UNION ALL SELECT a.lang, a.word || b.word || c.word FROM short a JOIN short b ON a.lang = b.lang AND length(a.word || b.word) < 4 JOIN short c ON a.lang = c.lang AND length(a.word || b.word || c.word) <= 4)) c
   ON e.lang = c.lang AND e.v = c.v GROUP BY ALL"""))(
-    lambda s: evaluate.error_typology(evaluate.error_examples(_score(s.d1, "variety"), _score(s.m0, "ratio"), s.truth, 100), s.known)
+    lambda s: evaluate.error_typology(cut(evaluate.error_examples(_score(s.d1, "variety"), _score(s.m0, "ratio"), s.truth, 100)), s.known)
 )
 _top = lambda scores: f"SELECT lang, v FROM (SELECT lang, v, row_number() OVER (PARTITION BY lang ORDER BY round(score, 6) DESC, v) AS r FROM ({scores})) WHERE r <= 200 AND (lang, v) NOT IN (SELECT (lang, v) FROM truth)"
 query("error_overlap", twin(f"SELECT coalesce(a.lang, b.lang) AS lang, count(a.v) AS first_errors, count(b.v) AS second_errors, count(a.v || b.v) AS \"both\", round(count(a.v || b.v) / count(*), 6) AS jaccard FROM ({_top(_scores['m0'][1])}) a FULL JOIN ({_top(_scores['d1'][1])}) b ON a.lang = b.lang AND a.v = b.v GROUP BY ALL"))(

@@ -48,8 +48,9 @@ def clauses(docs: DataFrame, delimiters: str = DELIMITERS) -> DataFrame:
 
     A clause without a letter is dropped. No method looks at ``gold``; trainer, measures and the gold tagger do.
     """
-    parts = docs.select("doc_id", "lang", "source", F.posexplode(F.split(F.lower("text"), delimiters, -1)).alias("pos", "part"))
-    gold = parts.select("doc_id", (F.col("pos") + 1).cast("long").alias("sent_no"), "lang", "source", F.trim(F.regexp_replace("part", r"[^\p{L}]+", " ")).alias("gold")).where("gold <> ''")
+    # letters are looked for below the generator, where a filter on its rows doesn't repeat the search
+    golds = F.transform(F.split(F.lower("text"), delimiters, -1), lambda part: F.trim(F.regexp_replace(part, r"[^\p{L}]+", " ")))
+    gold = docs.select("doc_id", "lang", "source", F.posexplode(golds).alias("pos", "gold")).where("gold <> ''").withColumn("sent_no", (F.col("pos") + 1).cast("long"))
     chars = F.replace("gold", F.lit(" "), F.lit(""))
     return gold.select("doc_id", "sent_no", "lang", "source", chars.alias("chars"), "gold", F.length(chars).cast("long").alias("n"))
 
