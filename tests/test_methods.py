@@ -411,3 +411,39 @@ def test_words_are_decoded_once_for_frames_and_their_counts(spark):
     s = registry.Setup(spark, SF)
     assert s.tagger_texts.inputFiles() != s.docs.inputFiles()
     assert s.vectors.count() > 0 and "documents" not in s.runs._jdf.queryExecution().toString()
+
+
+def _texts(spark):
+    words = lambda k: [random.Random(k * 7 + i).choice(["a", "b", "ab", "c", "é", "ça", "bb"]) for i in range(9)]
+    rows = [("x" if k % 3 else "y", " ".join(words(k))) for k in range(400)] + [(None, "a b"), ("x", None), ("x", ""), ("z", "a b")]
+    return spark.createDataFrame(rows, "lang string, words string").repartition(5)
+
+
+STRINGS = [("x", "a"), ("x", "ab"), ("x", "abc"), ("x", "éa"), ("y", "ça"), ("y", "bb"), (None, "a"), ("w", "a")]
+
+
+@pytest.mark.parametrize("th, part", [("0.005", 3_000_000), ("0.02", 3_000_000), ("0.02", 2), ("0.03", 2)])
+def test_heavy_pairs_are_those_of_all_pairs(spark, monkeypatch, th, part):
+    """Pairs that reach the share only over all tasks, or just miss it, and parts of a task's rows."""
+    texts, strings = _texts(spark), spark.createDataFrame(STRINGS, "lang string, v string")
+    rows = lambda x: sorted(tuple(r) for r in x.select("lang", "v", "wl", "wr", "t", "f").collect())
+    runs = occurrences.word_runs(texts.where("words is not null").select("lang", F.split("words", " ").alias("ws")), lengths=None)
+    want = rows(evidence.pair_counts(runs, strings).where(evidence.matches_frame(th)))
+    assert rows(evidence.heavy_pairs(texts, strings, th, part)) == want and len(want) > 5
+    monkeypatch.setattr(evidence, "BROADCAST_ROWS", 0)
+    assert rows(evidence.heavy_pairs(texts, strings, th, part)) == want
+
+
+def test_pairs_told_apart_in_the_scan_are_those_of_the_join(spark):
+    texts, strings = _texts(spark), spark.createDataFrame(STRINGS, "lang string, v string")
+    runs = occurrences.word_runs(texts.where("words is not null").select("lang", F.split("words", " ").alias("ws")), lengths=None)
+    all_pairs = evidence.pair_counts(runs, strings)
+    frames = spark.createDataFrame([("x", 1, "#", "a"), ("x", 2, "b", "ab"), ("y", 1, "a", "#"), ("y", 2, "nie", "a"), ("v", 1, "a", "a")], "lang string, frame_id long, w_l string, w_r string")
+    rows = lambda x: sorted(map(repr, x.collect()))
+    own = occurrences.run_counts(texts, strings, pairs=registry._pairs(frames))
+    assert rows(evidence.frame_counts(own, strings, frames, 2)) == rows(evidence.frame_counts(runs, strings, frames, 2))
+    assert rows(evidence.frame_rows(own, strings, frames)) == rows(evidence.frame_rows(runs, strings, frames)) and own.count() < all_pairs.count()
+    left = frames.select("lang", F.col("w_l").alias("wl")).distinct()
+    got = evidence.pair_counts(occurrences.run_counts(texts, strings, pairs=left), strings, "left").join(left, ["lang", "wl"])
+    assert rows(got.select("lang", "v", "wl", "t", "f")) == rows(evidence.pair_counts(runs, strings, "left").join(left, ["lang", "wl"]).select("lang", "v", "wl", "t", "f")) and got.count() > 3
+    assert rows(evidence.distinct_pairs(occurrences.neighbor_sets(texts, strings))) == rows(all_pairs.groupBy("lang", "v").agg(F.count("*").alias("n")))

@@ -5,8 +5,10 @@ from __future__ import annotations
 import tempfile
 import uuid
 import zipfile
+from collections.abc import Iterator
 from pathlib import Path
 
+import pyarrow as pa
 from pyspark import SparkContext
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -16,6 +18,9 @@ PACKAGE = Path(__file__).resolve().parent.parent
 #: A set of keys is broadcast up to so many rows (about 100 bytes each once hashed).
 BROADCAST_ROWS = 1_000_000
 
+#: Bytes of text that an Arrow stage works on at once.
+GATHER_BYTES = 1 << 20
+
 _shipped: set[str] = set()
 
 
@@ -79,3 +84,17 @@ def discard(frame: DataFrame) -> None:
 def small(frame: DataFrame, rows: int = BROADCAST_ROWS) -> DataFrame:
     """``frame`` marked for broadcast if a count says that it has at most ``rows`` rows, else as it is (then a join shuffles)."""
     return F.broadcast(frame) if frame.limit(rows + 1).count() <= rows else frame
+
+
+def gathered(batches: Iterator[pa.RecordBatch], column: int, size: int = GATHER_BYTES) -> Iterator[pa.RecordBatch]:
+    """``batches`` put together until ``column`` has ``size`` bytes, so that numpy works on long arrays whatever a batch's rows."""
+    held, n = [], 0
+    for batch in batches:
+        if batch.num_rows:
+            held.append(batch)
+            n += batch.column(column).nbytes
+        if n >= size:
+            yield from pa.Table.from_batches(held).combine_chunks().to_batches()
+            held, n = [], 0
+    if held:
+        yield from pa.Table.from_batches(held).combine_chunks().to_batches()

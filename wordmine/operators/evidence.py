@@ -8,7 +8,8 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
-from wordmine.functions.runtime import small
+from wordmine.functions.runtime import BROADCAST_ROWS, cut, small
+from wordmine.operators import occurrences
 
 #: Fixed values of the experiments: weights of a blend, frames, tolerated cost, smallest frequency by corpus size.
 MORPH_WEIGHT, DIST_WEIGHT, FRAMES, COST = 50.0, 0.8, 50, 2
@@ -77,6 +78,35 @@ def pair_counts(runs: DataFrame, strings: DataFrame, sides: str = "both", broadc
     return counts.withColumn("f", F.sum("t").over(Window.partitionBy("lang", "v")))
 
 
+def heavy_pairs(texts: DataFrame, strings: DataFrame, th: str = FRAME_SHARE, part_rows: int = occurrences.TALLY_ROWS) -> DataFrame:
+    """``pair_counts`` of the words ``texts(lang, words)``, but only pairs that reach ``th`` of their string's places; exact.
+
+    Each part of the texts names the pairs that reach it there, which none of these misses; those that still can reach it
+    are then counted everywhere, unless each part has named them or could not hold them unnamed. So few pairs leave the
+    scans, of which a large corpus has nearly one a word. The strings are broadcast: for numbers of them that have been checked.
+    """
+    share = _share(th)
+    parts = cut(occurrences.nominated(texts, strings, share, part_rows=part_rows))
+    whole = parts.where("f is not null").groupBy("lang", "v").agg(F.sum("f").alias("f"), F.sum("slack").alias("slack"))
+    named = parts.where("f is null").groupBy("lang", "v", "wl", "wr").agg(F.sum("t").alias("t"), F.sum("slack").alias("own"))
+    rest = F.col("slack") - F.col("own")
+    open_ = cut(named.join(F.broadcast(whole), ["lang", "v"]).where((F.col("t") + rest) * share.denominator >= F.col("f") * share.numerator))
+    unsure = open_.where(rest > 0).select("lang", "v", "wl", "wr", "f")
+    if unsure.limit(BROADCAST_ROWS + 1).count() > BROADCAST_ROWS:
+        counted = occurrences.run_counts(texts, unsure)
+    else:
+        counted = occurrences.triple_counts(texts, unsure)
+    sums = unsure.join(counted.groupBy("lang", "v", "wl", "wr").agg(F.sum("t").alias("t")), ["lang", "v", "wl", "wr"])
+    columns = ["lang", "v", "wl", "wr", "t", "f"]
+    return open_.where(rest == 0).select(columns).union(sums.select(columns)).where(matches_frame(th))
+
+
+def distinct_pairs(sets: DataFrame) -> DataFrame:
+    """``(lang, v, n)``: how many pairs of words surround each string, from ``occurrences.neighbor_sets``."""
+    after = F.size(F.array_distinct(F.split(F.array_join(F.collect_list("wrs"), " "), " "))).cast("long")
+    return sets.groupBy("lang", "v", "wl").agg(after.alias("n")).groupBy("lang", "v").agg(F.sum("n").alias("n"))
+
+
 def induce_frames(pairs: DataFrame, m: int = FRAMES, th: str = FRAME_SHARE, strict: bool = False) -> DataFrame:
     """``(lang, frame_id, w_l, w_r, n_matched)``: the ``m`` pairs of a language that match most seed words.
 

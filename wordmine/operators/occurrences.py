@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 from collections.abc import Iterator
+from fractions import Fraction
 
 import numpy as np
 import pyarrow as pa
@@ -10,14 +11,16 @@ import pyarrow.compute as pc
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from wordmine.functions.runtime import ship, small
+from wordmine.functions.runtime import gathered, ship, small
 from wordmine.operators.lexicon import LENGTHS
-from wordmine.sources.corpus import gold_mask
+from wordmine.sources.corpus import EDGE, gold_mask
 
 #: Confidence at a clause's edges: above all others.
 EDGE_CONFIDENCE = 1 << 40
 #: Neighbour letters are counted in bitmaps of at most so many 64-bit words.
 BITMAP_WORDS = 8
+#: Bits of a word's number in a packed triple (a string has the rest of 64), and triples that a part of a task's rows may have.
+WORD_BITS, TALLY_ROWS = 22, 1_000_000
 
 
 def gold_confidence(clauses: DataFrame) -> DataFrame:
@@ -121,50 +124,232 @@ def word_runs(words: DataFrame, lengths: tuple[int, ...] | None = LENGTHS, longe
     return words.select("lang", F.inline(F.concat(*[runs(r) for r in range(1, longest + 1)])))
 
 
-def run_counts(texts: DataFrame, strings: DataFrame, longest: int = 4) -> DataFrame:
+def _listed(strings: DataFrame, *columns: str) -> dict[str, list[tuple]]:
+    """The distinct rows of ``strings`` by language, on the driver; a null language has none."""
+    rows = strings.select("lang", *columns).distinct().where("lang is not null").toPandas()
+    return {lang: list(part[list(columns)].itertuples(index=False, name=None)) for lang, part in rows.groupby("lang")}
+
+
+def _found_runs(batches: Iterator[pa.RecordBatch], sets: dict[str, tuple[pa.Array, int]], longest: int) -> Iterator[tuple[str, pa.Array, np.ndarray]]:
+    """``(language, words, rows)`` of batches ``(lang, words)``: a row (string, word before, word after) a run of words that is one of ``sets``.
+
+    Strings are numbers of the language's set, words are numbers of ``words``, whose last one is the edge.
+    """
+    for batch in gathered(batches, 1):
+        coded = batch.column(0).dictionary_encode()
+        which = coded.indices.fill_null(-1).to_numpy(zero_copy_only=False)
+        for k, lang in enumerate(coded.dictionary.to_pylist()):
+            if lang not in sets:
+                continue
+            known, most = sets[lang]
+            split = pc.split_pattern(batch.column(1).filter(pa.array(which == k)).drop_null(), " ")
+            words, row = pc.list_flatten(split).dictionary_encode(), pc.list_parent_indices(split).to_numpy()
+            spelled, at = words.dictionary, words.indices.to_numpy()
+            edge, size = len(spelled), pc.utf8_length(spelled).to_numpy(zero_copy_only=False)[at]
+            # a row a place, with an edge before and after all; the letters up to each place tell a run's length
+            around, rows = np.concatenate([[edge], at, [edge]]), np.concatenate([[-1], row, [-1]])
+            upto, hits = np.concatenate([[0], np.cumsum(size, dtype=np.int64)]), []
+            for r in range(1, min(longest, len(at)) + 1):
+                first = np.flatnonzero((row[: len(row) - r + 1] == row[r - 1 :]) & (upto[r:] - upto[:-r] <= most))
+                if r == 1:
+                    v = pc.index_in(spelled, known).fill_null(-1).to_numpy(zero_copy_only=False)[at[first]]
+                else:
+                    v = pc.index_in(pc.binary_join_element_wise(*[spelled.take(pa.array(at[first + d])) for d in range(r)], ""), known).fill_null(-1).to_numpy(zero_copy_only=False)
+                first, v = first[v >= 0], v[v >= 0].astype(np.int64)
+                left = np.where(rows[first] == row[first], around[first], edge)
+                right = np.where(rows[first + r + 1] == row[first], around[first + r + 1], edge)
+                hits.append(np.stack([v, left, right], axis=1))
+            yield lang, pa.concat_arrays([spelled, pa.array([EDGE], spelled.type)]), np.concatenate(hits) if hits else np.zeros((0, 3), np.int64)
+
+
+def _sets(listed: dict[str, list[tuple]]) -> dict[str, tuple[pa.Array, int]]:
+    return {lang: (pa.array([v for v, *_ in found], pa.string()), max(len(v) for v, *_ in found)) for lang, found in listed.items()}
+
+
+class _Tally:
+    """How often each number of 64 bits was added; what is new is sorted in when it has become as much as what is there."""
+
+    def __init__(self, rows: int = TALLY_ROWS) -> None:
+        self.rows = rows
+        self.keys, self.counts = np.zeros(0, np.uint64), np.zeros(0, np.int64)
+        self.new: list[tuple[np.ndarray, np.ndarray]] = []
+        self.waiting = 0
+
+    def add(self, keys: np.ndarray) -> None:
+        found, n = np.unique(keys, return_counts=True)
+        self.new.append((found, n))
+        self.waiting += len(found)
+        if self.waiting > max(self.rows // 4, len(self.keys)):
+            self.settle()
+
+    def settle(self) -> None:
+        keys, counts = (np.concatenate(x) for x in zip((self.keys, self.counts), *self.new, strict=True))
+        order = np.argsort(keys, kind="stable")
+        keys, counts = keys[order], counts[order]
+        first = np.flatnonzero(np.concatenate([[True], keys[1:] != keys[:-1]])) if len(keys) else np.zeros(0, np.int64)
+        self.keys, self.counts = keys[first], np.add.reduceat(counts, first) if len(first) else counts
+        self.new, self.waiting = [], 0
+
+
+def _batches(columns: dict[str, pa.Array | np.ndarray]) -> Iterator[pa.RecordBatch]:
+    table = pa.table(columns)
+    yield from table.to_batches(max_chunksize=100_000)
+
+
+def run_counts(texts: DataFrame, strings: DataFrame, longest: int = 4, pairs: DataFrame | None = None) -> DataFrame:
     """``(lang, v, wl, wr, t)``: how often each pair of words surrounds each of ``strings(lang, v)`` as a word or a run of words; # at an edge.
 
-    What ``word_runs`` joined with the strings gives, counted within each batch of ``texts(lang, words)``, where blanks
-    part the words: one triple can have several rows. The strings are broadcast: for numbers of them that have been checked.
+    What ``word_runs`` joined with the strings gives, counted before it leaves the scan of ``texts(lang, words)``, where
+    blanks part the words: one triple can have several rows. With ``pairs(lang, wl, wr)``, or one of the two words, which
+    are few, only these are told apart, and all others have nulls; a row a string, pair and task then. The strings are
+    broadcast: for numbers of them that have been checked.
+    """
+    ship(texts.sparkSession)
+    context = texts.sparkSession.sparkContext
+    sides = [] if pairs is None else [c for c in ("wl", "wr") if c in pairs.columns]
+    listed = context.broadcast((_listed(strings, "v"), _listed(pairs, *sides) if sides else {}))
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        sets = _sets(listed.value[0])
+        for lang, words, found in _found_runs(batches, sets, longest):
+            order = np.lexsort(found.T[::-1])
+            found = found[order]
+            new = np.flatnonzero(np.concatenate([[True], (found[1:] != found[:-1]).any(axis=1)])) if len(found) else np.zeros(0, np.int64)
+            triples = found[new]
+            columns = [sets[lang][0].take(pa.array(triples[:, 0])), words.take(pa.array(triples[:, 1])), words.take(pa.array(triples[:, 2])), pa.array(np.diff(np.append(new, len(found))))]
+            yield pa.RecordBatch.from_arrays([pa.array([lang] * len(new), pa.string()), *columns], names=["lang", "v", "wl", "wr", "t"])
+
+    def run_named(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        wanted, named = listed.value
+        sets = _sets(wanted)
+        tallies, members = {lang: _Tally() for lang in sets}, {}
+        for lang in sets:
+            few = sorted(named.get(lang, []))
+            words = [sorted({x[k] for x in few}) for k in range(len(sides))]
+            table = np.full([len(w) + 1 for w in words], len(few), np.int64)
+            for k, pair in enumerate(few):
+                table[tuple(w.index(x) for w, x in zip(words, pair, strict=True))] = k
+            members[lang] = few, [pa.array(w, pa.string()) for w in words], table
+        for lang, words, found in _found_runs(batches, sets, longest):
+            few, own, table = members[lang]
+            place = [pc.index_in(words, w).fill_null(len(w)).to_numpy(zero_copy_only=False)[found[:, 1 + (c == "wr")]] for w, c in zip(own, sides, strict=True)]
+            tallies[lang].add((found[:, 0] * (len(few) + 1) + table[tuple(place)]).astype(np.uint64))
+        for lang, tally in tallies.items():
+            tally.settle()
+            v, pair = np.divmod(tally.keys.astype(np.int64), len(members[lang][0]) + 1)
+            named_words = {c: pa.array([*(x[k] for x in members[lang][0]), None], pa.string()).take(pa.array(pair)) for k, c in enumerate(sides)}
+            around = [named_words.get(c, pa.nulls(len(v), pa.string())) for c in ("wl", "wr")]
+            yield from _batches({"lang": pa.array([lang] * len(v), pa.string()), "v": sets[lang][0].take(pa.array(v)), "wl": around[0], "wr": around[1], "t": pa.array(tally.counts)})
+
+    return texts.mapInArrow(run if pairs is None else run_named, "lang string, v string, wl string, wr string, t long")
+
+
+def neighbor_sets(texts: DataFrame, strings: DataFrame, longest: int = 4) -> DataFrame:
+    """``(lang, v, wl, wrs)``: for each string and word before it the distinct words after it, with a blank between; several rows of a task at most where it sees many.
+
+    The strings are broadcast: for numbers of them that have been checked.
+    """
+    ship(texts.sparkSession)
+    listed = texts.sparkSession.sparkContext.broadcast(_listed(strings, "v"))
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        sets = _sets(listed.value)
+        for lang, spelled, tally in _triples(batches, sets, longest):
+            v, left, right = _unpacked(tally.keys)
+            first = np.flatnonzero(np.concatenate([[True], (v[1:] != v[:-1]) | (left[1:] != left[:-1])])) if len(v) else np.zeros(0, np.int64)
+            lists = pa.ListArray.from_arrays(pa.array(np.append(first, len(v)).astype(np.int32)), spelled.take(pa.array(right)))
+            yield from _batches({"lang": pa.array([lang] * len(first), pa.string()), "v": sets[lang][0].take(pa.array(v[first])), "wl": spelled.take(pa.array(left[first])), "wrs": pc.binary_join(lists, " ")})
+
+    return texts.mapInArrow(run, "lang string, v string, wl string, wrs string")
+
+
+def _unpacked(keys: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    low = np.uint64((1 << WORD_BITS) - 1)
+    return tuple(x.astype(np.int64) for x in (keys >> np.uint64(2 * WORD_BITS), (keys >> np.uint64(WORD_BITS)) & low, keys & low))
+
+
+def _triples(batches: Iterator[pa.RecordBatch], sets: dict[str, tuple[pa.Array, int]], longest: int, part_rows: int = TALLY_ROWS) -> Iterator[tuple[str, pa.Array, _Tally]]:
+    """``(language, words, tally)`` of all triples of a task, in several parts if they are many: packed numbers of string, word before, word after."""
+    numbers: dict[str, dict[str, int]] = {lang: {} for lang in sets}
+    tallies = {lang: _Tally(part_rows) for lang in sets}
+
+    def part(lang: str) -> tuple[str, pa.Array, _Tally]:
+        tally, words = tallies[lang], pa.array(list(numbers[lang]), pa.string())
+        tally.settle()
+        tallies[lang], numbers[lang] = _Tally(part_rows), {}
+        return lang, words, tally
+
+    for lang, words, found in _found_runs(batches, sets, longest):
+        if len(numbers[lang]) + len(words) >= 1 << WORD_BITS:
+            yield part(lang)
+        own = numbers[lang]
+        used = np.unique(found[:, 1:])
+        place = np.zeros(len(words), np.int64)
+        place[used] = [own.setdefault(w, len(own)) for w in words.take(pa.array(used)).to_pylist()]
+        v, left, right = (x.astype(np.uint64) for x in (found[:, 0], place[found[:, 1]], place[found[:, 2]]))
+        tallies[lang].add((v << np.uint64(2 * WORD_BITS)) | (left << np.uint64(WORD_BITS)) | right)
+        if len(tallies[lang].keys) > part_rows:
+            yield part(lang)
+    for lang in sets:
+        yield part(lang)
+
+
+def nominated(texts: DataFrame, strings: DataFrame, share: Fraction, longest: int = 4, part_rows: int = TALLY_ROWS) -> DataFrame:
+    """``(lang, v, wl, wr, t, slack, f)``: in each part of the rows, the triples that have ``share`` of their string's places there, and how often.
+
+    A triple that has the share of all places has it in one part at least, so no such triple is left out. A row without
+    words gives a string's places of the part (``f``). ``slack``: how often a triple can occur in the part unnamed.
+    The strings are broadcast: for numbers of them that have been checked.
+    """
+    ship(texts.sparkSession)
+    listed = texts.sparkSession.sparkContext.broadcast(_listed(strings, "v"))
+    above, below = share.numerator, share.denominator
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        sets = _sets(listed.value)
+        for lang, spelled, tally in _triples(batches, sets, longest, part_rows):
+            v, left, right = _unpacked(tally.keys)
+            f = np.bincount(v, weights=tally.counts, minlength=len(sets[lang][0])).astype(np.int64)
+            slack = np.maximum(f * above - 1, 0) // below
+            keep = np.flatnonzero(tally.counts * below >= f[v] * above)
+            seen = np.flatnonzero(f)
+            none, v = pa.nulls(len(seen), pa.string()), v[keep]
+            take = lambda x, at: x.take(pa.array(at))
+            yield from _batches({"lang": pa.array([lang] * len(seen), pa.string()), "v": take(sets[lang][0], seen), "wl": none, "wr": none, "t": pa.array(np.zeros(len(seen), np.int64)), "slack": pa.array(slack[seen]), "f": pa.array(f[seen])})
+            yield from _batches({"lang": pa.array([lang] * len(v), pa.string()), "v": take(sets[lang][0], v), "wl": take(spelled, left[keep]), "wr": take(spelled, right[keep]), "t": pa.array(tally.counts[keep]), "slack": pa.array(slack[v]), "f": pa.nulls(len(v), pa.int64())})
+
+    return texts.mapInArrow(run, "lang string, v string, wl string, wr string, t long, slack long, f long")
+
+
+def triple_counts(texts: DataFrame, triples: DataFrame, longest: int = 4) -> DataFrame:
+    """``(lang, v, wl, wr, t)``: how often each of ``triples(lang, v, wl, wr)`` occurs; a row a triple and task.
+
+    The triples are broadcast: for numbers of them that have been checked.
     """
     ship(texts.sparkSession)
-    wanted = strings.select("lang", "v").distinct().toPandas()
-    listed = texts.sparkSession.sparkContext.broadcast({lang: part["v"].tolist() for lang, part in wanted.groupby("lang")})
+    listed = texts.sparkSession.sparkContext.broadcast(_listed(triples, "v", "wl", "wr"))
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        sets = {lang: (pa.array(found, pa.string()), max(map(len, found))) for lang, found in listed.value.items()}
-        for batch in batches:
-            coded = batch.column(0).dictionary_encode()
-            which = coded.indices.fill_null(-1).to_numpy(zero_copy_only=False)
-            for k, lang in enumerate(coded.dictionary.to_pylist()):
-                if lang not in sets:
-                    continue
-                known, most = sets[lang]
-                split = pc.split_pattern(batch.column(1).filter(pa.array(which == k)).drop_null(), " ")
-                words, row = pc.list_flatten(split).dictionary_encode(), pc.list_parent_indices(split).to_numpy()
-                spelled, at = words.dictionary, words.indices.to_numpy()
-                edge, size = len(spelled), pc.utf8_length(spelled).to_numpy(zero_copy_only=False)[at]
-                # a row a place, with an edge before and after all; the letters up to each place tell a run's length
-                around, rows = np.concatenate([[edge], at, [edge]]), np.concatenate([[-1], row, [-1]])
-                upto, hits = np.concatenate([[0], np.cumsum(size, dtype=np.int64)]), []
-                for r in range(1, min(longest, len(at)) + 1):
-                    first = np.flatnonzero((row[: len(row) - r + 1] == row[r - 1 :]) & (upto[r:] - upto[:-r] <= most))
-                    if r == 1:
-                        v = pc.index_in(spelled, known).fill_null(-1).to_numpy(zero_copy_only=False)[at[first]]
-                    else:
-                        v = pc.index_in(pc.binary_join_element_wise(*[spelled.take(pa.array(at[first + d])) for d in range(r)], ""), known).fill_null(-1).to_numpy(zero_copy_only=False)
-                    first, v = first[v >= 0], v[v >= 0].astype(np.int64)
-                    left = np.where(rows[first] == row[first], around[first], edge)
-                    right = np.where(rows[first + r + 1] == row[first], around[first + r + 1], edge)
-                    hits.append(np.stack([v, left, right], axis=1))
-                found = np.concatenate(hits) if hits else np.zeros((0, 3), np.int64)
-                order = np.lexsort(found.T[::-1])
-                found = found[order]
-                new = np.flatnonzero(np.concatenate([[True], (found[1:] != found[:-1]).any(axis=1)])) if len(found) else np.zeros(0, np.int64)
-                names = pa.concat_arrays([spelled, pa.array(["#"], spelled.type)])
-                triples = found[new]
-                columns = [known.take(pa.array(triples[:, 0])), names.take(pa.array(triples[:, 1])), names.take(pa.array(triples[:, 2])), pa.array(np.diff(np.append(new, len(found))))]
-                yield pa.RecordBatch.from_arrays([pa.array([lang] * len(new), pa.string()), *columns], names=["lang", "v", "wl", "wr", "t"])
+        sets, keyed, totals = {}, {}, {}
+        for lang, rows in listed.value.items():
+            columns = [pa.array(x, pa.string()).dictionary_encode() for x in zip(*rows, strict=True)]
+            size = [len(c.dictionary) for c in columns]
+            v, left, right = (c.indices.to_numpy().astype(np.int64) for c in columns)
+            key = (v * size[1] + left) * size[2] + right
+            order = np.argsort(key)
+            sets[lang] = columns[0].dictionary, max(map(len, columns[0].dictionary.to_pylist()))
+            keyed[lang] = key[order], order, size, columns
+            totals[lang] = np.zeros(len(key), np.int64)
+        for lang, words, found in _found_runs(batches, sets, longest):
+            key, order, size, columns = keyed[lang]
+            left, right = (pc.index_in(words, columns[k].dictionary).fill_null(-1).to_numpy(zero_copy_only=False)[found[:, k]].astype(np.int64) for k in (1, 2))
+            here = (found[:, 0] * size[1] + left)[(left >= 0) & (right >= 0)] * size[2] + right[(left >= 0) & (right >= 0)]
+            place = np.minimum(np.searchsorted(key, here), len(key) - 1)
+            totals[lang] += np.bincount(order[place[key[place] == here]], minlength=len(key))
+        for lang, total in totals.items():
+            seen = np.flatnonzero(total)
+            v, left, right = (c.take(pa.array(seen)).cast(pa.string()) for c in keyed[lang][3])
+            yield from _batches({"lang": pa.array([lang] * len(seen), pa.string()), "v": v, "wl": left, "wr": right, "t": pa.array(total[seen])})
 
     return texts.mapInArrow(run, "lang string, v string, wl string, wr string, t long")
 

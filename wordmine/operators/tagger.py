@@ -15,7 +15,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from wordmine.functions.runtime import cut, ship, small
+from wordmine.functions.runtime import cut, gathered, ship, small
 
 TAGS = "BMES"
 #: Feature templates: offsets of the letters that are looked at together with the tag; the last template is the tag before.
@@ -28,6 +28,8 @@ SCALE = 100
 GATHER = 1_000_000
 #: Rows up to which a lookup by letters is a dense table.
 DENSE_ROWS = 1 << 22
+#: Rows up to which all features of three letters in a row are added up beforehand.
+FOLDED_ROWS = 1 << 18
 #: The perceptron sees at most so many letters a language.
 TRAIN_LETTERS = 400_000
 WEIGHTS = T.StructType([T.StructField("lang", T.StringType()), T.StructField("template", T.IntegerType()), T.StructField("key", T.StringType()), T.StructField("tag", T.StringType()), T.StructField("w", T.LongType())])
@@ -62,7 +64,7 @@ def feature_counts(pieces: DataFrame) -> DataFrame:
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         sums: dict[tuple[str | None, int], dict[tuple[str, str], int]] = {}
-        for batch in batches:
+        for batch in gathered(batches, 1):
             points, lengths = points_of(batch.column(1))
             tags = np.searchsorted(np.sort([ord(g) for g in TAGS]), points_of(batch.column(2))[0])
             coded = batch.column(0).dictionary_encode()
@@ -163,6 +165,20 @@ class Model:
     def __post_init__(self) -> None:
         self.points = np.array(sorted(map(ord, self.codes)), np.int64)
         self.point_codes = np.array([self.codes[chr(p)] for p in self.points], np.int64)
+        self.folded = self._fold()
+
+    def _fold(self) -> tuple[np.ndarray, np.ndarray] | None:
+        """A row a tag: what a letter's features add up to by it and the two before, and by it and the two after."""
+        a = len(self.codes) + 1
+        if len(self.tables) != BIGRAM or a**3 > FOLDED_ROWS or any(t.keys is not None for t in self.tables):
+            return None
+        before, after = np.zeros((a, a, a, 4), np.int32), np.zeros((a, a, a, 4), np.int32)
+        for offsets, table in zip(TEMPLATES, self.tables, strict=True):
+            left = max(offsets) <= 0
+            shape = [a if o in offsets else 1 for o in ((-2, -1, 0) if left else (0, 1, 2))]
+            out = before if left else after
+            out += table.rows.reshape(*shape, 4)
+        return tuple(np.ascontiguousarray(x.reshape(-1, 4).T) for x in (before, after))
 
     @classmethod
     def from_rows(cls, rows: pd.DataFrame, missing: int = 0, missing_transition: int = -5 * SCALE) -> "Model":
@@ -193,6 +209,13 @@ class Model:
     def emissions(self, grid: np.ndarray) -> np.ndarray:
         """Scores ``(letters, tags, rows)`` of the letters of ``grid(rows, letters + 4)``, two codes on each side being pads."""
         a, width = len(self.codes) + 1, grid.shape[1] - 4
+        if self.folded is not None:
+            turned = np.ascontiguousarray(grid.T)
+            three = (turned[:-2] * a + turned[1:-1]) * a + turned[2:]
+            found = np.empty((width, 4, grid.shape[0]), np.int32)
+            for g, (before, after) in enumerate(zip(*self.folded, strict=True)):
+                np.add(before.take(three[:-2]), after.take(three[2:]), out=found[:, g])
+            return found
         out = np.zeros((grid.shape[0], width, 4), np.int32)
         for offsets, table in zip(TEMPLATES, self.tables, strict=True):
             at = grid[:, 2 + offsets[0] : 2 + offsets[0] + width]
@@ -241,12 +264,8 @@ def _sweep(scores: np.ndarray, lengths: np.ndarray, model: Model, path: bool) ->
     forward[0] = model.begin.astype(np.int32)[:, None] + scores[0]
     for i in range(1, width):
         lo = live[i]
-        before = forward[i - 1][:, lo:]
-        for g in range(4):
-            top = before[0] + steps[0, g]
-            for x in range(1, 4):
-                np.maximum(top, before[x] + steps[x, g], out=top)
-            np.add(top, scores[i][g, lo:], out=forward[i][g, lo:])
+        top = (forward[i - 1][:, None, lo:] + steps[:, :, None]).max(axis=0)
+        np.add(top, scores[i][:, lo:], out=forward[i][:, lo:])
     after = np.zeros((4, rows), np.int32)
     conf = np.zeros((width, rows), np.int32)
     tags = np.zeros((width, rows), np.int8) if path else None
@@ -254,13 +273,7 @@ def _sweep(scores: np.ndarray, lengths: np.ndarray, model: Model, path: bool) ->
         lo, more = live[i], live[i + 1]
         if i + 1 < width:
             ahead = scores[i + 1][:, more:] + after[:, more:]
-            new = np.empty_like(ahead)
-            for x in range(4):
-                top = ahead[0] + steps[x, 0]
-                for g in range(1, 4):
-                    np.maximum(top, ahead[g] + steps[x, g], out=top)
-                new[x] = top
-            after[:, more:] = new
+            after[:, more:] = (ahead[:, None] + steps.T[:, :, None]).max(axis=0)
         both = forward[i][:, lo:] + after[:, lo:]
         conf[i, lo:] = np.maximum(both[2], both[3]) - np.maximum(both[0], both[1])
         if path:
@@ -353,7 +366,7 @@ def boundary_confidence(pieces: DataFrame, weights: DataFrame, tag_path: bool =
     names = [*kept, *(f.name for f in extra)]
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
+        for batch in gathered(batches, at[1]):
             _, lengths, conf, tags, _ = decoded(batch, *at, shared.value, tag_path)
             offsets = pa.array(np.concatenate([[0], np.cumsum(lengths)]).astype(np.int32))
             more = [pa.StringArray.from_buffers(len(lengths), offsets.buffers()[1], pa.py_buffer(np.frombuffer(TAGS.encode(), np.uint8)[tags].tobytes()))] if tag_path else []
@@ -367,7 +380,7 @@ def segmented(pieces: DataFrame, weights: DataFrame) -> DataFrame:
     shared, plain = share(weights), pieces.select("lang", "chars")
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
+        for batch in gathered(batches, 1):
             points, lengths, conf, _, _ = decoded(batch, 0, 1, shared.value)
             ends = np.cumsum(lengths)
             blank = conf > 0
@@ -439,7 +452,7 @@ def counted(pieces: DataFrame, weights: DataFrame, strings: DataFrame, threshold
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         sums = {lang: np.zeros((len(columns), len(s.strings)), np.int64) for lang, s in listed.value.items()}
-        for batch in batches:
+        for batch in gathered(batches, 1):
             points, lengths, conf, _, langs = decoded(batch, 0, 1, shared.value)
             starts = np.cumsum(lengths) - lengths
             for lang, wanted in listed.value.items():

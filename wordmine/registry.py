@@ -84,7 +84,7 @@ class Setup:
 
     @cached_property
     def gold_texts(self) -> DataFrame:
-        return self.clauses.select("lang", F.col("gold").alias("words"))
+        return written(self.clauses.select("lang", F.col("gold").alias("words")), "gold")
 
     def counted_runs(self, texts: DataFrame, strings: DataFrame, lengths: tuple[int, ...] | None = lexicon.LENGTHS) -> DataFrame:
         """Words and runs of words that are one of ``strings``, with the words beside them; counted in the scan if the strings are few."""
@@ -92,9 +92,21 @@ class Setup:
             return occurrences.run_counts(texts, strings)
         return occurrences.word_runs(texts.select("lang", F.split("words", " ").alias("ws")), lengths)
 
+    def framed_runs(self, texts: DataFrame, pairs: DataFrame) -> DataFrame:
+        """The same for the candidates, where only ``pairs(lang, wl, wr)``, or one of the two words, need be told apart."""
+        if self.plan.broadcast_candidates:
+            return occurrences.run_counts(texts, self.candidates, pairs=pairs)
+        return self.counted_runs(texts, self.candidates)
+
+    def heavy_pairs(self, texts: DataFrame, strings: DataFrame, th: str = evidence.FRAME_SHARE) -> DataFrame:
+        """Pairs of words that reach ``th`` of a string's places: all that frames are induced from."""
+        if strings.limit(BROADCAST_ROWS + 1).count() <= BROADCAST_ROWS:
+            return evidence.heavy_pairs(texts, strings, th)
+        return evidence.pair_counts(self.counted_runs(texts, strings, None), strings).where(evidence.matches_frame(th))
+
     @cached_property
     def seed_pairs(self) -> DataFrame:
-        return cut(evidence.pair_counts(self.counted_runs(self.tagger_texts, self.seeds, None), self.seeds))
+        return cut(self.heavy_pairs(self.tagger_texts, self.seeds))
 
     @cached_property
     def frames(self) -> DataFrame:
@@ -102,7 +114,7 @@ class Setup:
 
     @cached_property
     def gold_frames(self) -> DataFrame:
-        return cut(evidence.induce_frames(evidence.pair_counts(self.counted_runs(self.gold_texts, self.seeds, None), self.seeds)))
+        return cut(evidence.induce_frames(self.heavy_pairs(self.gold_texts, self.seeds)))
 
     @cached_property
     def sample_frames(self) -> DataFrame:
@@ -116,17 +128,13 @@ class Setup:
         """Candidates among the words and runs of words of the tagger, with the words beside them."""
         return self.counted_runs(self.tagger_texts, self.candidates)
 
-    @cached_property
-    def gold_runs(self) -> DataFrame:
-        return self.counted_runs(self.gold_texts, self.candidates)
-
     @cached_property
     def vectors(self) -> DataFrame:
-        return cut(evidence.frame_counts(self.runs, self.candidates, self.frames, broadcast=self.plan.broadcast_candidates))
+        return cut(evidence.frame_counts(self.framed_runs(self.tagger_texts, _pairs(self.frames)), self.candidates, self.frames, broadcast=self.plan.broadcast_candidates))
 
     @cached_property
     def gold_vectors(self) -> DataFrame:
-        return cut(evidence.frame_counts(self.gold_runs, self.candidates, self.gold_frames, broadcast=self.plan.broadcast_candidates))
+        return cut(evidence.frame_counts(self.framed_runs(self.gold_texts, _pairs(self.gold_frames)), self.candidates, self.gold_frames, broadcast=self.plan.broadcast_candidates))
 
     @cached_property
     def m0(self) -> DataFrame:
@@ -194,6 +202,10 @@ class Setup:
         return Setup(self.spark, self.sf, corpus.tier(self.table("documents"), name))
 
 
+def _pairs(frames: DataFrame) -> DataFrame:
+    return frames.select("lang", F.col("w_l").alias("wl"), F.col("w_r").alias("wr"))
+
+
 def _score(frame: DataFrame, column: str) -> DataFrame:
     return frame.select("lang", "v", F.col(column).cast("double").alias("score"))
 
@@ -367,7 +379,7 @@ query("frame_profile", twin("""
 SELECT f.lang, frames, with_longer_word, edges, top_member FROM
   (SELECT lang, count(DISTINCT frame_id) AS frames, count(DISTINCT frame_id) FILTER (WHERE length(w) > 1) AS with_longer_word, count(*) FILTER (WHERE w = '#') AS edges FROM (SELECT lang, frame_id, unnest([w_l, w_r]) AS w FROM frames) GROUP BY lang) f
   JOIN (SELECT lang, w AS top_member FROM (SELECT lang, w, row_number() OVER (PARTITION BY lang ORDER BY count(*) DESC, w DESC) AS r FROM (SELECT lang, unnest([w_l, w_r]) AS w FROM frames) GROUP BY lang, w) WHERE r = 1) t ON f.lang = t.lang"""))(lambda s: evaluate.frame_profile(s.frames))
-query("frame_counts", twin("SELECT lang, v, frame_id, t, f FROM framed"))(lambda s: evidence.frame_rows(s.runs, s.candidates, s.frames, s.plan.broadcast_candidates).select("lang", "v", "frame_id", "t", "f"))
+query("frame_counts", twin("SELECT lang, v, frame_id, t, f FROM framed"))(lambda s: evidence.frame_rows(s.framed_runs(s.tagger_texts, _pairs(s.frames)), s.candidates, s.frames, s.plan.broadcast_candidates).select("lang", "v", "frame_id", "t", "f"))
 query("frame_vector", twin(f"SELECT a.lang, a.v, a.f, string_agg(coalesce(x.t, 0)::VARCHAR, ',' ORDER BY i) AS t FROM aligned a CROSS JOIN (SELECT unnest(range(1, {evidence.FRAMES + 1})) AS i) LEFT JOIN framed x ON x.lang = a.lang AND x.v = a.v AND x.frame_id = i GROUP BY a.lang, a.v, a.f"))(
     lambda s: s.vectors.select("lang", "v", "f", F.concat_ws(",", F.col("t").cast("array<string>")).alias("t"))
 )
@@ -379,6 +391,15 @@ def _variety_sql(condition: str, extra: str = "") -> str:
     return twin(f"SELECT c.lang, c.v, {extra} coalesce(m.variety, 0)::BIGINT AS variety FROM candidates c LEFT JOIN aligned a ON c.lang = a.lang AND c.v = a.v LEFT JOIN (SELECT lang, v, count(*) AS variety FROM framed WHERE {condition} GROUP BY lang, v) m ON c.lang = m.lang AND c.v = m.v")
 
 
+def _variety(s: Setup, frames: DataFrame, m: int = evidence.FRAMES) -> DataFrame:
+    """Frame variety by other ``frames`` than those of ``s.vectors``."""
+    return evidence.frame_variety(evidence.frame_counts(s.framed_runs(s.tagger_texts, _pairs(frames)), s.candidates, frames, m, s.plan.broadcast_candidates), s.candidates)
+
+
+def _many_frames(s: Setup, frames: DataFrame) -> DataFrame:
+    return evidence.frame_variety_rows(evidence.frame_rows(s.framed_runs(s.tagger_texts, _pairs(frames)), s.candidates, frames, s.plan.broadcast_candidates), s.candidates)
+
+
 F_COLUMN = "coalesce(a.f, 0)::BIGINT AS f,"
 query("frame_variety_strict", _variety_sql(f"t * {evidence._share(evidence.FRAME_SHARE).denominator} > f * {evidence._share(evidence.FRAME_SHARE).numerator}", F_COLUMN))(lambda s: evidence.frame_variety(s.vectors, s.candidates, strict=True))
 for _th in ("0.02", "0.01", "0.002", "0.001"):
@@ -386,16 +407,16 @@ for _th in ("0.02", "0.01", "0.002", "0.001"):
 query("frame_ablate_raw", _variety_sql("t >= 1"))(lambda s: evidence.raw_variety(s.vectors, s.candidates))
 for _m in (10, 25):
     query(f"frame_variety_m{_m}", _variety_sql(f"frame_id <= {_m} AND t * {evidence._share(evidence.FRAME_SHARE).denominator} >= f * {evidence._share(evidence.FRAME_SHARE).numerator}", F_COLUMN))(
-        lambda s, m=_m: evidence.frame_variety(evidence.frame_counts(s.runs, s.candidates, s.frames.where(F.col("frame_id") <= m), m), s.candidates)
+        lambda s, m=_m: _variety(s, s.frames.where(F.col("frame_id") <= m), m)
     )
 query("frame_variety_m100", _variety_sql("true").replace("FROM framed WHERE true", f"FROM (SELECT h.lang, h.v FROM hits h JOIN ranked_pairs x ON h.lang = x.lang AND h.wl = x.wl AND h.wr = x.wr AND x.frame_id <= 100 JOIN aligned y ON h.lang = y.lang AND h.v = y.v WHERE h.t * {evidence._share(evidence.FRAME_SHARE).denominator} >= y.f * {evidence._share(evidence.FRAME_SHARE).numerator})"))(
-    lambda s: evidence.frame_variety_rows(evidence.frame_rows(s.runs, s.candidates, cut(evidence.induce_frames(s.seed_pairs, 100)), s.plan.broadcast_candidates), s.candidates)
+    lambda s: _many_frames(s, cut(evidence.induce_frames(s.seed_pairs, 100)))
 )
 query("frame_variety_from_sample", twin(f"""
 SELECT c.lang, c.v, coalesce(a.f, 0)::BIGINT AS f, coalesce(m.variety, 0)::BIGINT AS variety FROM candidates c LEFT JOIN aligned a ON c.lang = a.lang AND c.v = a.v
 LEFT JOIN (SELECT h.lang, h.v, count(*) AS variety FROM hits h JOIN frames_z x ON x.tier = 'MIDDLE' AND h.lang = x.lang AND wl = w_l AND wr = w_r JOIN aligned y ON h.lang = y.lang AND h.v = y.v
   WHERE t * {evidence._share(evidence.FRAME_SHARE).denominator} >= f * {evidence._share(evidence.FRAME_SHARE).numerator} GROUP BY h.lang, h.v) m ON c.lang = m.lang AND c.v = m.v"""))(
-    lambda s: evidence.frame_variety(evidence.frame_counts(s.runs, s.candidates, s.sample_frames, broadcast=s.plan.broadcast_candidates), s.candidates)
+    lambda s: _variety(s, s.sample_frames)
 )
 query("frames_sample_overlap", twin("SELECT a.lang, count(*) AS frames, count(b.frame_id) AS shared FROM frames a LEFT JOIN (SELECT * FROM frames_z WHERE tier = 'MIDDLE') b ON a.lang = b.lang AND a.w_l = b.w_l AND a.w_r = b.w_r GROUP BY a.lang"))(
     lambda s: s.frames.select("lang", "w_l", "w_r").join(s.sample_frames.select("lang", "w_l", "w_r", F.lit(1).alias("both")), ["lang", "w_l", "w_r"], "left").groupBy("lang").agg(F.count("*").alias("frames"), F.count("both").alias("shared"))
@@ -404,10 +425,10 @@ query("frame_ablate_nopair", twin("SELECT c.lang, c.v, coalesce(n, 0)::BIGINT AS
     lambda s: s.candidates.select("lang", "v").join(evidence._hits(s.runs, s.candidates, None).groupBy("lang", "v").agg(F.least(F.count_distinct("wl"), F.count_distinct("wr")).alias("n")), ["lang", "v"], "left").select("lang", "v", F.coalesce("n", F.lit(0)).alias("variety"))
 )
 query("frame_ablate_all_pairs", twin("SELECT c.lang, c.v, coalesce(n, 0)::BIGINT AS variety FROM candidates c LEFT JOIN (SELECT lang, v, count(*) AS n FROM hits GROUP BY lang, v) h ON c.lang = h.lang AND c.v = h.v"))(
-    lambda s: s.candidates.select("lang", "v").join(evidence.pair_counts(s.runs, s.candidates, broadcast=s.plan.broadcast_candidates).groupBy("lang", "v").agg(F.count("*").alias("n")), ["lang", "v"], "left").select("lang", "v", F.coalesce("n", F.lit(0)).alias("variety"))
+    lambda s: s.candidates.select("lang", "v").join(_all_pairs(s), ["lang", "v"], "left").select("lang", "v", F.coalesce("n", F.lit(0)).alias("variety"))
 )
 query("frame_ablate_noedge", _variety_sql(f"w_l <> '#' AND w_r <> '#' AND t * {evidence._share(evidence.FRAME_SHARE).denominator} >= f * {evidence._share(evidence.FRAME_SHARE).numerator}", F_COLUMN).replace("SELECT h.lang, h.v, frame_id, t, f FROM", "SELECT h.lang, h.v, frame_id, w_l, w_r, t, f FROM"))(
-    lambda s: evidence.frame_variety(evidence.frame_counts(s.runs, s.candidates, s.frames.where("w_l <> '#' and w_r <> '#'")), s.candidates)
+    lambda s: _variety(s, s.frames.where("w_l <> '#' and w_r <> '#'"))
 )
 query("frame_ablate_left", twin(_left := f"""
 SELECT c.lang, c.v, coalesce(n, 0)::BIGINT AS variety FROM candidates c LEFT JOIN (SELECT h.lang, h.v, count(*) AS n FROM (SELECT lang, v, wl, sum(t) AS t FROM hits GROUP BY ALL) h JOIN (SELECT DISTINCT lang, w_l FROM frames) x ON x.lang = h.lang AND w_l = wl
@@ -415,9 +436,16 @@ SELECT c.lang, c.v, coalesce(n, 0)::BIGINT AS variety FROM candidates c LEFT JOI
 query("frame_ablate_right", twin(_left.replace("wl", "wr").replace("w_l", "w_r")))(lambda s: _one_side(s, "wr", "w_r"))
 
 
+def _all_pairs(s: Setup) -> DataFrame:
+    """``(lang, v, n)``: distinct pairs of words around each candidate."""
+    if s.plan.broadcast_candidates:
+        return evidence.distinct_pairs(occurrences.neighbor_sets(s.tagger_texts, s.candidates))
+    return evidence.pair_counts(s.runs, s.candidates, broadcast=False).groupBy("lang", "v").agg(F.count("*").alias("n"))
+
+
 def _one_side(s: Setup, run: str, member: str) -> DataFrame:
-    pairs = evidence.pair_counts(s.runs, s.candidates, "left" if run == "wl" else "right", s.plan.broadcast_candidates)
     members = s.frames.select("lang", F.col(member).alias(run)).distinct()
+    pairs = evidence.pair_counts(s.framed_runs(s.tagger_texts, members), s.candidates, "left" if run == "wl" else "right", s.plan.broadcast_candidates)
     found = pairs.join(F.broadcast(members), ["lang", run]).where(evidence.matches_frame()).groupBy("lang", "v").agg(F.count("*").alias("n"))
     return s.candidates.select("lang", "v").join(found, ["lang", "v"], "left").select("lang", "v", F.coalesce("n", F.lit(0)).alias("variety"))
 
@@ -426,7 +454,7 @@ query("frames_from_dictionary", twin(f"""
 SELECT lang, frame_id, wl AS w_l, wr AS w_r, n_matched FROM (SELECT *, row_number() OVER (PARTITION BY lang ORDER BY n_matched DESC, shares DESC, ts DESC, wl, wr) AS frame_id FROM (
   SELECT lang, wl, wr, count(*) AS n_matched, sum((t * 1000000) // f) AS shares, sum(t) AS ts FROM (SELECT *, sum(t) OVER (PARTITION BY lang, v) AS f FROM (SELECT r.lang, r.v, wl, wr, count(*) AS t FROM runs r JOIN known k ON r.lang = k.lang AND r.v = k.word GROUP BY ALL))
   WHERE t * {evidence._share(STRICT_SHARE).denominator} >= f * {evidence._share(STRICT_SHARE).numerator} GROUP BY lang, wl, wr)) WHERE frame_id <= {evidence.FRAMES}"""))(
-    lambda s: evidence.induce_frames(evidence.pair_counts(s.counted_runs(s.tagger_texts, s.known.withColumnRenamed("word", "v"), None), s.known.withColumnRenamed("word", "v")), th=STRICT_SHARE)
+    lambda s: evidence.induce_frames(s.heavy_pairs(s.tagger_texts, s.known.withColumnRenamed("word", "v"), STRICT_SHARE), th=STRICT_SHARE)
 )
 query("frame_coverage", twin(f"SELECT p.lang, frame_id, least(length(v), 5) AS length, count(*) AS matched FROM seed_pairs p JOIN frames x ON p.lang = x.lang AND wl = w_l AND wr = w_r WHERE t * {evidence._share(evidence.FRAME_SHARE).denominator} >= f * {evidence._share(evidence.FRAME_SHARE).numerator} GROUP BY ALL"))(
     lambda s: evaluate.frame_coverage(s.seed_pairs, s.frames, evidence.matches_frame())
