@@ -63,10 +63,10 @@ def cut(frame: DataFrame) -> DataFrame:
     return frame.checkpoint(eager=True)
 
 
-def written(frame: DataFrame, name: str) -> DataFrame:
+def written(frame: DataFrame, name: str, compression: str = "snappy") -> DataFrame:
     """Writes ``frame`` as Parquet in the shared folder and reads it back: plans that go on from it know its true size."""
     path = f"{shared_dir(frame.sparkSession)}/{name}-{uuid.uuid4().hex}"
-    frame.write.parquet(path)
+    frame.write.parquet(path, compression=compression)
     back = frame.sparkSession.read.schema(frame.schema).parquet(path)
     back._written = path
     return back

@@ -18,6 +18,8 @@ MIN_FREQUENCY = {"SMALL": 0, "MIDDLE": 15, "LARGE": 1500}
 TIER_FREQUENCY = {"SMALL": 0, "MIDDLE": 2, "LARGE": 15}
 #: Share of a string's occurrences that a frame has to surround; not published, small enough for 50 frames to match.
 FRAME_SHARE = "0.005"
+#: Strings up to which each has a table of buckets of its pairs in every task.
+BUCKET_STRINGS = 10_000
 
 
 def word_ratio(counters: DataFrame, min_sf: int = 0) -> DataFrame:
@@ -78,14 +80,18 @@ def pair_counts(runs: DataFrame, strings: DataFrame, sides: str = "both", broadc
     return counts.withColumn("f", F.sum("t").over(Window.partitionBy("lang", "v")))
 
 
-def heavy_pairs(texts: DataFrame, strings: DataFrame, th: str = FRAME_SHARE, part_rows: int = occurrences.TALLY_ROWS) -> DataFrame:
+def heavy_pairs(texts: DataFrame, strings: DataFrame, th: str = FRAME_SHARE, part_rows: int = occurrences.TALLY_ROWS, bucket_strings: int = BUCKET_STRINGS) -> DataFrame:
     """``pair_counts`` of the words ``texts(lang, words)``, but only pairs that reach ``th`` of their string's places; exact.
 
-    Each part of the texts names the pairs that reach it there, which none of these misses; those that still can reach it
+    Up to ``bucket_strings`` strings, one scan counts each string's places and pairs in buckets, and a second one the pairs
+    of buckets that reach the share, whatever the size of the corpus. For more strings, each part of the texts names the pairs that reach it there, which none of these misses; those that still can reach it
     are then counted everywhere, unless each part has named them or could not hold them unnamed. So few pairs leave the
     scans, of which a large corpus has nearly one a word. The strings are broadcast: for numbers of them that have been checked.
     """
     share = _share(th)
+    if strings.limit(bucket_strings + 1).count() <= bucket_strings:
+        found = occurrences.bucket_counts(texts, cut(occurrences.heavy_buckets(texts, strings, share)))
+        return found.groupBy("lang", "v", "wl", "wr", "f").agg(F.sum("t").alias("t")).select("lang", "v", "wl", "wr", "t", "f").where(matches_frame(th))
     parts = cut(occurrences.nominated(texts, strings, share, part_rows=part_rows))
     whole = parts.where("f is not null").groupBy("lang", "v").agg(F.sum("f").alias("f"), F.sum("slack").alias("slack"))
     named = parts.where("f is null").groupBy("lang", "v", "wl", "wr").agg(F.sum("t").alias("t"), F.sum("slack").alias("own"))

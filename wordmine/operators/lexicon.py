@@ -6,6 +6,8 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
+from wordmine.functions.runtime import small
+
 LENGTHS = (2, 3, 4)
 FREQUENT = 100
 HELD_DIGITS = ("0", "1", "2", "3")
@@ -25,7 +27,7 @@ def holdout(words: DataFrame) -> DataFrame:
 
 
 def known_words(words: DataFrame, held: DataFrame) -> DataFrame:
-    return words.join(held.select("lang", "word"), ["lang", "word"], "left_anti").select("lang", "word")
+    return words.join(small(held.select("lang", "word")), ["lang", "word"], "left_anti").select("lang", "word")
 
 
 def strings(clauses: DataFrame, lengths: tuple[int, ...] = LENGTHS, limit: int = 512) -> DataFrame:
@@ -52,7 +54,8 @@ def substrings(sentences: DataFrame, lengths: tuple[int, ...] = LENGTHS) -> Data
 
 def candidates(sentences: DataFrame, known: DataFrame, lengths: tuple[int, ...] = LENGTHS) -> DataFrame:
     """``(lang, v, k)``: the strings in question, without the dictionary's words."""
-    return substrings(sentences, lengths).join(known.select("lang", F.col("word").alias("v")), ["lang", "v"], "left_anti").select("lang", "v", "k")
+    short = known.where(F.length("word").isin(*lengths)).select("lang", F.col("word").alias("v"))
+    return substrings(sentences, lengths).join(short, ["lang", "v"], "left_anti").select("lang", "v", "k")
 
 
 def truth(strings: DataFrame, held: DataFrame) -> DataFrame:

@@ -21,6 +21,8 @@ EDGE_CONFIDENCE = 1 << 40
 BITMAP_WORDS = 8
 #: Bits of a word's number in a packed triple (a string has the rest of 64), and triples that a part of a task's rows may have.
 WORD_BITS, TALLY_ROWS = 22, 1_000_000
+#: Bits of a bucket's number: each string's pairs of words are first counted in so many buckets.
+BUCKET_BITS = 10
 
 
 def gold_confidence(clauses: DataFrame) -> DataFrame:
@@ -354,6 +356,85 @@ def triple_counts(texts: DataFrame, triples: DataFrame, longest: int = 4) -> Dat
     return texts.mapInArrow(run, "lang string, v string, wl string, wr string, t long")
 
 
+def _word_hashes(words: pa.Array) -> np.ndarray:
+    """64-bit numbers of the words by their bytes, the same in all tasks."""
+    at = np.frombuffer(words.buffers()[1], np.int32)[words.offset : words.offset + len(words) + 1].astype(np.int64)
+    size, out = np.diff(at), np.zeros(len(words), np.uint64)
+    data = words.buffers()[2]
+    letters = np.zeros(0, np.uint8) if data is None else np.frombuffer(data, np.uint8)[at[0] : at[-1]]
+    powers = np.cumprod(np.full(int(size.max(initial=0)) + 1, 0x9FB21C651E98DF25, np.uint64))
+    place = np.arange(len(letters)) - np.repeat(at[:-1] - at[0], size)
+    full = np.flatnonzero(size)
+    if len(full):
+        out[full] = np.add.reduceat((letters.astype(np.uint64) + np.uint64(1)) * powers[place], (at[:-1] - at[0])[full])
+    return out
+
+
+def _buckets(words: pa.Array, found: np.ndarray) -> np.ndarray:
+    """Buckets of the pairs of words of rows ``found(string, word before, word after)``."""
+    h = _word_hashes(words)
+    x = h[found[:, 1]] * np.uint64(0xD6E8FEB86659FD93) + h[found[:, 2]]
+    x = (x ^ (x >> np.uint64(32))) * np.uint64(0x94D049BB133111EB)
+    return (x >> np.uint64(64 - BUCKET_BITS)).astype(np.int64)
+
+
+def heavy_buckets(texts: DataFrame, strings: DataFrame, share: Fraction, longest: int = 4) -> DataFrame:
+    """``(lang, v, f, buckets)``: places of each string that occurs, and a byte a bucket of pairs of words: whether it has ``share`` of them.
+
+    A pair that has the share is in such a bucket. The strings are broadcast, with a table of all buckets in each task:
+    for numbers of them that have been checked.
+    """
+    ship(texts.sparkSession)
+    listed = texts.sparkSession.sparkContext.broadcast(_listed(strings, "v"))
+    above, below, width = share.numerator, share.denominator, 1 << BUCKET_BITS
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        sets = _sets(listed.value)
+        tables = {lang: np.zeros(len(known) * width, np.int64) for lang, (known, _) in sets.items()}
+        for lang, words, found in _found_runs(batches, sets, longest):
+            tables[lang] += np.bincount(found[:, 0] * width + _buckets(words, found), minlength=len(tables[lang]))
+        for lang, table in tables.items():
+            table = table.reshape(-1, width)
+            seen = np.flatnonzero(table.any(axis=1))
+            for part in np.split(seen, range(500, len(seen), 500)):
+                yield pa.RecordBatch.from_arrays([pa.array([lang] * len(part), pa.string()), sets[lang][0].take(pa.array(part)), pa.array([row.tobytes() for row in table[part]], pa.binary())], names=["lang", "v", "counts"])
+
+    def add(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        sums: dict[tuple[str, str], np.ndarray] = {}
+        for batch in batches:
+            for lang, v, counts in zip(*(c.to_pylist() for c in batch.columns), strict=True):
+                counts = np.frombuffer(counts, np.int64)
+                sums[lang, v] = sums[lang, v] + counts if (lang, v) in sums else counts
+        f = {key: int(counts.sum()) for key, counts in sums.items()}
+        heavy = [(counts * below >= f[key] * above).tobytes() for key, counts in sums.items()]
+        yield pa.RecordBatch.from_arrays([pa.array([k[0] for k in sums], pa.string()), pa.array([k[1] for k in sums], pa.string()), pa.array(list(f.values()), pa.int64()), pa.array(heavy, pa.binary())], names=["lang", "v", "f", "buckets"])
+
+    partial = texts.mapInArrow(run, "lang string, v string, counts binary")
+    return partial.repartition("lang", "v").mapInArrow(add, "lang string, v string, f long, buckets binary")
+
+
+def bucket_counts(texts: DataFrame, buckets: DataFrame, longest: int = 4) -> DataFrame:
+    """``(lang, v, wl, wr, t, f)``: how often pairs of words of the buckets that ``heavy_buckets`` marks surround each string; one triple can have several rows."""
+    ship(texts.sparkSession)
+    listed = texts.sparkSession.sparkContext.broadcast(_listed(buckets, "v", "f", "buckets"))
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        sets, heavy, places = {}, {}, {}
+        for lang, rows in listed.value.items():
+            sets[lang] = pa.array([v for v, _, _ in rows], pa.string()), max(len(v) for v, _, _ in rows)
+            places[lang] = np.array([f for _, f, _ in rows], np.int64)
+            heavy[lang] = np.frombuffer(b"".join(bytes(b) for _, _, b in rows), bool)
+        for lang, words, found in _found_runs(batches, sets, longest):
+            found = found[heavy[lang][(found[:, 0] << BUCKET_BITS) + _buckets(words, found)]]
+            keys, t = np.unique((found[:, 0] * len(words) + found[:, 1]) * len(words) + found[:, 2], return_counts=True)
+            keys, right = np.divmod(keys, len(words))
+            v, left = np.divmod(keys, len(words))
+            columns = [sets[lang][0].take(pa.array(v)), words.take(pa.array(left)), words.take(pa.array(right)), pa.array(t), pa.array(places[lang][v])]
+            yield pa.RecordBatch.from_arrays([pa.array([lang] * len(v), pa.string()), *columns], names=["lang", "v", "wl", "wr", "t", "f"])
+
+    return texts.mapInArrow(run, "lang string, v string, wl string, wr string, t long, f long")
+
+
 def gold_words(clauses: DataFrame) -> DataFrame:
     return clauses.select("lang", F.split("gold", " ").alias("ws"))
 

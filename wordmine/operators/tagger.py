@@ -16,6 +16,7 @@ from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
 from wordmine.functions.runtime import cut, gathered, ship, small
+from wordmine.sources.corpus import pieces as cut_pieces
 
 TAGS = "BMES"
 #: Feature templates: offsets of the letters that are looked at together with the tag; the last template is the tag before.
@@ -58,6 +59,48 @@ def feature_rows(pieces: DataFrame, each_letter: bool = False) -> DataFrame:
     return split.select("lang", rows)
 
 
+def _add_features(sums: dict, lang: str | None, points: np.ndarray, own: np.ndarray, size: np.ndarray) -> None:
+    """Adds the features of texts of ``size`` letters, none of them empty, that lie one after the other in ``points``; ``own``: numbers of their sorted tags."""
+    used = np.zeros(int(max(points.max(initial=0), ord(PAD))) + 1, bool)
+    used[points] = used[ord(PAD)] = True
+    distinct, codes = np.flatnonzero(used), np.cumsum(used) - 1
+    padded = np.full(int((size + 4).sum()), codes[ord(PAD)], np.int64)
+    inner = runs_of(np.cumsum(size + 4) - size - 2, size)
+    padded[inner] = codes[points]
+    spelled, base, order = [chr(p) for p in distinct.tolist()], len(distinct), "".join(sorted(TAGS))
+    before = np.append(0, own[:-1] + 1)
+    before[(np.cumsum(size) - size)] = 0
+    for t, offsets in enumerate([*TEMPLATES, None]):
+        if offsets is None:
+            at = before
+        else:
+            at = padded[inner + offsets[0]]
+            for o in offsets[1:]:
+                at = at * base + padded[inner + o]
+        top = 4 * (len(order) + 1 if offsets is None else base ** len(offsets))
+        if top <= DENSE_ROWS // 4:
+            n = np.bincount(at * 4 + own, minlength=top)
+            keys = np.flatnonzero(n)
+            n = n[keys]
+        else:
+            keys, n = np.unique(at * 4 + own, return_counts=True)
+        total = sums.setdefault((lang, t), {})
+        for key, x in zip(keys.tolist(), n.tolist(), strict=True):
+            key, g = divmod(key, 4)
+            if offsets is None:
+                name = f"-{order}"[key]
+            else:
+                name = spelled[key] if len(offsets) == 1 else spelled[key // base] + spelled[key % base]
+            total[name, order[g]] = total.get((name, order[g]), 0) + x
+
+
+FEATURES = "lang string, template int, key string, tag string, n long"
+
+
+def _summed_features(partial: DataFrame) -> DataFrame:
+    return partial.groupBy("lang", "template", "key", "tag").agg(F.sum("n").alias("n"))
+
+
 def feature_counts(pieces: DataFrame) -> DataFrame:
     """``(lang, template, key, tag, n)``: how often each feature stands with each tag; counted in the batch, so a row a feature and task is shuffled."""
     ship(pieces.sparkSession)
@@ -72,41 +115,67 @@ def feature_counts(pieces: DataFrame) -> DataFrame:
             starts = np.cumsum(lengths) - lengths
             for k in np.unique(which).tolist():
                 rows = np.flatnonzero((which == k) & (lengths > 0))
-                letters, size = runs_of(starts[rows], lengths[rows]), lengths[rows]
-                distinct, code = np.unique(np.append(points[letters], ord(PAD)), return_inverse=True)
-                padded = np.full(int((size + 4).sum()), code[-1], np.int64)
-                inner = runs_of(np.cumsum(size + 4) - size - 2, size)
-                padded[inner] = code[:-1]
-                own = tags[letters]
-                spelled = [chr(p) for p in distinct.tolist()]
-                before = np.append(0, own[:-1] + 1)
-                before[(np.cumsum(size) - size)] = 0
-                order = "".join(sorted(TAGS))
-                for t, offsets in enumerate([*TEMPLATES, None]):
-                    base = len(distinct)
-                    if offsets is None:
-                        at = before
-                    else:
-                        at = padded[inner + offsets[0]]
-                        for o in offsets[1:]:
-                            at = at * base + padded[inner + o]
-                    keys, n = np.unique(at * 4 + own, return_counts=True)
-                    total = sums.setdefault((names[k] if k >= 0 else None, t), {})
-                    for key, x in zip(keys.tolist(), n.tolist(), strict=True):
-                        key, g = divmod(key, 4)
-                        if offsets is None:
-                            name = f"-{order}"[key]
-                        else:
-                            name = spelled[key] if len(offsets) == 1 else spelled[key // base] + spelled[key % base]
-                        total[name, order[g]] = total.get((name, order[g]), 0) + x
+                letters = runs_of(starts[rows], lengths[rows])
+                _add_features(sums, names[k] if k >= 0 else None, points[letters], tags[letters], lengths[rows])
             if sum(map(len, sums.values())) > GATHER:
                 yield from _feature_batches(sums)
                 sums = {}
         yield from _feature_batches(sums)
 
-    plain = pieces.where("chars <> ''").select("lang", "chars", "tags")
-    partial = plain.mapInArrow(run, "lang string, template int, key string, tag string, n long")
-    return partial.groupBy("lang", "template", "key", "tag").agg(F.sum("n").alias("n"))
+    return _summed_features(pieces.where("chars <> ''").select("lang", "chars", "tags").mapInArrow(run, FEATURES))
+
+
+def training_features(clauses: DataFrame, held: DataFrame, tests: DataFrame, few_rows: int = 100_000, limit: int = 512) -> DataFrame:
+    """``feature_counts`` of the pieces of ``training_clauses``, tested, tagged, cut and counted in one Arrow stage on the scan of ``gold``.
+
+    Held-out words and test sentences are broadcast: both are few, which is checked; else clauses are tested and cut before.
+    """
+    if held.limit(few_rows + 1).count() > few_rows or tests.limit(few_rows + 1).count() > few_rows:
+        return feature_counts(cut_pieces(training_clauses(clauses, held, tests, few_rows), limit))
+    ship(clauses.sparkSession)
+    left_out = tests.select("doc_id", "sent_no").where("doc_id is not null and sent_no is not null").toPandas()
+    listed = clauses.sparkSession.sparkContext.broadcast((_held_words(held), left_out["doc_id"].to_numpy(np.int64), set(left_out.itertuples(index=False, name=None))))
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        words, ids, pairs = listed.value
+        sets, sums = {lang: pa.array(found, pa.string()) for lang, found in words.items()}, {}
+        for batch in gathered(batches, 3):
+            keep = ~_has_words(batch.column(2), batch.column(3), sets)
+            asked = np.flatnonzero(pc.is_in(batch.column(0), pa.array(ids)).to_numpy(zero_copy_only=False))
+            asked = [k for k, x, y in zip(asked.tolist(), batch.column(0).take(pa.array(asked)).to_pylist(), batch.column(1).take(pa.array(asked)).to_pylist(), strict=True) if (x, y) in pairs]
+            keep[asked] = False
+            batch = batch.filter(pa.array(keep))
+            coded = batch.column(2).dictionary_encode()
+            names, which = coded.dictionary.to_pylist(), coded.indices.fill_null(-1).to_numpy(zero_copy_only=False)
+            for k in np.unique(which).tolist():
+                points, own, size = _tagged(batch.column(3).filter(pa.array(which == k)), limit)
+                _add_features(sums, names[k] if k >= 0 else None, points, own, size)
+            if sum(map(len, sums.values())) > GATHER:
+                yield from _feature_batches(sums)
+                sums = {}
+        yield from _feature_batches(sums)
+
+    return _summed_features(clauses.select("doc_id", "sent_no", "lang", "gold").mapInArrow(run, FEATURES))
+
+
+def _tagged(golds: pa.Array, limit: int) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """Letters of clauses with blanks, numbers of their sorted tags, and sizes of the pieces of at most ``limit`` letters, none of them empty."""
+    points, lengths = points_of(golds)
+    letter, ends = points != ord(" "), np.cumsum(lengths)
+    first, last = np.ones((2, len(points)), bool)
+    first[1:], last[:-1] = ~letter[:-1], ~letter[1:]
+    first[(ends - lengths)[lengths > 0]] = True
+    last[ends[lengths > 0] - 1] = True
+    first, last = first[letter], last[letter]
+    order = sorted(TAGS)
+    own = np.where(first, np.where(last, order.index("S"), order.index("B")), np.where(last, order.index("E"), order.index("M")))
+    upto = np.concatenate([[0], np.cumsum(letter)])
+    sizes = upto[ends] - upto[ends - lengths]
+    whole, rest = np.divmod(sizes, limit)
+    counts = whole + (rest > 0)
+    size = np.full(int(counts.sum()), limit, np.int64)
+    size[(np.cumsum(counts) - 1)[rest > 0]] = rest[rest > 0]
+    return points[letter], own, size
 
 
 def _feature_batches(sums: dict) -> Iterator[pa.RecordBatch]:
@@ -283,7 +352,7 @@ def _sweep(scores: np.ndarray, lengths: np.ndarray, model: Model, path: bool) ->
     return conf, tags
 
 
-def decode_letters(points: np.ndarray, lengths: np.ndarray, model: Model, path: bool = False, cells: int = 1 << 19) -> tuple[np.ndarray, np.ndarray | None]:
+def decode_letters(points: np.ndarray, lengths: np.ndarray, model: Model, path: bool = False, cells: int = 1 << 16) -> tuple[np.ndarray, np.ndarray | None]:
     """Confidence after each letter of clauses that lie one after the other in ``points``, and the best tags if asked for.
 
     Clauses are swept together in the order of their lengths, letter by letter for all of a group.
@@ -323,7 +392,7 @@ def points_of(column: pa.Array) -> tuple[np.ndarray, np.ndarray]:
     return np.frombuffer(text.decode().encode("utf-32-le"), np.uint32).astype(np.int64), lengths
 
 
-def decode(texts: list[str], model: Model, cells: int = 1 << 19) -> tuple[list[np.ndarray], list[str]]:
+def decode(texts: list[str], model: Model, cells: int = 1 << 16) -> tuple[list[np.ndarray], list[str]]:
     """Confidence of a boundary after each letter, and the best tags, for each clause."""
     points, lengths = points_of(pa.array(texts, pa.string()))
     conf, tags = decode_letters(points, lengths, model, True, cells)
@@ -375,6 +444,21 @@ def boundary_confidence(pieces: DataFrame, weights: DataFrame, tag_path: bool =
     return pieces.mapInArrow(run, T.StructType([*pieces.schema.fields, *extra]))
 
 
+def _spaced(points: np.ndarray, lengths: np.ndarray, conf: np.ndarray) -> pa.Array:
+    """The texts with a blank wherever the confidence is positive, but not at an end."""
+    ends = np.cumsum(lengths)
+    blank = conf > 0
+    blank[ends[lengths > 0] - 1] = False
+    upto = np.cumsum(blank)
+    out = np.full(len(points) + (int(upto[-1]) if len(upto) else 0), 32, np.uint32)
+    out[np.arange(len(points)) + upto - blank] = points
+    size = np.concatenate([[0], np.cumsum(1 + (out >= 0x80) + (out >= 0x800) + (out >= 0x10000))])
+    blanks = np.concatenate([[0], upto])[ends] if len(ends) else ends
+    offsets = pa.array(np.concatenate([[0], size[ends + blanks]]).astype(np.int32))
+    text = out.tobytes().decode("utf-32-le").encode()
+    return pa.StringArray.from_buffers(len(lengths), offsets.buffers()[1], pa.py_buffer(text))
+
+
 def segmented(pieces: DataFrame, weights: DataFrame) -> DataFrame:
     """``(lang, words)``: the letters with a blank wherever the confidence is positive; little more than the letters leaves the stage."""
     shared, plain = share(weights), pieces.select("lang", "chars")
@@ -382,17 +466,7 @@ def segmented(pieces: DataFrame, weights: DataFrame) -> DataFrame:
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in gathered(batches, 1):
             points, lengths, conf, _, _ = decoded(batch, 0, 1, shared.value)
-            ends = np.cumsum(lengths)
-            blank = conf > 0
-            blank[ends[lengths > 0] - 1] = False
-            upto = np.cumsum(blank)
-            out = np.full(len(points) + (int(upto[-1]) if len(upto) else 0), 32, np.uint32)
-            out[np.arange(len(points)) + upto - blank] = points
-            size = np.concatenate([[0], np.cumsum(1 + (out >= 0x80) + (out >= 0x800) + (out >= 0x10000))])
-            blanks = np.concatenate([[0], upto])[ends] if len(ends) else ends
-            offsets = pa.array(np.concatenate([[0], size[ends + blanks]]).astype(np.int32))
-            text = out.tobytes().decode("utf-32-le").encode()
-            yield pa.RecordBatch.from_arrays([batch.column(0), pa.StringArray.from_buffers(len(lengths), offsets.buffers()[1], pa.py_buffer(text))], names=["lang", "words"])
+            yield pa.RecordBatch.from_arrays([batch.column(0), _spaced(points, lengths, conf)], names=["lang", "words"])
 
     return plain.mapInArrow(run, "lang string, words string")
 
@@ -438,22 +512,30 @@ class _Strings:
         return np.where(known & (keys[place] == at), rows[place], -1)
 
 
-def counted(pieces: DataFrame, weights: DataFrame, strings: DataFrame, thresholds: tuple[int, ...]) -> DataFrame:
-    """``(lang, v, sf, wf, f, gwf_<th> ...)`` of the ``strings(lang, v)`` that occur, counted where clauses are decoded.
+def _counters(thresholds: tuple[int, ...]) -> list[str]:
+    return ["sf", "wf", "f", *(f"gwf_{th}" for th in thresholds)]
 
-    What ``occurrences.count_all`` counts, but hits are looked up in the Arrow stage, so what leaves it is a row a string
-    and task. The strings are broadcast: for numbers of them that have been checked.
+
+def counted_texts(pieces: DataFrame, weights: DataFrame, strings: DataFrame, thresholds: tuple[int, ...], words: bool = True) -> DataFrame:
+    """``(lang, words, v, sf, wf, f, gwf_<th> ...)``: rows of ``segmented`` (if ``words``), and a row a string and task with its counters, from one decoding.
+
+    What ``occurrences.count_all`` counts, but hits are looked up in the Arrow stage. The strings are broadcast: for
+    numbers of them that have been checked. See ``texts_of`` and ``counters_of``.
     """
     ship(pieces.sparkSession)
     shared, plain = share(weights), pieces.select("lang", "chars")
     listed = pieces.sparkSession.sparkContext.broadcast({lang: _Strings(sorted(part["v"])) for lang, part in strings.select("lang", "v").distinct().toPandas().groupby("lang")})
-    columns = ["sf", "wf", "f", *(f"gwf_{th}" for th in thresholds)]
+    columns = _counters(thresholds)
+    names = ["lang", "words", "v", *columns]
     edge = 1 << 40
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         sums = {lang: np.zeros((len(columns), len(s.strings)), np.int64) for lang, s in listed.value.items()}
         for batch in gathered(batches, 1):
             points, lengths, conf, _, langs = decoded(batch, 0, 1, shared.value)
+            if words:
+                none = [pa.nulls(len(batch), pa.string()), *[pa.nulls(len(batch), pa.int64())] * len(columns)]
+                yield pa.RecordBatch.from_arrays([batch.column(0), _spaced(points, lengths, conf), *none], names=names)
             starts = np.cumsum(lengths) - lengths
             for lang, wanted in listed.value.items():
                 rows = np.flatnonzero(langs == lang)
@@ -475,32 +557,55 @@ def counted(pieces: DataFrame, weights: DataFrame, strings: DataFrame, threshold
                         total += np.bincount(hit if good is None else hit[good], minlength=len(wanted.strings))
         for lang, total in sums.items():
             seen = np.flatnonzero(total[0])
-            names = [listed.value[lang].strings[i] for i in seen.tolist()]
-            yield pa.RecordBatch.from_arrays([pa.array([lang] * len(names), pa.string()), pa.array(names, pa.string()), *(pa.array(t[seen]) for t in total)], names=["lang", "v", *columns])
+            found = [listed.value[lang].strings[i] for i in seen.tolist()]
+            yield pa.RecordBatch.from_arrays([pa.array([lang] * len(found), pa.string()), pa.nulls(len(found), pa.string()), pa.array(found, pa.string()), *(pa.array(t[seen]) for t in total)], names=names)
+
+    return plain.mapInArrow(run, ", ".join(["lang string, words string, v string", *(f"{c} long" for c in columns)]))
+
+
+def texts_of(found: DataFrame) -> DataFrame:
+    """``(lang, words)`` of ``counted_texts``."""
+    return found.where("v is null").select("lang", "words")
+
 
-    partial = plain.mapInArrow(run, ", ".join(["lang string, v string", *(f"{c} long" for c in columns)]))
-    return partial.groupBy("lang", "v").agg(*[F.sum(c).alias(c) for c in columns])
+def counters_of(found: DataFrame) -> DataFrame:
+    """``(lang, v, sf, wf, f, gwf_<th> ...)`` of ``counted_texts``, of the strings that occur."""
+    return found.where("v is not null").groupBy("lang", "v").agg(*[F.sum(c).alias(c) for c in found.columns[3:]])
+
+
+def counted(pieces: DataFrame, weights: DataFrame, strings: DataFrame, thresholds: tuple[int, ...]) -> DataFrame:
+    """``(lang, v, sf, wf, f, gwf_<th> ...)`` of the ``strings(lang, v)`` that occur, counted where clauses are decoded; a row a string and task leaves it."""
+    return counters_of(counted_texts(pieces, weights, strings, thresholds, words=False))
+
+
+def _held_words(held: DataFrame) -> dict[str, list[str]]:
+    return {lang: part["word"].tolist() for lang, part in held.select("lang", "word").where("lang is not null").toPandas().groupby("lang")}
+
+
+def _has_words(langs: pa.Array, golds: pa.Array, sets: dict[str, pa.Array]) -> np.ndarray:
+    """Which of the texts ``golds`` have one of the words of their language."""
+    spoiled = np.zeros(len(golds), bool)
+    coded = langs.dictionary_encode()
+    names, which = coded.dictionary.to_pylist(), coded.indices.fill_null(-1).to_numpy(zero_copy_only=False)
+    for k, lang in enumerate(names):
+        if lang in sets:
+            rows = np.flatnonzero(which == k)
+            words = pc.split_pattern(golds.take(pa.array(rows)), " ")
+            hit = pc.is_in(pc.list_flatten(words), sets[lang]).to_numpy(zero_copy_only=False)
+            spoiled[rows[pc.list_parent_indices(words).to_numpy()[hit]]] = True
+    return spoiled
 
 
 def _without_words(clauses: DataFrame, held: DataFrame) -> DataFrame:
     """``clauses`` whose ``gold`` has none of the words ``held(lang, word)`` of its language, looked up in one Arrow stage."""
     ship(clauses.sparkSession)
-    listed = clauses.sparkSession.sparkContext.broadcast({lang: part["word"].tolist() for lang, part in held.select("lang", "word").where("lang is not null").toPandas().groupby("lang")})
+    listed = clauses.sparkSession.sparkContext.broadcast(_held_words(held))
     at_lang, at_gold = clauses.columns.index("lang"), clauses.columns.index("gold")
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         sets = {lang: pa.array(found, pa.string()) for lang, found in listed.value.items()}
         for batch in batches:
-            spoiled = np.zeros(len(batch), bool)
-            coded = batch.column(at_lang).dictionary_encode()
-            names, which = coded.dictionary.to_pylist(), coded.indices.fill_null(-1).to_numpy(zero_copy_only=False)
-            for k, lang in enumerate(names):
-                if lang in sets:
-                    rows = np.flatnonzero(which == k)
-                    words = pc.split_pattern(batch.column(at_gold).take(pa.array(rows)), " ")
-                    hit = pc.is_in(pc.list_flatten(words), sets[lang]).to_numpy(zero_copy_only=False)
-                    spoiled[rows[pc.list_parent_indices(words).to_numpy()[hit]]] = True
-            yield batch.filter(pa.array(~spoiled))
+            yield batch.filter(pa.array(~_has_words(batch.column(at_lang), batch.column(at_gold), sets)))
 
     return clauses.mapInArrow(run, clauses.schema)
 

@@ -9,7 +9,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from wordmine import surface
-from wordmine.functions.runtime import BROADCAST_ROWS, cut, written
+from wordmine.functions.runtime import BROADCAST_ROWS, cut, small, written
 from wordmine.operators import evaluate, evidence, lexicon, occurrences, tagger
 from wordmine.plans.choose import Choice, choose, open_vocabulary
 from wordmine.sources import corpus
@@ -36,9 +36,14 @@ class Setup:
     def clauses(self) -> DataFrame:
         return corpus.clauses(self.docs)
 
+    @cached_property
+    def stored(self) -> DataFrame:
+        """The clauses, cut and written once: vocabulary, test sentences, trainer and decoder scan these."""
+        return corpus.stored(self.clauses)
+
     @cached_property
     def words(self) -> DataFrame:
-        return cut(lexicon.vocabulary(self.clauses))
+        return cut(lexicon.vocabulary(self.stored))
 
     @cached_property
     def held(self) -> DataFrame:
@@ -50,7 +55,7 @@ class Setup:
 
     @cached_property
     def tests(self) -> DataFrame:
-        return cut(corpus.test_sentences(self.clauses))
+        return cut(corpus.test_sentences(self.stored))
 
     @cached_property
     def candidates(self) -> DataFrame:
@@ -60,13 +65,18 @@ class Setup:
     def truth(self) -> DataFrame:
         return lexicon.truth(self.candidates, self.held)
 
+    @cached_property
+    def few_candidates(self) -> bool:
+        """Whether candidates may be broadcast; the planner, which looks at the alphabet too, says the same."""
+        return self.candidates.limit(BROADCAST_ROWS + 1).count() <= BROADCAST_ROWS
+
     @cached_property
     def plan(self) -> Choice:
         return choose(self.words.select(F.col("word").alias("chars")), self.candidates)
 
     @cached_property
     def occurrences(self) -> DataFrame:
-        return occurrences.occurrences(occurrences.gold_confidence(self.clauses), self.candidates, broadcast=self.plan.broadcast_candidates)
+        return occurrences.occurrences(occurrences.gold_confidence(self.stored), self.candidates, broadcast=self.few_candidates)
 
     @cached_property
     def counters(self) -> DataFrame:
@@ -75,7 +85,7 @@ class Setup:
     @cached_property
     def seeds(self) -> DataFrame:
         words = self.tests.select("lang", F.explode(F.split("gold", " ")).alias("word")).distinct()
-        return words.join(self.known, ["lang", "word"], "left_semi").select("lang", F.col("word").alias("v"))
+        return self.known.join(small(cut(words)), ["lang", "word"], "left_semi").select("lang", F.col("word").alias("v"))
 
     @cached_property
     def tagger_texts(self) -> DataFrame:
@@ -84,7 +94,7 @@ class Setup:
 
     @cached_property
     def gold_texts(self) -> DataFrame:
-        return written(self.clauses.select("lang", F.col("gold").alias("words")), "gold")
+        return written(self.stored.select("lang", F.col("gold").alias("words")), "gold")
 
     def counted_runs(self, texts: DataFrame, strings: DataFrame, lengths: tuple[int, ...] | None = lexicon.LENGTHS) -> DataFrame:
         """Words and runs of words that are one of ``strings``, with the words beside them; counted in the scan if the strings are few."""
@@ -94,7 +104,7 @@ class Setup:
 
     def framed_runs(self, texts: DataFrame, pairs: DataFrame) -> DataFrame:
         """The same for the candidates, where only ``pairs(lang, wl, wr)``, or one of the two words, need be told apart."""
-        if self.plan.broadcast_candidates:
+        if self.few_candidates:
             return occurrences.run_counts(texts, self.candidates, pairs=pairs)
         return self.counted_runs(texts, self.candidates)
 
@@ -130,11 +140,11 @@ class Setup:
 
     @cached_property
     def vectors(self) -> DataFrame:
-        return cut(evidence.frame_counts(self.framed_runs(self.tagger_texts, _pairs(self.frames)), self.candidates, self.frames, broadcast=self.plan.broadcast_candidates))
+        return cut(evidence.frame_counts(self.framed_runs(self.tagger_texts, _pairs(self.frames)), self.candidates, self.frames, broadcast=self.few_candidates))
 
     @cached_property
     def gold_vectors(self) -> DataFrame:
-        return cut(evidence.frame_counts(self.framed_runs(self.gold_texts, _pairs(self.gold_frames)), self.candidates, self.gold_frames, broadcast=self.plan.broadcast_candidates))
+        return cut(evidence.frame_counts(self.framed_runs(self.gold_texts, _pairs(self.gold_frames)), self.candidates, self.gold_frames, broadcast=self.few_candidates))
 
     @cached_property
     def m0(self) -> DataFrame:
@@ -162,15 +172,15 @@ class Setup:
 
     @cached_property
     def pieces(self) -> DataFrame:
-        return corpus.pieces(self.clauses)
+        return corpus.pieces(self.stored)
 
     @cached_property
     def training(self) -> DataFrame:
-        return corpus.pieces(tagger.training_clauses(self.clauses, self.held, self.tests))
+        return corpus.pieces(tagger.training_clauses(self.stored, self.held, self.tests))
 
     @cached_property
     def weights(self) -> DataFrame:
-        return cut(tagger.count_weights(cut(tagger.feature_counts(self.training))))
+        return cut(tagger.count_weights(cut(tagger.training_features(self.stored, self.held, self.tests))))
 
     @cached_property
     def decoded(self) -> DataFrame:
@@ -179,10 +189,17 @@ class Setup:
     @cached_property
     def t_counters(self) -> DataFrame:
         """Counters by the tagger: hits are looked up in the decoder, or joined where candidates are too many to broadcast."""
-        if self.plan.broadcast_candidates:
+        if self.few_candidates:
             return cut(tagger.counted(self.pieces, self.weights, self.candidates, COSTS))
         return cut(occurrences.count_all(occurrences.occurrences(self.decoded.select("lang", "chars", "conf"), self.candidates, broadcast=False), COSTS, code_range=self.plan.codes))
 
+    def both(self) -> Setup:
+        """Takes words and counters of the tagger from one decoding, for queries that need both."""
+        if self.few_candidates and not {"tagger_texts", "t_counters"} & vars(self).keys():
+            found = written(tagger.counted_texts(self.pieces, self.weights, self.candidates, COSTS), "words")
+            self.tagger_texts, self.t_counters = tagger.texts_of(found), cut(tagger.counters_of(found))
+        return self
+
     @cached_property
     def clean_training(self) -> DataFrame:
         """Pieces of documents labelled good and not toxic, for the perceptron."""
@@ -379,7 +396,7 @@ query("frame_profile", twin("""
 SELECT f.lang, frames, with_longer_word, edges, top_member FROM
   (SELECT lang, count(DISTINCT frame_id) AS frames, count(DISTINCT frame_id) FILTER (WHERE length(w) > 1) AS with_longer_word, count(*) FILTER (WHERE w = '#') AS edges FROM (SELECT lang, frame_id, unnest([w_l, w_r]) AS w FROM frames) GROUP BY lang) f
   JOIN (SELECT lang, w AS top_member FROM (SELECT lang, w, row_number() OVER (PARTITION BY lang ORDER BY count(*) DESC, w DESC) AS r FROM (SELECT lang, unnest([w_l, w_r]) AS w FROM frames) GROUP BY lang, w) WHERE r = 1) t ON f.lang = t.lang"""))(lambda s: evaluate.frame_profile(s.frames))
-query("frame_counts", twin("SELECT lang, v, frame_id, t, f FROM framed"))(lambda s: evidence.frame_rows(s.framed_runs(s.tagger_texts, _pairs(s.frames)), s.candidates, s.frames, s.plan.broadcast_candidates).select("lang", "v", "frame_id", "t", "f"))
+query("frame_counts", twin("SELECT lang, v, frame_id, t, f FROM framed"))(lambda s: evidence.frame_rows(s.framed_runs(s.tagger_texts, _pairs(s.frames)), s.candidates, s.frames, s.few_candidates).select("lang", "v", "frame_id", "t", "f"))
 query("frame_vector", twin(f"SELECT a.lang, a.v, a.f, string_agg(coalesce(x.t, 0)::VARCHAR, ',' ORDER BY i) AS t FROM aligned a CROSS JOIN (SELECT unnest(range(1, {evidence.FRAMES + 1})) AS i) LEFT JOIN framed x ON x.lang = a.lang AND x.v = a.v AND x.frame_id = i GROUP BY a.lang, a.v, a.f"))(
     lambda s: s.vectors.select("lang", "v", "f", F.concat_ws(",", F.col("t").cast("array<string>")).alias("t"))
 )
@@ -393,11 +410,11 @@ def _variety_sql(condition: str, extra: str = "") -> str:
 
 def _variety(s: Setup, frames: DataFrame, m: int = evidence.FRAMES) -> DataFrame:
     """Frame variety by other ``frames`` than those of ``s.vectors``."""
-    return evidence.frame_variety(evidence.frame_counts(s.framed_runs(s.tagger_texts, _pairs(frames)), s.candidates, frames, m, s.plan.broadcast_candidates), s.candidates)
+    return evidence.frame_variety(evidence.frame_counts(s.framed_runs(s.tagger_texts, _pairs(frames)), s.candidates, frames, m, s.few_candidates), s.candidates)
 
 
 def _many_frames(s: Setup, frames: DataFrame) -> DataFrame:
-    return evidence.frame_variety_rows(evidence.frame_rows(s.framed_runs(s.tagger_texts, _pairs(frames)), s.candidates, frames, s.plan.broadcast_candidates), s.candidates)
+    return evidence.frame_variety_rows(evidence.frame_rows(s.framed_runs(s.tagger_texts, _pairs(frames)), s.candidates, frames, s.few_candidates), s.candidates)
 
 
 F_COLUMN = "coalesce(a.f, 0)::BIGINT AS f,"
@@ -438,14 +455,14 @@ query("frame_ablate_right", twin(_left.replace("wl", "wr").replace("w_l", "w_r")
 
 def _all_pairs(s: Setup) -> DataFrame:
     """``(lang, v, n)``: distinct pairs of words around each candidate."""
-    if s.plan.broadcast_candidates:
+    if s.few_candidates:
         return evidence.distinct_pairs(occurrences.neighbor_sets(s.tagger_texts, s.candidates))
     return evidence.pair_counts(s.runs, s.candidates, broadcast=False).groupBy("lang", "v").agg(F.count("*").alias("n"))
 
 
 def _one_side(s: Setup, run: str, member: str) -> DataFrame:
     members = s.frames.select("lang", F.col(member).alias(run)).distinct()
-    pairs = evidence.pair_counts(s.framed_runs(s.tagger_texts, members), s.candidates, "left" if run == "wl" else "right", s.plan.broadcast_candidates)
+    pairs = evidence.pair_counts(s.framed_runs(s.tagger_texts, members), s.candidates, "left" if run == "wl" else "right", s.few_candidates)
     found = pairs.join(F.broadcast(members), ["lang", run]).where(evidence.matches_frame()).groupBy("lang", "v").agg(F.count("*").alias("n"))
     return s.candidates.select("lang", "v").join(found, ["lang", "v"], "left").select("lang", "v", F.coalesce("n", F.lit(0)).alias("variety"))
 
@@ -462,14 +479,14 @@ query("frame_coverage", twin(f"SELECT p.lang, frame_id, least(length(v), 5) AS l
 
 # blends
 
-query("blend_m0", twin("SELECT lang, v, morph, dist, score FROM c0"))(lambda s: evidence.blend(s.m0, s.d1))
+query("blend_m0", twin("SELECT lang, v, morph, dist, score FROM c0"))(lambda s: evidence.blend(s.both().m0, s.d1))
 query("blend_m0_gold", twin("SELECT lang, v, morph, dist, score FROM gold_c0"))(lambda s: evidence.blend(s.gold_m0, s.gold_d1))
 C1 = f"""
 SELECT coalesce(m.lang, d.lang) AS lang, coalesce(m.v, d.v) AS v, coalesce(gwf_{TOLERATED} / sf, 0) AS morph, coalesce(variety, 0) AS dist, 50.0::DOUBLE * coalesce(gwf_{TOLERATED} / sf, 0) + 0.8::DOUBLE * coalesce(variety, 0) AS score
 FROM t_counters m FULL JOIN d1 d ON m.lang = d.lang AND m.v = d.v"""
-query("blend_m1", twin(f"SELECT * FROM ({C1})"))(lambda s: evidence.blend(s.m1, s.d1))
+query("blend_m1", twin(f"SELECT * FROM ({C1})"))(lambda s: evidence.blend(s.both().m1, s.d1))
 GRID = [(50.0, 0.0), (50.0, 0.4), (50.0, 0.8), (25.0, 0.8), (0.0, 0.8)]
-query("blend_sweep", twin(" UNION ALL ".join(f"SELECT lang, v, {a}::DOUBLE AS w_morph, {b}::DOUBLE AS w_dist, {a}::DOUBLE * morph + {b}::DOUBLE * dist AS score FROM c0" for a, b in GRID)))(lambda s: evidence.blend_sweep(s.m0, s.d1, GRID))
+query("blend_sweep", twin(" UNION ALL ".join(f"SELECT lang, v, {a}::DOUBLE AS w_morph, {b}::DOUBLE AS w_dist, {a}::DOUBLE * morph + {b}::DOUBLE * dist AS score FROM c0" for a, b in GRID)))(lambda s: evidence.blend_sweep(s.both().m0, s.d1, GRID))
 
 # curves and reports
 
@@ -477,9 +494,9 @@ _scores = {
     "m0": (lambda s: _score(s.m0, "ratio"), "SELECT lang, v, ratio AS score FROM m0"),
     "d0": (lambda s: _score(s.d0, "variety"), "SELECT lang, v, variety AS score FROM d0"),
     "d1": (lambda s: _score(s.d1, "variety"), "SELECT lang, v, variety AS score FROM d1"),
-    "c0": (lambda s: _score(evidence.blend(s.m0, s.d1), "score"), "SELECT lang, v, score FROM c0"),
+    "c0": (lambda s: _score(evidence.blend(s.both().m0, s.d1), "score"), "SELECT lang, v, score FROM c0"),
     "m1": (lambda s: _score(s.m1, "ratio"), f"SELECT lang, v, gwf_{TOLERATED} / sf AS score FROM t_counters"),
-    "c1": (lambda s: _score(evidence.blend(s.m1, s.d1), "score"), f"SELECT lang, v, score FROM ({C1})"),
+    "c1": (lambda s: _score(evidence.blend(s.both().m1, s.d1), "score"), f"SELECT lang, v, score FROM ({C1})"),
 }
 for _name, (_build, _sql) in _scores.items():
     query(f"pr_{_name}", pr(_sql, _name))(lambda s, b=_build, n=_name: evaluate.pr_curve(b(s), s.truth, method=n))
@@ -531,7 +548,11 @@ def _size_effect(s: Setup) -> DataFrame:
     for t in TIERS:
         part = s.tier(t)
         part.candidates, part.truth, part.held, part.tests, part.weights, part.seeds = candidates, truth, s.held, s.tests, s.weights, s.seeds
-        part.known, part.plan = s.known, s.plan
+        part.known, part.few_candidates = s.known, s.few_candidates
+        if s.few_candidates:
+            part.both()
+        else:
+            part.plan = s.plan
         part.d1 = cut(part.d1)
         part.m0 = evidence.word_ratio(part.t_counters, evidence.TIER_FREQUENCY[t])
         part.m1 = evidence.tolerant_word_ratio(part.t_counters, TOLERATED, evidence.TIER_FREQUENCY[t])
@@ -548,19 +569,19 @@ SELECT 'd1' AS method, CASE WHEN sf < 10 THEN 0 WHEN sf < 100 THEN 1 WHEN sf < 1
 FROM d1 d JOIN t_counters c ON d.lang = c.lang AND d.v = c.v LEFT JOIN truth u ON d.lang = u.lang AND d.v = u.v GROUP BY ALL
 UNION ALL SELECT 'm0', CASE WHEN c.sf < 10 THEN 0 WHEN c.sf < 100 THEN 1 WHEN c.sf < 1000 THEN 2 ELSE 3 END, count(*), count(u.v), count(*) FILTER (WHERE ratio >= 0.5), count(u.v) FILTER (WHERE ratio >= 0.5)
 FROM m0 d JOIN t_counters c ON d.lang = c.lang AND d.v = c.v LEFT JOIN truth u ON d.lang = u.lang AND d.v = u.v GROUP BY ALL"""))(
-    lambda s: evaluate.pr_by_band(_score(s.d1, "variety"), s.t_counters, s.truth, 5, "d1").union(evaluate.pr_by_band(_score(s.m0, "ratio"), s.t_counters, s.truth, 0.5, "m0"))
+    lambda s: evaluate.pr_by_band(_score(s.both().d1, "variety"), s.t_counters, s.truth, 5, "d1").union(evaluate.pr_by_band(_score(s.m0, "ratio"), s.t_counters, s.truth, 0.5, "m0"))
 )
 ERRORS = "SELECT lang, rank, v, score FROM (SELECT lang, v, round(variety, 6)::DOUBLE AS score, row_number() OVER (PARTITION BY lang ORDER BY variety DESC, v) AS rank FROM d1 WHERE (lang, v) NOT IN (SELECT (lang, v) FROM truth)) WHERE rank <= 10"
-query("error_table", twin(f"SELECT e.lang, rank, e.v, score, round(ratio, 6) AS other FROM ({ERRORS}) e LEFT JOIN m0 m ON e.lang = m.lang AND e.v = m.v"))(lambda s: evaluate.error_examples(_score(s.d1, "variety"), _score(s.m0, "ratio"), s.truth))
+query("error_table", twin(f"SELECT e.lang, rank, e.v, score, round(ratio, 6) AS other FROM ({ERRORS}) e LEFT JOIN m0 m ON e.lang = m.lang AND e.v = m.v"))(lambda s: evaluate.error_examples(_score(s.both().d1, "variety"), _score(s.m0, "ratio"), s.truth))
 query("error_typology", twin(f"""
 SELECT e.lang, CASE WHEN c.v IS NULL THEN 'fragment' ELSE 'compound' END AS kind, count(*) AS n FROM ({ERRORS.replace('<= 10', '<= 100')}) e LEFT JOIN (
   SELECT DISTINCT lang, v FROM (SELECT a.lang, a.word || b.word AS v FROM short a JOIN short b ON a.lang = b.lang UNION ALL SELECT a.lang, a.word || b.word || c.word FROM short a JOIN short b ON a.lang = b.lang AND length(a.word || b.word) < 4 JOIN short c ON a.lang = c.lang AND length(a.word || b.word || c.word) <= 4)) c
   ON e.lang = c.lang AND e.v = c.v GROUP BY ALL"""))(
-    lambda s: evaluate.error_typology(cut(evaluate.error_examples(_score(s.d1, "variety"), _score(s.m0, "ratio"), s.truth, 100)), s.known)
+    lambda s: evaluate.error_typology(cut(evaluate.error_examples(_score(s.both().d1, "variety"), _score(s.m0, "ratio"), s.truth, 100)), s.known)
 )
 _top = lambda scores: f"SELECT lang, v FROM (SELECT lang, v, row_number() OVER (PARTITION BY lang ORDER BY round(score, 6) DESC, v) AS r FROM ({scores})) WHERE r <= 200 AND (lang, v) NOT IN (SELECT (lang, v) FROM truth)"
 query("error_overlap", twin(f"SELECT coalesce(a.lang, b.lang) AS lang, count(a.v) AS first_errors, count(b.v) AS second_errors, count(a.v || b.v) AS \"both\", round(count(a.v || b.v) / count(*), 6) AS jaccard FROM ({_top(_scores['m0'][1])}) a FULL JOIN ({_top(_scores['d1'][1])}) b ON a.lang = b.lang AND a.v = b.v GROUP BY ALL"))(
-    lambda s: evaluate.error_overlap(_score(s.m0, "ratio"), _score(s.d1, "variety"), s.truth)
+    lambda s: evaluate.error_overlap(_score(s.both().m0, "ratio"), _score(s.d1, "variety"), s.truth)
 )
 query("state_cost", twin(f"SELECT lang, count(*) AS strings, sum(e)::BIGINT AS neighbor_entries, sum(e)::BIGINT * 16 AS neighbor_bytes, count(*) * {8 * evidence.FRAMES} AS frame_bytes FROM (SELECT lang, v, count(DISTINCT coalesce(lch, '#')) + count(DISTINCT coalesce(rch, '#')) AS e FROM occ GROUP BY lang, v) GROUP BY lang"))(lambda s: evaluate.state_cost(s.occurrences))
 query("decode_rate")(lambda s: s.decoded.groupBy("lang").agg(F.count("*").alias("pieces"), F.sum(F.size("conf")).alias("letters"), F.sum(F.size(F.filter("conf", lambda x: x > 0))).alias("boundaries")))

@@ -7,10 +7,14 @@ from pyspark.sql import functions as F
 from pyspark.sql import types as T
 from pyspark.sql.window import Window
 
+from wordmine.functions.runtime import cut, written
+
 #: Clauses end at these; variant with hard breaks: at anything but letters and blanks.
 DELIMITERS = r"[.!?\n|;:,]+"
 HARD_BREAKS = r"[^\p{L} \t]+"
 EDGE = "#"
+#: Sources for which test sentences are looked for below a bound each.
+FEW_SOURCES = 1_000
 
 DOCUMENTS = T.StructType([T.StructField(n, t) for n, t in (("doc_id", T.LongType()), ("text", T.StringType()), ("lang", T.StringType()), ("source", T.StringType()), ("n_chars", T.LongType()))])
 
@@ -51,16 +55,25 @@ def clauses(docs: DataFrame, delimiters: str = DELIMITERS) -> DataFrame:
     # letters are looked for below the generator, where a filter on its rows doesn't repeat the search
     golds = F.transform(F.split(F.lower("text"), delimiters, -1), lambda part: F.trim(F.regexp_replace(part, r"[^\p{L}]+", " ")))
     gold = docs.select("doc_id", "lang", "source", F.posexplode(golds).alias("pos", "gold")).where("gold <> ''").withColumn("sent_no", (F.col("pos") + 1).cast("long"))
+    return _with_letters(gold)
+
+
+def _with_letters(gold: DataFrame) -> DataFrame:
     chars = F.replace("gold", F.lit(" "), F.lit(""))
     return gold.select("doc_id", "sent_no", "lang", "source", chars.alias("chars"), "gold", F.length(chars).cast("long").alias("n"))
 
 
+def stored(found: DataFrame) -> DataFrame:
+    """The clauses ``found``, cut out of the texts once and written, for plans that scan them several times; letters are made from ``gold`` again."""
+    return _with_letters(written(found.select("doc_id", "sent_no", "lang", "source", "gold"), "clauses", "zstd"))
+
+
 def pieces(found: DataFrame, limit: int = 512) -> DataFrame:
     """Clauses with the letters cut every ``limit``: ``piece`` numbers the parts. The tagger sees at most that many at once."""
     at = F.expr(f"sequence(0, cast((n - 1) div {limit} as int))")
-    cut = found.withColumn("piece", F.explode(at))
+    parts = found.withColumn("piece", F.explode(at))
     part = lambda c: F.substr(c, F.col("piece") * limit + 1, F.lit(limit))
-    return cut.select("doc_id", "sent_no", "piece", "lang", part(F.col("chars")).alias("chars"), part(tags(F.col("gold"))).alias("tags"))
+    return parts.select("doc_id", "sent_no", "piece", "lang", part(F.col("chars")).alias("chars"), part(tags(F.col("gold"))).alias("tags"))
 
 
 def gold_mask(gold: Column) -> Column:
@@ -88,6 +101,22 @@ def exact_dedup(docs: DataFrame) -> DataFrame:
 
 
 def test_sentences(found: DataFrame, per_source: int = 100, shortest: int = 4, longest: int = 200) -> DataFrame:
-    """The first clauses of each source in the order of a hash, of moderate length."""
-    order = Window.partitionBy("source").orderBy(F.md5(F.concat_ws(":", "doc_id", "sent_no")), "doc_id", "sent_no")
-    return found.where(F.col("n").between(shortest, longest)).withColumn("rank", F.row_number().over(order)).where(F.col("rank") <= per_source).drop("rank")
+    """The first clauses of each source in the order of a hash, of moderate length.
+
+    Clauses with a hash below a bound that leaves four times as many are ranked. Where a source has too few of them, or
+    sources are not few, all are.
+    """
+    rank_by = F.md5(F.concat_ws(":", "doc_id", "sent_no"))
+    order = Window.partitionBy("source").orderBy(rank_by, "doc_id", "sent_no")
+    fit = found.where(F.col("n").between(shortest, longest))
+    totals = cut(fit.groupBy("source").agg(F.count("*").alias("total")))
+    ranked = fit
+    if totals.limit(FEW_SOURCES + 1).count() <= FEW_SOURCES:
+        share = F.lit(4.0 * per_source) / F.col("total")
+        bound = F.when(share < 1, F.lpad(F.lower(F.hex((share * (1 << 32)).cast("long"))), 8, "0")).otherwise("g")
+        bounds = totals.select(F.col("source").alias("of"), "total", bound.alias("bound"))
+        few = cut(fit.join(F.broadcast(bounds), F.col("source").eqNullSafe(F.col("of"))).where(rank_by < F.col("bound")).select(*fit.columns))
+        left = few.groupBy("source").agg(F.count("*").alias("left"))
+        short = bounds.join(left, F.col("of").eqNullSafe(F.col("source")), "left").where(F.coalesce("left", F.lit(0)) < F.least("total", F.lit(per_source)))
+        ranked = few if short.isEmpty() else fit
+    return ranked.withColumn("rank", F.row_number().over(order)).where(F.col("rank") <= per_source).drop("rank")
