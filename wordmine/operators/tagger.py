@@ -222,6 +222,14 @@ class Lookup:
         return self.rows.take(np.where(hit, place, len(self.keys)), axis=0)
 
 
+def _by_point(codes: dict[str, int]) -> np.ndarray:
+    """Codes of letters by code point, up to one beyond the last; 0 for others."""
+    out = np.zeros(max(map(ord, codes), default=0) + 2, np.int64)
+    for letter, code in codes.items():
+        out[ord(letter)] = code
+    return out
+
+
 @dataclass
 class Model:
     """Weights of one language in whole numbers: lookups by feature key, a column a tag."""
@@ -232,8 +240,7 @@ class Model:
     begin: np.ndarray
 
     def __post_init__(self) -> None:
-        self.points = np.array(sorted(map(ord, self.codes)), np.int64)
-        self.point_codes = np.array([self.codes[chr(p)] for p in self.points], np.int64)
+        self.by_point = _by_point(self.codes)
         self.folded = self._fold()
 
     def _fold(self) -> tuple[np.ndarray, np.ndarray] | None:
@@ -272,8 +279,7 @@ class Model:
 
     def code(self, points: np.ndarray) -> np.ndarray:
         """Codes of letters; 0 for one that the model doesn't know."""
-        at = np.minimum(np.searchsorted(self.points, points), len(self.points) - 1)
-        return np.where(self.points[at] == points, self.point_codes[at], 0)
+        return self.by_point.take(np.minimum(points, len(self.by_point) - 1))
 
     def emissions(self, grid: np.ndarray) -> np.ndarray:
         """Scores ``(letters, tags, rows)`` of the letters of ``grid(rows, letters + 4)``, two codes on each side being pads."""
@@ -476,8 +482,8 @@ class _Strings:
 
     def __init__(self, strings: list[str]):
         letters = sorted({c for v in strings for c in v})
-        self.strings, self.points, self.a = strings, np.array([ord(c) for c in letters], np.int64), len(letters) + 1
         code = {c: i + 1 for i, c in enumerate(letters)}
+        self.strings, self.by_point, self.a = strings, _by_point(code), len(letters) + 1
         self.tables: dict[int, tuple[np.ndarray | None, np.ndarray]] = {}
         by_size: dict[int, list[tuple[int, int]]] = {}
         for i, v in enumerate(strings):
@@ -495,21 +501,19 @@ class _Strings:
                 self.tables[k] = keys, rows
 
     def code(self, points: np.ndarray) -> np.ndarray:
-        at = np.minimum(np.searchsorted(self.points, points), len(self.points) - 1)
-        return np.where(self.points[at] == points, at + 1, 0)
+        return self.by_point.take(np.minimum(points, len(self.by_point) - 1))
 
-    def find(self, code: np.ndarray, starts: np.ndarray, k: int) -> np.ndarray:
-        """Places in the list of the runs of ``k`` letters that begin at ``starts``; -1 for other strings."""
-        at, known = code[starts], code[starts] > 0
+    def find(self, code: np.ndarray, k: int) -> np.ndarray:
+        """Places in the list of all runs of ``k`` letters; -1 for other strings. A letter that no string has is code 0, which no key has."""
+        m = len(code) - k + 1
+        at = code[:m]
         for d in range(1, k):
-            own = code[starts + d]
-            at = at * self.a + own
-            known &= own > 0
+            at = at * self.a + code[d : m + d]
         keys, rows = self.tables[k]
         if keys is None:
-            return np.where(known, rows[at], -1)
+            return rows.take(at)
         place = np.minimum(np.searchsorted(keys, at), len(keys) - 1)
-        return np.where(known & (keys[place] == at), rows[place], -1)
+        return np.where(keys[place] == at, rows[place], -1)
 
 
 def _counters(thresholds: tuple[int, ...]) -> list[str]:
@@ -543,18 +547,27 @@ def counted_texts(pieces: DataFrame, weights: DataFrame, strings: DataFrame, thr
                 size = lengths[rows]
                 code, own = wanted.code(points[letters]), conf[letters]
                 left = np.repeat(np.cumsum(size), size) - np.arange(len(own))  # letters from here to the clause's end
-                before = np.concatenate([[0], own[:-1]])
+                before, behind = np.concatenate([[0], own[:-1]]), own.copy()
                 before[(np.cumsum(size) - size)[size > 0]] = edge
+                behind[(np.cumsum(size) - 1)[size > 0]] = edge
                 for k in wanted.tables:
-                    at = np.flatnonzero(left >= k)
-                    hit = wanted.find(code, at, k)
-                    at, hit = at[hit >= 0], hit[hit >= 0]
-                    after = np.where(left[at] == k, edge, own[at + k - 1])
-                    out = np.minimum(before[at], after)
-                    inn = np.max([own[at + d] for d in range(k - 1)], axis=0) if k > 1 else np.full(len(at), -edge)
-                    cost, ordered = np.maximum(-out, inn), out > inn
-                    for total, good in zip(sums[lang], (None, (out > 0) & (inn < 0), out > 0, *(ordered & (cost <= th) for th in thresholds)), strict=True):
-                        total += np.bincount(hit if good is None else hit[good], minlength=len(wanted.strings))
+                    if len(own) < k:
+                        continue
+                    hit = wanted.find(code, k)
+                    at = np.flatnonzero((hit >= 0) & (left[: len(hit)] >= k))
+                    hit, out = hit[at], np.minimum(before[at], behind[at + k - 1])
+                    inn = reduce(np.maximum, (own[d : len(own) - k + 1 + d] for d in range(k - 1)))[at] if k > 1 else np.full(len(at), -edge)
+                    add = lambda row, found: np.add(sums[lang][row], np.bincount(found, minlength=len(wanted.strings)), out=sums[lang][row])  # noqa: B023, E731
+                    add(0, hit)
+                    add(1, hit[(out > 0) & (inn < 0)])
+                    add(2, hit[out > 0])
+                    # what a smaller cost allows is among what a larger one does
+                    good = out > inn
+                    cost, hit = np.maximum(-out[good], inn[good]), hit[good]
+                    for row, th in sorted(enumerate(thresholds, 3), key=lambda x: -x[1]):
+                        good = cost <= th
+                        cost, hit = cost[good], hit[good]
+                        add(row, hit)
         for lang, total in sums.items():
             seen = np.flatnonzero(total[0])
             found = [listed.value[lang].strings[i] for i in seen.tolist()]
