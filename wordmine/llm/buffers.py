@@ -66,7 +66,8 @@ def utf8(column: pa.Array) -> tuple[np.ndarray, np.ndarray]:
 
 
 def trim() -> None:
-    """Gives freed memory back to the system where the C library can, so that a worker doesn't stay at its peak."""
+    """Gives freed memory back to the system, Arrow's too, and the C library's where it can, so that a worker doesn't stay at its peak."""
+    pa.default_memory_pool().release_unused()
     give = getattr(ctypes.CDLL(None), "malloc_trim", None)
     if give is not None:
         give(0)

@@ -15,9 +15,9 @@ from wordmine.functions.runtime import ship
 from wordmine.llm.buffers import Hasher, mix, slices
 
 MARK = "▁"
-SLICE_BYTES = 1 << 20
-#: Encoded words that a worker remembers; it starts anew when full.
-REMEMBERED = 300_000
+SLICE_BYTES = 1 << 19
+#: Encoded words that a worker remembers, of so many bytes at most each; it starts anew when full.
+REMEMBERED, REMEMBERED_BYTES = 500_000, 32
 #: An unknown character scores this much below the worst piece, in score units.
 UNKNOWN_PENALTY = 10_000
 
@@ -143,7 +143,38 @@ def gather(starts: np.ndarray, sizes: np.ndarray) -> np.ndarray:
     return shift + np.arange(total)
 
 
-def encode(buf: np.ndarray, offsets: np.ndarray, model: PieceModel, memory: dict[bytes, bytes]) -> tuple[np.ndarray, np.ndarray]:
+class Memory:
+    """Ids of words met before, by the words' 64-bit hashes, in flat arrays: a dictionary of as many words has ten times their size.
+
+    Words of equal hashes would get the same ids; ``round_trip`` tells.
+    """
+
+    def __init__(self, words: int = REMEMBERED) -> None:
+        self.words = words
+        self.clear()
+
+    def clear(self) -> None:
+        self.keys, self.ids = np.zeros(0, np.uint64), np.zeros(0, np.int32)
+        self.at, self.sizes = np.zeros(0, np.int64), np.zeros(0, np.int32)
+
+    def find(self, keys: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        """Places of ``keys`` here, and which of them are."""
+        place = np.minimum(np.searchsorted(self.keys, keys), max(len(self.keys) - 1, 0))
+        return place, self.keys[place] == keys if len(self.keys) else np.zeros(len(keys), bool)
+
+    def add(self, keys: np.ndarray, ids: np.ndarray, at: np.ndarray, sizes: np.ndarray) -> None:
+        """Remembers new ``keys``, which are sorted, with runs of ``ids``."""
+        if len(self.keys) + len(keys) > self.words:
+            self.clear()
+        keys, at, sizes = keys[: self.words], at[: self.words], sizes[: self.words]
+        where = np.searchsorted(self.keys, keys)
+        self.keys = np.insert(self.keys, where, keys)
+        self.sizes = np.insert(self.sizes, where, sizes)
+        self.at = np.insert(self.at, where, len(self.ids) + np.cumsum(sizes) - sizes)
+        self.ids = np.concatenate([self.ids, ids[gather(at, sizes)]])
+
+
+def encode(buf: np.ndarray, offsets: np.ndarray, model: PieceModel, memory: Memory) -> tuple[np.ndarray, np.ndarray]:
     """Ids of all texts, and where each text's begin."""
     starts, ends, bounds = units(buf, offsets)
     if not len(starts):
@@ -151,18 +182,24 @@ def encode(buf: np.ndarray, offsets: np.ndarray, model: PieceModel, memory: dict
     leads = np.zeros(len(starts), bool)
     leads[bounds[:-1][np.diff(bounds) > 0]] = True
     keys = mix(Hasher(buf)(starts, ends) + leads.astype(np.uint64) * np.uint64(0xA24BAED4963EE407))
-    _, first, which = np.unique(keys, return_index=True, return_inverse=True)
-    raw = buf.tobytes()
-    texts = [(b" " if lead else b"") + raw[s:e] for s, e, lead in zip(starts[first].tolist(), ends[first].tolist(), leads[first].tolist(), strict=True)]
-    fresh = sorted((t.decode().replace(" ", MARK), t) for t in set(texts) if t not in memory)
-    new = dict(zip((t for _, t in fresh), (np.array(c, np.int32).tobytes() for c in encode_sorted([w for w, _ in fresh], model)), strict=True))
-    coded = [new.get(t) or memory[t] for t in texts]
-    if len(memory) + len(new) > REMEMBERED:
-        memory.clear()
-    memory.update({t: c for t, c in new.items() if len(t) <= 32} if len(new) <= REMEMBERED else {})
-    sizes = np.array([len(c) // 4 for c in coded], np.int64)
-    flat = np.frombuffer(b"".join(coded), np.int32)
-    at = np.concatenate([[0], np.cumsum(sizes)[:-1]])
+    keys, first, which = np.unique(keys, return_index=True, return_inverse=True)
+    place, known = memory.find(keys)
+    new = np.flatnonzero(~known)
+    # only words not remembered become objects
+    raw, own = buf.tobytes(), first[new]
+    texts = [((b" " if lead else b"") + raw[s:e]).decode().replace(" ", MARK) for s, e, lead in zip(starts[own].tolist(), ends[own].tolist(), leads[own].tolist(), strict=True)]
+    fresh = sorted(set(texts))
+    coded = dict(zip(fresh, encode_sorted(fresh, model), strict=True))
+    found = [coded[t] for t in texts]
+    new_sizes = np.array([len(c) for c in found], np.int64)
+    new_ids = np.fromiter((i for c in found for i in c), np.int32, int(new_sizes.sum()))
+    new_at = np.cumsum(new_sizes) - new_sizes
+    flat = np.concatenate([memory.ids, new_ids])
+    at, sizes = np.empty(len(keys), np.int64), np.empty(len(keys), np.int64)
+    at[known], sizes[known] = memory.at[place[known]], memory.sizes[place[known]]
+    at[new], sizes[new] = len(memory.ids) + new_at, new_sizes
+    brief = ends[own] - starts[own] < REMEMBERED_BYTES
+    memory.add(keys[new][brief], new_ids, new_at[brief], new_sizes[brief])
     per_unit = sizes[which]
     sums = np.concatenate([[0], np.cumsum(per_unit)])
     return flat[gather(at[which], per_unit)], sums[bounds]
@@ -189,14 +226,14 @@ def _same(a: np.ndarray, a_at: np.ndarray, b: np.ndarray, b_at: np.ndarray) -> n
     return np.array([np.array_equal(a[i:j], b[k:m]) for i, j, k, m in zip(a_at[:-1], a_at[1:], b_at[:-1], b_at[1:], strict=True)], bool)
 
 
-_loaded: dict[int, tuple[PieceModel, dict[bytes, bytes]]] = {}
+_loaded: dict[int, tuple[PieceModel, Memory]] = {}
 
 
-def _model(shared: tuple[int, dict]) -> tuple[PieceModel, dict[bytes, bytes]]:
+def _model(shared: tuple[int, dict]) -> tuple[PieceModel, Memory]:
     digest, parts = shared
     if digest not in _loaded:
         _loaded.clear()
-        _loaded[digest] = PieceModel(**parts), {}
+        _loaded[digest] = PieceModel(**parts), Memory()
     return _loaded[digest]
 
 
