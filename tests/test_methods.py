@@ -5,6 +5,7 @@ import random
 from collections import Counter
 
 import numpy as np
+import pyarrow as pa
 import pytest
 from pyspark.sql import functions as F
 
@@ -496,3 +497,34 @@ def test_sentences_below_a_bound_are_the_first_of_all(spark, setup, monkeypatch,
     want = fit.sort_values(["source", "h"]).groupby("source").head(20)
     keys = lambda x: sorted(x[["doc_id", "sent_no", "source"]].itertuples(index=False, name=None))
     assert keys(got) == keys(want) and len(set(got["source"])) > 1
+
+
+def test_runs_of_words_are_ruled_out_by_hashes_only_where_they_are_no_string():
+    r = random.Random(3)
+    words = ["a", "ab", "é", "日本", "aab", "", "bb"]
+    pairs = [(x, y) for x in words for y in words]
+    left, right = (pa.array(x, pa.string()) for x in zip(*pairs, strict=True))
+    whole = occurrences._word_hashes(pa.array([x + y for x, y in pairs], pa.string()))
+    with np.errstate(over="ignore"):
+        assert (occurrences._word_hashes(left) + occurrences._shifts(left) * occurrences._word_hashes(right) == whole).all()
+    texts = [" ".join(r.choices([w for w in words if w], k=r.randint(1, 9))) for _ in range(300)]
+    known = sorted({"".join(r.choices([w for w in words if w], k=r.randint(1, 5))) for _ in range(80)})
+    batch = pa.RecordBatch.from_arrays([pa.array(["x"] * len(texts)), pa.array(texts)], names=["lang", "words"])
+    want = Counter()
+    for text in texts:
+        ws = ["#", *text.split(), "#"]
+        want.update((v, ws[i - 1], ws[i + n]) for n in (1, 2, 3, 4) for i in range(1, len(ws) - n) if (v := "".join(ws[i : i + n])) in known)
+    got = Counter()
+    for _, spelled, found in occurrences._found_runs(iter([batch]), occurrences._sets({"x": [(v,) for v in known]}), 4):
+        got.update((known[v], spelled[a].as_py(), spelled[b].as_py()) for v, a, b in found.tolist())
+    assert got == want and len(want) > 100
+    assert len(occurrences._sieve(pa.array(known))) == 1 << 16 and [len(occurrences._packed(np.array([0, n]))) for n in (0, 255, 256, 70_000, 1 << 40)] == [2, 2, 4, 8, 16]
+
+
+def test_stored_clauses_keep_their_lengths(spark):
+    docs = spark.createDataFrame([(1, "Été là. x", "fr", "s"), (2, "a-b c", "en", "s")], "doc_id long, text string, lang string, source string")
+    found = corpus.clauses(docs)
+    kept = corpus.stored(found)
+    assert kept.columns == found.columns and sorted(kept.collect()) == sorted(found.collect())
+    # lengths alone need no letters
+    assert "gold" not in kept.where("n > 1").groupBy("source").count()._jdf.queryExecution().executedPlan().toString().split("ReadSchema")[1]

@@ -132,11 +132,58 @@ def _listed(strings: DataFrame, *columns: str) -> dict[str, list[tuple]]:
     return {lang: list(part[list(columns)].itertuples(index=False, name=None)) for lang, part in rows.groupby("lang")}
 
 
+#: Base of the hashes of words.
+_BASE = 0x9FB21C651E98DF25
+
+
+def _powers(n: int) -> np.ndarray:
+    """``_BASE`` to the power of 1 up to ``n``."""
+    return np.cumprod(np.full(n, _BASE, np.uint64))
+
+
+def _sizes(words: pa.Array) -> tuple[np.ndarray, np.ndarray]:
+    """Where each word's bytes begin, with the end of the last, and how many it has."""
+    at = np.frombuffer(words.buffers()[1], np.int32)[words.offset : words.offset + len(words) + 1].astype(np.int64) if len(words) else np.zeros(1, np.int64)
+    return at, np.diff(at)
+
+
+def _word_hashes(words: pa.Array) -> np.ndarray:
+    """64-bit numbers of the words by their bytes, the same in all tasks; that of two words put together is the first's, plus its ``_shifts`` times the second's."""
+    at, size = _sizes(words)
+    out, data = np.zeros(len(words), np.uint64), words.buffers()[2]
+    letters = np.zeros(0, np.uint8) if data is None else np.frombuffer(data, np.uint8)[at[0] : at[-1]]
+    place = np.arange(len(letters)) - np.repeat(at[:-1] - at[0], size)
+    full = np.flatnonzero(size)
+    if len(full):
+        out[full] = np.add.reduceat((letters.astype(np.uint64) + np.uint64(1)) * _powers(int(size.max()))[place], (at[:-1] - at[0])[full])
+    return out
+
+
+def _shifts(words: pa.Array) -> np.ndarray:
+    size = _sizes(words)[1]
+    return np.concatenate([np.ones(1, np.uint64), _powers(int(size.max(initial=0)))])[size]
+
+
+def _slots(hashes: np.ndarray, size: int) -> np.ndarray:
+    """Places of hashes in a table of ``size`` (a power of two)."""
+    x = (hashes ^ (hashes >> np.uint64(32))) * np.uint64(0xD6E8FEB86659FD93)
+    return (x >> np.uint64(65 - size.bit_length())).astype(np.int64)
+
+
+def _sieve(known: pa.Array) -> np.ndarray:
+    """A table of hashes that is True wherever one of the strings ``known`` falls, and at few other places."""
+    table = np.zeros(1 << min(max(16, (64 * len(known)).bit_length()), 24), bool)
+    table[_slots(_word_hashes(known), len(table))] = True
+    return table
+
+
 def _found_runs(batches: Iterator[pa.RecordBatch], sets: dict[str, tuple[pa.Array, int]], longest: int) -> Iterator[tuple[str, pa.Array, np.ndarray]]:
     """``(language, words, rows)`` of batches ``(lang, words)``: a row (string, word before, word after) a run of words that is one of ``sets``.
 
-    Strings are numbers of the language's set, words are numbers of ``words``, whose last one is the edge.
+    Strings are numbers of the language's set, words are numbers of ``words``, whose last one is the edge. Runs are spelled
+    out only where a table of the strings' hashes doesn't rule them out.
     """
+    sieves = {lang: _sieve(known) for lang, (known, _) in sets.items()}
     for batch in gathered(batches, 1):
         coded = batch.column(0).dictionary_encode()
         which = coded.indices.fill_null(-1).to_numpy(zero_copy_only=False)
@@ -151,8 +198,14 @@ def _found_runs(batches: Iterator[pa.RecordBatch], sets: dict[str, tuple[pa.Arra
             # a row a place, with an edge before and after all; the letters up to each place tell a run's length
             around, rows = np.concatenate([[edge], at, [edge]]), np.concatenate([[-1], row, [-1]])
             upto, hits = np.concatenate([[0], np.cumsum(size, dtype=np.int64)]), []
+            own, shift = (x[at] for x in (_word_hashes(spelled), _shifts(spelled)))
+            h, moved = own, shift
             for r in range(1, min(longest, len(at)) + 1):
+                if r > 1:
+                    h, moved = h[:-1] + moved[:-1] * own[r - 1 :], moved[:-1] * shift[r - 1 :]
                 first = np.flatnonzero((row[: len(row) - r + 1] == row[r - 1 :]) & (upto[r:] - upto[:-r] <= most))
+                if r > 1:
+                    first = first[sieves[lang][_slots(h[first], len(sieves[lang]))]]
                 if r == 1:
                     v = pc.index_in(spelled, known).fill_null(-1).to_numpy(zero_copy_only=False)[at[first]]
                 else:
@@ -356,20 +409,6 @@ def triple_counts(texts: DataFrame, triples: DataFrame, longest: int = 4) -> Dat
     return texts.mapInArrow(run, "lang string, v string, wl string, wr string, t long")
 
 
-def _word_hashes(words: pa.Array) -> np.ndarray:
-    """64-bit numbers of the words by their bytes, the same in all tasks."""
-    at = np.frombuffer(words.buffers()[1], np.int32)[words.offset : words.offset + len(words) + 1].astype(np.int64)
-    size, out = np.diff(at), np.zeros(len(words), np.uint64)
-    data = words.buffers()[2]
-    letters = np.zeros(0, np.uint8) if data is None else np.frombuffer(data, np.uint8)[at[0] : at[-1]]
-    powers = np.cumprod(np.full(int(size.max(initial=0)) + 1, 0x9FB21C651E98DF25, np.uint64))
-    place = np.arange(len(letters)) - np.repeat(at[:-1] - at[0], size)
-    full = np.flatnonzero(size)
-    if len(full):
-        out[full] = np.add.reduceat((letters.astype(np.uint64) + np.uint64(1)) * powers[place], (at[:-1] - at[0])[full])
-    return out
-
-
 def _buckets(words: pa.Array, found: np.ndarray) -> np.ndarray:
     """Buckets of the pairs of words of rows ``found(string, word before, word after)``."""
     h = _word_hashes(words)
@@ -378,6 +417,11 @@ def _buckets(words: pa.Array, found: np.ndarray) -> np.ndarray:
     return (x >> np.uint64(64 - BUCKET_BITS)).astype(np.int64)
 
 
+def _packed(counts: np.ndarray) -> bytes:
+    """Whole numbers in as few bytes each as the largest needs."""
+    return counts.astype(np.min_scalar_type(int(counts.max()))).tobytes()
+
+
 def heavy_buckets(texts: DataFrame, strings: DataFrame, share: Fraction, longest: int = 4) -> DataFrame:
     """``(lang, v, f, buckets)``: places of each string that occurs, and a byte a bucket of pairs of words: whether it has ``share`` of them.
 
@@ -392,19 +436,19 @@ def heavy_buckets(texts: DataFrame, strings: DataFrame, share: Fraction, longest
         sets = _sets(listed.value)
         tables = {lang: np.zeros(len(known) * width, np.int64) for lang, (known, _) in sets.items()}
         for lang, words, found in _found_runs(batches, sets, longest):
-            tables[lang] += np.bincount(found[:, 0] * width + _buckets(words, found), minlength=len(tables[lang]))
+            np.add.at(tables[lang], found[:, 0] * width + _buckets(words, found), 1)
         for lang, table in tables.items():
             table = table.reshape(-1, width)
             seen = np.flatnonzero(table.any(axis=1))
             for part in np.split(seen, range(500, len(seen), 500)):
-                yield pa.RecordBatch.from_arrays([pa.array([lang] * len(part), pa.string()), sets[lang][0].take(pa.array(part)), pa.array([row.tobytes() for row in table[part]], pa.binary())], names=["lang", "v", "counts"])
+                yield pa.RecordBatch.from_arrays([pa.array([lang] * len(part), pa.string()), sets[lang][0].take(pa.array(part)), pa.array([_packed(row) for row in table[part]], pa.binary())], names=["lang", "v", "counts"])
 
     def add(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         sums: dict[tuple[str, str], np.ndarray] = {}
         for batch in batches:
             for lang, v, counts in zip(*(c.to_pylist() for c in batch.columns), strict=True):
-                counts = np.frombuffer(counts, np.int64)
-                sums[lang, v] = sums[lang, v] + counts if (lang, v) in sums else counts
+                counts = np.frombuffer(counts, f"u{len(counts) // width}")
+                sums[lang, v] = sums[lang, v] + counts if (lang, v) in sums else counts.astype(np.int64)
         f = {key: int(counts.sum()) for key, counts in sums.items()}
         heavy = [(counts * below >= f[key] * above).tobytes() for key, counts in sums.items()]
         yield pa.RecordBatch.from_arrays([pa.array([k[0] for k in sums], pa.string()), pa.array([k[1] for k in sums], pa.string()), pa.array(list(f.values()), pa.int64()), pa.array(heavy, pa.binary())], names=["lang", "v", "f", "buckets"])

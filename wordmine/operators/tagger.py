@@ -70,16 +70,27 @@ def _add_features(sums: dict, lang: str | None, points: np.ndarray, own: np.ndar
     spelled, base, order = [chr(p) for p in distinct.tolist()], len(distinct), "".join(sorted(TAGS))
     before = np.append(0, own[:-1] + 1)
     before[(np.cumsum(size) - size)] = 0
-    for t, offsets in enumerate([*TEMPLATES, None]):
-        if offsets is None:
+    pairs: dict[tuple[int, ...], np.ndarray] = {}
+    # pairs of letters first: where they are a table, single letters are its margins
+    for t, offsets in sorted(enumerate([*TEMPLATES, None]), key=lambda x: -len(x[1] or ())):
+        margin = next(((own_pairs, at.index(offsets[0])) for at, own_pairs in pairs.items() if offsets[0] in at), None) if offsets and len(offsets) == 1 else None
+        if margin is not None:
+            at = None
+        elif offsets is None:
             at = before
         else:
             at = padded[inner + offsets[0]]
             for o in offsets[1:]:
                 at = at * base + padded[inner + o]
         top = 4 * (len(order) + 1 if offsets is None else base ** len(offsets))
-        if top <= DENSE_ROWS // 4:
+        if margin is not None:
+            n = margin[0].sum(axis=1 - margin[1]).ravel()
+            keys = np.flatnonzero(n)
+            n = n[keys]
+        elif top <= DENSE_ROWS // 4:
             n = np.bincount(at * 4 + own, minlength=top)
+            if offsets is not None and len(offsets) == 2:
+                pairs[offsets] = n.reshape(base, base, 4)
             keys = np.flatnonzero(n)
             n = n[keys]
         else:

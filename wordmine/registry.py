@@ -85,7 +85,7 @@ class Setup:
     @cached_property
     def seeds(self) -> DataFrame:
         words = self.tests.select("lang", F.explode(F.split("gold", " ")).alias("word")).distinct()
-        return self.known.join(small(cut(words)), ["lang", "word"], "left_semi").select("lang", F.col("word").alias("v"))
+        return cut(self.known.join(small(cut(words)), ["lang", "word"], "left_semi").select("lang", F.col("word").alias("v")))
 
     @cached_property
     def tagger_texts(self) -> DataFrame:

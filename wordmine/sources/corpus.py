@@ -60,12 +60,13 @@ def clauses(docs: DataFrame, delimiters: str = DELIMITERS) -> DataFrame:
 
 def _with_letters(gold: DataFrame) -> DataFrame:
     chars = F.replace("gold", F.lit(" "), F.lit(""))
-    return gold.select("doc_id", "sent_no", "lang", "source", chars.alias("chars"), "gold", F.length(chars).cast("long").alias("n"))
+    n = F.col("n") if "n" in gold.columns else F.length(chars).cast("long").alias("n")
+    return gold.select("doc_id", "sent_no", "lang", "source", chars.alias("chars"), "gold", n)
 
 
 def stored(found: DataFrame) -> DataFrame:
-    """The clauses ``found``, cut out of the texts once and written, for plans that scan them several times; letters are made from ``gold`` again."""
-    return _with_letters(written(found.select("doc_id", "sent_no", "lang", "source", "gold"), "clauses", "zstd"))
+    """The clauses ``found``, cut out of the texts once and written, for plans that scan them several times; letters are made from ``gold`` again, ``n`` is kept."""
+    return _with_letters(written(found.select("doc_id", "sent_no", "lang", "source", "gold", "n"), "clauses", "zstd"))
 
 
 def pieces(found: DataFrame, limit: int = 512) -> DataFrame:
