@@ -31,6 +31,8 @@ GATHER = 1_000_000
 DENSE_ROWS = 1 << 22
 #: Rows up to which all features of three letters in a row are added up beforehand.
 FOLDED_ROWS = 1 << 18
+#: Strings times letters up to which each task has a table of the strings' neighbours.
+GOLD_CELLS = 1 << 25
 #: The perceptron sees at most so many letters a language.
 TRAIN_LETTERS = 400_000
 WEIGHTS = T.StructType([T.StructField("lang", T.StringType()), T.StructField("template", T.IntegerType()), T.StructField("key", T.StringType()), T.StructField("tag", T.StringType()), T.StructField("w", T.LongType())])
@@ -602,6 +604,87 @@ def counted(pieces: DataFrame, weights: DataFrame, strings: DataFrame, threshold
     return counters_of(counted_texts(pieces, weights, strings, thresholds, words=False))
 
 
+def counted_gold(clauses: DataFrame, strings: DataFrame, codes: tuple[int, int], thresholds: tuple[int, ...] = (0, 2)) -> DataFrame:
+    """What ``occurrences.count_all`` counts by the blanks of ``clauses(lang, gold)``, with neighbours in bitmaps of ``codes`` (smallest and largest code point).
+
+    Hits are looked up in the scan: a row a string and task leaves it. A place's boundaries and edges are five bits, so one
+    count of strings with these has all counters. The strings are broadcast, with tables of their neighbours in each task:
+    for numbers of them that have been checked.
+    """
+    ship(clauses.sparkSession)
+    listed = clauses.sparkSession.sparkContext.broadcast({lang: _Strings(sorted(part["v"])) for lang, part in strings.select("lang", "v").distinct().toPandas().groupby("lang")})
+    low, width = codes[0], codes[1] - codes[0] + 1
+    lanes = -(-width // 64)
+    names = ["sf", "wf", *(f"gwf_{th}" for th in thresholds), "f", "l_edge", "r_edge"]
+    bits = [f"{s}_bits_{w}" for s in "lr" for w in range(lanes)]
+
+    def counters(table: np.ndarray, single: np.ndarray) -> list[np.ndarray]:
+        """Counters of strings from their places by kind; ``single``: strings of one letter, which have no inside."""
+        edge, kind = 1 << 40, np.arange(32)
+        before, after, inside, first, last = (kind & (1 << b) > 0 for b in range(5))
+        out = np.minimum(np.where(first, edge, np.where(before, 1, -1)), np.where(last, edge, np.where(after, 1, -1)))
+        inn = np.where(single[:, None], -edge, np.where(inside, 1, -1))
+        tolerated = [(out > inn) & (np.maximum(-out, inn) <= th) for th in thresholds]
+        return [(table * which).sum(axis=1) for which in (True, (out > 0) & (inn < 0), *tolerated, out > 0, first, last)]
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        wanted = listed.value
+        places = {lang: np.zeros(len(s.strings) * 32, np.int64) for lang, s in wanted.items()}
+        beside = {lang: [np.zeros(len(s.strings) * (width + 1), bool) for _ in "lr"] for lang, s in wanted.items()}
+        for batch in gathered(batches, 1):
+            points, lengths = points_of(batch.column(1))
+            coded = batch.column(0).dictionary_encode()
+            which, starts = coded.indices.fill_null(-1).to_numpy(zero_copy_only=False), np.cumsum(lengths) - lengths
+            for number, lang in enumerate(coded.dictionary.to_pylist()):
+                if lang not in wanted:
+                    continue
+                rows = np.flatnonzero((which == number) & (lengths > 0))
+                own = points[runs_of(starts[rows], lengths[rows])]
+                last = np.zeros(len(own), bool)
+                last[np.cumsum(lengths[rows]) - 1] = True
+                letter = own != 32
+                end = (last | ~np.append(letter[1:], True))[letter]
+                own, last = own[letter], last[letter]
+                if not len(own):
+                    continue
+                begin, first = (np.concatenate([[True], x[:-1]]) for x in (end, last))
+                code = wanted[lang].code(own)
+                left = np.where(first, width, np.concatenate([[low], own[:-1]]) - low)
+                right = np.where(last, width, np.append(own[1:], low) - low)
+                opened, closed = (begin + 8 * first).astype(np.uint8), (2 * end + 16 * last).astype(np.uint8)
+                for k in wanted[lang].tables:
+                    m = len(own) - k + 1
+                    if m <= 0:
+                        continue
+                    hit = wanted[lang].find(code, k)
+                    keep = hit >= 0
+                    for d in range(k - 1):
+                        keep &= ~last[d : d + m]
+                    at = np.flatnonzero(keep)
+                    inside = np.zeros(m, bool)
+                    for d in range(k - 1):
+                        inside |= end[d : d + m]
+                    hit, kind = hit[at].astype(np.int64), (opened[:m] | closed[k - 1 :] | (inside.view(np.uint8) << 2))[at]
+                    places[lang] += np.bincount(hit * 32 + kind, minlength=len(places[lang]))
+                    beside[lang][0][hit * (width + 1) + left[at]] = True
+                    beside[lang][1][hit * (width + 1) + right[at + k - 1]] = True
+        for lang, s in wanted.items():
+            table = places[lang].reshape(-1, 32)
+            for seen in np.split(found := np.flatnonzero(table.any(axis=1)), range(50_000, len(found), 50_000)):
+                strings = [s.strings[i] for i in seen.tolist()]
+                columns = counters(table[seen], np.array([len(v) == 1 for v in strings], bool))
+                for side in beside[lang]:
+                    wide = np.zeros((len(seen), lanes * 64), bool)
+                    wide[:, :width] = side.reshape(-1, width + 1)[seen, :width]
+                    columns += list(np.packbits(wide, axis=1, bitorder="little").view("<i8").T)
+                yield pa.RecordBatch.from_arrays([pa.array([lang] * len(seen), pa.string()), pa.array(strings, pa.string()), *(pa.array(np.ascontiguousarray(c), pa.int64()) for c in columns)], names=["lang", "v", *names, *bits])
+
+    partial = clauses.select("lang", "gold").mapInArrow(run, ", ".join(["lang string, v string", *(f"{c} long" for c in (*names, *bits))]))
+    whole = partial.groupBy("lang", "v").agg(*[F.sum(c).alias(c) for c in names], *[F.bit_or(c).alias(c) for c in bits])
+    sides = [sum((F.bit_count(f"{s}_bits_{w}") for w in range(lanes)), F.lit(0)).cast("long").alias(f"{s}_chars") for s in "lr"]
+    return whole.select("lang", "v", *names, *sides)
+
+
 def _held_words(held: DataFrame) -> dict[str, list[str]]:
     return {lang: part["word"].tolist() for lang, part in held.select("lang", "word").where("lang is not null").toPandas().groupby("lang")}
 

@@ -80,6 +80,10 @@ class Setup:
 
     @cached_property
     def counters(self) -> DataFrame:
+        """Counters by the blanks: hits are looked up in the scan, or joined where candidates or the alphabet are too many for its tables."""
+        codes = self.plan.codes
+        if codes and self.candidates.count() * (codes[1] - codes[0] + 32) <= tagger.GOLD_CELLS:
+            return cut(tagger.counted_gold(self.stored, self.candidates, codes))
         return cut(occurrences.count_all(self.occurrences, code_range=self.plan.codes))
 
     @cached_property
