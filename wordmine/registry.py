@@ -98,7 +98,8 @@ class Setup:
 
     @cached_property
     def gold_texts(self) -> DataFrame:
-        return written(self.stored.select("lang", F.col("gold").alias("words")), "gold")
+        """Words by the blanks, as the clauses have them already."""
+        return self.stored.select("lang", F.col("gold").alias("words"))
 
     def counted_runs(self, texts: DataFrame, strings: DataFrame, lengths: tuple[int, ...] | None = lexicon.LENGTHS) -> DataFrame:
         """Words and runs of words that are one of ``strings``, with the words beside them; counted in the scan if the strings are few."""
