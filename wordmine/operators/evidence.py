@@ -20,6 +20,10 @@ TIER_FREQUENCY = {"SMALL": 0, "MIDDLE": 2, "LARGE": 15}
 FRAME_SHARE = "0.005"
 #: Strings up to which each has a table of buckets of its pairs in every task.
 BUCKET_STRINGS = 10_000
+#: Strings of which 64 bits each may be broadcast.
+HASHED_STRINGS = 20_000_000
+#: Buckets of pairs of words, the heaviest of a language, that frames are looked for in first.
+HEAVIEST = 200
 
 
 def word_ratio(counters: DataFrame, min_sf: int = 0) -> DataFrame:
@@ -119,13 +123,50 @@ def induce_frames(pairs: DataFrame, m: int = FRAMES, th: str = FRAME_SHARE, stri
     Ties by the sum of shares (in millionths), then of counts, then by the words. A seed matches at most 1/th pairs, so
     few rows pass the filter.
     """
+    return _frames(_best(_tally(pairs, th, strict), m))
+
+
+def _tally(pairs: DataFrame, th: str, strict: bool = False) -> DataFrame:
+    """``(lang, wl, wr, n_matched, shares, ts)``: what frames are ranked by."""
     share = F.expr("(t * 1000000) div f")
-    tally = pairs.where(matches_frame(th, strict)).groupBy("lang", "wl", "wr").agg(F.count("*").alias("n_matched"), F.sum(share).alias("shares"), F.sum("t").alias("ts"))
+    return pairs.where(matches_frame(th, strict)).groupBy("lang", "wl", "wr").agg(F.count("*").alias("n_matched"), F.sum(share).alias("shares"), F.sum("t").alias("ts"))
+
+
+def _best(tally: DataFrame, m: int) -> DataFrame:
     order = Window.partitionBy("lang").orderBy(F.desc("n_matched"), F.desc("shares"), F.desc("ts"), "wl", "wr")
-    ranked = tally.withColumn("frame_id", F.row_number().over(order).cast("long")).where(F.col("frame_id") <= m)
+    return tally.withColumn("frame_id", F.row_number().over(order).cast("long")).where(F.col("frame_id") <= m)
+
+
+def _frames(ranked: DataFrame) -> DataFrame:
     return ranked.select("lang", "frame_id", F.col("wl").alias("w_l"), F.col("wr").alias("w_r"), "n_matched")
 
 
+def best_frames(texts: DataFrame, strings: DataFrame, m: int = FRAMES, th: str = FRAME_SHARE, heaviest: int = HEAVIEST, bits: int = occurrences.PAIR_BITS) -> DataFrame:
+    """``induce_frames`` of all pairs around ``strings(lang, v)`` in ``texts(lang, words)``, for many strings; exact.
+
+    Nearly all pairs around a rare string have the share there, but only ``m`` are asked for. So one scan counts each string's
+    places, a second one bounds from above, in buckets of pairs, how many strings a pair can match, and a third one counts the
+    pairs of the ``heaviest`` buckets. The last of the ``m`` best of these says which other buckets can hold a better or
+    an equal one; their pairs are counted too. Strings are told apart by 64 bits, which are broadcast: for numbers of them that
+    have been checked.
+    """
+    places = occurrences.Places(cut(occurrences.place_counts(texts, occurrences.hashed(strings))))
+    sums = cut(occurrences.pair_buckets(texts, places, _share(th), bits=bits))
+
+    def tally(buckets: DataFrame) -> DataFrame:
+        found = occurrences.triples_of_buckets(texts, places, buckets, bits=bits)
+        return _tally(found.groupBy("lang", "h", "wl", "wr", "f").agg(F.sum("t").alias("t")), th)
+
+    order = Window.partitionBy("lang").orderBy(F.desc("weight"), "bucket")
+    ranked = cut(sums.withColumn("rank", F.row_number().over(order)))
+    best = cut(_best(tally(ranked.where(F.col("rank") <= heaviest)), m))
+    least = best.where(F.col("frame_id") == m).select("lang", F.col("n_matched").alias("least"))
+    rest = ranked.where(F.col("rank") > heaviest).join(F.broadcast(least), "lang", "left").where(F.col("weight") >= F.coalesce("least", F.lit(0)) * occurrences.MATCHED)
+    if not rest.isEmpty():
+        best = _best(best.drop("frame_id").unionByName(tally(rest)), m)
+    return _frames(best)
+
+
 def frame_counts(runs: DataFrame, strings: DataFrame, frames: DataFrame, m: int = FRAMES, broadcast: bool | None = None) -> DataFrame:
     """``(lang, v, f, t)``: one aggregation, ``t`` a vector of ``m`` counts; frames are broadcast, strings if they are few.
 

@@ -23,6 +23,8 @@ BITMAP_WORDS = 8
 WORD_BITS, TALLY_ROWS = 22, 1_000_000
 #: Bits of a bucket's number: each string's pairs of words are first counted in so many buckets.
 BUCKET_BITS = 10
+#: Bits of a bucket's number where pairs of words are told apart whatever the string, buckets in a row of their sums, and what a string that a pair matches adds to its sum at least.
+PAIR_BITS, SUMS, MATCHED = 17, 1 << 10, 1 << 16
 
 
 def gold_confidence(clauses: DataFrame) -> DataFrame:
@@ -177,13 +179,39 @@ def _sieve(known: pa.Array) -> np.ndarray:
     return table
 
 
-def _found_runs(batches: Iterator[pa.RecordBatch], sets: dict[str, tuple[pa.Array, int]], longest: int) -> Iterator[tuple[str, pa.Array, np.ndarray]]:
+class _Hashes:
+    """Strings by their ``_word_hashes``, sorted and distinct: finds the place of each hash in the list by its leading bits."""
+
+    def __init__(self, keys: np.ndarray) -> None:
+        bits = min(max(len(keys).bit_length(), 1), 22)
+        self.keys, self.shift = keys, np.uint64(64 - bits)
+        self.starts = np.append(np.searchsorted(keys, np.arange(1 << bits, dtype=np.uint64) << self.shift), len(keys))
+
+    def __len__(self) -> int:
+        return len(self.keys)
+
+    def find(self, h: np.ndarray) -> np.ndarray:
+        """Places in the list; -1 for other hashes."""
+        part = (h >> self.shift).astype(np.int64)
+        at, end, out = self.starts[part], self.starts[part + 1], np.full(len(h), -1, np.int64)
+        left = np.flatnonzero(at < end)
+        at, end, h = at[left], end[left], h[left]
+        while len(left):
+            hit = self.keys[at] == h
+            out[left[hit]] = at[hit]
+            at = at + 1
+            go = ~hit & (at < end)
+            left, at, end, h = left[go], at[go], end[go], h[go]
+        return out
+
+
+def _found_runs(batches: Iterator[pa.RecordBatch], sets: dict[str, tuple[pa.Array | _Hashes, int]], longest: int) -> Iterator[tuple[str, pa.Array, np.ndarray]]:
     """``(language, words, rows)`` of batches ``(lang, words)``: a row (string, word before, word after) a run of words that is one of ``sets``.
 
     Strings are numbers of the language's set, words are numbers of ``words``, whose last one is the edge. Runs are spelled
-    out only where a table of the strings' hashes doesn't rule them out.
+    out only where a table of the strings' hashes doesn't rule them out, and not at all where the set is ``_Hashes``.
     """
-    sieves = {lang: _sieve(known) for lang, (known, _) in sets.items()}
+    sieves = {lang: _sieve(known) for lang, (known, _) in sets.items() if not isinstance(known, _Hashes)}
     for batch in gathered(batches, 1):
         coded = batch.column(0).dictionary_encode()
         which = coded.indices.fill_null(-1).to_numpy(zero_copy_only=False)
@@ -204,9 +232,11 @@ def _found_runs(batches: Iterator[pa.RecordBatch], sets: dict[str, tuple[pa.Arra
                 if r > 1:
                     h, moved = h[:-1] + moved[:-1] * own[r - 1 :], moved[:-1] * shift[r - 1 :]
                 first = np.flatnonzero((row[: len(row) - r + 1] == row[r - 1 :]) & (upto[r:] - upto[:-r] <= most))
-                if r > 1:
+                if r > 1 and lang in sieves:
                     first = first[sieves[lang][_slots(h[first], len(sieves[lang]))]]
-                if r == 1:
+                if lang not in sieves:
+                    v = known.find(h[first])
+                elif r == 1:
                     v = pc.index_in(spelled, known).fill_null(-1).to_numpy(zero_copy_only=False)[at[first]]
                 else:
                     v = pc.index_in(pc.binary_join_element_wise(*[spelled.take(pa.array(at[first + d])) for d in range(r)], ""), known).fill_null(-1).to_numpy(zero_copy_only=False)
@@ -409,12 +439,12 @@ def triple_counts(texts: DataFrame, triples: DataFrame, longest: int = 4) -> Dat
     return texts.mapInArrow(run, "lang string, v string, wl string, wr string, t long")
 
 
-def _buckets(words: pa.Array, found: np.ndarray) -> np.ndarray:
+def _buckets(words: pa.Array, found: np.ndarray, bits: int = BUCKET_BITS) -> np.ndarray:
     """Buckets of the pairs of words of rows ``found(string, word before, word after)``."""
     h = _word_hashes(words)
     x = h[found[:, 1]] * np.uint64(0xD6E8FEB86659FD93) + h[found[:, 2]]
     x = (x ^ (x >> np.uint64(32))) * np.uint64(0x94D049BB133111EB)
-    return (x >> np.uint64(64 - BUCKET_BITS)).astype(np.int64)
+    return (x >> np.uint64(64 - bits)).astype(np.int64)
 
 
 def _packed(counts: np.ndarray) -> bytes:
@@ -479,6 +509,127 @@ def bucket_counts(texts: DataFrame, buckets: DataFrame, longest: int = 4) -> Dat
     return texts.mapInArrow(run, "lang string, v string, wl string, wr string, t long, f long")
 
 
+def hashed(strings: DataFrame) -> DataFrame:
+    """``(lang, h, k)``: 64 bits that stand for each of ``strings(lang, v)``, and how many letters it has."""
+    ship(strings.sparkSession)
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(_word_hashes(batch.column(1)).view(np.int64)), batch.column(2)], names=["lang", "h", "k"])
+
+    return strings.where("lang is not null and v is not null").select("lang", "v", F.length("v").alias("k")).mapInArrow(run, "lang string, h long, k int")
+
+
+def _listed_hashes(frame: DataFrame, column: str) -> dict[str, tuple[np.ndarray, np.ndarray]]:
+    """Sorted distinct hashes of each language of ``frame(lang, h)`` and their ``column``, on the driver: 16 bytes a string."""
+    table = frame.where("lang is not null").select("lang", "h", column).toArrow().combine_chunks()
+    coded = pc.dictionary_encode(table["lang"].combine_chunks()) if len(table) else pa.array([], pa.string()).dictionary_encode()
+    which, out = coded.indices.to_numpy(), {}
+    for k, lang in enumerate(coded.dictionary.to_pylist()):
+        keys, first = np.unique(table["h"].to_numpy()[which == k].view(np.uint64), return_index=True)
+        out[lang] = keys, table[column].to_numpy()[which == k][first]
+    return out
+
+
+def place_counts(texts: DataFrame, strings: DataFrame, longest: int = 4) -> DataFrame:
+    """``(lang, h, f, k)``: how often each of ``strings(lang, h, k)``, see ``hashed``, is a word or a run of words; ``k`` is the most letters of the language's strings.
+
+    A row a string and task leaves the scan. The hashes are broadcast: for numbers of them that have been checked.
+    """
+    ship(texts.sparkSession)
+    listed = texts.sparkSession.sparkContext.broadcast({lang: (keys, int(k.max())) for lang, (keys, k) in _listed_hashes(strings, "k").items()})
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        sets = {lang: (_Hashes(keys), most) for lang, (keys, most) in listed.value.items()}
+        totals = {lang: np.zeros(len(known), np.int64) for lang, (known, _) in sets.items()}
+        for lang, _, found in _found_runs(batches, sets, longest):
+            np.add.at(totals[lang], found[:, 0], 1)
+        for lang, total in totals.items():
+            seen = np.flatnonzero(total)
+            yield from _batches({"lang": pa.array([lang] * len(seen), pa.string()), "h": sets[lang][0].keys[seen].view(np.int64), "f": total[seen], "k": np.full(len(seen), sets[lang][1], np.int32)})
+
+    return texts.mapInArrow(run, "lang string, h long, f long, k int").groupBy("lang", "h").agg(F.sum("f").alias("f"), F.max("k").alias("k"))
+
+
+class Places:
+    """Strings and how often each occurs, from ``place_counts``, broadcast: 16 bytes a string."""
+
+    def __init__(self, counts: DataFrame) -> None:
+        most = {r.lang: r.k for r in counts.where("lang is not null").groupBy("lang").agg(F.max("k").alias("k")).collect()}
+        found = _listed_hashes(counts, "f")
+        self.shared = counts.sparkSession.sparkContext.broadcast({lang: (keys, f, most[lang]) for lang, (keys, f) in found.items()})
+
+
+def pair_buckets(texts: DataFrame, places: Places, share: Fraction, longest: int = 4, bits: int = PAIR_BITS) -> DataFrame:
+    """``(lang, bucket, weight)``: an upper bound of how many strings a pair of words of the bucket has ``share`` of the places of.
+
+    A place of a string weighs ``MATCHED``, divided by the least number of places that the share is. So a pair that has the
+    share weighs ``MATCHED`` there at least, and a string no more than all pairs that can have it, however often it occurs.
+    Tables of fixed size leave the scan.
+    """
+    ship(texts.sparkSession)
+    shared, above, below, width = places.shared, share.numerator, share.denominator, min(SUMS, 1 << bits)
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        sets = {lang: (_Hashes(keys), most) for lang, (keys, _, most) in shared.value.items()}
+        weights = {lang: -(-MATCHED // np.maximum(-(-f * above // below), 1)) for lang, (_, f, _) in shared.value.items()}
+        sums = {lang: np.zeros(1 << bits, np.int64) for lang in sets}
+        for lang, words, found in _found_runs(batches, sets, longest):
+            sums[lang] += np.bincount(_buckets(words, found, bits), weights=weights[lang][found[:, 0]], minlength=1 << bits).astype(np.int64)
+        for lang, found in sums.items():
+            rows = found.reshape(-1, width)
+            full = np.flatnonzero(rows.any(axis=1))
+            yield pa.RecordBatch.from_arrays([pa.array([lang] * len(full), pa.string()), pa.array(full), pa.array([_packed(row) for row in rows[full]], pa.binary())], names=["lang", "part", "sums"])
+
+    def add(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        sums: dict[tuple[str, int], np.ndarray] = {}
+        for batch in batches:
+            for lang, part, found in zip(*(c.to_pylist() for c in batch.columns), strict=True):
+                found = np.frombuffer(found, f"u{len(found) // width}").astype(np.int64)
+                sums[lang, part] = sums[lang, part] + found if (lang, part) in sums else found
+        for (lang, part), found in sums.items():
+            seen = np.flatnonzero(found)
+            yield pa.RecordBatch.from_arrays([pa.array([lang] * len(seen), pa.string()), pa.array(part * width + seen), pa.array(found[seen])], names=["lang", "bucket", "weight"])
+
+    partial = texts.mapInArrow(run, "lang string, part long, sums binary")
+    return partial.repartition("lang", "part").mapInArrow(add, "lang string, bucket long, weight long")
+
+
+def triples_of_buckets(texts: DataFrame, places: Places, buckets: DataFrame, longest: int = 4, bits: int = PAIR_BITS) -> DataFrame:
+    """``(lang, h, wl, wr, t, f)``: how often pairs of words of ``buckets(lang, bucket)`` surround each string; a row a triple and task, or several where it sees many."""
+    ship(texts.sparkSession)
+    shared, listed = places.shared, texts.sparkSession.sparkContext.broadcast(_listed(buckets, "bucket"))
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        sets = {lang: (_Hashes(keys), most) for lang, (keys, _, most) in shared.value.items() if lang in listed.value}
+        tables = {lang: np.zeros(1 << bits, bool) for lang in sets}
+        for lang, table in tables.items():
+            table[[b for (b,) in listed.value[lang]]] = True
+        pairs: dict[str, dict[tuple[str, str], int]] = {lang: {} for lang in sets}
+        tallies = {lang: _Tally() for lang in sets}
+
+        def part(lang: str) -> Iterator[pa.RecordBatch]:
+            tally, (left, right) = tallies[lang], zip(*pairs[lang], strict=True) if pairs[lang] else ((), ())
+            tally.settle()
+            v, pair = (x.astype(np.int64) for x in np.divmod(tally.keys, np.uint64(1 << WORD_BITS)))
+            wl, wr = (pa.array(x, pa.string()).take(pa.array(pair)) for x in (left, right))
+            yield from _batches({"lang": pa.array([lang] * len(v), pa.string()), "h": sets[lang][0].keys[v].view(np.int64), "wl": wl, "wr": wr, "t": tally.counts, "f": shared.value[lang][1][v]})
+            pairs[lang], tallies[lang] = {}, _Tally()
+
+        for lang, words, found in _found_runs(batches, sets, longest):
+            found = found[tables[lang][_buckets(words, found, bits)]]
+            both, which = np.unique(found[:, 1] * len(words) + found[:, 2], return_inverse=True)
+            if len(pairs[lang]) + len(both) >= 1 << WORD_BITS or len(tallies[lang].keys) > TALLY_ROWS:
+                yield from part(lang)
+            own, ends = pairs[lang], (words.take(pa.array(x)).to_pylist() for x in np.divmod(both, len(words)))
+            place = np.array([own.setdefault(pair, len(own)) for pair in zip(*ends, strict=True)], np.int64)
+            tallies[lang].add((found[:, 0].astype(np.uint64) << np.uint64(WORD_BITS)) | place[which].astype(np.uint64))
+        for lang in sets:
+            yield from part(lang)
+
+    return texts.mapInArrow(run, "lang string, h long, wl string, wr string, t long, f long")
+
+
 def gold_words(clauses: DataFrame) -> DataFrame:
     return clauses.select("lang", F.split("gold", " ").alias("ws"))
 

@@ -119,6 +119,12 @@ class Setup:
             return evidence.heavy_pairs(texts, strings, th)
         return evidence.pair_counts(self.counted_runs(texts, strings, None), strings).where(evidence.matches_frame(th))
 
+    def frames_of_many(self, strings: DataFrame, th: str) -> DataFrame:
+        """Frames induced from many strings, of which most are rare."""
+        if strings.limit(evidence.HASHED_STRINGS + 1).count() <= evidence.HASHED_STRINGS:
+            return evidence.best_frames(self.tagger_texts, strings, th=th)
+        return evidence.induce_frames(self.heavy_pairs(self.tagger_texts, strings, th), th=th)
+
     @cached_property
     def seed_pairs(self) -> DataFrame:
         return cut(self.heavy_pairs(self.tagger_texts, self.seeds))
@@ -476,7 +482,7 @@ query("frames_from_dictionary", twin(f"""
 SELECT lang, frame_id, wl AS w_l, wr AS w_r, n_matched FROM (SELECT *, row_number() OVER (PARTITION BY lang ORDER BY n_matched DESC, shares DESC, ts DESC, wl, wr) AS frame_id FROM (
   SELECT lang, wl, wr, count(*) AS n_matched, sum((t * 1000000) // f) AS shares, sum(t) AS ts FROM (SELECT *, sum(t) OVER (PARTITION BY lang, v) AS f FROM (SELECT r.lang, r.v, wl, wr, count(*) AS t FROM runs r JOIN known k ON r.lang = k.lang AND r.v = k.word GROUP BY ALL))
   WHERE t * {evidence._share(STRICT_SHARE).denominator} >= f * {evidence._share(STRICT_SHARE).numerator} GROUP BY lang, wl, wr)) WHERE frame_id <= {evidence.FRAMES}"""))(
-    lambda s: evidence.induce_frames(s.heavy_pairs(s.tagger_texts, s.known.withColumnRenamed("word", "v"), STRICT_SHARE), th=STRICT_SHARE)
+    lambda s: s.frames_of_many(s.known.withColumnRenamed("word", "v"), STRICT_SHARE)
 )
 query("frame_coverage", twin(f"SELECT p.lang, frame_id, least(length(v), 5) AS length, count(*) AS matched FROM seed_pairs p JOIN frames x ON p.lang = x.lang AND wl = w_l AND wr = w_r WHERE t * {evidence._share(evidence.FRAME_SHARE).denominator} >= f * {evidence._share(evidence.FRAME_SHARE).numerator} GROUP BY ALL"))(
     lambda s: evaluate.frame_coverage(s.seed_pairs, s.frames, evidence.matches_frame())
