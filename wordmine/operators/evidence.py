@@ -23,7 +23,7 @@ BUCKET_STRINGS = 10_000
 #: Strings of which 64 bits each may be broadcast.
 HASHED_STRINGS = 20_000_000
 #: Buckets of pairs of words, the heaviest of a language, that frames are looked for in first.
-HEAVIEST = 200
+HEAVIEST = 100
 
 
 def word_ratio(counters: DataFrame, min_sf: int = 0) -> DataFrame:

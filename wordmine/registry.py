@@ -94,7 +94,7 @@ class Setup:
     @cached_property
     def tagger_texts(self) -> DataFrame:
         """Words of the tagger, decoded once and written: frames and their counts read little more than the letters."""
-        return written(tagger.segmented(self.pieces, self.weights), "words")
+        return written(tagger.segmented(self.pieces, self.weights), "words", "zstd")
 
     @cached_property
     def gold_texts(self) -> DataFrame:
